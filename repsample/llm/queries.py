@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from repsample.llm import byte_bpe, chat_format, maxscore, packing, pii, quality_classifier, quality_rules, url_filter
+from repsample.llm import byte_bpe, chat_format, jaccard_join, maxscore, packing, pii, quality_classifier, quality_rules, url_filter
 from repsample.llm.shared import crc_mod, table
 
 RULES = (("block", "net/"), ("allow", "example.net/en/"), ("block", "example.com/de/"), ("allow", "org/fr/"))
@@ -59,8 +59,12 @@ def op9_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.packed(packing.token_lengths(table(spark, sf_dir, "documents"), "doc_id", "text"), "doc_id")
 
 
+def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.joined(table(spark, sf_dir, "documents"), "doc_id", "text")
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_chat_formatting, op3_url_filters, op4_quality_classifier, op5_personal_data, op6_quality_rules, op7_exact_top_k, op8_byte_bpe, op9_best_fit_packing)}
+    return {f.__name__: f for f in (op2_chat_formatting, op3_url_filters, op4_quality_classifier, op5_personal_data, op6_quality_rules, op7_exact_top_k, op8_byte_bpe, op9_best_fit_packing, op10_jaccard_join)}
 
 
 def oracle_sql() -> dict[str, str]:
