@@ -151,13 +151,18 @@ def fit(df: DataFrame, id_col: str, text_col: str, labels: DataFrame, label_id:
     return Model(bytes(made[0][0]) if made else np.zeros((1 << BITS) + 1, np.float32).tobytes())
 
 
+def score_array(texts: pa.Array, blob: bytes) -> pa.Array:
+    """The score of every text of an Arrow column."""
+    weights = np.frombuffer(blob, np.float32)
+    found = [scores(t, weights) for t in slices(texts)]
+    return pa.array(np.concatenate(found) if found else np.zeros(0))
+
+
 def score(df: DataFrame, id_col: str, text_col: str, model: Model) -> DataFrame:
     """(id, score) of every text.  The broadcast weights are ``4 * 2 ** BITS`` bytes."""
     shared = df.sparkSession.sparkContext.broadcast(model.blob)
 
     def run(b):
-        weights = np.frombuffer(shared.value, np.float32)
-        found = [scores(t, weights) for t in slices(b.column(1))]
-        return pa.record_batch([b.column(0), pa.array(np.concatenate(found))], names=[id_col, "score"])
+        return pa.record_batch([b.column(0), score_array(b.column(1), shared.value)], names=[id_col, "score"])
 
     return arrow_map(df.select(id_col, text_col), run, f"`{id_col}` {kind_of(df, id_col)}, score double")

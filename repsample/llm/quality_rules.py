@@ -166,6 +166,16 @@ def measured(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return arrow_map(df.select(id_col, text_col), run, f"`{id_col}` {kind_of(df, id_col)}, {', '.join(f'{k} bigint' for k in COUNTS)}, pattern int")
 
 
+def keep_array(texts: pa.Array, model: Model, least: float = 0.5) -> pa.Array:
+    """The verdict on every text of an Arrow column."""
+    found = []
+    for t in slices(texts):
+        c = text_counts(t)
+        failed = (c["n_words"] < 50) | (100 * c["n_repeat_words"] > 50 * c["n_words"])
+        found.append(~failed & (model.posterior(unpack(pattern(c))) >= least))
+    return pa.array(np.concatenate(found) if found else np.zeros(0, bool))
+
+
 def fit_patterns(rows: DataFrame) -> Model:
     """The model of a measured table; at most ``PATTERNS`` rows reach the driver."""
     counted = rows.groupBy("pattern").count().orderBy("pattern").collect()
