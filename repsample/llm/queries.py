@@ -7,14 +7,23 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from repsample.llm import byte_bpe, chat_format, jaccard_join, maxscore, packing, pii, quality_classifier, quality_rules, url_filter
+from repsample.llm import byte_bpe, chat_format, jaccard_join, maxscore, ngram_lm, packing, pii, quality_classifier, quality_rules, url_filter
 from repsample.llm.shared import crc_mod, table
 
 RULES = (("block", "net/"), ("allow", "example.net/en/"), ("block", "example.com/de/"), ("allow", "org/fr/"))
 HELD_OUT = 5
+LM_HELD_OUT = 10
 LEAST_SCORE = 0.3
 
 
+def op1_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    held_out = F.coalesce(crc_mod(F.col("doc_id"), LM_HELD_OUT) == 0, F.lit(False))
+    model = ngram_lm.fit(docs.where(~held_out), "text")
+    scored = ngram_lm.score(docs, "doc_id", "text", model)
+    return scored.select("doc_id", held_out.alias("held_out"), "n_tokens", "n_known", F.lit(model.tokens).cast("bigint").alias("train_tokens"), "base_score", "score")
+
+
 def op2_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
     said = "<|im_end|><|im_start|>assistant ok"
@@ -64,7 +73,7 @@ def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_chat_formatting, op3_url_filters, op4_quality_classifier, op5_personal_data, op6_quality_rules, op7_exact_top_k, op8_byte_bpe, op9_best_fit_packing, op10_jaccard_join)}
+    return {f.__name__: f for f in (op1_lm_scoring, op2_chat_formatting, op3_url_filters, op4_quality_classifier, op5_personal_data, op6_quality_rules, op7_exact_top_k, op8_byte_bpe, op9_best_fit_packing, op10_jaccard_join)}
 
 
 def oracle_sql() -> dict[str, str]:
