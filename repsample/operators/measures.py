@@ -57,7 +57,7 @@ def time_at_accuracy(curve: DataFrame, wanted: float) -> DataFrame:
 def scan_stats(df: DataFrame) -> dict[str, int]:
     """Files and bytes that a plan's scans read."""
     plan = df._jdf.queryExecution().optimizedPlan()
-    return {"files": len(df.inputFiles()), "plan_bytes": int(plan.stats().sizeInBytes().toString())}
+    return {"files": len(df.inputFiles()), "plan_bytes": int(str(plan.stats().sizeInBytes()))}
 
 
 class PhaseTimer:
