@@ -43,9 +43,9 @@ from repsample.llm.shared import arrow_map, kind_of, new_path
 from repsample.llm.words import Texts, mix, pair_hash, slices, word_hashes
 
 ORDER = 2
-BUCKET_BYTES = 16 << 20  # of text for each bucket
+BUCKET_BYTES = 8 << 20  # of text for each bucket
 HELD = 2_000_000  # n-grams that a task holds before it sends them
-SCORE_SLICE = 4 << 20
+SCORE_SLICE = 2 << 20
 START, END = (mix(np.uint64([x]))[0] for x in (0xB05, 0xE05))
 #: What is known of an n-gram: words seen before it, occurrences, and of what follows it all, and the followers seen once, twice, more often.
 FIELDS = ("before", "seen", "total", "ones", "twos", "more")
@@ -226,13 +226,17 @@ def fit(df: DataFrame, text_col: str, order: int = ORDER) -> Model:
 
         def run(batches):
             for bucket, blobs in _by_bucket(batches):
-                parts = [unpacked(x, n) for x in blobs if x[:1] != b"\xff"]
                 kinds = [np.frombuffer(x[1:], np.int64) for x in blobs if x[:1] == b"\xff"]
                 if kinds:  # counts of counts on their way down
                     yield pa.record_batch([pa.array([bucket], pa.int32()), pa.array([b"\xff" + b"".join(k.tobytes() for k in kinds)], pa.binary())], names=["bucket", "blob"])
+                parts = [unpacked(x, n) for x in blobs if x[:1] != b"\xff"]
+                blobs.clear()
                 if not parts:
                     continue
-                key, grams, facts = summed(np.concatenate([g for g, _ in parts]), [np.concatenate([f[k] for _, f in parts]) for k in range(len(parts[0][1]))])
+                grams = np.concatenate([g for g, _ in parts])
+                facts = [np.concatenate([f[k] for _, f in parts]) for k in range(len(parts[0][1]))]
+                parts.clear()
+                key, grams, facts = summed(grams, facts)
                 told = dict(zip(("seen",) if top else FIELDS, facts, strict=True))
                 here = told["seen"] if top else told["before"]
                 _store(f"{uri}/{n}-{bucket}", pack([key, here, *([] if top else [told[k] for k in FIELDS[1:]])]))
@@ -241,12 +245,14 @@ def fit(df: DataFrame, text_col: str, order: int = ORDER) -> Model:
                 yield pa.record_batch([pa.array([0], pa.int32()), pa.array([b"\xff" + np.array(own, np.int64).tobytes()], pa.binary())], names=["bucket", "blob"])
                 if n == 1:
                     continue
+                # as suffixes and as contexts, each added up by itself first: most shorter grams repeat
                 real = np.flatnonzero(exists)
-                zero, one = np.zeros(len(real), np.int64), np.ones(len(real), np.int64)
-                c = here[real]
-                suffix = [one, told["seen"][real], zero, zero, zero, zero]
-                context = [zero, zero, c, (c == 1).astype(np.int64), (c == 2).astype(np.int64), (c > 2).astype(np.int64)]
-                yield from packed_rows(*summed(np.concatenate([grams[real, 1:], grams[real, :-1]]), [np.concatenate(x) for x in zip(suffix, context, strict=True)]), buckets)
+                c, seen = here[real], told["seen"][real]
+                _, suffix, s_facts = summed(grams[real, 1:], [np.ones(len(real), np.int8), seen])
+                _, context, c_facts = summed(grams[real, :-1], [c, c == 1, c == 2, c > 2])
+                pad = lambda m, k: [np.zeros(m, np.int64)] * k
+                rows = [*s_facts, *pad(len(suffix), 4)], [*pad(len(context), 2), *c_facts]
+                yield from packed_rows(*summed(np.concatenate([suffix, context]), [np.concatenate(x) for x in zip(*rows, strict=True)]), buckets)
 
         return run
 
