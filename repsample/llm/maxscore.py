@@ -16,7 +16,8 @@ once, and the shards' lists of k are merged.
 Vectors that are null or hold null or non-finite components take no part; empty vectors take none
 either.  Vectors of different lengths never meet.  Ties go to the smaller id.  Repeated ids are
 separate candidates; a query skips candidates with its own id.  An empty table gives an empty
-result, and only the two named columns are read.
+result, and only the two named columns are read.  Components and scores beyond 64 bits stand at
+the largest 64-bit number.
 """
 
 from __future__ import annotations
@@ -142,7 +143,7 @@ def top_k(rows: DataFrame, queries: DataFrame, k: int = K) -> DataFrame:
             for dim, ids, data, q_ids, q_data in zip(*(b.column(c).to_pylist() for c in ("dim", "shard_ids", "shard_data", "asked_ids", "asked_data")), strict=True):
                 shard = Shard(np.frombuffer(ids, np.int64), np.frombuffer(data, np.int64).reshape(-1, dim))
                 for own, query in zip(np.frombuffer(q_ids, np.int64).tolist(), np.frombuffer(q_data, np.int64).reshape(-1, dim), strict=True):
-                    out += [(own, i, s) for s, i in shard.top(own, query, k, float("-inf"))]
+                    out += [(own, i, min(max(s, -(2**63)), 2**63 - 1)) for s, i in shard.top(own, query, k, float("-inf"))]
             cols = list(zip(*out, strict=True)) if out else [(), (), ()]
             yield pa.record_batch([pa.array(c, pa.int64()) for c in cols], names=["query_id", "vec_id", "score"])
 

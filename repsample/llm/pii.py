@@ -6,7 +6,7 @@ look at every candidate and vote real, not real, or abstain: the strict form its
 (mail suffixes, address ranges, issuer digits, dialling codes), the words before it, its edges,
 and the variety of its digits.  Expectation-maximisation over the counted vote patterns of all
 texts estimates how reliable each labeler is; its posteriors train a logistic span classifier.
-Strict spans always stay; a variant joins them where the classifier gives it at least one half
+Strict spans always stay; a variant joins them where the classifier gives it at least ``LEAST``
 and it overlaps no strict span.  The patterns that Spark counts are at most ``4 * 3**5 * 2``
 rows, so the estimation has a fixed size; with no candidate at all the starting model holds.
 
@@ -29,6 +29,7 @@ from repsample.llm.shared import arrow_map, kind_of
 
 KINDS = ("email", "ip", "card", "phone")
 YES, NO, ABSTAIN = 1, 0, 2
+LEAST = 0.8
 LABELERS = ("strict form", "gazetteer", "context", "edges", "digit variety")
 
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
@@ -47,6 +48,7 @@ _BRACKET_PHONE = re.compile(r"(?<![0-9+.()-])(?:\([0-9]{3}\) ?|[0-9]{3}[ .-])[0-
 #: Gazetteers and context words: fixed values.
 SUFFIXES = frozenset("com net org edu gov info io co uk de fr es eu it nl ch at be us ca au jp example test".split())
 DIAL = frozenset("1 7 20 27 30 31 32 33 34 36 39 40 41 43 44 45 46 47 48 49 51 52 54 55 56 57 60 61 62 63 64 65 66 81 82 84 86 90 91 92 93 94 98".split())
+FUNCTION_WORDS = frozenset("a an and are as at be by for from had he in is it me not of on or that the this to us was we with you".split())
 NEAR = {"email": ("mail", "contact", "write", "reach"), "ip": ("ip", "host", "server", "address"), "card": ("card", "visa", "credit", "pay"), "phone": ("phone", "tel", "call", "fax", "mobile")}
 FAR_FROM = ("version", "isbn", "invoice", "order", "part no", "build", "release", "doi")
 
@@ -85,7 +87,8 @@ def _votes(text: str, start: int, end: int, kind: int, strict: bool, failed: boo
     span = text[start:end]
     digits = _NOT_DIGIT.sub("", span)
     if kind == 0:
-        listed = YES if re.split(r"[. \])]+", span.rstrip("])"))[-1].lower() in SUFFIXES else NO
+        names = re.split(r"[. \])\[(@]+", span.rstrip("])").lower())
+        listed = YES if names[-1] in SUFFIXES and (strict or not FUNCTION_WORDS & {names[0], names[2]}) else NO
     elif kind == 1:
         listed = ABSTAIN if ":" in span else NO if span.split(".")[0].lstrip("0") in ("", "127", "255") else YES
     elif kind == 2:
@@ -132,32 +135,36 @@ def candidates(text: str) -> list[Candidate]:
 
 @dataclass(frozen=True)
 class Model:
-    """``real``: prior share of real candidates; ``table``: labeler x class (not real, real) x vote (no, yes);
+    """``real``: prior shares of real candidates among strict forms and among variants; ``table``: labeler x class (not real, real) x vote (no, yes);
     ``weights``: of the span classifier over :func:`design`."""
 
-    real: float
+    real: tuple[float, float]
     table: np.ndarray
     weights: np.ndarray
 
     def keeps(self, kind: int, votes: tuple[int, ...]) -> bool:
-        return float(design(np.array([kind]), np.array([votes]))[0] @ self.weights) >= 0
+        return float(design(np.array([kind]), np.array([votes]))[0] @ self.weights) >= np.log(LEAST / (1 - LEAST))
 
 
 def design(kinds: np.ndarray, votes: np.ndarray) -> np.ndarray:
-    """Classifier inputs: a constant, each kind, and for each labeler a yes and a no."""
-    return np.column_stack([np.ones(len(kinds)), *(kinds == k for k in range(len(KINDS))), votes == YES, votes == NO]).astype(float)
+    """Classifier inputs: a constant, whether it is a variant, each kind, and for each labeler a yes and a no."""
+    return np.column_stack([np.ones(len(kinds)), votes[:, 0] == ABSTAIN, *(kinds == k for k in range(len(KINDS))), votes == YES, votes == NO]).astype(float)
 
 
-def _posterior(real: float, table: np.ndarray, votes: np.ndarray) -> np.ndarray:
+def _posterior(real: tuple[float, float], table: np.ndarray, votes: np.ndarray) -> np.ndarray:
     score = []
-    for k, p in ((0, 1 - real), (1, real)):
-        s = np.full(len(votes), np.log(p))
+    prior = np.array(real)[(votes[:, 0] == ABSTAIN).astype(int)]
+    for k, p in ((0, 1 - prior), (1, prior)):
+        s = np.log(p)
         for v in (NO, YES):
             s += (votes == v) @ np.log(table[:, k, v])
         score.append(s)
     return 1 / (1 + np.exp(np.clip(score[0] - score[1], -700, 700)))
 
 
+#: Where estimation starts: shares of real candidates among strict forms and variants, and how
+#: labelers vote, for each class (not real, real) no and yes.
+START_REAL = (0.7, 0.5)
 START = np.tile(np.array([[0.7, 0.3], [0.15, 0.85]]), (len(LABELERS), 1, 1))
 
 
@@ -168,7 +175,8 @@ def fit(kinds: np.ndarray, votes: np.ndarray, counts: np.ndarray, rounds: int =
     bound every reliability away from certainty."""
     votes = votes.reshape(-1, len(LABELERS))
     total = float(counts.sum())
-    table, real = START, 0.7
+    table, real = START, START_REAL
+    variant = votes[:, 0] == ABSTAIN
     for _ in range(rounds if total else 0):
         p = _posterior(real, table, votes)
         more = max(1.0, 0.05 * total)
@@ -177,7 +185,8 @@ def fit(kinds: np.ndarray, votes: np.ndarray, counts: np.ndarray, rounds: int =
             for v in (NO, YES):
                 new[:, k, v] = (votes == v).T @ share + more * START[:, k, v]
             new[:, k] /= new[:, k].sum(axis=1, keepdims=True)
-        table, real = new, float((counts @ p + more * 0.7) / (total + more))
+        mine = [(counts[own], p[own]) for own in (~variant, variant)]
+        table, real = new, tuple(float((n @ q + more * start) / (n.sum() + more)) for (n, q), start in zip(mine, START_REAL, strict=True))
     # every possible pattern trains a little by its posterior, so that unseen ones are decided too
     grid = np.stack(np.meshgrid(*[[0, 1, 2]] * len(LABELERS), indexing="ij"), -1).reshape(-1, len(LABELERS))
     all_kinds = np.concatenate([kinds, *(np.full(len(grid), k) for k in range(len(KINDS)))])
