@@ -7,6 +7,7 @@ from itertools import combinations
 import pandas as pd
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
 
@@ -22,20 +23,20 @@ def contains_none(items: Column, wanted: list[str]) -> Column:
     return ~F.arrays_overlap(items, F.lit(wanted))
 
 
-@pandas_udf("string")
+@pandas_udf(T.StringType())
 def itemset_key(items: pd.Series) -> pd.Series:
     """Names sorted and joined by ``|``."""
     return items.map(lambda x: "|".join(sorted(x)))
 
 
-@pandas_udf("double")
+@pandas_udf(T.DoubleType())
 def dist2(n_kept: pd.Series, size_kept: pd.Series, n_base: pd.Series, size_base: pd.Series) -> float:
     """D2 as a grouped aggregate over the items of a count table."""
     gap = n_kept / size_kept - n_base / size_base
     return float((gap * gap).sum())
 
 
-@udtf(returnType="itemset: string, k: int")
+@udtf(returnType=T.StructType([T.StructField("itemset", T.StringType()), T.StructField("k", T.IntegerType())]))
 class ItemsetsOf:
     """All subsets of a basket up to a size."""
 
@@ -45,7 +46,7 @@ class ItemsetsOf:
                 yield "|".join(c), k
 
 
-@udtf(returnType="part: string, rest: string")
+@udtf(returnType=T.StructType([T.StructField("part", T.StringType()), T.StructField("rest", T.StringType())]))
 class Subsets:
     """All splits of an itemset into two parts that are not empty."""
 
