@@ -207,9 +207,13 @@ def _recursive(reducer: str, dist: str, k: int, name: str, mindist: bool = False
     if dist == "d2":
         score = f"(SELECT coalesce(sum({M} + 2 * ({sign}) * ({M} * {now} - {size} * i.n)), 0) FROM b AS t JOIN i ON i.item = t.item WHERE t.pos = g.pos)"
     else:
+        gap = "abs({m} * {after} - {size} * i.n)"
         after = f"({now} + ({sign}) * CAST(EXISTS (SELECT 1 FROM b AS t WHERE t.pos = g.pos AND t.item = i.item) AS INT))"
+        gap = gap.format(m=M, after=after, size=size)
         is_in, base_in = f"({after} >= ceil({P1} * {size}))", f"(i.n >= ceil({P1} * {M}))"
         score = f"(SELECT sum(CAST({is_in} <> {base_in} AS INT)) / CAST(greatest(sum(CAST({is_in} AS INT) + CAST({base_in} AS INT)), 1) AS DOUBLE) FROM i)"
+        if dist != "d1":
+            score = f"(SELECT {'sum' if dist == 'd3' else 'max'}({gap}) FROM i)"
     pick = f"(SELECT g.pos FROM (SELECT unnest(list_slice(r.pass, r.at * {k} + 1, r.at * {k} + {k})) AS pos) AS g ORDER BY {score}, g.pos LIMIT 1)"
     left = "list_filter(x.pass, lambda p: NOT list_contains(list_append(x.done, x.pos), p))"
     return f"""WITH RECURSIVE {ranked(W3)}, b AS (SELECT pos, item FROM w JOIN d USING (tid) WHERE pos < {M}), i AS (SELECT item, count(*) AS n FROM b GROUP BY item),
@@ -222,7 +226,7 @@ def _recursive(reducer: str, dist: str, k: int, name: str, mindist: bool = False
 
 for _r, _name in (("trim", "removal_order"), ("grow", "add_order")):
     for _d in ("d1", "d2", "d3", "d4"):
-        query(f"{_r}_{_d}", _recursive(_r, _d, K, _name) if _d in ("d1", "d2") else None)(_changes(_name)(_r, _d))
+        query(f"{_r}_{_d}", _recursive(_r, _d, K, _name))(_changes(_name)(_r, _d))
     query(f"{_r}_greedy_d2", _recursive(_r, "d2", M, "change_order"))(_changes("change_order")(_r, "d2", k=None))
 
 

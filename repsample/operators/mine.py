@@ -178,8 +178,9 @@ def mine_vertical(pairs: DataFrame, least: int) -> DataFrame:
     order = stored(tids.withColumn("row", F.expr("row_number() over (order by tid) - 1")), "rows")
     lists = stored(numbered.join(order, "tid").groupBy("item").agg(F.array_sort(F.collect_list("row")).alias("rows")), "row-lists")
     size = order.count()
-    heads = lists.select(F.col("item").alias("head"))
-    classes = heads.join(lists, F.col("item") >= F.col("head"))
+    # the frequent items' names are on the driver, as in every other miner
+    heads = F.lit(sorted(r[0] for r in singles.select("item").collect())) if size else F.array().cast("array<string>")
+    classes = lists.withColumn("head", F.explode(F.filter(heads, lambda h: h <= F.col("item"))))
 
     def run(key, rows: pd.DataFrame) -> pd.DataFrame:
         rows = rows.sort_values("item")
