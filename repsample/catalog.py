@@ -18,6 +18,3 @@ def queries() -> dict[str, Query]:
 def oracle_sql() -> dict[str, str]:
     return catalog_methods.REGISTRY.sql | catalog_surface.REGISTRY.sql
 
-
-def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return queries()["pipeline_grow_d2"](spark, sf_dir)

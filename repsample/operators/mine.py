@@ -182,7 +182,7 @@ def mine_vertical(pairs: DataFrame, least: int) -> DataFrame:
     heads = F.lit(sorted(r[0] for r in singles.select("item").collect())) if size else F.array().cast("array<string>")
     classes = lists.withColumn("head", F.explode(F.filter(heads, lambda h: h <= F.col("item"))))
 
-    def run(key, rows: pd.DataFrame) -> pd.DataFrame:
+    def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
         rows = rows.sort_values("item")
         names = rows["item"].tolist()
         bits = np.zeros((len(names), -(-size // 64) * 8), np.uint8)

@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import tempfile
+import zipfile
+from pathlib import Path
 
 from pyspark.sql import SparkSession
 
@@ -24,3 +26,21 @@ def scratch_dir(spark: SparkSession) -> str:
     """The folder that all executors share: ``spark.checkpoint.dir``; a temporary one where it is unset."""
     there = spark.conf.get("spark.checkpoint.dir", None)
     return (there or "file://" + tempfile.mkdtemp(prefix="repsample-")).rstrip("/")
+
+
+_shipped: set[str] = set()
+
+
+def ship_package(spark: SparkSession) -> None:
+    """Send this repository's modules to the workers of a session that others started, once: their
+    path need not hold it."""
+    context = spark.sparkContext
+    if context.applicationId in _shipped:
+        return
+    root = Path(__file__).resolve().parents[1]
+    path = Path(tempfile.mkdtemp(prefix="repsample-code-")) / "repsample_code.zip"
+    with zipfile.ZipFile(path, "w", zipfile.ZIP_DEFLATED) as out:
+        for file in sorted([*root.glob("*.py"), *(root / "repsample").rglob("*.py")]):
+            out.write(file, file.relative_to(root))
+    context.addPyFile(str(path))
+    _shipped.add(context.applicationId)
