@@ -74,8 +74,9 @@ def count_sets(baskets: DataFrame, sets: list[tuple[str, ...]]) -> dict[tuple[st
         names, coded = shared.value
         index = pa.array(names, pa.string())
         total = np.zeros(sum(len(at) for at, _ in coded), np.int64)
-        for b in batches:
-            items = b.column(0)
+        # baskets a time, so that the flags of all items stay within about 32 MB
+        step = max(64, (32 << 20) // max(len(names), 1))
+        for items in (b.column(0).slice(at, step) for b in batches for at in range(0, len(b), step)):
             codes = pa.compute.index_in(items.flatten(), value_set=index)
             codes = codes.fill_null(-1).to_numpy(zero_copy_only=False)
             of = np.repeat(np.arange(len(items)), items.value_lengths().fill_null(0).to_numpy())
