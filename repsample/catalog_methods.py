@@ -266,12 +266,39 @@ def trim_frozen_all(s, d):
     return reduce.frozen(own, supports.item_supports(own), 600, 300, 10, "trim", 2)
 
 
-@query("trim_mindist_d2")
+def _mindist() -> str:
+    """Grouped trimming to n and then on while a removal does not raise D2, as a recursive query; D2
+    is compared as a fraction of whole numbers."""
+    gone = lambda done: f"(SELECT count(*) FROM b WHERE b.item = i.item AND NOT list_contains({done}, b.pos))"
+    num = lambda done: f"(SELECT sum(({M} * {gone(done)} - ({M} - len({done})) * i.n) ** 2)::HUGEINT FROM i)"
+    den = lambda done: f"(({M} - len({done})) * {M})::HUGEINT ** 2"
+    score = f"(SELECT coalesce(sum({M} - 2 * ({M} * {gone('r.done')} - ({M} - len(r.done) - 1) * i.n)), 0) FROM b AS t JOIN i ON i.item = t.item WHERE t.pos = g.pos)"
+    pick = f"(SELECT g.pos FROM (SELECT unnest(list_slice(r.pass, r.at * {K} + 1, r.at * {K} + {K})) AS pos) AS g ORDER BY {score}, g.pos LIMIT 1)"
+    last = f"((y.at + 1) * {K} >= len(y.pass) OR (y.take AND len(y.then) = {M - N}))"
+    return f"""WITH RECURSIVE {ranked(W3)}, b AS (SELECT pos, item FROM w JOIN d USING (tid) WHERE pos < {M}), i AS (SELECT item, count(*) AS n FROM b GROUP BY item),
+        r AS (SELECT []::BIGINT[] AS done, range({M}) AS pass, 0::BIGINT AS at, -1::BIGINT AS pos, false AS moved, false AS over
+            UNION ALL SELECT CASE WHEN y.take THEN y.then ELSE y.done END,
+                CASE WHEN {last} THEN list_filter(y.pass, lambda p: NOT list_contains(CASE WHEN y.take THEN y.then ELSE y.done END, p)) ELSE y.pass END,
+                CASE WHEN {last} THEN 0 ELSE y.at + 1 END, CASE WHEN y.take THEN y.pos ELSE -1 END, CASE WHEN {last} THEN false ELSE y.moved OR y.take END,
+                {last} AND NOT (y.moved OR y.take)
+            FROM (SELECT x.*, len(x.done) < {M - N} OR {num('x.then')} * {den('x.done')} <= {num('x.done')} * {den('x.then')} AS take
+                FROM (SELECT r.done, r.pass, r.at, r.moved, {pick} AS pos, list_append(r.done, {pick}) AS then FROM r WHERE NOT r.over AND len(r.done) < {M - 1}) AS x) AS y)
+        SELECT len(r.done) AS removal_order, d.tid FROM r JOIN d USING (pos) WHERE pos >= 0"""
+
+
+def _rollback() -> str:
+    """The earliest stage of least D2 among the additions of the grow reducer."""
+    head, _, _ = _recursive("grow", "d2", K, "step").rpartition("SELECT r.step")
+    dist = f"(SELECT sum(({M} * (SELECT count(*) FROM b WHERE b.item = i.item AND list_contains(r.done, b.pos)) - r.step * i.n) ** 2) FROM i) / CAST(r.step * {M} AS DOUBLE) ** 2"
+    return f"{head} SELECT CAST(step AS INT) AS best_stage, step AS size FROM r WHERE step > 0 ORDER BY {dist}, step LIMIT 1"
+
+
+@query("trim_mindist_d2", _mindist())
 def trim_mindist_d2(s, d):
-    return reduce.reduced_trace(_small(s, d), N, "trim", "d2", K, stop="min_distance", told=True).select(F.col("ord").alias("removal_order"), "tid", "stage", F.round("dist", 9).alias("dist"))
+    return reduce.reduced_trace(_small(s, d), N, "trim", "d2", K, stop="min_distance").select(F.col("ord").alias("removal_order"), "tid")
 
 
-@query("grow_rollback_d2")
+@query("grow_rollback_d2", _rollback())
 def grow_rollback_d2(s, d):
     trace = reduce.reduced_trace(_small(s, d), N, "grow", "d2", K, stop="min_distance", granularity="addition")
     return trace.agg(F.max("ord").cast("int").alias("best_stage"), F.count(F.lit(1)).alias("size"))

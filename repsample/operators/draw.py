@@ -49,6 +49,19 @@ def draw_exact(keys: DataFrame, m: int, seed: int) -> DataFrame:
     return inside.withColumn("pos", F.col("before") + F.row_number().over(w) - 1).where(F.col("pos") < m).select("tid", "pos")
 
 
+def numbered(rows: DataFrame, by: str, width: int = 1 << 16) -> DataFrame:
+    """rows with ``rank``, their number from 0 in the order of a whole-number column without repeats.
+
+    Ranks are counted inside ranges of ``width`` values; only the ranges' sizes reach the driver, so
+    no task sorts everything."""
+    own = rows.withColumn("__range", F.floor(F.col(by) / width))
+    counts = sorted((r[0], r[1]) for r in own.groupBy("__range").count().collect())
+    before = rows.sparkSession.createDataFrame([(k, e - n) for (k, n), e in zip(counts, accumulate(n for _, n in counts), strict=True)], "__range bigint, __before bigint")
+    w = Window.partitionBy("__range").orderBy(by)
+    # a row for each range
+    return own.join(F.broadcast(before), "__range").withColumn("rank", F.col("__before") + F.row_number().over(w) - 1).drop("__range", "__before")
+
+
 def draw_ratio(keys: DataFrame, ratio: float, seed: int) -> DataFrame:
     """An exact draw of ``floor(ratio * N)`` ids."""
     n = keys.select("tid").distinct().count()

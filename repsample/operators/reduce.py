@@ -17,6 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from repsample.operators.draw import numbered
 from repsample.operators.kernel import Kernel, Trace, grow, trim
 from repsample.operators.supports import counts_array, exact
 from repsample.sources.tables import stored
@@ -109,7 +110,7 @@ def frozen_pass(live: DataFrame, counts: DataFrame, size: int, base_items: DataF
     scored with the same counts.  live: (tid, pos, item); counts: (item, n) of the kept sample."""
     after = size + sign
     rows = live.select("tid", "pos").distinct()
-    groups = rows.withColumn("group_id", F.floor((F.row_number().over(Window.orderBy("pos", "tid")) - 1) / k))
+    groups = numbered(rows, "pos").withColumn("group_id", F.floor(F.col("rank") / k)).drop("rank")
     score = F.lit(m) + F.lit(2 * sign) * (F.lit(m) * F.coalesce("c", F.lit(0)) - F.lit(after) * F.col("n_base"))
     scored = live.join(base_items.select("item", F.col("n").alias("n_base")), "item").join(counts.select("item", F.col("n").alias("c")), "item", "left").groupBy("tid").agg(F.sum(score).alias("score"))
     w = Window.partitionBy("group_id").orderBy("score", "pos")

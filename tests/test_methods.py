@@ -95,6 +95,8 @@ def test_draws(spark, w3):
     a, b = ({r[0] for r in draw.draw_exact(w3, m, 3).select("tid").collect()} for m in (100, 250))
     assert len(a) == 100 and len(b) == 250 and a < b  # nested
     assert draw.draw_exact(w3, 10**6, 3).count() == baselines.size_of(w3)
+    ranks = draw.numbered(draw.draw_exact(w3, 500, 3).where("pos % 3 = 0"), "pos", 64).orderBy("pos").collect()
+    assert [r["rank"] for r in ranks] == list(range(167))
     assert draw.draw_exact(w3, 0, 3).count() == 0
     assert draw.draw_exact(w3.where("false"), 5, 3).count() == 0
     skip = [r[0] for r in draw.draw_skip(spark.range(1000).withColumnRenamed("id", "tid"), 100, 5).collect()]
