@@ -13,13 +13,13 @@ weight not exceed its k, its band is redone for all sets with one element a part
 fail, so no link is ever lost.
 
 The sets that share a signature form a list.  Signatures travel packed (a few rows for each
-task and bucket, numbers in arrays) and lists of equal members are one.  Links are then found in
-two rounds, so that a group of g near copies costs about g comparisons and not g * g: first
-every set against the smallest member that it shares a list with, then only pairs of one list
-whose members the first round left in different components.  Before shingle sets meet, a pair
-must pass its size bound and a parity sketch (bits that count elements modulo two; their Hamming
-distance never exceeds that of the sets): both are necessary conditions, so nothing is lost, and
-sets that share just a passage fall out here.  Every link is confirmed on the whole sets.
+task and bucket, numbers in arrays) and lists of equal members are one.  Before shingle sets
+meet, a pair must pass its size bound and a parity sketch (bits that count elements modulo two;
+their Hamming distance never exceeds that of the sets): both are necessary conditions, so nothing
+is lost, and sets that share just a passage fall out here.  Links are found in rounds, so that a
+group of g near copies costs about g comparisons and not g * g: a forest over each list, then
+each member's nearest in another component, and at last every pair of a list whose members are
+still in different components.  Every link is confirmed on the whole sets.
 
 Texts with one to four words have one shingle, the whole sequence; null and empty texts have an
 empty set and link with nothing.  Equal sets are one node of the join; repeated rows and ids
@@ -43,9 +43,11 @@ from repsample.llm.words import Texts, mix, pair_hash, slices, windows, word_has
 SHINGLE = 5
 N2, K2 = 2, 1
 FINE = 7  # bands of fewer than 2**FINE elements
-BUCKET_SIGNATURES = 2_000_000
-BLOCK = 1024  # of a list's members
-BLOOM_BITS = 1 << 26
+BUCKET_SIGNATURES = 1_000_000
+BLOCK = 8192  # of a list's members
+TASK_MEMBERS = 100_000  # rows of lists for each task that compares them
+PAIRS_HELD = 1_000_000  # pairs that such a task holds before it sends them
+BLOOM_BITS = 1 << 26  # at most; fewer for fewer sets
 
 
 def shingle_sets(texts: Texts) -> tuple[np.ndarray, np.ndarray]:
@@ -97,16 +99,6 @@ def _fold(sketch: np.ndarray, words: int) -> np.ndarray:
     return sketch
 
 
-def may_link(size_a: np.ndarray, size_b: np.ndarray, sketch_a: list[bytes], sketch_b: list[bytes]) -> np.ndarray:
-    """Pairwise: could the sets be similar, as far as sizes and parities tell?"""
-    out = 3 * np.maximum(size_a, size_b) <= 4 * np.minimum(size_a, size_b)
-    for i in np.flatnonzero(out):
-        a, b = np.frombuffer(sketch_a[i], np.uint64), np.frombuffer(sketch_b[i], np.uint64)
-        w = min(len(a), len(b))
-        out[i] = 7 * int(np.bitwise_count(_fold(a, w) ^ _fold(b, w)).sum()) <= size_a[i] + size_b[i]
-    return out
-
-
 def similar(a: np.ndarray, b: np.ndarray) -> bool:
     """The link condition on two sorted sets: 100 * intersection >= 75 * union."""
     same = len(np.intersect1d(a, b, assume_unique=True))
@@ -177,29 +169,28 @@ def signatures(values: np.ndarray, offsets: np.ndarray, fine: frozenset[int] = f
 
 
 def set_table(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(doc, n_shingles, node, sketch, coarse): one row for each text."""
+    """(doc, n_shingles, node, sketch): one row for each text."""
 
     def run(b):
-        n, node, sketch, coarse = [], [], [], []
+        n, node, sketch = [], [], []
         for t in slices(b.column(1)):
             values, offsets = shingle_sets(t)
             n.append(np.diff(offsets))
             node.append(node_ids(values, offsets))
             sketch += sketches(values, offsets)
-            bad = signatures(values, offsets)[2]
-            coarse += [bad] + [[]] * (len(t) - 1)
-        return pa.record_batch([b.column(0), pa.array(np.concatenate(n).astype(np.int64)), pa.array(np.concatenate(node)), pa.array(sketch, pa.binary()), pa.array(coarse, pa.list_(pa.int64()))], names=["doc", "n_shingles", "node", "sketch", "coarse"])
+        return pa.record_batch([b.column(0), pa.array(np.concatenate(n).astype(np.int64)), pa.array(np.concatenate(node)), pa.array(sketch, pa.binary())], names=["doc", "n_shingles", "node", "sketch"])
 
-    return arrow_map(df.select(id_col, text_col), run, f"doc {kind_of(df, id_col)}, n_shingles bigint, node bigint, sketch binary, coarse array<bigint>")
+    return arrow_map(df.select(id_col, text_col), run, f"doc {kind_of(df, id_col)}, n_shingles bigint, node bigint, sketch binary")
 
 
 def packed_signatures(df: DataFrame, text_col: str, buckets: int, fine: frozenset[int]) -> DataFrame:
     """(bucket, nodes, counts, signatures): for each batch and bucket the nodes that have
-    signatures there, how many each, and the signatures, as arrays of numbers."""
+    signatures there, how many each, and the signatures, as arrays of numbers.  A row of bucket
+    -1 has in ``nodes`` the bands that some set found too coarse."""
 
     def run(batches):
         held: list[tuple[np.ndarray, np.ndarray]] = []
-        held_n = 0
+        held_n, coarse = 0, set()
 
         def flush():
             sig, node = np.concatenate([a for a, _ in held]), np.concatenate([b for _, b in held])
@@ -223,7 +214,8 @@ def packed_signatures(df: DataFrame, text_col: str, buckets: int, fine: frozense
         for b in batches:
             for t in slices(b.column(0)):
                 values, offsets = shingle_sets(t)
-                sig, owner, _ = signatures(values, offsets, fine)
+                sig, owner, bad = signatures(values, offsets, fine)
+                coarse.update(bad)
                 held.append((sig, node_ids(values, offsets)[owner]))
                 held_n += len(sig)
                 if held_n >= BUCKET_SIGNATURES:
@@ -231,69 +223,82 @@ def packed_signatures(df: DataFrame, text_col: str, buckets: int, fine: frozense
                     held_n = 0
         if held_n:
             yield from flush()
+        if coarse:
+            yield pa.record_batch([pa.array([-1], pa.int32()), pa.array([np.array(sorted(coarse), np.int64).tobytes()], pa.binary()), pa.array([b""], pa.binary()), pa.array([b""], pa.binary())], names=["bucket", "nodes", "counts", "signatures"])
 
     return df.select(text_col).mapInArrow(run, "bucket int, nodes binary, counts binary, signatures binary")
 
 
+def _bucket_lists(blobs: list[tuple[bytes, bytes, bytes]]):
+    """Record batches (list, a, b) of one bucket."""
+    sig = np.concatenate([np.frombuffer(s, np.uint64) for _, _, s in blobs])
+    node = np.concatenate([np.repeat(np.frombuffer(ids, np.int64), np.frombuffer(times, np.uint32)) for ids, times, _ in blobs])
+    order = np.argsort(sig, kind="stable")
+    sig, node = sig[order], node[order]
+    same = sig[1:] == sig[:-1]
+    shared = np.zeros(len(sig), bool)
+    shared[1:] |= same
+    shared[:-1] |= same
+    sig, node = sig[shared], node[shared]
+    order = np.lexsort((node, sig))
+    sig, node = sig[order], node[order]
+    new = np.ones(len(sig), bool)
+    new[1:] = (sig[1:] != sig[:-1]) | (node[1:] != node[:-1])
+    sig, node = sig[new], node[new]
+    if not len(sig):
+        return
+    begin = np.flatnonzero(np.concatenate([[True], sig[1:] != sig[:-1]]))
+    size = np.diff(np.append(begin, len(sig)))
+    names = pair_hash(np.add.reduceat(mix(node.view(np.uint64)), begin), size.astype(np.uint64)).view(np.int64)
+    _, first = np.unique(names, return_index=True)
+    first = first[size[first] > 1]
+    small = first[size[first] <= BLOCK]
+    for at in range(0, len(small), 20_000):
+        part = small[at : at + 20_000]
+        n = size[part]
+        where = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(begin[part], n)
+        members = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(n)]).astype(np.int32)), pa.array(node[where]))
+        yield pa.record_batch([pa.array(names[part]), members, pa.array([[]] * len(part), pa.list_(pa.int64()))], names=["list", "a", "b"])
+    for g in first[size[first] > BLOCK]:
+        members = node[begin[g] : begin[g] + size[g]]
+        cut = [members[i : i + BLOCK] for i in range(0, len(members), BLOCK)]
+        for i, a in enumerate(cut):
+            for j in range(i, len(cut)):
+                name = int(pair_hash(names[g : g + 1].view(np.uint64), np.uint64(i << 32 | j)).view(np.int64)[0])
+                yield pa.record_batch([pa.array([name]), pa.array([a], pa.list_(pa.int64())), pa.array([cut[j] if j > i else []], pa.list_(pa.int64()))], names=["list", "a", "b"])
+
+
 def shared_lists(packed: DataFrame, buckets: int) -> DataFrame:
-    """(list, a, b): nodes that share a signature, each distinct list of nodes once in a bucket.
+    """(list, a, b): nodes that share a signature, each distinct list of nodes once.
 
     A list is one row (members in a, b empty); one of more than ``BLOCK`` members is a row for
-    each pair of its blocks."""
+    each pair of its blocks.  Buckets are taken one after the other, so memory is that of one.
+    Bands that are too coarse come through as rows without members."""
 
     def run(batches):
-        sigs, nodes, task = [], [], []
+        now, held = None, []
         for b in batches:
-            for bucket, ids, times, sig in zip(*(c.to_pylist() for c in b.columns), strict=True):
-                sigs.append(np.frombuffer(sig, np.uint64))
-                nodes.append(np.repeat(np.frombuffer(ids, np.int64), np.frombuffer(times, np.uint32)))
-                task.append(bucket)
-        if not sigs:
-            return
-        sig, node = np.concatenate(sigs), np.concatenate(nodes)
-        sigs.clear()
-        nodes.clear()
-        order = np.argsort(sig, kind="stable")
-        sig, node = sig[order], node[order]
-        same = sig[1:] == sig[:-1]
-        shared = np.zeros(len(sig), bool)
-        shared[1:] |= same
-        shared[:-1] |= same
-        sig, node = sig[shared], node[shared]
-        order = np.lexsort((node, sig))
-        sig, node = sig[order], node[order]
-        new = np.ones(len(sig), bool)
-        new[1:] = (sig[1:] != sig[:-1]) | (node[1:] != node[:-1])
-        sig, node = sig[new], node[new]
-        if not len(sig):
-            return
-        begin = np.flatnonzero(np.concatenate([[True], sig[1:] != sig[:-1]]))
-        size = np.diff(np.append(begin, len(sig)))
-        names = pair_hash(np.add.reduceat(mix(node.view(np.uint64)), begin), size.astype(np.uint64)).view(np.int64)
-        _, first = np.unique(names, return_index=True)
-        first = first[size[first] > 1]
-        small = first[size[first] <= BLOCK]
-        for at in range(0, len(small), 20_000):
-            part = small[at : at + 20_000]
-            n = size[part]
-            where = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(begin[part], n)
-            members = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(n)]).astype(np.int32)), pa.array(node[where]))
-            yield pa.record_batch([pa.array(names[part]), members, pa.array([[]] * len(part), pa.list_(pa.int64()))], names=["list", "a", "b"])
-        for g in first[size[first] > BLOCK]:
-            members = node[begin[g] : begin[g] + size[g]]
-            cut = [members[i : i + BLOCK] for i in range(0, len(members), BLOCK)]
-            for i, a in enumerate(cut):
-                for j in range(i, len(cut)):
-                    name = int(pair_hash(names[g : g + 1].view(np.uint64), np.uint64(i << 32 | j)).view(np.int64)[0])
-                    yield pa.record_batch([pa.array([name]), pa.array([a], pa.list_(pa.int64())), pa.array([cut[j] if j > i else []], pa.list_(pa.int64()))], names=["list", "a", "b"])
-
-    return packed.repartition(buckets, "bucket").mapInArrow(run, "list bigint, a array<bigint>, b array<bigint>").dropDuplicates(["list"])
-
-
-def _bloom(values: np.ndarray) -> np.ndarray:
+            for bucket, *blob in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                if bucket < 0:
+                    bands_found = np.frombuffer(blob[0], np.int64)
+                    empty = pa.array([[]] * len(bands_found), pa.list_(pa.int64()))
+                    yield pa.record_batch([pa.array(bands_found), empty, empty], names=["list", "a", "b"])
+                    continue
+                if bucket != now and held:
+                    yield from _bucket_lists(held)
+                    held = []
+                now = bucket
+                held.append(tuple(blob))
+        if held:
+            yield from _bucket_lists(held)
+
+    return packed.repartition(buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(run, "list bigint, a array<bigint>, b array<bigint>").dropDuplicates(["list"])
+
+
+def _bloom(values: np.ndarray, size: int) -> np.ndarray:
     """Two bit positions for each value."""
     h = mix(values.astype(np.int64).view(np.uint64))
-    return np.stack([h & np.uint64(BLOOM_BITS - 1), (h >> np.uint64(32)) & np.uint64(BLOOM_BITS - 1)]).astype(np.int64)
+    return np.stack([h & np.uint64(size - 1), (h >> np.uint64(32)) & np.uint64(size - 1)]).astype(np.int64)
 
 
 def needed_sets(df: DataFrame, text_col: str, pairs: DataFrame) -> DataFrame:
@@ -303,10 +308,12 @@ def needed_sets(df: DataFrame, text_col: str, pairs: DataFrame) -> DataFrame:
     drops the rest, so a full filter costs time and never a result."""
     wanted = written(pairs.select(F.col("a").alias("node")).unionByName(pairs.select(F.col("b").alias("node"))).distinct(), "wanted-sets")
 
+    size = min(BLOOM_BITS, max(1 << 19, 1 << (16 * wanted.count()).bit_length()))
+
     def bits(batches):
-        held = np.zeros(BLOOM_BITS, bool)
+        held = np.zeros(size, bool)
         for b in batches:
-            held[_bloom(b.column(0).to_numpy()).ravel()] = True
+            held[_bloom(b.column(0).to_numpy(), size).ravel()] = True
         on = np.packbits(held)
         chunks = [(i, on[i * 65536 : (i + 1) * 65536]) for i in range(len(on) // 65536)]
         chunks = [(i, c.tobytes()) for i, c in chunks if c.any()]
@@ -318,10 +325,10 @@ def needed_sets(df: DataFrame, text_col: str, pairs: DataFrame) -> DataFrame:
             out |= np.frombuffer(x.as_py(), np.uint8)
         return pa.table({"part": group["part"][:1], "bits": pa.array([out.tobytes()], pa.binary())})
 
-    filled = np.zeros(BLOOM_BITS // 8, np.uint8)
+    filled = np.zeros(size // 8, np.uint8)
     for part, chunk in wanted.mapInArrow(bits, "part int, bits binary").groupBy("part").applyInArrow(either, "part int, bits binary").toLocalIterator():
         filled[part * 65536 : (part + 1) * 65536] = np.frombuffer(chunk, np.uint8)
-    shared = df.sparkSession.sparkContext.broadcast(filled.tobytes())  # BLOOM_BITS / 8 bytes
+    shared = df.sparkSession.sparkContext.broadcast(filled.tobytes())  # BLOOM_BITS / 8 bytes at most
 
     def run(batches):
         on = np.frombuffer(shared.value, np.uint8)
@@ -331,7 +338,7 @@ def needed_sets(df: DataFrame, text_col: str, pairs: DataFrame) -> DataFrame:
             for t in slices(b.column(0)):
                 values, offsets = shingle_sets(t)
                 node = node_ids(values, offsets)
-                at = _bloom(node)
+                at = _bloom(node, size)
                 hit = ((on[at >> 3] >> (7 - (at & 7)).astype(np.uint8)) & 1).all(axis=0)
                 for i in np.flatnonzero(hit):
                     if int(node[i]) not in seen:
@@ -356,66 +363,142 @@ def confirmed(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return arrow_map(met.select("a", "b", "of_a", "of_b"), run, "a bigint, b bigint")
 
 
-def sifted(pairs: DataFrame, info: DataFrame) -> DataFrame:
-    """The (a, b) pairs that sizes and parity sketches leave."""
-    met = pairs
-    for side in ("a", "b"):
-        met = met.join(info.select(F.col("node").alias(side), F.col("n_shingles").alias(f"n_{side}"), F.col("sketch").alias(f"s_{side}")), side)
+def _list_work(node, comp, right, n, sketch, mode):
+    """(i, to, far) of one list, by the sizes and sketches of its members (see :func:`list_pairs`)."""
+    words = min(map(len, sketch)) // 8
+    bits = np.stack([_fold(np.frombuffer(s, np.uint64), words) for s in sketch])
+    g, blocks = len(node), right.any()
+    taken = np.zeros(g, bool)
+    names, of, times = np.unique(comp, return_inverse=True, return_counts=True)
+    most = of == np.argmax(times)
+    if mode == "forest":
+        # the member nearest to the majority of each bit goes first: in a group of copies, the original
+        flags = np.unpackbits(bits.view(np.uint8), axis=1)
+        usual = np.packbits(2 * flags.sum(axis=0) > g).view(np.uint64)
+        order = np.argsort(np.bitwise_count(bits ^ usual).sum(axis=1, dtype=np.int64), kind="stable")
+    else:
+        order = np.flatnonzero(~most)
+    for i in order:
+        if taken[i]:
+            continue
+        to = 3 * np.maximum(n, n[i]) <= 4 * np.minimum(n, n[i])
+        to[i] = False
+        if blocks:
+            to &= right != right[i]
+        if mode != "forest":
+            to &= of != of[i]
+            if mode == "all":
+                to[:i] &= most[:i]
+        to = np.flatnonzero(to)
+        if not len(to):
+            continue
+        far = np.bitwise_count(bits[to] ^ bits[i]).sum(axis=1, dtype=np.int64)
+        near = 7 * far <= n[to] + n[i]
+        to, far = to[near], far[near]
+        if not len(to):
+            continue
+        j = int(np.argmin(far))
+        if mode == "all":
+            yield np.full(len(to), i), to, far
+            continue
+        yield np.array([i]), to[j : j + 1], far[j : j + 1]
+        if mode == "forest":
+            fresh = ~taken[to]
+            yield to[fresh], np.full(int(fresh.sum()), i), far[fresh]
+            taken[to] = taken[i] = True
+
 
-    def run(b):
-        keep = pa.array(may_link(b.column(2).to_numpy(), b.column(3).to_numpy(), b.column(4).to_pylist(), b.column(5).to_pylist()), pa.bool_())
-        return pa.record_batch([b.column(0).filter(keep), b.column(1).filter(keep)], names=["a", "b"])
+def list_pairs(members: DataFrame, mode: str, tasks: int) -> DataFrame:
+    """(a, b), a < b, each once: pairs of one list that sizes and parity sketches leave.
 
-    return arrow_map(met.select("a", "b", "n_a", "n_b", "s_a", "s_b"), run, "a bigint, b bigint")
+    ``forest``: in each list, members take all that they may link with and that is not yet taken,
+    the most central first; each member then names the nearest of those that took it.
+    ``nearest``: each member outside a list's largest component names its nearest in another one.
+    In both a node keeps one pair over all lists, and every node that may link with any has one.
+    ``all``: every pair of members in different components.
 
+    ``tasks``, in proportion to the rows of members, bounds how often a node comes out: once a task."""
 
-def cross_pairs(lists: DataFrame, info: DataFrame, labels: DataFrame) -> DataFrame:
-    """(a, b): pairs of one list that the first round left in different components and that
-    sizes and sketches leave; each pair once."""
-    side = lambda name: lists.select("list", F.explode(name).alias("node"), F.lit(name == "b").alias("right"))
-    members = side("a").unionByName(side("b")).join(labels, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
-    split = members.groupBy("list").agg(F.min("comp").alias("low"), F.max("comp").alias("high")).where("low <> high").select("list")
-    told = members.join(split, "list", "left_semi").join(info.select("node", "n_shingles", "sketch"), "node")
-
-    def run(group: pa.Table) -> pa.Table:
-        node, comp, n = (group[c].to_numpy() for c in ("node", "comp", "n_shingles"))
-        right, sketch = group["right"].to_numpy(), group["sketch"].to_pylist()
-        words = min(len(s) // 8 for s in sketch)
-        bits = np.stack([_fold(np.frombuffer(s, np.uint64), words) for s in sketch])
-        pairs_a, pairs_b = [], []
-        left = np.flatnonzero(~right)
-        other = np.flatnonzero(right) if right.any() else None
-        for x, i in enumerate(left):
-            to = other if other is not None else left[x + 1 :]
-            to = to[(comp[to] != comp[i]) & (3 * np.maximum(n[to], n[i]) <= 4 * np.minimum(n[to], n[i]))]
-            if len(to):
-                far = np.bitwise_count(bits[to] ^ bits[i]).sum(axis=1, dtype=np.int64)
-                to = to[7 * far <= n[to] + n[i]]
-                pairs_a.append(np.minimum(node[to], node[i]))
-                pairs_b.append(np.maximum(node[to], node[i]))
-        cat = lambda xs: pa.array(np.concatenate(xs) if xs else np.zeros(0, np.int64))
-        return pa.table({"a": cat(pairs_a), "b": cat(pairs_b)})
-
-    return told.select("list", "node", "comp", "right", "n_shingles", "sketch").groupBy("list").applyInArrow(run, "a bigint, b bigint").distinct()
+    def run(batches):
+        held, found = [], []
+
+        def work(rows):
+            lists, node, comp, right, n, sketch = rows
+            cuts = np.concatenate([[0], np.flatnonzero(lists[1:] != lists[:-1]) + 1, [len(lists)]])
+            for x, y in zip(cuts, cuts[1:], strict=False):
+                if y - x > 1:
+                    found.extend((node[x + i], node[x + to], far) for i, to, far in _list_work(node[x:y], comp[x:y], right[x:y], n[x:y], sketch[x:y], mode))
+
+        def settle():
+            """What the task has found so far, each node (or pair) once."""
+            a, b, far = (np.concatenate(v) if v else np.zeros(0, np.int64) for v in (zip(*found, strict=True) if found else ([], [], [])))
+            if mode == "all":
+                a, b = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)]), axis=1)
+                far = np.zeros(len(a), np.int64)
+            elif len(a):
+                best = np.lexsort((b, far, a))
+                best = best[np.concatenate([[True], a[best][1:] != a[best][:-1]])]
+                a, b, far = a[best], b[best], far[best]
+            found[:] = [(a, b, far)]
+            return len(a)
+
+        def out():
+            a, b, far = found.pop()
+            return pa.record_batch([pa.array(a), pa.array(b), pa.array(far)], names=["a", "b", "far"])
+
+        for batch in batches:
+            rows = [*(batch.column(k).to_numpy(zero_copy_only=False) for k in range(5)), batch.column(5).to_pylist()]
+            if held:
+                rows = [*(np.concatenate([h, r]) for h, r in zip(held[:5], rows[:5], strict=True)), held[5] + rows[5]]
+            # the last list may go on in the next batch
+            last = int(np.searchsorted(rows[0], rows[0][-1], side="left"))
+            if last:
+                work([r[:last] for r in rows])
+                if settle() > PAIRS_HELD:
+                    yield out()
+            held = [r[last:] for r in rows]
+        if held:
+            work(held)
+        settle()
+        yield out()
+
+    rows = members.select("list", "node", "comp", "right", "n_shingles", "sketch")
+    # a list stays in one piece where partitions are put together
+    found = rows.repartition("list").sortWithinPartitions("list", "node").coalesce(tasks).mapInArrow(run, "a bigint, b bigint, far bigint")
+    if mode != "all":
+        found = found.groupBy("a").agg(F.min_by("b", F.struct("far", "b")).alias("b"))
+    return found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
 def joined(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(id, n_shingles, component_id, n_links_kept) of every row; component_id is the smallest id
-    reachable by links.  ``node`` names a row's shingle set."""
+    """(id, n_shingles, component_id) of every row; component_id is the smallest id reachable by links."""
     rows = written(set_table(df, id_col, text_col), "shingle-sets")
-    fine = frozenset(r[0] for r in rows.select(F.explode("coarse").alias("band")).distinct().collect())  # at most 64 bands
     total = rows.agg(F.sum("n_shingles")).first()[0] or 0
     buckets = max(1, -(-int(total * 0.5) // BUCKET_SIGNATURES))
+    lists = written(shared_lists(packed_signatures(df, text_col, buckets, frozenset()), buckets), "signature-lists")
+    fine = frozenset(r[0] for r in lists.where(F.size("a") == 0).select("list").distinct().collect())  # at most 64 bands
+    if fine:
+        lists = written(shared_lists(packed_signatures(df, text_col, buckets, fine), buckets), "signature-lists")
     info = rows.where("n_shingles > 0").groupBy("node").agg(F.first("n_shingles").alias("n_shingles"), F.first("sketch").alias("sketch"))
-    lists = written(shared_lists(packed_signatures(df, text_col, buckets, fine), buckets), "signature-lists")
-    both = lists.select("list", F.concat("a", "b").alias("members"))
-    first = both.select(F.array_min("members").alias("a"), F.explode("members").alias("b")).groupBy("b").agg(F.min("a").alias("a")).where("a <> b")
-    near = written(sifted(first.select("a", "b"), info), "near-pairs")
-    links = written(confirmed(near, needed_sets(df, text_col, near)), "links")
+    side = lambda name: lists.select("list", F.explode(name).alias("node"), F.lit(name == "b").alias("right"))
+    members = side("a").unionByName(side("b"))
+    alone = members.withColumn("comp", F.col("node")).join(info, "node")
+    rows_of_lists = lists.agg(F.sum(F.size("a") + F.size("b"))).first()[0] or 0
+    tasks = max(1, -(-rows_of_lists // TASK_MEMBERS))
+    pairs = written(list_pairs(alone, "forest", tasks), "near-pairs")
+    # whatever later rounds compare has a pair here, so these sets are all that is ever needed
+    sets = needed_sets(df, text_col, pairs)
+    links = written(confirmed(pairs, sets), "links")
     labels = components(links)
-    more = written(cross_pairs(lists, info, labels), "cross-pairs")
-    if not more.isEmpty():
-        links = links.unionByName(confirmed(more, needed_sets(df, text_col, more)))
+    for mode in ("nearest", "all"):
+        now = members.join(labels, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
+        split = now.groupBy("list").agg(F.min("comp").alias("low"), F.max("comp").alias("high")).where("low <> high").select("list")
+        told = now.join(split, "list", "left_semi").join(sets.select("node"), "node", "left_semi").join(info, "node")
+        more = written(list_pairs(told, mode, tasks).join(pairs, ["a", "b"], "left_anti"), "cross-pairs")
+        if more.isEmpty():
+            continue
+        pairs = pairs.unionByName(more)
+        links = links.unionByName(written(confirmed(more, sets), "links"))
         labels = components(links)
     named = rows.select("doc", "n_shingles", "node").join(labels, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
     least = named.where("n_shingles > 0").groupBy("comp").agg(F.min("doc").alias("least"))
