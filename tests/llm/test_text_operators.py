@@ -306,32 +306,62 @@ def test_no_link_is_lost_near_the_threshold(spark):
     assert joined(df) == brute_components(rows)
 
 
-def test_a_shared_passage_links_nothing_and_blocks_work(spark, monkeypatch):
+def test_a_shared_passage_links_nothing(spark):
     rng = np.random.default_rng(3)
     passage = " ".join(f"p{k}" for k in range(60))
     rows = [(i, passage + " " + " ".join(f"x{v}" for v in rng.integers(0, 10**6, 90))) for i in range(60)]
     rows += [(100 + i, t) for i, t in near_copies(9, 1, 50, 200)]
-    monkeypatch.setattr(jaccard_join, "BLOCK", 8)
-    monkeypatch.setattr(jaccard_join, "BUCKET_SIGNATURES", 500)
-    monkeypatch.setattr(jaccard_join, "BLOOM_BITS", 1 << 19)
     df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
     assert joined(df) == brute_components(rows)
 
 
-def test_too_coarse_bands_are_redone(spark, monkeypatch):
-    rows = near_copies(5, 3, 6, 400)
-    seen = []
-    true = jaccard_join.signatures
-
-    def coarse(values, offsets, fine=frozenset()):
-        sig, owner, bad = true(values, offsets, fine)
-        seen.append(fine)
-        return sig[:0] if not fine else sig, owner[:0] if not fine else owner, [] if fine else [8]
-
-    values, offsets = jaccard_join.shingle_sets(next(jaccard_join.slices(__import__("pyarrow").array([t for _, t in rows]))))
-    sig, owner, bad = true(values, offsets, frozenset([8]))
-    assert len(sig) and not bad  # one element a part cannot be too coarse
-    assert coarse(values, offsets)[2] == [8]
+def test_blocks_of_a_long_list_cover_every_pair(monkeypatch):
+    monkeypatch.setattr(jaccard_join, "BLOCK", 8)
+    nodes = np.arange(100, 130, dtype=np.int64)
+    blobs = [(nodes.tobytes(), np.ones(30, np.uint32).tobytes(), np.full(30, 5, np.uint64).tobytes())]
+    covered = set()
+    for batch in jaccard_join._bucket_lists(blobs):
+        for a, b in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
+            covered |= {(x, y) for x in a for y in (b or a) if x < y} | {(y, x) for x in a for y in b if y < x}
+    assert len(covered) == 30 * 29 // 2
+
+
+def test_list_rounds_leave_nothing_out():
+    rng = np.random.default_rng(8)
+    base = np.unique(rng.integers(0, 2**63, 200).astype(np.uint64))
+    sets = [np.unique(np.concatenate([base[rng.random(200) > 0.12], rng.integers(0, 2**63, 14).astype(np.uint64)])) for _ in range(30)]
+    offsets = np.concatenate([[0], np.cumsum(list(map(len, sets)))])
+    sketch = jaccard_join.sketches(np.concatenate(sets), offsets)
+    node, n, alone = np.arange(30), np.diff(offsets), np.zeros(30, bool)
+    similar = {(i, j) for i in range(30) for j in range(i) if jaccard_join.similar(sets[i], sets[j])}
+    assert similar
+    comp = np.arange(30) // 3
+    every = {(max(i, int(j)), min(i, int(j))) for a, b, _ in jaccard_join._list_work(node, comp, alone, n, sketch, "all") for i, j in zip(a.tolist(), b, strict=True)}
+    assert {(i, j) for i, j in similar if comp[i] != comp[j]} <= every and all(comp[i] != comp[j] for i, j in every)
+    forest = {x for a, b, _ in jaccard_join._list_work(node, node, alone, n, sketch, "forest") for x in a.tolist()}
+    assert {x for pair in similar for x in pair} <= forest  # every node with a partner has a pair
+    right = np.arange(30) % 2 == 1
+    sides = {(max(i, int(j)), min(i, int(j))) for a, b, _ in jaccard_join._list_work(node, node, right, n, sketch, "all") for i, j in zip(a.tolist(), b, strict=True)}
+    assert {(i, j) for i, j in similar if right[i] != right[j]} <= sides and all(right[i] != right[j] for i, j in sides)
+
+
+def test_too_coarse_bands_are_found_and_redone(monkeypatch):
+    # partitions where the sets are far too small for them: what fails is told, and redone it holds
+    monkeypatch.setattr(jaccard_join, "FINE", 1)
+    rng = np.random.default_rng(1)
+    told = 0
+    for _ in range(200):
+        a = np.unique(rng.integers(0, 2**63, int(rng.integers(2, 60))).astype(np.uint64))
+        b = a[rng.random(len(a)) > 0.15]
+        if len(b) and jaccard_join.similar(a, b):
+            both, offsets = np.concatenate([a, b]), np.array([0, len(a), len(a) + len(b)])
+            sig, of, bad = jaccard_join.signatures(both, offsets)
+            if bad:
+                told += 1
+                sig, of, bad = jaccard_join.signatures(both, offsets, frozenset(bad))
+                assert not bad
+            assert set(sig[of == 0]) & set(sig[of == 1])
+    assert told
 
 
 def test_signatures_keep_their_promise():
