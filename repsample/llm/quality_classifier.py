@@ -2,8 +2,8 @@
 
 Features of a text: its words, word pairs, word shapes and runs of two and three shapes, each
 hashed into ``2 ** BITS`` slots; a slot's value is its share of the text's features of that kind.
-A shape says how a word is made (length class, capitals, digits, symbols), so words that no
-training text has still count.  A score is the logistic of a sparse dot product.
+A shape says how a word is made (length class, capitals, digits, symbols) and whether it repeats
+the word before it, so words that no training text has still count.  A score is the logistic of a sparse dot product.
 
 Only the texts of labelled rows that the caller names for training are learnt from, at most about
 ``SAMPLE`` of them: those whose hashed id is smallest, a documented bound that does not depend on
@@ -29,13 +29,14 @@ from repsample.llm.words import Texts, mix, pair_hash, slices, windows
 
 BITS = 18
 SAMPLE = 12_000
-EPOCHS = 3
+EPOCHS = 4
 #: Follow-the-regularised-leader: step, its start, and the weights of the two penalties.
 ALPHA, BETA, L1, L2 = 2.0, 1.0, 1e-4, 1e-3
-GAIN = 8.0  # a text's features of one kind sum to this
-KINDS = 5
+GAIN = 16.0  # a text's features of one kind sum to this
+SHORT = 16  # or to less where there are fewer: a few words say little
 
-_CLASS = np.full(256, 3, np.uint8)  # symbols
+_CLASS = np.full(256, 3, np.uint8)  # punctuation
+_CLASS[list(b"!#$%&*<>|~^")] = 4  # symbols
 _CLASS[48:58] = 2
 _CLASS[65:91] = 0
 _CLASS[97:123] = 1
@@ -46,7 +47,7 @@ def shapes(texts: Texts, begins: np.ndarray, ends: np.ndarray) -> np.ndarray:
     """One number for how each word is made."""
     code = np.minimum(np.log2(np.maximum(ends - begins, 1)).astype(np.int64), 5)
     classes = _CLASS[texts.data]
-    for k in range(4):
+    for k in range(5):
         total = np.zeros(len(classes) + 1, np.int64)
         np.cumsum(classes == k, out=total[1:])
         n = total[ends] - total[begins]
@@ -58,14 +59,16 @@ def features(texts: Texts) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Slot, text index and value of every feature of a slice."""
     begins, ends, doc = texts.words()
     words = texts.span_hash(texts.prefix_hash(lower=False), begins, ends)
-    shape = shapes(texts, begins, ends)
+    same = np.zeros(len(words), bool)
+    same[1:] = (words[1:] == words[:-1]) & (doc[1:] == doc[:-1])
+    shape = pair_hash(shapes(texts, begins, ends), same.astype(np.uint64))
     slots, docs, values = [], [], []
     for k, (hashes, n) in enumerate(((words, 1), (words, 2), (shape, 1), (shape, 2), (shape, 3))):
         grams, at = windows(hashes, doc, n)
         of = doc[at]
         slots.append((pair_hash(grams, np.uint64(k + 1)) >> np.uint64(64 - BITS)).astype(np.int32))
         docs.append(of)
-        values.append((GAIN / np.maximum(np.bincount(of, minlength=len(texts)), 1))[of])
+        values.append((GAIN / np.maximum(np.bincount(of, minlength=len(texts)), SHORT))[of])
     return np.concatenate(slots), np.concatenate(docs), np.concatenate(values)
 
 
