@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 
 from repsample.llm import jaccard_join, packing, pii, quality_classifier, quality_rules
 from repsample.llm.queries import HELD_OUT, LEAST_SCORE
-from repsample.llm.shared import crc_mod, kind_of, new_path, table
+from repsample.llm.shared import crc_mod, kind_of, new_path, table, written
 
 
 def _kept(docs: DataFrame, kept_ids: DataFrame) -> DataFrame:
@@ -73,7 +73,7 @@ def personal_data_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 
 def best_fit_packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return packing.packed(packing.token_lengths(docs, "doc_id", "text"), "doc_id")
+    return packing.packed(written(packing.token_lengths(docs, "doc_id", "text"), "token-lengths"), "doc_id")
 
 
 STAGES = [
