@@ -721,3 +721,10 @@ def exp_retail_like(s, d):
 @query("exp_miners")
 def exp_miners(s, d):
     return experiments.sweep_miners(_grid(s, d, "order_brand", "0.02"), [SEED]).select(*_SHOWN)
+
+
+@query("exp_synthetic")
+def exp_synthetic(s, d):
+    grid = experiments.Grid(s, "synthetic", synth.baskets(s, 20_000, 1000, 2000, 10, 4, SEED), "0.0077")
+    rows = [grid.srs(0.05, SEED), grid.srs(0.15, SEED), *(grid.reduced(r, "d2", 0.05, SEED) for r in ("trim", "grow")), grid.verify(0.05, SEED)]
+    return s.createDataFrame(rows, experiments.RECORD).select(*_SHOWN)
