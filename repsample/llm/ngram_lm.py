@@ -42,9 +42,9 @@ from pyspark.sql import functions as F
 from repsample.llm.shared import arrow_map, kind_of, new_path
 from repsample.llm.words import Texts, mix, pair_hash, slices, word_hashes
 
-ORDER = 2
-BUCKET_BYTES = 8 << 20  # of text for each bucket
-HELD = 2_000_000  # n-grams that a task holds before it sends them
+ORDER = 5
+BUCKET_BYTES = 16 << 20  # of text for each bucket, divided by the order
+HELD = 4_000_000  # n-grams that a task holds before it sends them, divided by the order
 SCORE_SLICE = 2 << 20
 START, END = (mix(np.uint64([x]))[0] for x in (0xB05, 0xE05))
 #: What is known of an n-gram: words seen before it, occurrences, and of what follows it all, and the followers seen once, twice, more often.
@@ -197,7 +197,7 @@ def fit(df: DataFrame, text_col: str, order: int = ORDER) -> Model:
     """The model of all texts of df."""
     uri = new_path(df.sparkSession, "language-model")
     size = df.select(F.sum(F.octet_length(text_col))).first()[0] or 0
-    buckets = max(1, -(-size // BUCKET_BYTES))
+    buckets = max(1, -(-size * order // BUCKET_BYTES))
     texts = df.select(text_col)
 
     def count(batches):
@@ -214,7 +214,7 @@ def fit(df: DataFrame, text_col: str, order: int = ORDER) -> Model:
                 _, grams, seen = summed(contexts(token, doc, order), [np.ones(len(token), np.int64)])
                 held.append((grams, seen[0]))
                 n += len(grams)
-                if n >= HELD:
+                if n * order >= HELD:
                     yield from flush()
                     n = 0
         if held:

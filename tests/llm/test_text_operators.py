@@ -238,6 +238,14 @@ def test_model_edges(odd, nothing):
     assert ngram_lm.score(nothing, "doc_id", "text", ngram_lm.fit(odd, "text")).count() == 0
 
 
+def test_query_scores_with_four_words_of_context(spark, tiny, documents):
+    got = {r["doc_id"]: r for r in queries()["op1_lm_scoring"](spark, tiny).collect()}
+    texts = [tuple(r) for r in documents.select("doc_id", "text").collect()]
+    score, _, _ = brute_model([(i, t) for i, t in texts if not got[i]["held_out"]], 5)
+    for i, t in texts:
+        assert got[i]["score"] == pytest.approx(score(t)[3], rel=1e-9)
+
+
 def test_held_out_texts_are_likelier_than_under_the_base(spark, small):
     out = queries()["op1_lm_scoring"](spark, small).where("held_out").agg(F.sum("score"), F.sum("base_score"), F.min("train_tokens"), F.max("train_tokens")).first()
     assert out[0] > out[1] and out[2] == out[3] > 0
