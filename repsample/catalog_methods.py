@@ -177,19 +177,23 @@ def dist2_frequent(s, d):
     return distance.d2_where(kept, n, base, m, F.col("n_base") >= supports.least("0.15", m))
 
 
-# ---- reducers on a small draw: m = 60, n = 30, k = 5
+# ---- reducers: base sample 30 % and kept sample 5 % of the baskets, groups of 10 (SQL at 60 and 30 baskets: tests/test_reducer_sql.py)
 
-M, N, K, P1 = 60, 30, 5, "0.15"
+FINAL, K, P1 = 0.05, experiments.GROUP, "0.15"
 
 
-def _small(s, d, m: int = M):
-    return pipelines.base_sample(w3(s, d), m, SEED)[0]
+def _whole(s, d) -> tuple[reduce.Base, DataFrame, int]:
+    """The base sample, its pairs, and how many baskets to keep."""
+    pairs = stored(w3(s, d), "w3")
+    size = baselines.size_of(pairs)
+    return *pipelines.base_sample(pairs, int(experiments.BASE * size + 1e-9), SEED), int(FINAL * size + 1e-9)
 
 
 def _changes(name):
     def run(reducer, dist, k=K):
         def q(s, d):
-            trace = reduce.reduced_trace(_small(s, d), N, reducer, dist, k, P1 if dist == "d1" else None)
+            base, _, n = _whole(s, d)
+            trace = reduce.reduced_trace(base, n, reducer, dist, k, P1 if dist == "d1" else None)
             return trace.select(F.col("ord").alias(name), "tid")
 
         return q
@@ -197,37 +201,10 @@ def _changes(name):
     return run
 
 
-def _recursive(reducer: str, dist: str, k: int, name: str, mindist: bool = False) -> str:
-    """The sequential grouped reducer as a recursive query: state is the changed positions, the list
-    of the current pass, and the next group."""
-    sign = -1 if reducer == "trim" else 1
-    kept = "NOT list_contains(r.done, b.pos)" if sign < 0 else "list_contains(r.done, b.pos)"
-    size = f"({M} - len(r.done) - 1)" if sign < 0 else "(len(r.done) + 1)"
-    now = f"(SELECT count(*) FROM b WHERE b.item = i.item AND {kept})"
-    if dist == "d2":
-        score = f"(SELECT coalesce(sum({M} + 2 * ({sign}) * ({M} * {now} - {size} * i.n)), 0) FROM b AS t JOIN i ON i.item = t.item WHERE t.pos = g.pos)"
-    else:
-        gap = "abs({m} * {after} - {size} * i.n)"
-        after = f"({now} + ({sign}) * CAST(EXISTS (SELECT 1 FROM b AS t WHERE t.pos = g.pos AND t.item = i.item) AS INT))"
-        gap = gap.format(m=M, after=after, size=size)
-        is_in, base_in = f"({after} >= ceil({P1} * {size}))", f"(i.n >= ceil({P1} * {M}))"
-        score = f"(SELECT sum(CAST({is_in} <> {base_in} AS INT)) / CAST(greatest(sum(CAST({is_in} AS INT) + CAST({base_in} AS INT)), 1) AS DOUBLE) FROM i)"
-        if dist != "d1":
-            score = f"(SELECT {'sum' if dist == 'd3' else 'max'}({gap}) FROM i)"
-    pick = f"(SELECT g.pos FROM (SELECT unnest(list_slice(r.pass, r.at * {k} + 1, r.at * {k} + {k})) AS pos) AS g ORDER BY {score}, g.pos LIMIT 1)"
-    left = "list_filter(x.pass, lambda p: NOT list_contains(list_append(x.done, x.pos), p))"
-    return f"""WITH RECURSIVE {ranked(W3)}, b AS (SELECT pos, item FROM w JOIN d USING (tid) WHERE pos < {M}), i AS (SELECT item, count(*) AS n FROM b GROUP BY item),
-        r AS (SELECT 0::BIGINT AS step, []::BIGINT[] AS done, range({M}) AS pass, 0::BIGINT AS at, -1::BIGINT AS pos
-            UNION ALL SELECT step + 1, list_append(x.done, x.pos), CASE WHEN (x.at + 1) * {k} >= len(x.pass) THEN {left} ELSE x.pass END,
-                CASE WHEN (x.at + 1) * {k} >= len(x.pass) THEN 0 ELSE x.at + 1 END, x.pos
-            FROM (SELECT r.step, r.done, r.pass, r.at, {pick} AS pos FROM r WHERE len(r.done) < {N if reducer == "grow" else M - N}) AS x)
-        SELECT r.step AS {name}, d.tid FROM r JOIN d USING (pos) WHERE r.step > 0"""
-
-
 for _r, _name in (("trim", "removal_order"), ("grow", "add_order")):
     for _d in ("d1", "d2", "d3", "d4"):
-        query(f"{_r}_{_d}", _recursive(_r, _d, K, _name))(_changes(_name)(_r, _d))
-    query(f"{_r}_greedy_d2", _recursive(_r, "d2", M, "change_order"))(_changes("change_order")(_r, "d2", k=None))
+        query(f"{_r}_{_d}")(_changes(_name)(_r, _d))
+    query(f"{_r}_greedy_d2")(_changes("change_order")(_r, "d2", k=None))
 
 
 @query("trim_oblivious", f"WITH {ranked(W3)}, z AS (SELECT CAST(floor(0.3 * count(*)) AS BIGINT) AS m FROM d) SELECT tid FROM d, z WHERE pos < m AND pos >= m - 737")
@@ -262,77 +239,54 @@ query("grow_frozen_pass", _frozen_sql(1))(_frozen(1))
 
 @query("trim_frozen_all")
 def trim_frozen_all(s, d):
-    base, own = pipelines.base_sample(w3(s, d), 600, SEED)
-    return reduce.frozen(own, supports.item_supports(own), 600, 300, 10, "trim", 2)
-
-
-def _mindist() -> str:
-    """Grouped trimming to n and then on while a removal does not raise D2, as a recursive query; D2
-    is compared as a fraction of whole numbers."""
-    gone = lambda done: f"(SELECT count(*) FROM b WHERE b.item = i.item AND NOT list_contains({done}, b.pos))"
-    num = lambda done: f"(SELECT sum(({M} * {gone(done)} - ({M} - len({done})) * i.n) ** 2)::HUGEINT FROM i)"
-    den = lambda done: f"(({M} - len({done})) * {M})::HUGEINT ** 2"
-    score = f"(SELECT coalesce(sum({M} - 2 * ({M} * {gone('r.done')} - ({M} - len(r.done) - 1) * i.n)), 0) FROM b AS t JOIN i ON i.item = t.item WHERE t.pos = g.pos)"
-    pick = f"(SELECT g.pos FROM (SELECT unnest(list_slice(r.pass, r.at * {K} + 1, r.at * {K} + {K})) AS pos) AS g ORDER BY {score}, g.pos LIMIT 1)"
-    last = f"((y.at + 1) * {K} >= len(y.pass) OR (y.take AND len(y.then) = {M - N}))"
-    return f"""WITH RECURSIVE {ranked(W3)}, b AS (SELECT pos, item FROM w JOIN d USING (tid) WHERE pos < {M}), i AS (SELECT item, count(*) AS n FROM b GROUP BY item),
-        r AS (SELECT []::BIGINT[] AS done, range({M}) AS pass, 0::BIGINT AS at, -1::BIGINT AS pos, false AS moved, false AS over
-            UNION ALL SELECT CASE WHEN y.take THEN y.then ELSE y.done END,
-                CASE WHEN {last} THEN list_filter(y.pass, lambda p: NOT list_contains(CASE WHEN y.take THEN y.then ELSE y.done END, p)) ELSE y.pass END,
-                CASE WHEN {last} THEN 0 ELSE y.at + 1 END, CASE WHEN y.take THEN y.pos ELSE -1 END, CASE WHEN {last} THEN false ELSE y.moved OR y.take END,
-                {last} AND NOT (y.moved OR y.take)
-            FROM (SELECT x.*, len(x.done) < {M - N} OR {num('x.then')} * {den('x.done')} <= {num('x.done')} * {den('x.then')} AS take
-                FROM (SELECT r.done, r.pass, r.at, r.moved, {pick} AS pos, list_append(r.done, {pick}) AS then FROM r WHERE NOT r.over AND len(r.done) < {M - 1}) AS x) AS y)
-        SELECT len(r.done) AS removal_order, d.tid FROM r JOIN d USING (pos) WHERE pos >= 0"""
-
-
-def _rollback() -> str:
-    """The earliest stage of least D2 among the additions of the grow reducer."""
-    head, _, _ = _recursive("grow", "d2", K, "step").rpartition("SELECT r.step")
-    dist = f"(SELECT sum(({M} * (SELECT count(*) FROM b WHERE b.item = i.item AND list_contains(r.done, b.pos)) - r.step * i.n) ** 2) FROM i) / CAST(r.step * {M} AS DOUBLE) ** 2"
-    return f"{head} SELECT CAST(step AS INT) AS best_stage, step AS size FROM r WHERE step > 0 ORDER BY {dist}, step LIMIT 1"
-
-
-@query("trim_mindist_d2", _mindist())
+    base, own, n = _whole(s, d)
+    return reduce.frozen(own, supports.item_supports(own), base.size, n, K, "trim", 2)
+
+
+@query("trim_mindist_d2")
 def trim_mindist_d2(s, d):
-    return reduce.reduced_trace(_small(s, d), N, "trim", "d2", K, stop="min_distance").select(F.col("ord").alias("removal_order"), "tid")
+    base, _, n = _whole(s, d)
+    return reduce.reduced_trace(base, n, "trim", "d2", K, stop="min_distance").select(F.col("ord").alias("removal_order"), "tid")
 
 
-@query("grow_rollback_d2", _rollback())
+@query("grow_rollback_d2")
 def grow_rollback_d2(s, d):
-    trace = reduce.reduced_trace(_small(s, d), N, "grow", "d2", K, stop="min_distance", granularity="addition")
+    base, _, n = _whole(s, d)
+    trace = reduce.reduced_trace(base, n, "grow", "d2", K, stop="min_distance", granularity="addition")
     return trace.agg(F.max("ord").cast("int").alias("best_stage"), F.count(F.lit(1)).alias("size"))
 
 
 @query("trim_trace")
 def trim_trace(s, d):
-    return reduce.reduced_trace(_small(s, d), N, "trim", "d2", K, told=True)
+    base, _, n = _whole(s, d)
+    return reduce.reduced_trace(base, n, "trim", "d2", K, told=True)
 
 
 @query("grow_trace")
 def grow_trace(s, d):
-    return reduce.reduced_trace(_small(s, d), N, "grow", "d2", K, told=True)
+    base, _, n = _whole(s, d)
+    return reduce.reduced_trace(base, n, "grow", "d2", K, told=True)
 
 
 @query("trim_sharded_d2")
 def trim_sharded_d2(s, d):
-    base, _ = pipelines.base_sample(w3(s, d), 4000, SEED)
-    return reduce.kept_tids(base, reduce.reduced_trace(base, 2000, "trim", "d2", 10, shards=2), "trim")
+    base, _, n = _whole(s, d)
+    return reduce.kept_tids(base, reduce.reduced_trace(base, n, "trim", "d2", K, shards=2), "trim")
 
 
 @query("grow_sharded_d2")
 def grow_sharded_d2(s, d):
-    base, _ = pipelines.base_sample(w3(s, d), 4000, SEED)
-    return reduce.kept_tids(base, reduce.reduced_trace(base, 2000, "grow", "d2", 10, shards=2), "grow")
+    base, _, n = _whole(s, d)
+    return reduce.kept_tids(base, reduce.reduced_trace(base, n, "grow", "d2", K, shards=2), "grow")
 
 
-@query("eval_counts", f"""SELECT * FROM (VALUES {", ".join(f"('{r}', {k or M}, {measures.evaluations(M, N, k, r)}::BIGINT)" for r in ("trim", "grow") for k in (1, 5, None))}) AS t(reducer, k, dist_evals)""")
+@query("eval_counts")
 def eval_counts(s, d):
-    base = _small(s, d)
+    base, _, n = _whole(s, d)
     out = None
     for r in ("trim", "grow"):
-        for k in (1, 5, None):
-            row = reduce.reduced_trace(base, N, r, "d2", k).agg(F.max("dist_evals").alias("dist_evals")).select(F.lit(r).alias("reducer"), F.lit(k or M).alias("k"), "dist_evals")
+        for k in (1, K, None):
+            row = reduce.reduced_trace(base, n, r, "d2", k).agg(F.max("dist_evals").alias("dist_evals")).select(F.lit(r).alias("reducer"), F.lit(k or base.size).alias("k"), "dist_evals")
             out = row if out is None else out.unionByName(row)
     return out
 
