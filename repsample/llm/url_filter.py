@@ -4,8 +4,9 @@ A rule ``host/path`` fits its host and all subdomains where the url's path start
 path; the longest fitting rule decides.  Urls without a rule get their host's verdict: trust flows
 along links from hosts that an allow rule names, distrust flows against links from hosts that a
 block rule names (a host that links to bad hosts is suspect).  Both are personalised PageRank on
-the graph of distinct host pairs; a host is blocked where its distrust is over the threshold and
-over its trust.
+the graph of distinct host pairs, but each host takes distrust by the shares of its own out-links:
+how many others link to the same bad host has no say.  A host is blocked where its distrust is
+over the threshold and over its trust.
 
 The rule list is a parameter of the caller, held in the plan.  Links are absolute or scheme-
 relative addresses in the pages' markup; links within a host do not count.  The mass of a host
@@ -64,17 +65,21 @@ def host_edges(pages: DataFrame, url_col: str, html_col: str) -> DataFrame:
     return found.select("src", host(absolute).alias("dst")).where("src <> '' and dst <> '' and src <> dst").distinct()
 
 
-def propagated(edges: DataFrame, seeds: DataFrame, rounds: int = ROUNDS, damping: float = DAMPING) -> DataFrame:
+def propagated(edges: DataFrame, seeds: DataFrame, rounds: int = ROUNDS, damping: float = DAMPING, own_links: bool = False) -> DataFrame:
     """(host, way, score): both propagations in one table.
 
-    edges: (src, dst); seeds: (way, host) with way ``trust`` or ``distrust``.  Each round is one
+    edges: (src, dst); seeds: (way, host) with way ``trust`` or ``distrust``.  A host's distrust is
+    split among those that link to it, or with own_links counted in full for each of them and
+    divided by the number of hosts that the linker links to.  Each round is one
     join of the ranks with the edges and one sum; ranks are written to the shared folder every
     third round, so the plan stays short and a lost executor costs little."""
     forward = edges.select(F.lit("trust").alias("way"), F.col("src").alias("host"), F.col("dst").alias("to"))
     back = edges.select(F.lit("distrust").alias("way"), F.col("dst").alias("host"), F.col("src").alias("to"))
     both = forward.unionByName(back)
-    both = written(both.join(both.groupBy("way", "host").agg(F.count(F.lit(1)).alias("links")), ["way", "host"]), "host-links")
-    # every seed starts with the mass 1, so that a threshold means the same at every input size
+    split_at = F.when(F.lit(own_links) & (F.col("way") == "distrust"), F.col("to")).otherwise(F.col("host"))
+    both = both.withColumn("split_at", split_at)
+    both = written(both.join(both.groupBy("way", "split_at").agg(F.count(F.lit(1)).alias("links")), ["way", "split_at"]).drop("split_at"), "host-links")
+    # every seed starts with the mass 1; what a linker gets of it with own_links is the same at every input size
     share = written(seeds.select("way", "host", F.lit(1.0).alias("seed")), "host-seeds")
     ranks = share.select("way", "host", F.col("seed").alias("score"))
     if both.isEmpty():
@@ -98,7 +103,7 @@ def judged(pages: DataFrame, page_col: str, url_col: str, html_col: str, rules:
         .select(F.when(F.col("found.verdict") == "allow", "trust").otherwise("distrust").alias("way"), "host")
         .distinct()
     )
-    ranks = propagated(host_edges(pages, url_col, html_col), seeds).groupBy("host").agg(
+    ranks = propagated(host_edges(pages, url_col, html_col), seeds, own_links=True).groupBy("host").agg(
         F.coalesce(F.max(F.when(F.col("way") == "trust", F.col("score"))), F.lit(0.0)).alias("trust"),
         F.coalesce(F.max(F.when(F.col("way") == "distrust", F.col("score"))), F.lit(0.0)).alias("distrust"),
     )

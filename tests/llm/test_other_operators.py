@@ -89,6 +89,14 @@ def test_links_decide_where_no_rule_does(spark):
     assert got == {1: "block", 2: "block", 3: "block", 4: "allow", 5: "allow", 6: "allow"}
 
 
+def test_a_blocked_hub_condemns_all_its_linkers(spark):
+    rows = [(0, "http://hub.net/", None)] + [(i, f"http://l{i}.com/", '<a href="http://hub.net/">') for i in range(1, 301)]
+    rows += [(301, "http://wide.com/", "".join(f'<a href="http://{h}/">' for h in ["hub.net", *(f"clean{k}.com" for k in range(40))]))]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    got = {r["page_id"]: r["verdict"] for r in url_filter.judged(df, "page_id", "url", "html", RULES).collect()}
+    assert got == {i: "allow" if i == 301 else "block" for i in range(302)}
+
+
 def test_components(spark):
     rng = np.random.default_rng(2)
     edges = [(i, i + 1) for i in range(100, 160)] + [(1, int(x)) for x in range(2, 40)] + [tuple(map(int, rng.integers(200, 260, 2))) for _ in range(30)]
