@@ -2,8 +2,10 @@
 
 A rule ``host/path`` fits its host and all subdomains where the url's path starts with the rule's
 path; the longest fitting rule decides.  Urls without a rule get their host's verdict: trust flows
-along links from hosts that an allow rule names, distrust flows against links from hosts that a
-block rule names (a host that links to bad hosts is suspect).  Both are personalised PageRank on
+along links from hosts that allow rules name, distrust flows against links from hosts that block
+rules name, each by the share of the host's known addresses, pages and link targets, that a rule
+of this kind decides.  A rule on paths says nothing of its host's other pages: they get what links
+bring, without the host's own share (a host that links to bad hosts is suspect).  Both are personalised PageRank on
 the graph of distinct host pairs, but each host takes distrust by the shares of its own out-links:
 how many others link to the same bad host has no say.  A host is blocked where its distrust is
 over the threshold and over its trust.
@@ -57,18 +59,31 @@ def rule_of(rules: Sequence[tuple[str, str]], host_col: Column, path_col: Column
     return out
 
 
-def host_edges(pages: DataFrame, url_col: str, html_col: str) -> DataFrame:
-    """Distinct (src, dst) host pairs of links between hosts."""
+def links(pages: DataFrame, url_col: str, html_col: str) -> DataFrame:
+    """(src, dst, path) of links between hosts."""
     link = F.explode(F.regexp_extract_all(F.col(html_col), F.lit(LINK), F.lit(1)))
     found = pages.where(F.col(html_col).contains("//")).select(host(F.col(url_col)).alias("src"), link.alias("to"))
     absolute = F.when(F.col("to").startswith("//"), F.concat(F.lit("http:"), F.col("to"))).otherwise(F.col("to"))
-    return found.select("src", host(absolute).alias("dst")).where("src <> '' and dst <> '' and src <> dst").distinct()
+    return found.select("src", host(absolute).alias("dst"), path(absolute).alias("path")).where("src <> '' and dst <> '' and src <> dst")
+
+
+def host_edges(pages: DataFrame, url_col: str, html_col: str) -> DataFrame:
+    """Distinct (src, dst) host pairs of links between hosts."""
+    return links(pages, url_col, html_col).select("src", "dst").distinct()
+
+
+def rule_seeds(addresses: DataFrame, rules: Sequence[tuple[str, str]]) -> DataFrame:
+    """(way, host, seed): the share of a host's distinct (host, path) addresses that rules allow and block."""
+    said = F.coalesce(rule_of(rules, F.col("host"), F.col("path"))["verdict"], F.lit(""))
+    of = addresses.where("host <> ''").distinct().groupBy("host").agg(F.avg((said == "allow").cast("double")).alias("trust"), F.avg((said == "block").cast("double")).alias("distrust"))
+    return of.select("host", F.expr("stack(2, 'trust', trust, 'distrust', distrust) as (way, seed)")).where("seed > 0").select("way", "host", "seed")
 
 
 def propagated(edges: DataFrame, seeds: DataFrame, rounds: int = ROUNDS, damping: float = DAMPING, own_links: bool = False) -> DataFrame:
     """(host, way, score): both propagations in one table.
 
-    edges: (src, dst); seeds: (way, host) with way ``trust`` or ``distrust``.  A host's distrust is
+    edges: (src, dst); seeds: (way, host) with way ``trust`` or ``distrust``, and
+    their mass in a column seed, or else 1.  A host's distrust is
     split among those that link to it, or with own_links counted in full for each of them and
     divided by the number of hosts that the linker links to.  Each round is one
     join of the ranks with the edges and one sum; ranks are written to the shared folder every
@@ -79,8 +94,8 @@ def propagated(edges: DataFrame, seeds: DataFrame, rounds: int = ROUNDS, damping
     split_at = F.when(F.lit(own_links) & (F.col("way") == "distrust"), F.col("to")).otherwise(F.col("host"))
     both = both.withColumn("split_at", split_at)
     both = written(both.join(both.groupBy("way", "split_at").agg(F.count(F.lit(1)).alias("links")), ["way", "split_at"]).drop("split_at"), "host-links")
-    # every seed starts with the mass 1; what a linker gets of it with own_links is the same at every input size
-    share = written(seeds.select("way", "host", F.lit(1.0).alias("seed")), "host-seeds")
+    # masses do not add up to 1; what a linker gets of them with own_links is the same at every input size
+    share = written(seeds.select("way", "host", (F.col("seed") if "seed" in seeds.columns else F.lit(1.0)).alias("seed")), "host-seeds")
     ranks = share.select("way", "host", F.col("seed").alias("score"))
     if both.isEmpty():
         return ranks.select("host", "way", (F.col("score") * (1 - damping)).alias("score"))
@@ -95,15 +110,15 @@ def propagated(edges: DataFrame, seeds: DataFrame, rounds: int = ROUNDS, damping
 
 
 def judged(pages: DataFrame, page_col: str, url_col: str, html_col: str, rules: Sequence[tuple[str, str]], threshold: float = THRESHOLD) -> DataFrame:
-    """(page, host, path, rule, verdict, trust, distrust) of every page."""
+    """(page, host, path, rule, verdict, trust, distrust) of every page; trust and distrust as links bring them."""
     h, p = host(F.col(url_col)), path(F.col(url_col))
     named = pages.select(F.col(page_col), h.alias("host"), p.alias("path")).withColumn("found", rule_of(rules, F.col("host"), F.col("path")))
-    seeds = (
-        named.where("found is not null and host <> ''")
-        .select(F.when(F.col("found.verdict") == "allow", "trust").otherwise("distrust").alias("way"), "host")
-        .distinct()
-    )
-    ranks = propagated(host_edges(pages, url_col, html_col), seeds, own_links=True).groupBy("host").agg(
+    linked = links(pages, url_col, html_col).select(F.col("dst").alias("host"), "path")
+    seeds = written(rule_seeds(named.select("host", "path").unionByName(linked), rules), "rule-seeds")
+    ranks = propagated(host_edges(pages, url_col, html_col), seeds, own_links=True).join(seeds, ["way", "host"], "left")
+    # without the host's own share, which its pages have by their rules
+    by_link = F.greatest(F.round(F.col("score") - (1 - DAMPING) * F.coalesce("seed", F.lit(0.0)), 12), F.lit(0.0))
+    ranks = ranks.select("host", "way", by_link.alias("score")).groupBy("host").agg(
         F.coalesce(F.max(F.when(F.col("way") == "trust", F.col("score"))), F.lit(0.0)).alias("trust"),
         F.coalesce(F.max(F.when(F.col("way") == "distrust", F.col("score"))), F.lit(0.0)).alias("distrust"),
     )

@@ -97,6 +97,14 @@ def test_a_blocked_hub_condemns_all_its_linkers(spark):
     assert got == {i: "allow" if i == 301 else "block" for i in range(302)}
 
 
+def test_link_targets_are_seeds_and_path_rules_keep_to_their_paths(spark):
+    rows = [(1, "http://farm.com/", '<a href="http://never-crawled.net/x">'), (2, "http://part.example.com/de/1", None), (3, "http://part.example.com/clean", None), (4, "http://fan.com/", '<a href="http://part.example.com/clean">')]
+    rows += [(5, "http://deep.com/", '<a href="http://example.com/de/9">')] + [(10 + i, f"http://part.example.com/clean/{i}", None) for i in range(10)]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    got = {r["page_id"]: r["verdict"] for r in url_filter.judged(df, "page_id", "url", "html", RULES).collect()}
+    assert got == {1: "block", 2: "block", 3: "allow", 4: "allow", 5: "block"} | {10 + i: "allow" for i in range(10)}
+
+
 def test_components(spark):
     rng = np.random.default_rng(2)
     edges = [(i, i + 1) for i in range(100, 160)] + [(1, int(x)) for x in range(2, 40)] + [tuple(map(int, rng.integers(200, 260, 2))) for _ in range(30)]
