@@ -340,10 +340,10 @@ def mine_exact(s, d):
     return _all(baselines.mine_exact(w6(s, d), "0.05"))
 
 
-@query("mine_levelwise", f"WITH RECURSIVE {combos(W2, 3)} {frequent('0.2')}")
-def mine_levelwise(s, d):
+@query("mine_levelwise", f"WITH RECURSIVE {combos(W2, 3)} {frequent('0.2')}", upto=3)
+def mine_levelwise(s, d, max_k=None):
     pairs = stored(w2(s, d), "w2")
-    return _all(mine.mine_levelwise(pairs, _enough(pairs, "0.2"), 3))
+    return _all(mine.mine_levelwise(pairs, _enough(pairs, "0.2"), max_k))
 
 
 @query("mine_join", f"WITH RECURSIVE {combos(W3, 2)} {frequent('0.02')}")
@@ -352,10 +352,10 @@ def mine_join(s, d):
     return _all(mine.mine_join(pairs, _enough(pairs, "0.02"), 2))
 
 
-@query("mine_tree", f"WITH RECURSIVE {combos(W2, 3)} {frequent('0.2')}")
-def mine_tree(s, d):
+@query("mine_tree", f"WITH RECURSIVE {combos(W2, 3)} {frequent('0.2')}", upto=3)
+def mine_tree(s, d, max_k=None):
     pairs = stored(w2(s, d), "w2")
-    return _all(mine.mine_tree(pairs, _enough(pairs, "0.2"), 3))
+    return _all(mine.mine_tree(pairs, _enough(pairs, "0.2"), max_k))
 
 
 @query("mine_vertical", _ALL6)
@@ -432,49 +432,49 @@ _COUNTS = "count(*) FILTER (in_d) AS n_d, count(*) FILTER (in_s) AS n_s, count(*
 _ACC = "round(CASE WHEN n_d + n_s = 0 THEN 1.0 ELSE 1 - (n_missing + n_false) / (n_d + n_s)::DOUBLE END, 9) AS accuracy"
 
 
-def _truth_and_sample(s, d):
+def _truth_and_sample(s, d, max_k):
     pairs = stored(w2(s, d), "w2")
-    return baselines.mine_exact(pairs, "0.2", 2), baselines.srs_mine(pairs, 0.05, "0.2", SEED, 2)
+    return baselines.mine_exact(pairs, "0.2", max_k), baselines.srs_mine(pairs, 0.05, "0.2", SEED, max_k)
 
 
-@query("srs_mine", f"WITH RECURSIVE {_SRS2} SELECT itemset, n FROM fs")
-def srs_mine(s, d):
-    return baselines.srs_mine(stored(w2(s, d), "w2"), 0.05, "0.2", SEED, 2).select("itemset", "n")
+@query("srs_mine", f"WITH RECURSIVE {_SRS2} SELECT itemset, n FROM fs", upto=2)
+def srs_mine(s, d, max_k=None):
+    return baselines.srs_mine(stored(w2(s, d), "w2"), 0.05, "0.2", SEED, max_k).select("itemset", "n")
 
 
-@query("accuracy", f"WITH RECURSIVE {_SRS2}, {_MET}, x AS (SELECT {_COUNTS} FROM met) SELECT *, {_ACC} FROM x")
-def accuracy(s, d):
-    return measures.accuracy(*_truth_and_sample(s, d))
+@query("accuracy", f"WITH RECURSIVE {_SRS2}, {_MET}, x AS (SELECT {_COUNTS} FROM met) SELECT *, {_ACC} FROM x", upto=2)
+def accuracy(s, d, max_k=None):
+    return measures.accuracy(*_truth_and_sample(s, d, max_k))
 
 
-@query("accuracy_by_k", f"WITH RECURSIVE {_SRS2}, {_MET}, x AS (SELECT k, {_COUNTS} FROM met GROUP BY k) SELECT *, {_ACC} FROM x")
-def accuracy_by_k(s, d):
-    return measures.accuracy_by_k(*_truth_and_sample(s, d))
+@query("accuracy_by_k", f"WITH RECURSIVE {_SRS2}, {_MET}, x AS (SELECT k, {_COUNTS} FROM met GROUP BY k) SELECT *, {_ACC} FROM x", upto=2)
+def accuracy_by_k(s, d, max_k=None):
+    return measures.accuracy_by_k(*_truth_and_sample(s, d, max_k))
 
 
-@query("miss_false", f"WITH RECURSIVE {_SRS2}, {_MET}, x AS (SELECT {_COUNTS} FROM met) SELECT n_missing, n_false, round(n_missing / greatest(n_d, 1)::DOUBLE, 9) AS missed_share, round(n_false / greatest(n_d, 1)::DOUBLE, 9) AS false_share FROM x")
-def miss_false(s, d):
-    return measures.miss_false(*_truth_and_sample(s, d))
+@query("miss_false", f"WITH RECURSIVE {_SRS2}, {_MET}, x AS (SELECT {_COUNTS} FROM met) SELECT n_missing, n_false, round(n_missing / greatest(n_d, 1)::DOUBLE, 9) AS missed_share, round(n_false / greatest(n_d, 1)::DOUBLE, 9) AS false_share FROM x", upto=2)
+def miss_false(s, d, max_k=None):
+    return measures.miss_false(*_truth_and_sample(s, d, max_k))
 
 
 _SETS = "SELECT itemset FROM {} WHERE itemset {} IN (SELECT itemset FROM {})"
 
 
-@query("set_missing", f"WITH RECURSIVE {_SRS2} {_SETS.format('fd', 'NOT', 'fs')}")
-def set_missing(s, d):
-    a, b = _truth_and_sample(s, d)
+@query("set_missing", f"WITH RECURSIVE {_SRS2} {_SETS.format('fd', 'NOT', 'fs')}", upto=2)
+def set_missing(s, d, max_k=None):
+    a, b = _truth_and_sample(s, d, max_k)
     return a.select("itemset").exceptAll(b.select("itemset"))
 
 
-@query("set_false", f"WITH RECURSIVE {_SRS2} {_SETS.format('fs', 'NOT', 'fd')}")
-def set_false(s, d):
-    a, b = _truth_and_sample(s, d)
+@query("set_false", f"WITH RECURSIVE {_SRS2} {_SETS.format('fs', 'NOT', 'fd')}", upto=2)
+def set_false(s, d, max_k=None):
+    a, b = _truth_and_sample(s, d, max_k)
     return b.select("itemset").subtract(a.select("itemset"))
 
 
-@query("set_common", f"WITH RECURSIVE {_SRS2} {_SETS.format('fd', '', 'fs')}")
-def set_common(s, d):
-    a, b = _truth_and_sample(s, d)
+@query("set_common", f"WITH RECURSIVE {_SRS2} {_SETS.format('fd', '', 'fs')}", upto=2)
+def set_common(s, d, max_k=None):
+    a, b = _truth_and_sample(s, d, max_k)
     return a.select("itemset").intersect(b.select("itemset"))
 
 
@@ -633,7 +633,7 @@ def synth_stats(s, d):
 _SHOWN = ("algo", "final_ratio", "seed", "n_kept", "n_missing", "n_false", "accuracy", "dist_evals")
 
 
-def _grid(s, d, workload="order_attr", p="0.2", max_k=3):
+def _grid(s, d, workload="order_attr", p="0.2", max_k=None):
     return experiments.Grid(s, workload, baskets.WORKLOADS[workload](s, d), p, max_k)
 
 

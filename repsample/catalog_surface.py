@@ -245,9 +245,9 @@ def topk_items(s, d):
     return supports.item_supports(baskets.order_brand(s, d)).orderBy(F.desc("n"), "item").limit(10)
 
 
-@query("topk_per_level", f"WITH RECURSIVE {combos(W2, 2)}, f AS ({frequent('0.2')}) SELECT k, itemset, n FROM (SELECT *, row_number() OVER (PARTITION BY k ORDER BY n DESC, itemset) AS r FROM f) WHERE r <= 5")
-def topk_per_level(s, d):
-    found = baselines.mine_exact(stored(baskets.order_attr(s, d), "w2"), "0.2", 2)
+@query("topk_per_level", f"WITH RECURSIVE {combos(W2, 2)}, f AS ({frequent('0.2')}) SELECT k, itemset, n FROM (SELECT *, row_number() OVER (PARTITION BY k ORDER BY n DESC, itemset) AS r FROM f) WHERE r <= 5", upto=2)
+def topk_per_level(s, d, max_k=None):
+    found = baselines.mine_exact(stored(baskets.order_attr(s, d), "w2"), "0.2", max_k)
     w = Window.partitionBy("k").orderBy(F.desc("n"), "itemset")
     return found.withColumn("r", F.row_number().over(w)).where("r <= 5").select("k", "itemset", "n")
 
