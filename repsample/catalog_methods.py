@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from repsample.operators import baselines, countdata, distance, draw, measures, mine, reduce, search, supports
@@ -631,6 +631,13 @@ def synth_stats(s, d):
 # ---- experiments (full grids: bench.py --experiments)
 
 _SHOWN = ("algo", "final_ratio", "seed", "n_kept", "n_missing", "n_false", "accuracy", "dist_evals")
+#: Draws of each run; accuracy_sd is the deviation over them.
+DRAWS = range(SEED, SEED + 3)
+
+
+def _shown(runs: DataFrame, *more: str) -> DataFrame:
+    alike = Window.partitionBy("algo", "final_ratio", "k")
+    return runs.select(*more, *_SHOWN, F.round(F.stddev_samp("accuracy").over(alike), 9).alias("accuracy_sd"))
 
 
 def _grid(s, d, workload="order_attr", p="0.2", max_k=None):
@@ -639,46 +646,46 @@ def _grid(s, d, workload="order_attr", p="0.2", max_k=None):
 
 @query("exp_accuracy_fixed")
 def exp_accuracy_fixed(s, d):
-    return experiments.accuracy_vs_ratio(_grid(s, d), [SEED], ratios=(0.05, 0.10, 0.15), srs_ratios=(0.05, 0.10, 0.15, 0.30)).select(*_SHOWN)
+    return _shown(experiments.accuracy_vs_ratio(_grid(s, d), DRAWS))
 
 
 @query("exp_accuracy_mindist")
 def exp_accuracy_mindist(s, d):
-    return experiments.accuracy_vs_ratio(_grid(s, d), [SEED], stop="min_distance", ratios=(0.05, 0.15), srs_ratios=(0.05, 0.15), granularity="addition").select(*_SHOWN)
+    return _shown(experiments.accuracy_vs_ratio(_grid(s, d), DRAWS, stop="min_distance", granularity="addition"))
 
 
 @query("exp_verify")
 def exp_verify(s, d):
-    return experiments.versus_verify(_grid(s, d), [SEED]).select(*_SHOWN)
+    return _shown(experiments.versus_verify(_grid(s, d), DRAWS))
 
 
 @query("exp_miss_false")
 def exp_miss_false(s, d):
-    return experiments.miss_false_table(_grid(s, d), [SEED]).select(*_SHOWN)
+    return _shown(experiments.miss_false_table(_grid(s, d), DRAWS))
 
 
 @query("exp_group_size")
 def exp_group_size(s, d):
-    return experiments.sweep_k(_grid(s, d), [SEED], ks=(1, 5, 10, 50)).select("k", *_SHOWN)
+    return _shown(experiments.sweep_k(_grid(s, d), DRAWS), "k")
 
 
 @query("exp_distance")
 def exp_distance(s, d):
-    return experiments.sweep_distance(_grid(s, d), [SEED]).select(*_SHOWN)
+    return _shown(experiments.sweep_distance(_grid(s, d), DRAWS))
 
 
 @query("exp_retail_like")
 def exp_retail_like(s, d):
-    return experiments.accuracy_vs_ratio(_grid(s, d, "order_brand", "0.02"), [SEED], ratios=(0.05, 0.15), srs_ratios=(0.05, 0.15, 0.30)).select(*_SHOWN)
+    return _shown(experiments.accuracy_vs_ratio(_grid(s, d, "order_brand", "0.02"), DRAWS))
 
 
 @query("exp_miners")
 def exp_miners(s, d):
-    return experiments.sweep_miners(_grid(s, d, "order_brand", "0.02"), [SEED]).select(*_SHOWN)
+    return _shown(experiments.sweep_miners(_grid(s, d, "order_brand", "0.02"), DRAWS))
 
 
 @query("exp_synthetic")
 def exp_synthetic(s, d):
-    grid = experiments.Grid(s, "synthetic", synth.baskets(s, 20_000, 1000, 2000, 10, 4, SEED), "0.0077")
-    rows = [grid.srs(0.05, SEED), grid.srs(0.15, SEED), *(grid.reduced(r, "d2", 0.05, SEED) for r in ("trim", "grow")), grid.verify(0.05, SEED)]
-    return s.createDataFrame(rows, experiments.RECORD).select(*_SHOWN)
+    grid = experiments.Grid(s, "synthetic", synth.baskets(s, 100_000, 1000, 2000, 10, 4, SEED), "0.0077")
+    rows = [row for x in DRAWS for row in (grid.srs(0.05, x), grid.srs(0.15, x), *(grid.reduced(r, "d2", 0.05, x) for r in ("trim", "grow")), grid.verify(0.05, x))]
+    return _shown(s.createDataFrame(rows, experiments.RECORD))

@@ -13,6 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from repsample.operators.baselines import mine_exact, sample_pairs, size_of, verify_mine
 from repsample.operators.draw import draw_exact
 from repsample.operators.measures import PhaseTimer, accuracy
+from repsample.operators.mine import maximal
 from repsample.operators.supports import least
 from repsample.plans.pipelines import base_sample, mine_by, reduce_and_mine
 from repsample.sources.tables import stored
@@ -43,13 +44,14 @@ class Grid:
             self.bases[seed] = base_sample(self.pairs, math.floor(BASE * self.size + 1e-9), seed)
         return self.bases[seed]
 
-    def _row(self, algo, dist, stop, k, ratio, seed, kept, found, evals, seconds):
-        a = accuracy(self.truth, found).first()
+    def _row(self, algo, dist, stop, k, ratio, seed, kept, found, evals, seconds, truth=None):
+        a = accuracy(self.truth if truth is None else truth, found).first()
         return (self.name, algo, dist, stop, k, BASE, float(ratio), int(seed), int(kept), a["n_d"], a["n_s"], a["n_missing"], a["n_false"], a["accuracy"], int(evals), *(float(seconds.get(x, 0.0)) for x in ("draw", "reduce", "mine")))
 
     def reduced(self, reducer: str, dist: str, ratio: float, seed: int, stop: str = "fixed", k: int | None = GROUP, granularity: str = "pass", miner: str = "levelwise"):
         done = reduce_and_mine(self.pairs, self.p, base=BASE, final=ratio, reducer=reducer, dist=dist, k=k, stop=stop, granularity=granularity, seed=seed, max_k=self.max_k, population=self.size, prepared=self.base(seed), miner=miner)
-        return self._row(f"{reducer}_{dist}", dist, stop, k or 0, ratio, seed, done.size, done.frequent, done.dist_evals, done.seconds)
+        truth = maximal(self.truth) if miner == "maximal" else None  # like is held against like
+        return self._row(f"{reducer}_{dist}", dist, stop, k or 0, ratio, seed, done.size, done.frequent, done.dist_evals, done.seconds, truth)
 
     def srs(self, ratio: float, seed: int):
         timer = PhaseTimer()
@@ -85,7 +87,7 @@ def miss_false_table(grid: Grid, seeds: Sequence[int]) -> DataFrame:
     return _record(grid.spark, rows)
 
 
-def sweep_k(grid: Grid, seeds: Sequence[int], ks: Sequence[int | None] = (1, 2, 5, 10, 20, 50), ratio: float = 0.05) -> DataFrame:
+def sweep_k(grid: Grid, seeds: Sequence[int], ks: Sequence[int | None] = (1, 2, 5, 10, 20, 50, None), ratio: float = 0.05) -> DataFrame:
     return _record(grid.spark, [grid.reduced("trim", "d2", ratio, s, k=k) for s in seeds for k in ks])
 
 
@@ -93,7 +95,7 @@ def sweep_distance(grid: Grid, seeds: Sequence[int], ratio: float = 0.05) -> Dat
     return _record(grid.spark, [grid.reduced(r, d, ratio, s) for s in seeds for r in ("trim", "grow") for d in ("d1", "d2", "d3", "d4")])
 
 
-def sweep_miners(grid: Grid, seeds: Sequence[int], ratio: float = 0.05, miners: Sequence[str] = ("levelwise", "tree", "vertical", "dynamic")) -> DataFrame:
+def sweep_miners(grid: Grid, seeds: Sequence[int], ratio: float = 0.05, miners: Sequence[str] = ("levelwise", "tree", "vertical", "dynamic", "maximal")) -> DataFrame:
     rows = []
     for s in seeds:
         for miner in miners:
