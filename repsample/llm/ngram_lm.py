@@ -1,16 +1,24 @@
 r"""Interpolated modified Kneser-Ney language model, counted in Spark and memory-mapped by workers.
 
-Counting: every task turns its training texts into hashed n-grams, adds up equal ones and sends
-them packed (a few rows for each bucket, numbers in arrays) to the bucket of their hash.  A bucket
-adds up what it gets, writes its n-grams as sorted hash arrays into the shared folder, and sends
-to the next lower order what its n-grams say about their suffixes (how many different words come
-before) and their contexts (how often, and how many followers were seen once, twice, more
-often).  A frequent word or n-gram is one entry a task, so no key is hot; nothing is pruned.
-
-Scoring: every worker maps the arrays of all orders into memory and looks up the distinct n-grams
-of a slice of texts by binary search.  Pages are read as they are needed and shared by the workers
-of a machine; where the shared folder is no local path, a worker maps a copy that has no name
-and so goes with the worker.
+Counting goes in ``PASSES`` passes over the texts.  A pass takes the n-grams whose last context
+word (the last but one) is of its class: what is said of an n-gram, of its suffixes of two words
+or more and of their contexts all comes from n-grams of one class, so the passes are independent
+and only single words are added up over them.  In a pass every task turns its training texts into
+hashed n-grams, adds up equal ones and sends them packed (a few rows for each bucket, numbers in
+arrays) to the bucket of their hash.  A bucket adds up what it gets, writes its n-grams as sorted
+hash arrays into the shared folder, and sends to the next lower order what its n-grams say about
+their suffixes (how many different words come before) and their contexts (how often, and how many
+followers were seen once, twice, more often).  A frequent word or n-gram is one entry a task, so
+no key is hot; nothing is pruned.  A pass's shuffle files go before the next one begins.
+
+Arrays: an n-gram's hash is its slot (leading bits, about eight n-grams each) and a 32-bit rest,
+sorted by both; a count of one, and a context with one follower that was seen once, take no
+further room.
+
+Scoring: every worker maps the arrays of all orders into memory and looks up the n-grams of a
+slice of texts by binary search inside their slots.  Pages are read as they are needed and shared
+by the workers of a machine; where the shared folder is no local path, a worker maps a copy that
+has no name and so goes with the worker.
 
 Probability of a word after a context u, at each order: ``max(c - D(c), 0) / T(u)`` plus
 ``(D1 N1(u) + D2 N2(u) + D3 N3+(u)) / T(u)`` times that at the next lower order; c counts
@@ -20,8 +28,10 @@ counts of counts, by the usual estimate.
 
 Tokens are words with A-Z lower-cased, and one end mark after each text; a text starts from a
 start mark.  Null and empty texts are one end mark.  Repeated rows count as often as they occur.
-Without training texts every token is unknown.  An empty table gives an empty result.  Words are
-64-bit hashes: among V words two meet by chance with probability V * V / 2**65.
+Without training texts every token is unknown.  An empty table gives an empty result.  Words and
+n-grams are 64-bit hashes while they are counted: among V words two meet by chance with
+probability V * V / 2**65.  In the arrays an n-gram is taken for another one with probability
+2**-29.
 """
 
 from __future__ import annotations
@@ -39,13 +49,14 @@ from pyarrow import fs
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from repsample.llm.shared import arrow_map, kind_of, new_path
+from repsample.llm.shared import arrow_map, kind_of, new_path, written
 from repsample.llm.words import Texts, mix, pair_hash, slices, word_hashes
 
 ORDER = 5
-BUCKET_BYTES = 16 << 20  # of text for each bucket, divided by the order
-HELD = 4_000_000  # n-grams that a task holds before it sends them, divided by the order
-SCORE_SLICE = 2 << 20
+PASSES = 8
+BUCKET_BYTES = 32 << 20  # of text for each bucket of a pass, divided by the order
+HELD = 4_000_000  # numbers that a task holds before it sends them, divided by the order
+SCORE_SLICE = 4 << 20
 START, END = (mix(np.uint64([x]))[0] for x in (0xB05, 0xE05))
 #: What is known of an n-gram: words seen before it, occurrences, and of what follows it all, and the followers seen once, twice, more often.
 FIELDS = ("before", "seen", "total", "ones", "twos", "more")
@@ -62,17 +73,21 @@ def tokens(texts: Texts) -> tuple[np.ndarray, np.ndarray]:
     return out, of
 
 
-def contexts(token: np.ndarray, doc: np.ndarray, order: int) -> np.ndarray:
-    """A column for each of the order - 1 tokens before a token and the token itself."""
-    columns = [token]
+def contexts(token: np.ndarray, doc: np.ndarray, order: int, at: np.ndarray | None = None) -> np.ndarray:
+    """A column for each of the order - 1 tokens before a token and the token itself, for all tokens or those at some places."""
+    at = np.arange(len(token)) if at is None else at
+    columns = [token[at]]
     for back in range(1, order):
-        before = np.full(len(token), START, np.uint64)
-        same = doc[back:] == doc[:-back]
-        before[back:][same] = token[:-back][same]
-        columns.insert(0, before)
+        there = np.maximum(at - back, 0)
+        columns.insert(0, np.where((at >= back) & (doc[there] == doc[at]), token[there], START))
     return np.stack(columns, axis=1)
 
 
+def class_of(word: np.ndarray) -> np.ndarray:
+    """The pass of the n-grams that have this word before their last."""
+    return (word % np.uint64(PASSES)).astype(np.int64)
+
+
 def keys(grams: np.ndarray) -> np.ndarray:
     """One hash for each row of words."""
     key = grams[:, 0]
@@ -108,7 +123,7 @@ def unpack(blob: bytes | memoryview) -> list[np.ndarray]:
 def summed(grams: np.ndarray, facts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
     """Equal rows of words added up: sorted keys, words, facts."""
     key = keys(grams)
-    order = np.argsort(key, kind="stable")
+    order = np.argsort(key)  # equal keys are equal rows
     key = key[order]
     begin = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])) if len(key) else np.zeros(0, np.int64)
     add = lambda f: np.add.reduceat(f[order].astype(np.int64), begin) if len(begin) else np.zeros(0, np.int64)
@@ -146,8 +161,10 @@ def _store(uri: str, blob: bytes) -> None:
     where.move(draft, path)
 
 
-def _mapped(uri: str) -> memoryview:
+def _mapped(uri: str) -> memoryview | None:
     where, path = fs.FileSystem.from_uri(uri)
+    if where.get_file_info(path).type == fs.FileType.NotFound:
+        return None
     if isinstance(where, fs.LocalFileSystem):
         with open(path, "rb") as f:
             return memoryview(mmap.mmap(f.fileno(), 0, access=mmap.ACCESS_READ))
@@ -158,6 +175,57 @@ def _mapped(uri: str) -> memoryview:
         return memoryview(mmap.mmap(f.fileno(), 0, access=mmap.ACCESS_READ))
 
 
+def hash_array(key: np.ndarray, facts: list[np.ndarray], ones: bool) -> bytes:
+    """Distinct keys and their facts as a sorted hash array.  With ``ones`` there is one fact, and
+    only its values other than 1 are kept, by place."""
+    h = mix(key)
+    bits = max(0, (len(key) // 8).bit_length())
+    slot = (h >> np.uint64(64 - bits)).astype(np.int64) if bits else np.zeros(len(h), np.int64)
+    rest = h & np.uint64(0xFFFFFFFF)
+    order = np.lexsort((rest, slot))
+    starts = np.searchsorted(slot[order], np.arange((1 << bits) + 1))
+    facts = [f[order] for f in facts]
+    if ones:
+        other = np.flatnonzero(facts[0] != 1)
+        facts = [other, facts[0][other]]
+    return struct.pack("<QQ", bits, len(key)) + starts.astype("<u4").tobytes() + rest[order].astype("<u4").tobytes() + pack(facts)
+
+
+class HashArray:
+    """A mapped sorted hash array."""
+
+    def __init__(self, blob: memoryview, ones: bool) -> None:
+        self.bits, self.n = struct.unpack_from("<QQ", blob, 0)
+        self.starts = np.frombuffer(blob, "<u4", (1 << self.bits) + 1, 16)
+        at = 16 + 4 * len(self.starts)
+        self.rest = np.frombuffer(blob, "<u4", self.n, at)
+        self.facts = unpack(blob[at + 4 * self.n :])
+        self.ones = ones
+        self.steps = int(np.diff(self.starts).max(initial=0)).bit_length()
+
+    def find(self, key: np.ndarray) -> tuple[np.ndarray, list[np.ndarray]]:
+        """Which keys are there, and the facts of those that are."""
+        h = mix(key)
+        slot = (h >> np.uint64(64 - self.bits)).astype(np.int64) if self.bits else np.zeros(len(h), np.int64)
+        rest = (h & np.uint64(0xFFFFFFFF)).astype(np.uint32)
+        low, end = self.starts[slot].astype(np.int64), self.starts[slot + 1].astype(np.int64)
+        high = end
+        for _ in range(self.steps):
+            middle = (low + high) >> 1
+            right = (low < high) & (self.rest[np.minimum(middle, self.n - 1)] < rest)
+            low, high = np.where(right, middle + 1, low), np.where(right, high, middle)
+        hit = (low < end) & (self.rest[np.minimum(low, self.n - 1)] == rest)
+        at = low[hit]
+        if not self.ones:
+            return hit, [f[at].astype(np.int64) for f in self.facts]
+        places, values = self.facts
+        out = np.ones(len(at), np.int64)
+        if len(places):
+            k = np.searchsorted(places, np.minimum(at, int(places[-1])).astype(places.dtype))
+            out = np.where(places[k] == at, values[k], 1).astype(np.int64)
+        return hit, [out]
+
+
 @dataclass(frozen=True)
 class Model:
     uri: str
@@ -168,7 +236,6 @@ class Model:
     discounts: tuple[tuple[float, float, float], ...]  # for each order from 1
     bigram_kinds: int  # different bigrams: the total of single words' continuations
     word_kinds: tuple[int, int, int]  # words with one, two, more continuations
-    full: frozenset[tuple[int, int]]  # (order, bucket) pairs that have a file
 
 
 def discounts(kinds: list[int]) -> tuple[float, float, float]:
@@ -194,41 +261,45 @@ def _by_bucket(batches):
 
 
 def fit(df: DataFrame, text_col: str, order: int = ORDER) -> Model:
-    """The model of all texts of df."""
+    """The model of all texts of df, of order 2 or more."""
     uri = new_path(df.sparkSession, "language-model")
     size = df.select(F.sum(F.octet_length(text_col))).first()[0] or 0
-    buckets = max(1, -(-size * order // BUCKET_BYTES))
+    buckets = max(1, -(-size * order // (BUCKET_BYTES * PASSES)))
     texts = df.select(text_col)
+    schema = "bucket int, blob binary"
 
-    def count(batches):
-        held, n = [], 0
+    def count(own: int):
+        def run(batches):
+            held, n = [], 0
+
+            def flush():
+                grams = np.concatenate(held)
+                held.clear()
+                return packed_rows(*summed(grams, [np.ones(len(grams), np.int8)]), buckets)
+
+            for b in batches:
+                for t in slices(b.column(0)):
+                    token, doc = tokens(t)
+                    last = contexts(token, doc, 2)[:, 0]
+                    held.append(contexts(token, doc, order, np.flatnonzero(class_of(last) == own)))
+                    n += len(held[-1])
+                    if n * order >= HELD:
+                        yield from flush()
+                        n = 0
+            if n:
+                yield from flush()
 
-        def flush():
-            key, grams, facts = summed(np.concatenate([g for g, _ in held]), [np.concatenate([c for _, c in held])])
-            held.clear()
-            return packed_rows(key, grams, facts, buckets)
+        return run
 
-        for b in batches:
-            for t in slices(b.column(0)):
-                token, doc = tokens(t)
-                _, grams, seen = summed(contexts(token, doc, order), [np.ones(len(token), np.int64)])
-                held.append((grams, seen[0]))
-                n += len(grams)
-                if n * order >= HELD:
-                    yield from flush()
-                    n = 0
-        if held:
-            yield from flush()
-
-    def reduce(n: int):
+    def reduce(n: int, own: int):
         """At order n: add up, write the arrays, and pass on what order n - 1 needs."""
         top = n == order
 
         def run(batches):
             for bucket, blobs in _by_bucket(batches):
-                kinds = [np.frombuffer(x[1:], np.int64) for x in blobs if x[:1] == b"\xff"]
-                if kinds:  # counts of counts on their way down
-                    yield pa.record_batch([pa.array([bucket], pa.int32()), pa.array([b"\xff" + b"".join(k.tobytes() for k in kinds)], pa.binary())], names=["bucket", "blob"])
+                for x in blobs:  # counts of counts on their way down
+                    if x[:1] == b"\xff":
+                        yield pa.record_batch([pa.array([bucket], pa.int32()), pa.array([x], pa.binary())], names=["bucket", "blob"])
                 parts = [unpacked(x, n) for x in blobs if x[:1] != b"\xff"]
                 blobs.clear()
                 if not parts:
@@ -239,15 +310,23 @@ def fit(df: DataFrame, text_col: str, order: int = ORDER) -> Model:
                 key, grams, facts = summed(grams, facts)
                 told = dict(zip(("seen",) if top else FIELDS, facts, strict=True))
                 here = told["seen"] if top else told["before"]
-                _store(f"{uri}/{n}-{bucket}", pack([key, here, *([] if top else [told[k] for k in FIELDS[1:]])]))
-                exists = here > 0
-                own = [n, bucket, len(key), int((told["seen"] > 0).sum()), int(told["seen"].sum()), *(int((here[exists] == k).sum()) for k in (1, 2, 3, 4)), int(exists.sum())]
-                yield pa.record_batch([pa.array([0], pa.int32()), pa.array([b"\xff" + np.array(own, np.int64).tobytes()], pa.binary())], names=["bucket", "blob"])
+                real = np.flatnonzero(here > 0)
+                c, seen = here[real], told["seen"][real]
+                if n == 1:
+                    _store(f"{uri}/words-{bucket}", hash_array(key, [told[k] for k in FIELDS], False))
+                else:
+                    if len(real):
+                        _store(f"{uri}/{n}-{own}-{bucket}", hash_array(key[real], [c], True))
+                    if not top:
+                        # one follower seen once says nothing that its n-gram does not say; a context of start marks only is no n-gram
+                        wide = np.flatnonzero((told["total"] > 1) | ((told["total"] == 1) & (grams[:, -1] == START)))
+                        if len(wide):
+                            _store(f"{uri}/context-{n}-{own}-{bucket}", hash_array(key[wide], [told[k][wide] for k in FIELDS[2:]], False))
+                counts = [n, len(real), int((told["seen"] > 0).sum()), int(seen.sum()), *(int((c == k).sum()) for k in (1, 2, 3, 4))]
+                yield pa.record_batch([pa.array([bucket], pa.int32()), pa.array([b"\xff" + np.array(counts, np.int64).tobytes()], pa.binary())], names=["bucket", "blob"])
                 if n == 1:
                     continue
                 # as suffixes and as contexts, each added up by itself first: most shorter grams repeat
-                real = np.flatnonzero(exists)
-                c, seen = here[real], told["seen"][real]
                 _, suffix, s_facts = summed(grams[real, 1:], [np.ones(len(real), np.int8), seen])
                 _, context, c_facts = summed(grams[real, :-1], [c, c == 1, c == 2, c > 2])
                 pad = lambda m, k: [np.zeros(m, np.int64)] * k
@@ -256,18 +335,30 @@ def fit(df: DataFrame, text_col: str, order: int = ORDER) -> Model:
 
         return run
 
-    schema = "bucket int, blob binary"
-    rows = texts.mapInArrow(count, schema)
-    for n in range(order, 0, -1):
-        rows = rows.repartition(buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(reduce(n), schema)
-    stats = np.array([x for (blob,) in rows.where(F.substring("blob", 1, 1) == b"\xff").select("blob").toLocalIterator() for x in np.frombuffer(bytes(blob)[1:], np.int64).reshape(-1, 10).tolist()], np.int64).reshape(-1, 10)
-    of = lambda n: stats[stats[:, 0] == n]
-    one = of(1)
-    counts = [of(n)[:, 5:9].sum(axis=0).tolist() for n in range(1, order + 1)]
-    known = int(one[:, 9].sum())
-    return Model(
-        uri, order, buckets, int(one[:, 3].sum()), int(one[:, 4].sum()), tuple(discounts(c) for c in counts), int(of(2)[:, 9].sum()), (counts[0][0], counts[0][1], known - counts[0][0] - counts[0][1]), frozenset((int(n), int(b)) for n, b in stats[:, :2])
-    )
+    def by_bucket(rows: DataFrame) -> DataFrame:
+        return rows.repartition(buckets, "bucket").sortWithinPartitions("bucket")
+
+    words = None
+    for own in range(PASSES):
+        rows = texts.mapInArrow(count(own), schema)
+        for n in range(order, 1, -1):
+            rows = by_bucket(rows).mapInArrow(reduce(n, own), schema)
+        rows = written(rows, "language-model-words")
+        words = rows if words is None else words.unionByName(rows)
+    told = written(by_bucket(words).mapInArrow(reduce(1, 0), schema), "language-model-counts")
+    names = ("n", "kinds", "seen_kinds", "seen", "one", "two", "three", "four")
+
+    def unpack_counts(batches):
+        for b in batches:
+            rows = np.array([np.frombuffer(x[1:], np.int64) for x in b.column(1).to_pylist()], np.int64).reshape(-1, len(names))
+            yield pa.record_batch([pa.array(rows[:, k]) for k in range(len(names))], names=list(names))
+
+    # a row for each order
+    stats = {r["n"]: r for r in told.mapInArrow(unpack_counts, ", ".join(f"{x} bigint" for x in names)).groupBy("n").agg(*(F.sum(x).alias(x) for x in names[1:])).collect()}
+    counts = [[stats[n][x] if n in stats else 0 for x in names[4:]] for n in range(1, order + 1)]
+    of = lambda n, x: stats[n][x] if n in stats else 0
+    kinds = (counts[0][0], counts[0][1], of(1, "kinds") - counts[0][0] - counts[0][1])
+    return Model(uri, order, buckets, of(1, "seen_kinds"), of(1, "seen"), tuple(discounts(c) for c in counts), of(2, "kinds"), kinds)
 
 
 class Mapped:
@@ -277,7 +368,7 @@ class Mapped:
 
     def __init__(self, model: Model) -> None:
         self.model = model
-        self.parts: dict[tuple[int, int], list[np.ndarray]] = {}
+        self.parts: dict[str, HashArray | None] = {}
 
     @classmethod
     def of(cls, model: Model) -> Mapped:
@@ -285,56 +376,64 @@ class Mapped:
             cls.now = (model.uri, cls(model))
         return cls.now[1]
 
-    def part(self, n: int, bucket: int) -> list[np.ndarray]:
-        at = (n, bucket)
-        if at not in self.parts:
-            self.parts[at] = unpack(_mapped(f"{self.model.uri}/{n}-{bucket}")) if at in self.model.full else []
-        return self.parts[at]
-
-    def find(self, n: int, key: np.ndarray) -> dict[str, np.ndarray]:
-        """The facts of sorted distinct keys of order n; 0 for those the model lacks."""
-        names = ("seen",) if n == self.model.order else FIELDS
-        out = {k: np.zeros(len(key), np.int64) for k in names}
-        cuts = np.searchsorted(bucket_of(key, self.model.buckets), np.arange(self.model.buckets + 1))
-        for bucket in np.flatnonzero(np.diff(cuts)):
-            have = self.part(n, int(bucket))
-            if not have:
-                continue
-            wanted = key[cuts[bucket] : cuts[bucket + 1]]
-            at = np.minimum(np.searchsorted(have[0], wanted), len(have[0]) - 1)
-            hit = have[0][at] == wanted
-            for name, column in zip(names, have[1:], strict=True):
-                out[name][cuts[bucket] : cuts[bucket + 1]] = np.where(hit, column[at], 0)
+    def part(self, name: str, ones: bool) -> HashArray | None:
+        if name not in self.parts:
+            blob = _mapped(f"{self.model.uri}/{name}")
+            self.parts[name] = HashArray(blob, ones) if blob is not None else None
+        return self.parts[name]
+
+    def find(self, kind: str, own: np.ndarray | None, key: np.ndarray, fields: int, ones: bool) -> list[np.ndarray]:
+        """The facts of keys in the arrays of a kind (and of their classes); 0 for those the model lacks."""
+        out = [np.zeros(len(key), np.int64) for _ in range(fields)]
+        place = bucket_of(key, self.model.buckets)
+        place = place if own is None else own * self.model.buckets + place
+        order = np.argsort(place, kind="stable")
+        cuts = np.flatnonzero(np.diff(place[order], prepend=-1))
+        for a, b in zip(cuts, np.append(cuts[1:], len(order)), strict=True):
+            at = order[a:b]
+            k, bucket = divmod(int(place[at[0]]), self.model.buckets)
+            have = self.part(f"{kind}-{bucket}" if own is None else f"{kind}-{k}-{bucket}", ones)
+            if have is not None:
+                hit, found = have.find(key[at])
+                for f, column in zip(out, found, strict=True):
+                    f[at[hit]] = column
         return out
 
+    def seen(self, n: int, grams: np.ndarray) -> np.ndarray:
+        """The counts of n-grams of two words or more."""
+        return self.find(f"{n}", class_of(grams[:, -2]), keys(grams), 1, True)[0]
+
     def probabilities(self, grams: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """For each row of words the probability of its last word and how often that word was seen."""
         m = self.model
-        # every word and context that occurs, looked up once
-        word, inverse = np.unique(grams, return_inverse=True)
-        inverse = inverse.reshape(grams.shape)
-        facts = self.find(1, word)
+        # every word that occurs, looked up once
+        word, inverse = np.unique(grams[:, -2:], return_inverse=True)
+        inverse = inverse.reshape(-1, 2)
+        facts = dict(zip(FIELDS, self.find("words", None, word, len(FIELDS), False), strict=True))
         d = np.array([0.0, *m.discounts[0]])
-        before = facts["before"]
         total = max(m.bigram_kinds, 1)
         spare = sum(a * b for a, b in zip(m.discounts[0], m.word_kinds, strict=True)) / total if m.bigram_kinds else 1.0
+        before = facts["before"]
         single = np.maximum(before - d[np.minimum(before, 3)], 0) / total + spare / (m.words + 1)
         p = single[inverse[:, -1]]
-        seen = facts["seen"][inverse[:, -1]]
-        below, where = facts, inverse[:, -2] if m.order > 1 else None
         for n in range(2, m.order + 1):
-            key, at = np.unique(keys(grams[:, -n:]), return_inverse=True)
-            found = self.find(n, key)
-            c = (found["seen"] if n == m.order else found["before"])[at]
+            _, first, back = np.unique(keys(grams[:, -n:]), return_index=True, return_inverse=True)
+            mine = grams[first, -n:]
+            c = self.seen(n, mine)
+            if n == 2:
+                t, ones, twos, more = (facts[x][inverse[first, 0]] for x in FIELDS[2:])
+            else:
+                t, ones, twos, more = self.find(f"context-{n - 1}", class_of(mine[:, -2]), keys(mine[:, :-1]), 4, False)
+                # contexts without an entry have one follower that was seen once, if they were seen at all
+                bare = np.flatnonzero(t == 0)
+                known = c[bare] > 0
+                known[~known] = self.seen(n - 1, mine[bare[~known], :-1]) > 0
+                t[bare] = ones[bare] = known
             d = np.array([0.0, *m.discounts[n - 1]])
-            t = below["total"][where]
-            rest = m.discounts[n - 1][0] * below["ones"][where] + m.discounts[n - 1][1] * below["twos"][where] + m.discounts[n - 1][2] * below["more"][where]
-            some = t > 0
-            p = np.where(some, (np.maximum(c - d[np.minimum(c, 3)], 0) + rest * p) / np.maximum(t, 1), p)
-            if n < m.order:
-                context, where = np.unique(keys(grams[:, -n - 1 : -1]), return_inverse=True)
-                below = self.find(n, context)
-        return p, seen
+            rest = m.discounts[n - 1][0] * ones + m.discounts[n - 1][1] * twos + m.discounts[n - 1][2] * more
+            less = np.maximum(c - d[np.minimum(c, 3)], 0)
+            p = np.where(t[back] > 0, (less[back] + rest[back] * p) / np.maximum(t[back], 1), p)
+        return p, facts["seen"][inverse[:, -1]]
 
 
 def score(df: DataFrame, id_col: str, text_col: str, model: Model) -> DataFrame:
@@ -346,7 +445,7 @@ def score(df: DataFrame, id_col: str, text_col: str, model: Model) -> DataFrame:
         found = []
         for t in slices(b.column(1), SCORE_SLICE):
             token, doc = tokens(t)
-            p, seen = mapped.probabilities(contexts(token, doc, model.order))
+            p, seen = mapped.probabilities(contexts(token, doc, max(model.order, 2)))
             base = np.log10((seen + 0.1) / (model.tokens + 0.1 * (model.words + 1)))
             n = len(t)
             found.append((np.bincount(doc, minlength=n), np.bincount(doc, seen > 0, minlength=n).astype(np.int64), np.bincount(doc, base, minlength=n), np.bincount(doc, np.log10(p), minlength=n)))
