@@ -15,11 +15,6 @@ def queries() -> dict[str, Query]:
     return catalog_methods.REGISTRY.queries | catalog_surface.REGISTRY.queries
 
 
-def short_sql() -> dict[str, tuple[int, str]]:
-    """Twins of queries that SQL can say only up to a number of items, with that number."""
-    return catalog_methods.REGISTRY.short_sql | catalog_surface.REGISTRY.short_sql
-
-
 def oracle_sql() -> dict[str, str]:
     return catalog_methods.REGISTRY.sql | catalog_surface.REGISTRY.sql
 

@@ -6,6 +6,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from repsample import twins
 from repsample.operators import baselines, countdata, distance, draw, measures, mine, reduce, search, supports
 from repsample.plans import experiments, pipelines
 from repsample.registry import Registry
@@ -14,7 +15,7 @@ from repsample.sources.tables import load, scratch, stored
 
 REGISTRY = Registry()
 query = REGISTRY
-SEED = 7
+SEED = twins.SEED
 W1, W2, W3, W6 = (baskets.SQL[k] for k in ("line_word", "order_attr", "order_brand", "user_day_event"))
 N3 = "(SELECT count(DISTINCT tid) FROM w)"
 
@@ -117,7 +118,7 @@ def item_supports(s, d):
     return supports.supports_with_size(baselines.sample_pairs(pairs, drawn), drawn.count()).select("item", "n", "size")
 
 
-@query("sample_size_plan")
+@query("sample_size_plan", f"WITH w AS ({W3}), i AS (SELECT CAST(count(DISTINCT item) AS INT) AS items FROM w) SELECT eps, delta, items, CAST(ceil(ln(2 * items / delta) / (2 * eps * eps)) AS BIGINT) AS rows FROM i, (VALUES (0.01::DOUBLE), (0.001)) a(eps), (VALUES (0.05::DOUBLE), (0.01)) b(delta)")
 def sample_size_plan(s, d):
     items = w3(s, d).select("item").distinct().count()
     return s.createDataFrame([(e, dl, items, draw.plan_sample_size(e, dl, items)) for e in (0.01, 0.001) for dl in (0.05, 0.01)], "eps double, delta double, items int, rows bigint")
@@ -189,6 +190,10 @@ def _whole(s, d) -> tuple[reduce.Base, DataFrame, int]:
     return *pipelines.base_sample(pairs, int(experiments.BASE * size + 1e-9), SEED), int(FINAL * size + 1e-9)
 
 
+def _reducer(reducer, dist="d2", k=K, final=str(FINAL), **more) -> str:
+    return f"WITH RECURSIVE w AS ({W3}), {twins.order_of()}, {twins.reducer('w', reducer, dist, k, P1, final=final, **more)}"
+
+
 def _changes(name):
     def run(reducer, dist, k=K):
         def q(s, d):
@@ -203,8 +208,9 @@ def _changes(name):
 
 for _r, _name in (("trim", "removal_order"), ("grow", "add_order")):
     for _d in ("d1", "d2", "d3", "d4"):
-        query(f"{_r}_{_d}")(_changes(_name)(_r, _d))
-    query(f"{_r}_greedy_d2")(_changes("change_order")(_r, "d2", k=None))
+        query(f"{_r}_{_d}", f"{_reducer(_r, _d)} SELECT step AS {_name}, d.tid FROM r JOIN d USING (pos) WHERE step > 0")(_changes(_name)(_r, _d))
+    # greedy trimming looks at all live rows for each removal: too slow in SQL, held against it at 60 baskets
+    query(f"{_r}_greedy_d2", f"{_reducer(_r, 'd2', None)} SELECT step AS change_order, d.tid FROM r JOIN d USING (pos) WHERE step > 0" if _r == "grow" else None)(_changes("change_order")(_r, "d2", k=None))
 
 
 @query("trim_oblivious", f"WITH {ranked(W3)}, z AS (SELECT CAST(floor(0.3 * count(*)) AS BIGINT) AS m FROM d) SELECT tid FROM d, z WHERE pos < m AND pos >= m - 737")
@@ -243,44 +249,53 @@ def trim_frozen_all(s, d):
     return reduce.frozen(own, supports.item_supports(own), base.size, n, K, "trim", 2)
 
 
-@query("trim_mindist_d2")
+@query("trim_mindist_d2", f"{_reducer('trim', mindist=True)} SELECT row_number() OVER (ORDER BY step) AS removal_order, d.tid FROM r JOIN d USING (pos) WHERE pos >= 0")
 def trim_mindist_d2(s, d):
     base, _, n = _whole(s, d)
     return reduce.reduced_trace(base, n, "trim", "d2", K, stop="min_distance").select(F.col("ord").alias("removal_order"), "tid")
 
 
-@query("grow_rollback_d2")
+_DIST = "list_sum(list_transform(counts, lambda c, i: CAST(m * c - size * base[i] AS HUGEINT) * (m * c - size * base[i])))::DOUBLE / (CAST(size AS HUGEINT) * m * size * m)::DOUBLE"
+
+
+@query("grow_rollback_d2", f"{_reducer('grow')} SELECT CAST(step AS INT) AS best_stage, step AS size FROM r WHERE step > 0 ORDER BY {_DIST}, step LIMIT 1")
 def grow_rollback_d2(s, d):
     base, _, n = _whole(s, d)
     trace = reduce.reduced_trace(base, n, "grow", "d2", K, stop="min_distance", granularity="addition")
     return trace.agg(F.max("ord").cast("int").alias("best_stage"), F.count(F.lit(1)).alias("size"))
 
 
-@query("trim_trace")
+@query("trim_trace", f"{_reducer('trim')} SELECT CAST(0 AS INT) AS shard, step AS ord, pos, tid, CAST(stage_of AS INT) AS stage, CAST(group_of AS INT) AS group_id, size, round({_DIST}, 9) AS dist, evals AS dist_evals FROM r JOIN d USING (pos) WHERE step > 0")
 def trim_trace(s, d):
     base, _, n = _whole(s, d)
-    return reduce.reduced_trace(base, n, "trim", "d2", K, told=True)
+    return reduce.reduced_trace(base, n, "trim", "d2", K, told=True).withColumn("dist", F.round("dist", 9))
 
 
-@query("grow_trace")
+@query("grow_trace", f"{_reducer('grow')} SELECT CAST(0 AS INT) AS shard, step AS ord, pos, tid, CAST(stage_of AS INT) AS stage, CAST(group_of AS INT) AS group_id, size, round({_DIST}, 9) AS dist, evals AS dist_evals FROM r JOIN d USING (pos) WHERE step > 0")
 def grow_trace(s, d):
     base, _, n = _whole(s, d)
-    return reduce.reduced_trace(base, n, "grow", "d2", K, told=True)
+    return reduce.reduced_trace(base, n, "grow", "d2", K, told=True).withColumn("dist", F.round("dist", 9))
 
 
-@query("trim_sharded_d2")
+@query("trim_sharded_d2", f"{_reducer('trim', shards=2)} SELECT tid FROM b WHERE pos NOT IN (SELECT pos FROM r)")
 def trim_sharded_d2(s, d):
     base, _, n = _whole(s, d)
     return reduce.kept_tids(base, reduce.reduced_trace(base, n, "trim", "d2", K, shards=2), "trim")
 
 
-@query("grow_sharded_d2")
+@query("grow_sharded_d2", f"{_reducer('grow', shards=2)} SELECT tid FROM b WHERE pos IN (SELECT pos FROM r)")
 def grow_sharded_d2(s, d):
     base, _, n = _whole(s, d)
     return reduce.kept_tids(base, reduce.reduced_trace(base, n, "grow", "d2", K, shards=2), "grow")
 
 
-@query("eval_counts")
+@query(
+    "eval_counts",
+    f"""WITH RECURSIVE {ranked(W3)}, z AS (SELECT CAST(floor(0.3 * count(*) + 1e-9) AS BIGINT) AS m, CAST(floor(0.05 * count(*) + 1e-9) AS BIGINT) AS n FROM d),
+        e AS (SELECT reducer, CAST(coalesce(k, m) AS INT) AS k, m AS live, CASE reducer WHEN 'trim' THEN m - n ELSE n END AS todo, 0::BIGINT AS total FROM z, (VALUES ('trim'), ('grow')) AS a(reducer), (VALUES (1), (10), (NULL)) AS b(k)
+            UNION ALL SELECT reducer, k, live - least(ceil(live / least(k, live)), todo)::BIGINT, todo - least(ceil(live / least(k, live)), todo)::BIGINT, total + least(live, todo * least(k, live)) FROM e WHERE todo > 0)
+        SELECT reducer, k, total AS dist_evals FROM e WHERE todo = 0""",
+)
 def eval_counts(s, d):
     base, _, n = _whole(s, d)
     out = None
@@ -298,7 +313,13 @@ def _matrix(s, d, m: int) -> np.ndarray:
     return search.matrix(indptr, np.array([x for r in rows for x in r[0]]), base.items.count())
 
 
-@query("best_subset")
+@query(
+    "best_subset",
+    f"""WITH {ranked(W3)}, b AS (SELECT pos, item FROM w JOIN d USING (tid) WHERE pos < 12), i AS (SELECT item, count(*) AS n, CAST(sum(1 << CAST(pos AS INT)) AS BIGINT) AS bits FROM b GROUP BY item),
+        s AS (SELECT mask, CAST(sum((12 * bit_count(mask & bits) - 6 * n) ** 2) AS BIGINT) AS value FROM range(4096) AS t(mask), i WHERE bit_count(mask) = 6 GROUP BY mask),
+        best AS (SELECT mask, value FROM s ORDER BY value, list_filter(range(12), lambda p: (mask >> CAST(p AS INT)) % 2 = 1) LIMIT 1)
+        SELECT CAST(p AS INT) AS pos, value FROM best, range(12) AS t(p) WHERE (mask >> CAST(p AS INT)) % 2 = 1""",
+)
 def best_subset(s, d):
     rows, value = search.best_subset(_matrix(s, d, 12), 6)
     return s.createDataFrame([(int(r), int(value)) for r in rows], "pos int, value bigint")
@@ -328,6 +349,14 @@ def frequent_triples(s, d):
     return mine.frequent_triples(pairs, _enough(pairs, "0.2"))
 
 
+_SIZE = "(SELECT count(DISTINCT tid) FROM w)"
+
+
+def _deep(workload: str, p: str) -> str:
+    """All frequent sets of a workload, at any number of items, as f(itemset, k, n)."""
+    return f"WITH RECURSIVE w AS ({workload}), {twins.sets('f', 'w', twins.least(p, _SIZE))}"
+
+
 _ALL6 = f"WITH RECURSIVE {combos(W6, 5)} {frequent('0.05')}"
 
 
@@ -340,10 +369,10 @@ def mine_exact(s, d):
     return _all(baselines.mine_exact(w6(s, d), "0.05"))
 
 
-@query("mine_levelwise", f"WITH RECURSIVE {combos(W2, 3)} {frequent('0.2')}", upto=3)
-def mine_levelwise(s, d, max_k=None):
+@query("mine_levelwise", f"{_deep(W2, '0.2')} SELECT * FROM f")
+def mine_levelwise(s, d):
     pairs = stored(w2(s, d), "w2")
-    return _all(mine.mine_levelwise(pairs, _enough(pairs, "0.2"), max_k))
+    return _all(mine.mine_levelwise(pairs, _enough(pairs, "0.2")))
 
 
 @query("mine_join", f"WITH RECURSIVE {combos(W3, 2)} {frequent('0.02')}")
@@ -352,22 +381,38 @@ def mine_join(s, d):
     return _all(mine.mine_join(pairs, _enough(pairs, "0.02"), 2))
 
 
-@query("mine_tree", f"WITH RECURSIVE {combos(W2, 3)} {frequent('0.2')}", upto=3)
-def mine_tree(s, d, max_k=None):
+@query("mine_tree", f"{_deep(W2, '0.2')} SELECT * FROM f")
+def mine_tree(s, d):
     pairs = stored(w2(s, d), "w2")
-    return _all(mine.mine_tree(pairs, _enough(pairs, "0.2"), max_k))
+    return _all(mine.mine_tree(pairs, _enough(pairs, "0.2")))
 
 
-@query("mine_vertical", _ALL6)
+@query("mine_vertical", f"{_deep(W2, '0.2')} SELECT * FROM f")
 def mine_vertical(s, d):
-    pairs = w6(s, d)
-    return _all(mine.mine_vertical(pairs, _enough(pairs, "0.05")))
+    pairs = stored(w2(s, d), "w2")
+    return _all(mine.mine_vertical(pairs, _enough(pairs, "0.2")))
 
 
-@query("mine_dynamic", _ALL6)
+@query("mine_dynamic", f"{_deep(W2, '0.3')} SELECT * FROM f")
 def mine_dynamic(s, d):
-    pairs = w6(s, d)
-    return _all(mine.mine_dynamic(pairs, _enough(pairs, "0.05")))
+    pairs = stored(w2(s, d), "w2")
+    return _all(mine.mine_dynamic(pairs, _enough(pairs, "0.3")))
+
+
+def _mined(workload: str, p: str) -> None:
+    @query(f"mine_{workload}", f"{_deep(baskets.SQL[workload], p)} SELECT * FROM f")
+    def q(s, d):
+        pairs = stored(baskets.WORKLOADS[workload](s, d), workload)
+        return _all(mine.mine_levelwise(pairs, _enough(pairs, p)))
+
+    @query(f"supports_{workload}", f"WITH w AS ({baskets.SQL[workload]}) SELECT item, count(*) AS n, {_SIZE} AS size FROM w GROUP BY item")
+    def of_items(s, d):
+        pairs = stored(baskets.WORKLOADS[workload](s, d), workload)
+        return supports.supports_with_size(pairs, baselines.size_of(pairs)).select("item", "n", "size")
+
+
+for _w, _p in (("order_name", "0.005"), ("cust_name", "0.2"), ("turn_word", "0.05"), ("doc_word", "0.15")):
+    _mined(_w, _p)
 
 
 def _no_superset(more: str) -> str:
@@ -397,15 +442,15 @@ def support_lookup(s, d):
     return mine.support_of(w3(s, d), [("Brand#11",), ("Brand#12", "Brand#11"), ("nothing",)])
 
 
-_RULES = f"""WITH RECURSIVE {combos(W6, 5)}, f AS ({frequent('0.05')}), s AS (SELECT count(DISTINCT tid) AS size FROM w),
+_RULES = f"""{_deep(W2, '0.4')}, s AS (SELECT count(DISTINCT tid) AS size FROM w),
     r AS (SELECT a.itemset AS antecedent, array_to_string(list_sort(list_filter(string_split(b.itemset, '|'), lambda x: NOT list_contains(string_split(a.itemset, '|'), x))), '|') AS consequent, b.n AS n, a.n AS n_ante
-        FROM f a JOIN f b ON a.k < b.k AND list_has_all(string_split(b.itemset, '|'), string_split(a.itemset, '|')) WHERE b.n * 10 >= a.n * 4)"""
+        FROM f a JOIN f b ON a.k < b.k AND list_has_all(string_split(b.itemset, '|'), string_split(a.itemset, '|')) WHERE b.n * 10 >= a.n * 6)"""
 
 
 def _rules(s, d):
-    pairs = stored(w6(s, d), "w6")
+    pairs = stored(w2(s, d), "w2")
     size = baselines.size_of(pairs)
-    return mine.rules(mine.mine_levelwise(pairs, supports.least("0.05", size)), size, "0.4")
+    return mine.rules(mine.mine_levelwise(pairs, supports.least("0.4", size)), size, "0.6")
 
 
 @query("assoc_rules", f"{_RULES} SELECT antecedent, consequent, n, n_ante FROM r")
@@ -425,56 +470,56 @@ def rule_measures(s, d):
 
 # ---- baselines and measures
 
-_SRS2 = f"""{combos(W2, 2)}, d AS (SELECT tid, row_number() OVER (ORDER BY md5('{SEED}:' || tid), tid) - 1 AS pos FROM (SELECT DISTINCT tid FROM w)), z AS (SELECT CAST(floor(0.05 * count(*)) AS BIGINT) AS m FROM d),
-    fd AS ({frequent('0.2')}), fs AS (SELECT itemset, k, count(*) AS n FROM c JOIN d USING (tid) WHERE pos < (SELECT m FROM z) GROUP BY itemset, k HAVING count(*) >= ceil(0.2 * (SELECT m FROM z)))"""
+_SRS2 = f"""w AS ({W2}), {twins.order_of()}, z AS (SELECT CAST(floor(0.05 * count(*)) AS BIGINT) AS m FROM d), ws AS (SELECT tid, item FROM w JOIN d USING (tid), z WHERE pos < m),
+    {twins.sets('fd', 'w', twins.least('0.2', _SIZE))}, {twins.sets('fs', 'ws', twins.least('0.2', '(SELECT m FROM z)'))}"""
 _MET = "met AS (SELECT coalesce(fd.k, fs.k) AS k, fd.k IS NOT NULL AS in_d, fs.k IS NOT NULL AS in_s FROM fd FULL OUTER JOIN fs ON fd.itemset = fs.itemset)"
 _COUNTS = "count(*) FILTER (in_d) AS n_d, count(*) FILTER (in_s) AS n_s, count(*) FILTER (in_d AND NOT in_s) AS n_missing, count(*) FILTER (NOT in_d AND in_s) AS n_false"
 _ACC = "round(CASE WHEN n_d + n_s = 0 THEN 1.0 ELSE 1 - (n_missing + n_false) / (n_d + n_s)::DOUBLE END, 9) AS accuracy"
 
 
-def _truth_and_sample(s, d, max_k):
+def _truth_and_sample(s, d):
     pairs = stored(w2(s, d), "w2")
-    return baselines.mine_exact(pairs, "0.2", max_k), baselines.srs_mine(pairs, 0.05, "0.2", SEED, max_k)
+    return baselines.mine_exact(pairs, "0.2"), baselines.srs_mine(pairs, 0.05, "0.2", SEED)
 
 
-@query("srs_mine", f"WITH RECURSIVE {_SRS2} SELECT itemset, n FROM fs", upto=2)
-def srs_mine(s, d, max_k=None):
-    return baselines.srs_mine(stored(w2(s, d), "w2"), 0.05, "0.2", SEED, max_k).select("itemset", "n")
+@query("srs_mine", f"WITH RECURSIVE {_SRS2} SELECT itemset, n FROM fs")
+def srs_mine(s, d):
+    return pipelines.srs_of(baskets.source(s, d, "order_attr"), 0.05, "0.2", SEED).select("itemset", "n")
 
 
-@query("accuracy", f"WITH RECURSIVE {_SRS2}, {_MET}, x AS (SELECT {_COUNTS} FROM met) SELECT *, {_ACC} FROM x", upto=2)
-def accuracy(s, d, max_k=None):
-    return measures.accuracy(*_truth_and_sample(s, d, max_k))
+@query("accuracy", f"WITH RECURSIVE {_SRS2}, {_MET}, x AS (SELECT {_COUNTS} FROM met) SELECT *, {_ACC} FROM x")
+def accuracy(s, d):
+    return measures.accuracy(*_truth_and_sample(s, d))
 
 
-@query("accuracy_by_k", f"WITH RECURSIVE {_SRS2}, {_MET}, x AS (SELECT k, {_COUNTS} FROM met GROUP BY k) SELECT *, {_ACC} FROM x", upto=2)
-def accuracy_by_k(s, d, max_k=None):
-    return measures.accuracy_by_k(*_truth_and_sample(s, d, max_k))
+@query("accuracy_by_k", f"WITH RECURSIVE {_SRS2}, {_MET}, x AS (SELECT k, {_COUNTS} FROM met GROUP BY k) SELECT *, {_ACC} FROM x")
+def accuracy_by_k(s, d):
+    return measures.accuracy_by_k(*_truth_and_sample(s, d))
 
 
-@query("miss_false", f"WITH RECURSIVE {_SRS2}, {_MET}, x AS (SELECT {_COUNTS} FROM met) SELECT n_missing, n_false, round(n_missing / greatest(n_d, 1)::DOUBLE, 9) AS missed_share, round(n_false / greatest(n_d, 1)::DOUBLE, 9) AS false_share FROM x", upto=2)
-def miss_false(s, d, max_k=None):
-    return measures.miss_false(*_truth_and_sample(s, d, max_k))
+@query("miss_false", f"WITH RECURSIVE {_SRS2}, {_MET}, x AS (SELECT {_COUNTS} FROM met) SELECT n_missing, n_false, round(n_missing / greatest(n_d, 1)::DOUBLE, 9) AS missed_share, round(n_false / greatest(n_d, 1)::DOUBLE, 9) AS false_share FROM x")
+def miss_false(s, d):
+    return measures.miss_false(*_truth_and_sample(s, d))
 
 
 _SETS = "SELECT itemset FROM {} WHERE itemset {} IN (SELECT itemset FROM {})"
 
 
-@query("set_missing", f"WITH RECURSIVE {_SRS2} {_SETS.format('fd', 'NOT', 'fs')}", upto=2)
-def set_missing(s, d, max_k=None):
-    a, b = _truth_and_sample(s, d, max_k)
+@query("set_missing", f"WITH RECURSIVE {_SRS2} {_SETS.format('fd', 'NOT', 'fs')}")
+def set_missing(s, d):
+    a, b = _truth_and_sample(s, d)
     return a.select("itemset").exceptAll(b.select("itemset"))
 
 
-@query("set_false", f"WITH RECURSIVE {_SRS2} {_SETS.format('fs', 'NOT', 'fd')}", upto=2)
-def set_false(s, d, max_k=None):
-    a, b = _truth_and_sample(s, d, max_k)
+@query("set_false", f"WITH RECURSIVE {_SRS2} {_SETS.format('fs', 'NOT', 'fd')}")
+def set_false(s, d):
+    a, b = _truth_and_sample(s, d)
     return b.select("itemset").subtract(a.select("itemset"))
 
 
-@query("set_common", f"WITH RECURSIVE {_SRS2} {_SETS.format('fd', '', 'fs')}", upto=2)
-def set_common(s, d, max_k=None):
-    a, b = _truth_and_sample(s, d, max_k)
+@query("set_common", f"WITH RECURSIVE {_SRS2} {_SETS.format('fd', '', 'fs')}")
+def set_common(s, d):
+    a, b = _truth_and_sample(s, d)
     return a.select("itemset").intersect(b.select("itemset"))
 
 
@@ -513,14 +558,27 @@ def verify_exact(s, d):
     return baselines.verify_mine(w3(s, d), 0.05, "0.02", SEED, "0.015", max_k=2, second_pass=True)[0].select("itemset", "n")
 
 
-@query("progressive_trace")
+_GROWN = f"""{combos(W6, 5)}, {twins.order_of()}, size AS (SELECT count(*) AS n FROM d), x AS (SELECT CAST(m AS BIGINT) AS m FROM size, {{sizes}}),
+    f AS (SELECT m, itemset FROM c JOIN d USING (tid) JOIN x ON pos < m GROUP BY m, itemset HAVING count(*) >= ceil(0.05 * m))"""
+
+
+@query(
+    "progressive_trace",
+    f"""WITH RECURSIVE {_GROWN.format(sizes="(VALUES (50), (100), (200), (400)) AS v(m)")}, g AS (SELECT m, count(itemset) AS sets FROM x LEFT JOIN f USING (m) GROUP BY m)
+        SELECT CAST(m AS INT) AS size, sets FROM g AS a WHERE NOT EXISTS (SELECT 1 FROM g AS b WHERE b.m < a.m AND b.sets >= 24)""",
+)
 def progressive_trace(s, d):
     pairs = stored(w6(s, d), "w6")
     rows = baselines.progressive_mine(pairs, [50, 100, 200, 400], "0.05", SEED, lambda found: found.count() >= 24)
     return s.createDataFrame(rows, "size int, sets bigint")
 
 
-@query("dynamic_sample_trace")
+@query(
+    "dynamic_sample_trace",
+    f"""WITH RECURSIVE {_GROWN.format(sizes="LATERAL (SELECT least(100 * k, n) AS m FROM range(1, CAST(ceil(n / 100) AS BIGINT) + 1) AS t(k))")}, g AS (SELECT m, list(itemset) FILTER (itemset IS NOT NULL) AS sets, row_number() OVER (ORDER BY m) AS k FROM x LEFT JOIN f USING (m) GROUP BY m),
+        h AS (SELECT b.k, b.m, len(a.sets) + len(b.sets) AS total, len(a.sets) + len(b.sets) - 2 * len(list_intersect(a.sets, b.sets)) AS differ FROM g AS a JOIN g AS b ON b.k = a.k + 1)
+        SELECT CAST(m AS INT) AS size, differ / CAST(greatest(total, 1) AS DOUBLE) AS change FROM h AS a WHERE NOT EXISTS (SELECT 1 FROM h AS b WHERE b.k < a.k AND b.differ / CAST(greatest(b.total, 1) AS DOUBLE) <= 0.05)""",
+)
 def dynamic_sample_trace(s, d):
     return s.createDataFrame(baselines.dynamic_sample(stored(w6(s, d), "w6"), 100, "0.05", SEED), "size int, change double")
 
@@ -544,9 +602,14 @@ def mad_outliers(s, d):
     return baselines.median_outliers(load(s, d, "customer"), "c_custkey", "c_acctbal", 1.7)
 
 
-@query("robust_location")
+@query(
+    "robust_location",
+    """WITH RECURSIVE q AS (SELECT quantile_cont(value, 0.5) AS mid, greatest(abs(quantile_cont(value, 0.75) - quantile_cont(value, 0.5)) / 0.6745, 1e-12) AS scale FROM events),
+        r AS (SELECT 0 AS k, mid, scale FROM q UNION ALL SELECT k + 1, (SELECT sum(least(1.0, 1.345 * r.scale / greatest(abs(value - r.mid), 1e-12)) * value) / sum(least(1.0, 1.345 * r.scale / greatest(abs(value - r.mid), 1e-12))) FROM events), scale FROM r WHERE k < 12)
+        SELECT round(mid, 4) AS location FROM r ORDER BY k DESC LIMIT 1""",
+)
 def robust_location(s, d):
-    return s.createDataFrame([(round(baselines.robust_location(load(s, d, "events"), "value"), 6),)], "location double")
+    return s.createDataFrame([(round(baselines.robust_location(load(s, d, "events"), "value"), 4),)], "location double")
 
 
 @query(
@@ -593,22 +656,43 @@ def scan_cost(s, d):
 
 @query("pipeline_trim_d2")
 def pipeline_trim_d2(s, d):
-    return pipelines.reduce_and_mine(w1(s, d), "0.05", reducer="trim", seed=SEED).frequent.select("itemset", "k", "n")
+    return pipelines.reduce_and_mine(baskets.source(s, d, "line_word"), "0.05", reducer="trim", seed=SEED).frequent.select("itemset", "k", "n")
 
 
 @query("pipeline_grow_d2")
 def pipeline_grow_d2(s, d):
-    return pipelines.reduce_and_mine(w1(s, d), "0.05", reducer="grow", seed=SEED).frequent.select("itemset", "k", "n")
+    return pipelines.reduce_and_mine(baskets.source(s, d, "line_word"), "0.05", reducer="grow", seed=SEED).frequent.select("itemset", "k", "n")
+
 
+def _pipeline_sql(workload: str, reducer: str, p: str, final: str) -> str:
+    kept = "NOT IN" if reducer == "trim" else "IN"
+    return f"""WITH RECURSIVE w AS ({workload}), {twins.order_of()}, {twins.reducer('w', reducer, 'd2', K, final=final)}, kept AS (SELECT tid FROM b WHERE pos {kept} (SELECT pos FROM r)),
+        wk AS (SELECT tid, item FROM w WHERE tid IN (SELECT tid FROM kept)), {twins.sets('f', 'wk', twins.least(p, '(SELECT count(*) FROM kept)'))}"""
 
-@query("pipeline_rules")
+
+@query("pipeline_trim_attr", f"{_pipeline_sql(W2, 'trim', '0.2', '0.05')} SELECT * FROM f")
+def pipeline_trim_attr(s, d):
+    return _all(pipelines.reduce_and_mine(baskets.source(s, d, "order_attr"), "0.2", reducer="trim", seed=SEED).frequent)
+
+
+@query("pipeline_grow_attr", f"{_pipeline_sql(W2, 'grow', '0.2', '0.05')} SELECT * FROM f")
+def pipeline_grow_attr(s, d):
+    return _all(pipelines.reduce_and_mine(baskets.source(s, d, "order_attr"), "0.2", reducer="grow", seed=SEED).frequent)
+
+
+@query(
+    "pipeline_rules",
+    f"""{_pipeline_sql(W3, 'trim', '0.02', '0.1')}, r2 AS (SELECT a.itemset AS antecedent, array_to_string(list_sort(list_filter(string_split(b.itemset, '|'), lambda x: NOT list_contains(string_split(a.itemset, '|'), x))), '|') AS consequent, b.n AS n, a.n AS n_ante
+        FROM f a JOIN f b ON a.k < b.k AND list_has_all(string_split(b.itemset, '|'), string_split(a.itemset, '|')) WHERE b.n * 100 >= a.n * 15)
+        SELECT antecedent, consequent, n, n_ante FROM r2""",
+)
 def pipeline_rules(s, d):
-    return pipelines.reduce_and_mine(w3(s, d), "0.02", "0.15", final=0.10, seed=SEED).rules
+    return pipelines.reduce_and_mine(baskets.source(s, d, "order_brand"), "0.02", "0.15", final=0.10, seed=SEED).rules.select("antecedent", "consequent", "n", "n_ante")
 
 
 @query("pipeline_budget")
 def pipeline_budget(s, d):
-    done = pipelines.budgeted(w3(s, d), "0.02", 30.0, trial=0.02, seed=SEED)
+    done = pipelines.budgeted(baskets.source(s, d, "order_brand"), "0.02", 30.0, trial=0.02, seed=SEED)
     return done.frequent.select("itemset", "k", "n")
 
 
@@ -624,7 +708,7 @@ def cluster_counts(s, d):
 
 @query("synth_stats")
 def synth_stats(s, d):
-    found = synth.stats(synth.baskets(s, 2000, 200, 100))
+    found = synth.stats(synth.baskets(s, 100_000))
     return s.createDataFrame([tuple(found[k] for k in ("baskets", "mean_length", "longest", "items"))], "baskets bigint, mean_length double, longest bigint, items bigint")
 
 
@@ -689,3 +773,37 @@ def exp_synthetic(s, d):
     grid = experiments.Grid(s, "synthetic", synth.baskets(s, 100_000, 1000, 2000, 10, 4, SEED), "0.0077")
     rows = [row for x in DRAWS for row in (grid.srs(0.05, x), grid.srs(0.15, x), *(grid.reduced(r, "d2", 0.05, x) for r in ("trim", "grow")), grid.verify(0.05, x))]
     return _shown(s.createDataFrame(rows, experiments.RECORD))
+
+
+_TIMED = ("accuracy", "draw_s", "reduce_s", "mine_s", "seconds")
+
+
+@query("exp_time_vs_ratio")
+def exp_time_vs_ratio(s, d):
+    return experiments.time_vs_ratio(_grid(s, d, "order_attr", "0.3"), DRAWS[:1]).select("algo", "final_ratio", *(F.round(c, 6).alias(c) for c in _TIMED))
+
+
+@query("exp_accuracy_vs_time")
+def exp_accuracy_vs_time(s, d):
+    times = stored(experiments.time_vs_ratio(_grid(s, d, "order_attr", "0.3"), DRAWS[:1]), "times")
+    return experiments.accuracy_vs_time(times, (0.90, 0.92, 0.94, 0.96)).select("wanted", "algo", F.round("seconds", 6).alias("seconds"))
+
+
+@query("exp_stops")
+def exp_stops(s, d):
+    return experiments.stops_compared(_grid(s, d, "order_attr", "0.3"), DRAWS[:1])
+
+
+@query("exp_searches")
+def exp_searches(s, d):
+    """D2 (scaled to a whole number) of every search's best subset, and of both reducers', on one base sample."""
+    m, n = 200, 50
+    x = _matrix(s, d, m)
+    base, _ = pipelines.base_sample(w3(s, d), m, SEED)
+    rows = []
+    for r in ("trim", "grow"):
+        kept = {t[0] for t in reduce.kept_tids(base, reduce.reduced_trace(base, n, r, "d2", K), r).collect()}
+        at = np.array([t["pos"] for t in base.baskets.select("tid", "pos").collect() if t["tid"] in kept])
+        rows.append((r, 0, float(search.gap2(x, at))))
+    found = search.restarts(s, x, n, 400, [1, 2, 3]).select("search", "seed", "best")
+    return found.unionByName(s.createDataFrame(rows, "search string, seed int, best double"))

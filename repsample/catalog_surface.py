@@ -5,9 +5,10 @@ from __future__ import annotations
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from repsample.catalog_methods import SEED, W2, W3, W6, combos, frequent, ranked
+from repsample.catalog_methods import SEED, W2, W3, W6, _deep, combos, frequent, ranked
 from repsample.functions import itemsets as fn
-from repsample.operators import baselines, draw, mine, supports
+from repsample.operators import baselines, draw, mine, reduce, supports
+from repsample.plans import pipelines
 from repsample.registry import Registry
 from repsample.sources import baskets, store
 from repsample.sources.tables import flat_file, load, round_trip, scratch, stored
@@ -115,11 +116,12 @@ def join_anti_removed(s, d):
     return pairs.join(draw.draw_exact(pairs, 100, SEED), "tid", "left_anti").select("tid").distinct()
 
 
-@query("join_full_gap", f"WITH {ranked(W3)}, a AS (SELECT item, count(*) AS x FROM w JOIN d USING (tid) WHERE pos < 40 GROUP BY 1), b AS (SELECT item, count(*) AS y FROM w JOIN d USING (tid) WHERE pos >= 40 AND pos < 80 GROUP BY 1) SELECT item, coalesce(x, 0) - coalesce(y, 0) AS gap FROM a FULL JOIN b USING (item)")
+@query("join_full_gap", f"WITH {ranked(W3)}, z AS (SELECT CAST(floor(0.05 * count(*)) AS BIGINT) AS h FROM d), a AS (SELECT item, count(*) AS x FROM w JOIN d USING (tid) JOIN z ON pos < h GROUP BY 1), b AS (SELECT item, count(*) AS y FROM w JOIN d USING (tid) JOIN z ON pos >= h AND pos < 2 * h GROUP BY 1) SELECT item, coalesce(x, 0) - coalesce(y, 0) AS gap FROM a FULL JOIN b USING (item)")
 def join_full_gap(s, d):
     pairs = stored(baskets.order_brand(s, d), "w3")
-    own = stored(pairs.join(draw.draw_exact(pairs, 80, SEED), "tid"), "own")
-    a, b = (own.where(c).groupBy("item").agg(F.count(F.lit(1)).alias(n)) for c, n in (("pos < 40", "x"), ("pos >= 40", "y")))
+    half = int(0.05 * baselines.size_of(pairs) + 1e-9)
+    own = stored(pairs.join(draw.draw_exact(pairs, 2 * half, SEED), "tid"), "own")
+    a, b = (own.where(c).groupBy("item").agg(F.count(F.lit(1)).alias(n)) for c, n in ((f"pos < {half}", "x"), (f"pos >= {half}", "y")))
     return a.join(b, "item", "full_outer").select("item", (F.coalesce("x", F.lit(0)) - F.coalesce("y", F.lit(0))).alias("gap"))
 
 
@@ -245,9 +247,9 @@ def topk_items(s, d):
     return supports.item_supports(baskets.order_brand(s, d)).orderBy(F.desc("n"), "item").limit(10)
 
 
-@query("topk_per_level", f"WITH RECURSIVE {combos(W2, 2)}, f AS ({frequent('0.2')}) SELECT k, itemset, n FROM (SELECT *, row_number() OVER (PARTITION BY k ORDER BY n DESC, itemset) AS r FROM f) WHERE r <= 5", upto=2)
-def topk_per_level(s, d, max_k=None):
-    found = baselines.mine_exact(stored(baskets.order_attr(s, d), "w2"), "0.2", max_k)
+@query("topk_per_level", f"{_deep(W2, '0.2')} SELECT k, itemset, n FROM (SELECT *, row_number() OVER (PARTITION BY k ORDER BY n DESC, itemset) AS r FROM f) WHERE r <= 5")
+def topk_per_level(s, d):
+    found = baselines.mine_exact(stored(baskets.order_attr(s, d), "w2"), "0.2")
     w = Window.partitionBy("k").orderBy(F.desc("n"), "itemset")
     return found.withColumn("r", F.row_number().over(w)).where("r <= 5").select("k", "itemset", "n")
 
@@ -303,12 +305,14 @@ def udf_itemset_key(s, d):
     return _lists(s, d).select("tid", fn.itemset_key("items").alias("itemset"))
 
 
-@query("udaf_dist2", f"WITH {ranked(W3)}, g AS (SELECT item, count(*) AS b, count(*) FILTER (pos < 50) AS a FROM w JOIN d USING (tid) WHERE pos < 300 GROUP BY 1) SELECT round(sum((a / 50.0::DOUBLE - b / 300.0::DOUBLE) ** 2.0), 9) AS d2 FROM g")
+@query("udaf_dist2", f"WITH {ranked(W3)}, z AS (SELECT CAST(floor(0.05 * count(*)) AS BIGINT) AS h, CAST(floor(0.3 * count(*)) AS BIGINT) AS m FROM d), g AS (SELECT item, count(*) AS b, count(*) FILTER (pos < h) AS a FROM w JOIN d USING (tid), z WHERE pos < m GROUP BY 1) SELECT round(sum((a / h::DOUBLE - b / m::DOUBLE) ** 2.0), 9) AS d2 FROM g, z")
 def udaf_dist2(s, d):
     pairs = stored(baskets.order_brand(s, d), "w3")
-    own = pairs.join(draw.draw_exact(pairs, 300, SEED), "tid")
-    counts = own.groupBy("item").agg(F.count(F.lit(1)).alias("b"), F.count_if(F.col("pos") < 50).alias("a"))
-    return counts.agg(fn.dist2(F.col("a"), F.lit(50), F.col("b"), F.lit(300)).alias("d2")).select(F.round("d2", 9).alias("d2"))
+    size = baselines.size_of(pairs)
+    half, m = int(0.05 * size + 1e-9), int(0.3 * size + 1e-9)
+    own = pairs.join(draw.draw_exact(pairs, m, SEED), "tid")
+    counts = own.groupBy("item").agg(F.count(F.lit(1)).alias("b"), F.count_if(F.col("pos") < half).alias("a"))
+    return counts.agg(fn.dist2(F.col("a"), F.lit(half), F.col("b"), F.lit(m)).alias("d2")).select(F.round("d2", 9).alias("d2"))
 
 
 @query("udtf_itemsets", f"WITH RECURSIVE {combos(W6, 5)} SELECT itemset, k, count(*) AS n FROM c GROUP BY 1, 2")
@@ -372,5 +376,11 @@ def stream_static_join(s, d):
 
 @query("stream_rereduced")
 def stream_rereduced(s, d):
-    smallest = lambda seen: draw.draw_exact(seen.select(F.col("event_id").alias("tid")), 50, SEED)
-    return s.read.parquet(streams.reduce_each_batch(streams.event_stream(s, d), smallest, scratch(s, "rereduced")))
+    def grown(seen):
+        """5 % of the (user, day) baskets seen so far, grown from a base sample of 30 %."""
+        pairs = stored(seen.select((F.col("user_id") * 1000 + F.datediff(F.to_date("ts"), F.lit("2024-01-01").cast("date"))).alias("tid"), F.col("event_type").alias("item")).distinct(), "seen")
+        size = baselines.size_of(pairs)
+        base, _ = pipelines.base_sample(pairs, int(0.3 * size + 1e-9), SEED)
+        return reduce.reduced_trace(base, max(1, int(0.05 * size + 1e-9)), "grow").select("tid")
+
+    return s.read.parquet(streams.reduce_each_batch(streams.event_stream(s, d), grown, scratch(s, "rereduced")))

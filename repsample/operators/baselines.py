@@ -4,7 +4,6 @@ from __future__ import annotations
 
 import math
 from collections.abc import Callable, Sequence
-from itertools import combinations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -106,10 +105,10 @@ def progressive_mine(pairs: DataFrame, schedule: Sequence[int], p: float | str,
     return trace
 
 
-def dynamic_sample(pairs: DataFrame, step: int, p: float | str, seed: int, tol: float = 0.05, limit: int = 20, max_k: int | None = None) -> list[tuple[int, float]]:
-    """(size, change) until two results in a row differ by no more than tol (as 1 - accuracy)."""
+def dynamic_sample(pairs: DataFrame, step: int, p: float | str, seed: int, tol: float = 0.05, max_k: int | None = None) -> list[tuple[int, float]]:
+    """(size, change) until two results in a row differ by no more than tol (as 1 - accuracy), or the whole population is mined."""
     size, before, out = size_of(pairs), None, []
-    for k in range(1, limit + 1):
+    for k in range(1, -(-size // step) + 1):
         m = min(step * k, size)
         now = {r[0] for r in mine.mine_levelwise(sample_pairs(pairs, draw_exact(pairs, m, seed)), least(p, m), max_k).select("itemset").collect()}
         if before is not None:
@@ -160,7 +159,3 @@ def robust_location(df: DataFrame, col: str, c: float = 1.345, rounds: int = 12)
             return float(then)
         mid = then
     return float(mid)
-
-
-def subsets(items: tuple[str, ...]) -> list[tuple[str, ...]]:
-    return [c for k in range(1, len(items)) for c in combinations(items, k)]

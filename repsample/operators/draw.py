@@ -18,6 +18,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from repsample.sources.tables import stored
+
 PREFIX = 4
 
 
@@ -49,6 +51,23 @@ def draw_exact(keys: DataFrame, m: int, seed: int) -> DataFrame:
     return inside.withColumn("pos", F.col("before") + F.row_number().over(w) - 1).where(F.col("pos") < m).select("tid", "pos")
 
 
+def cutoff(keys: DataFrame, m: int, seed: int) -> str:
+    """The draw key of the m-th id: ids whose key is at most that are the exact draw of m.
+
+    As a predicate on the id it can be set below whatever builds the baskets."""
+    rows = keyed(keys, seed)
+    counts = _histogram(rows)
+    ends = list(accumulate(n for _, n in counts))
+    if not counts or m <= 0:
+        return ""
+    if m >= ends[-1]:
+        return "g"  # beyond every hex digit
+    at = bisect_left(ends, m)
+    rank = m - (ends[at] - counts[at][1])
+    # the ids of one prefix of 16 ** PREFIX
+    return rows.where(F.col("prefix") == counts[at][0]).orderBy("h").limit(rank).agg(F.max("h")).first()[0]
+
+
 def numbered(rows: DataFrame, by: str, width: int = 1 << 16) -> DataFrame:
     """rows with ``rank``, their number from 0 in the order of a whole-number column without repeats.
 
@@ -114,34 +133,40 @@ def draw_reservoir(keys: DataFrame, m: int, seed: int) -> DataFrame:
 def draw_skip(keys: DataFrame, m: int, seed: int) -> DataFrame:
     """Sequential selection by skipping: the draw is split over the partitions by a hypergeometric
     law from their counts, and each partition jumps from one chosen row to the next."""
-    rows = keys.select("tid").withColumn("part", F.spark_partition_id())
+    # written first: the counts and the jumps must see the same partitions
+    rows = stored(keys.select("tid").withColumn("part", F.spark_partition_id()), "skip-keys").repartitionByRange("part").sortWithinPartitions("part", "tid")
     sizes = sorted((r[0], r[1]) for r in rows.groupBy("part").count().collect())
     rng = np.random.default_rng(seed)
     share = rng.multivariate_hypergeometric([n for _, n in sizes], min(m, sum(n for _, n in sizes)), method="marginals") if sizes else []
     plan = {p: (n, int(s)) for (p, n), s in zip(sizes, share, strict=True)}
 
+    def places(part: int) -> np.ndarray:
+        n, s = plan[part]
+        own = np.random.default_rng([seed, part])
+        chosen, here = [], -1
+        for left in range(s, 0, -1):  # the gap to the next of `left` rows among those that remain
+            room = n - here - 1
+            u, gap, stay = own.random(), 0, 1.0
+            while gap < room - left:
+                stay *= (room - left - gap) / (room - gap)
+                if stay <= u:
+                    break
+                gap += 1
+            here += gap + 1
+            chosen.append(here)
+        return np.array(chosen, np.int64)
+
     def jump(batches):
-        at, chosen = 0, None
+        now, at, chosen = None, 0, None
         for b in batches:
-            part = b.column(1)[0].as_py()
-            if chosen is None:
-                n, s = plan[part]
-                own = np.random.default_rng([seed, part])
-                chosen, here = [], -1
-                for left in range(s, 0, -1):  # the gap to the next of `left` rows among those that remain
-                    room = n - here - 1
-                    u, gap, stay = own.random(), 0, 1.0
-                    while gap < room - left:
-                        stay *= (room - left - gap) / (room - gap)
-                        if stay <= u:
-                            break
-                        gap += 1
-                    here += gap + 1
-                    chosen.append(here)
-                chosen = np.array(chosen, np.int64)
-            inside = chosen[(chosen >= at) & (chosen < at + len(b))] - at
-            yield pa.record_batch([b.column(0).take(pa.array(inside))], names=["tid"])
-            at += len(b)
+            part = b.column(1).to_numpy()
+            cuts = np.concatenate([[0], np.flatnonzero(np.diff(part)) + 1, [len(part)]])
+            for x, y in zip(cuts, cuts[1:], strict=False):
+                if part[x] != now:
+                    now, at, chosen = part[x], 0, places(int(part[x]))
+                inside = chosen[(chosen >= at) & (chosen < at + y - x)] - at + x
+                yield pa.record_batch([b.column(0).take(pa.array(inside))], names=["tid"])
+                at += y - x
 
     return rows.mapInArrow(jump, "tid bigint")
 
@@ -158,9 +183,19 @@ def draw_stratified(keys: DataFrame, by: str, rates: Mapping[str, float], seed:
 def replicate_draws(keys: DataFrame, seeds: Sequence[int], m: int) -> DataFrame:
     """(seed, tid): independent exact draws, all in one job over the keys."""
     rows = keys.select("tid").distinct().withColumn("seed", F.explode(F.lit(list(seeds))))
-    h = F.md5(F.concat(F.col("seed").cast("string"), F.lit(":"), F.col("tid").cast("string")))
-    w = Window.partitionBy("seed").orderBy(h, "tid")
-    return rows.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= m).select("seed", "tid")
+    rows = rows.withColumn("h", F.md5(F.concat(F.col("seed").cast("string"), F.lit(":"), F.col("tid").cast("string")))).withColumn("prefix", F.substring("h", 1, PREFIX))
+    # whole prefixes come first; only ids inside the prefix where a draw ends are ranked
+    ends: dict[int, tuple[str, int]] = {}
+    for seed, prefix, n in sorted(map(tuple, rows.groupBy("seed", "prefix").count().collect())):
+        before = ends.get(seed, ("", 0))[1]
+        if before < m:
+            ends[seed] = (prefix, before + n)
+    marks = keys.sparkSession.createDataFrame([(s, p) for s, (p, _) in ends.items()] or [(0, "")], "seed int, mark string")
+    inside = rows.join(F.broadcast(marks), "seed").where(F.col("prefix") <= F.col("mark"))  # a row for each seed
+    size = rows.join(F.broadcast(marks), "seed").where(F.col("prefix") < F.col("mark")).groupBy("seed").agg(F.count(F.lit(1)).alias("n"))
+    w = Window.partitionBy("seed").orderBy("h", "tid")
+    last = inside.where(F.col("prefix") == F.col("mark")).withColumn("rank", F.row_number().over(w)).join(F.broadcast(size), "seed", "left").where(F.col("rank") + F.coalesce("n", F.lit(0)) <= m)
+    return inside.where(F.col("prefix") < F.col("mark")).select("seed", "tid").unionByName(last.select("seed", "tid"))
 
 
 def plan_sample_size(eps: float, delta: float, items: int) -> int:

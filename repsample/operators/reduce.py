@@ -84,7 +84,8 @@ def reduced_trace(base: Base, n: int, reducer: str = "trim", dist: str = "d2", k
                 yield from run(0, pa.Table.from_batches(held)).to_batches()
 
         return rows.coalesce(1).mapInArrow(single, TRACE)
-    dealt = rows.withColumn("shard", F.pmod(F.xxhash64("tid"), F.lit(shards)).cast("int"))
+    hashed = F.conv(F.substring(F.md5(F.concat(F.lit("shard:"), F.col("tid").cast("string"))), 1, 7), 16, 10).cast("int")
+    dealt = rows.withColumn("shard", hashed % shards)
     return dealt.groupBy("shard").applyInArrow(lambda key, table: run(key[0].as_py(), table), TRACE)
 
 

@@ -6,13 +6,17 @@ small run records, one for each run."""
 from __future__ import annotations
 
 import math
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
+from concurrent.futures import ThreadPoolExecutor
+from functools import partial, reduce
+from threading import Lock
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from repsample.operators.baselines import mine_exact, sample_pairs, size_of, verify_mine
 from repsample.operators.draw import draw_exact
-from repsample.operators.measures import PhaseTimer, accuracy
+from repsample.operators.measures import PhaseTimer, accuracy, time_at_accuracy
 from repsample.operators.mine import maximal
 from repsample.operators.supports import least
 from repsample.plans.pipelines import base_sample, mine_by, reduce_and_mine
@@ -29,6 +33,15 @@ def _record(spark, rows) -> DataFrame:
     return spark.createDataFrame(rows, RECORD)
 
 
+#: Runs side by side where their times are not asked for: each is many small jobs.
+AT_ONCE = 8
+
+
+def _together(calls: list[Callable[[], tuple]], at_once: int = AT_ONCE) -> list[tuple]:
+    with ThreadPoolExecutor(at_once) as pool:
+        return list(pool.map(lambda call: call(), calls))
+
+
 class Grid:
     """One workload at one support: the population, its true sets, and runs against them."""
 
@@ -38,11 +51,13 @@ class Grid:
         self.size = size_of(self.pairs)
         self.truth = stored(mine_exact(self.pairs, p, max_k), f"{name}-truth")
         self.bases: dict[int, tuple] = {}
+        self.lock = Lock()
 
     def base(self, seed: int):
-        if seed not in self.bases:
-            self.bases[seed] = base_sample(self.pairs, math.floor(BASE * self.size + 1e-9), seed)
-        return self.bases[seed]
+        with self.lock:
+            if seed not in self.bases:
+                self.bases[seed] = base_sample(self.pairs, math.floor(BASE * self.size + 1e-9), seed)
+            return self.bases[seed]
 
     def _row(self, algo, dist, stop, k, ratio, seed, kept, found, evals, seconds, truth=None):
         a = accuracy(self.truth if truth is None else truth, found).first()
@@ -70,36 +85,56 @@ class Grid:
         return self._row("verify", "", "", 0, ratio, seed, math.floor(ratio * self.size + 1e-9), found, 0, timer.seconds)
 
 
-def accuracy_vs_ratio(grid: Grid, seeds: Sequence[int], stop: str = "fixed", ratios: Sequence[float] = RATIOS, srs_ratios: Sequence[float] = SRS_RATIOS, reducers: Sequence[tuple[str, str]] = (("trim", "d1"), ("trim", "d2"), ("grow", "d1"), ("grow", "d2")), granularity: str = "pass") -> DataFrame:
-    rows = [grid.reduced(r, d, x, s, stop, granularity=granularity) for s in seeds for r, d in reducers for x in ratios]
-    rows += [grid.srs(x, s) for s in seeds for x in srs_ratios]
-    return _record(grid.spark, rows)
+REDUCERS = (("trim", "d1"), ("trim", "d2"), ("grow", "d1"), ("grow", "d2"))
+
+
+def accuracy_vs_ratio(grid: Grid, seeds: Sequence[int], stop: str = "fixed", ratios: Sequence[float] = RATIOS, srs_ratios: Sequence[float] = SRS_RATIOS, reducers: Sequence[tuple[str, str]] = REDUCERS, granularity: str = "pass", at_once: int = AT_ONCE) -> DataFrame:
+    calls = [partial(grid.reduced, r, d, x, s, stop, granularity=granularity) for s in seeds for r, d in reducers for x in ratios]
+    calls += [partial(grid.srs, x, s) for s in seeds for x in srs_ratios]
+    return _record(grid.spark, _together(calls, at_once))
+
+
+def time_vs_ratio(grid: Grid, seeds: Sequence[int], **options) -> DataFrame:
+    """(algo, final_ratio, accuracy, draw_s, reduce_s, mine_s, seconds): means over the draws, one run at a time."""
+    grid.srs(0.05, seeds[0])  # warm
+    runs = accuracy_vs_ratio(grid, seeds, at_once=1, **options)
+    parts = ("accuracy", "draw_s", "reduce_s", "mine_s")
+    return runs.groupBy("algo", "final_ratio").agg(*(F.avg(c).alias(c) for c in parts)).withColumn("seconds", F.col("draw_s") + F.col("reduce_s") + F.col("mine_s"))
+
+
+def accuracy_vs_time(times: DataFrame, wanted: Sequence[float]) -> DataFrame:
+    """(wanted, algo, seconds): the time at which each method's curve reaches an accuracy."""
+    curve = times.select("algo", "accuracy", "seconds")
+    return reduce(DataFrame.unionByName, [time_at_accuracy(curve, x).withColumn("wanted", F.lit(float(x))) for x in wanted])
+
+
+def stops_compared(grid: Grid, seeds: Sequence[int], ratios: Sequence[float] = RATIOS) -> DataFrame:
+    """(algo, final_ratio, seed, then of both stopping rules how many rows stay and the accuracy)."""
+    of = lambda stop, name: accuracy_vs_ratio(grid, seeds, stop, ratios, (), granularity="addition").select("algo", "final_ratio", "seed", F.col("n_kept").alias(f"kept_{name}"), F.col("accuracy").alias(f"accuracy_{name}"))
+    return of("fixed", "fixed").join(of("min_distance", "mindist"), ["algo", "final_ratio", "seed"])
 
 
 def versus_verify(grid: Grid, seeds: Sequence[int], ratio: float = 0.05, p_low: float | str | None = None) -> DataFrame:
-    rows = [row for s in seeds for row in (grid.verify(ratio, s, p_low), grid.reduced("grow", "d2", ratio, s), grid.srs(ratio, s))]
-    return _record(grid.spark, rows)
+    return _record(grid.spark, _together([call for s in seeds for call in (partial(grid.verify, ratio, s, p_low), partial(grid.reduced, "grow", "d2", ratio, s), partial(grid.srs, ratio, s))]))
 
 
 def miss_false_table(grid: Grid, seeds: Sequence[int]) -> DataFrame:
-    rows = [grid.reduced(r, d, 0.05, s) for s in seeds for r in ("trim", "grow") for d in ("d1", "d2")]
-    rows += [grid.srs(x, s) for s in seeds for x in (0.05, 0.20)]
-    return _record(grid.spark, rows)
+    calls = [partial(grid.reduced, r, d, 0.05, s) for s in seeds for r, d in REDUCERS]
+    return _record(grid.spark, _together(calls + [partial(grid.srs, x, s) for s in seeds for x in (0.05, 0.20)]))
 
 
 def sweep_k(grid: Grid, seeds: Sequence[int], ks: Sequence[int | None] = (1, 2, 5, 10, 20, 50, None), ratio: float = 0.05) -> DataFrame:
-    return _record(grid.spark, [grid.reduced("trim", "d2", ratio, s, k=k) for s in seeds for k in ks])
+    return _record(grid.spark, _together([partial(grid.reduced, "trim", "d2", ratio, s, k=k) for s in seeds for k in ks]))
 
 
 def sweep_distance(grid: Grid, seeds: Sequence[int], ratio: float = 0.05) -> DataFrame:
-    return _record(grid.spark, [grid.reduced(r, d, ratio, s) for s in seeds for r in ("trim", "grow") for d in ("d1", "d2", "d3", "d4")])
+    return _record(grid.spark, _together([partial(grid.reduced, r, d, ratio, s) for s in seeds for r in ("trim", "grow") for d in ("d1", "d2", "d3", "d4")]))
+
 
+def sweep_miners(grid: Grid, seeds: Sequence[int], ratio: float = 0.05, miners: Sequence[str] = ("levelwise", "tree", "vertical", "dynamic", "maximal"), reducers: Sequence[str] = ("trim", "grow")) -> DataFrame:
+    def run(reducer: str, miner: str, seed: int) -> tuple:
+        row = list(grid.reduced(reducer, "d2", ratio, seed, miner=miner))
+        row[1] = f"{reducer}_d2+{miner}"
+        return tuple(row)
 
-def sweep_miners(grid: Grid, seeds: Sequence[int], ratio: float = 0.05, miners: Sequence[str] = ("levelwise", "tree", "vertical", "dynamic", "maximal")) -> DataFrame:
-    rows = []
-    for s in seeds:
-        for miner in miners:
-            row = list(grid.reduced("grow", "d2", ratio, s, miner=miner))
-            row[1] = f"grow_d2+{miner}"
-            rows.append(tuple(row))
-    return _record(grid.spark, rows)
+    return _record(grid.spark, _together([partial(run, r, m, s) for s in seeds for r in reducers for m in miners]))

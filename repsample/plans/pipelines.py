@@ -10,10 +10,11 @@ from pyspark.sql import functions as F
 
 from repsample.operators import mine
 from repsample.operators.baselines import sample_pairs, size_of
-from repsample.operators.draw import draw_exact
+from repsample.operators.draw import cutoff, draw_exact, draw_key
 from repsample.operators.measures import PhaseTimer
 from repsample.operators.reduce import Base, kept_tids, reduced_trace, shard_count
 from repsample.operators.supports import dictionary, encoded, least
+from repsample.sources import baskets
 from repsample.sources.tables import stored
 
 
@@ -27,24 +28,53 @@ class Result:
     dist_evals: int
 
 
+def drawn_pairs(source: baskets.Source, ratio: float, seed: int) -> tuple[DataFrame, int, int]:
+    """(pairs, how many baskets, how many in the population) of an exact draw, built from the drawn ids only.
+
+    The ids are read once and written; the draw is a predicate on the id, below the basket build."""
+    keys = stored(source.keys(), "keys")
+    population = keys.count()
+    m = math.floor(ratio * population + 1e-9)
+    cut = cutoff(keys, m, seed)
+    return stored(source.build(lambda tid: draw_key(seed, tid) <= cut), "drawn-pairs"), m, population
+
+
+def _encoded_base(own: DataFrame, order: DataFrame, m: int) -> tuple[Base, DataFrame]:
+    own = stored(own.join(order, "tid"), "base-pairs")
+    items = stored(dictionary(own), "dictionary")
+    rows = stored(encoded(own, items, items.count(), ("tid", "pos")), "baskets")
+    return Base(rows, items, m), own
+
+
 def base_sample(pairs: DataFrame, m: int, seed: int) -> tuple[Base, DataFrame]:
-    """The base sample of m baskets, encoded and written, and its (tid, item) pairs.
+    """The base sample of m baskets of a built population, encoded and written, and its (tid, item) pairs.
 
     Only the ids are ranked; the basket shuffle moves the sample and not the population."""
     drawn = stored(draw_exact(pairs, m, seed), "draw")
-    own = stored(pairs.join(drawn, "tid"), "base-pairs")
-    items = stored(dictionary(own), "dictionary")
-    n_items = items.count()
-    baskets = stored(encoded(own, items, n_items, ("tid", "pos")), "baskets")
-    return Base(baskets, items, drawn.count()), own
+    return _encoded_base(pairs, drawn, drawn.count())
+
+
+def base_of(source: baskets.Source, ratio: float, seed: int) -> tuple[Base, DataFrame, int]:
+    """The same of a population that is not built: only drawn baskets ever are.  Also its size."""
+    own, m, population = drawn_pairs(source, ratio, seed)
+    return *_encoded_base(own, stored(draw_exact(own, m, seed), "draw"), m), population
+
+
+def srs_of(source: baskets.Source, ratio: float, p: float | str, seed: int, max_k: int | None = None) -> DataFrame:
+    """Level-wise mining of a plain random sample that is drawn below the basket build."""
+    own, m, _ = drawn_pairs(source, ratio, seed)
+    return mine.mine_levelwise(own, least(p, m), max_k)
 
 
-def reduce_and_mine(pairs: DataFrame, p: float | str, confidence: float | str | None = None, base: float = 0.30, final: float = 0.05, reducer: str = "trim", dist: str = "d2", k: int | None = 10, stop: str = "fixed", granularity: str = "pass", miner: str = "levelwise", seed: int = 7, shards: int = 1, max_k: int | None = None, population: int | None = None, prepared: tuple[Base, DataFrame] | None = None) -> Result:
+def reduce_and_mine(pairs: DataFrame | baskets.Source, p: float | str, confidence: float | str | None = None, base: float = 0.30, final: float = 0.05, reducer: str = "trim", dist: str = "d2", k: int | None = 10, stop: str = "fixed", granularity: str = "pass", miner: str = "levelwise", seed: int = 7, shards: int = 1, max_k: int | None = None, population: int | None = None, prepared: tuple[Base, DataFrame] | None = None) -> Result:
     """The whole method.  Ratios are of the population; the same support holds on the kept sample."""
     timer = PhaseTimer()
     with timer.phase("draw"):
-        n_all = population or size_of(pairs)
-        ready, own = prepared or base_sample(pairs, math.floor(base * n_all + 1e-9), seed)
+        if isinstance(pairs, baskets.Source):
+            ready, own, n_all = base_of(pairs, base, seed)
+        else:
+            n_all = population or size_of(pairs)
+            ready, own = prepared or base_sample(pairs, math.floor(base * n_all + 1e-9), seed)
     n = max(1, math.floor(final * n_all + 1e-9))
     with timer.phase("reduce"):
         trace = stored(reduced_trace(ready, n, reducer, dist, k, p if dist == "d1" else None, stop, granularity, shard_count(n, shards)), "trace")
@@ -66,7 +96,7 @@ def mine_by(miner: str, rows: DataFrame, enough: int, max_k: int | None = None)
     return found.where(F.col("k") <= max_k) if max_k else found
 
 
-def budgeted(pairs: DataFrame, p: float | str, seconds: float, trial: float = 0.01, **options) -> Result:
+def budgeted(pairs: DataFrame | baskets.Source, p: float | str, seconds: float, trial: float = 0.01, **options) -> Result:
     """A run whose kept sample is as large as the time allows: mining time is taken to grow with the
     sample, from a trial run."""
     first = reduce_and_mine(pairs, p, final=trial, **options)

@@ -9,15 +9,11 @@ class Registry:
     def __init__(self) -> None:
         self.queries: dict[str, Callable] = {}
         self.sql: dict[str, str] = {}
-        #: twins of queries over sets of few items only: name -> (most items, SQL); tests run the query up to there
-        self.short_sql: dict[str, tuple[int, str]] = {}
 
-    def __call__(self, name: str, sql: str | None = None, upto: int | None = None) -> Callable:
+    def __call__(self, name: str, sql: str | None = None) -> Callable:
         def add(f: Callable) -> Callable:
             self.queries[name] = f
-            if sql and upto:
-                self.short_sql[name] = upto, sql
-            elif sql:
+            if sql:
                 self.sql[name] = sql
             return f
 

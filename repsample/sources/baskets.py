@@ -7,6 +7,7 @@ filter on ``tid`` set by a draw is applied below the joins and the shuffle.
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -103,6 +104,28 @@ WORKLOADS: dict[str, Callable[..., DataFrame]] = {
     "doc_word": doc_word,
 }
 
+@dataclass(frozen=True)
+class Source:
+    """A population that is not built yet: its ids, and its pairs under a filter on ids."""
+
+    keys: Callable[[], DataFrame]
+    build: Callable[[Keep | None], DataFrame]
+
+
+def _keys(spark: SparkSession, sf: str, name: str) -> DataFrame:
+    """(tid) of a workload, read from as few columns as tell which baskets there are."""
+    if name == "line_word":
+        lines = load(spark, sf, "documents").select("doc_id", F.posexplode(F.split("text", "\n")).alias("line", "body"))
+        return lines.where(F.lower("body").rlike("[a-z]{2,}")).select((F.col("doc_id") * 100000 + F.col("line")).alias("tid"))
+    if name in ("order_attr", "order_brand", "order_name"):
+        return load(spark, sf, "lineitem").select(F.col("l_orderkey").alias("tid")).distinct()
+    return WORKLOADS[name](spark, sf).select("tid").distinct()
+
+
+def source(spark: SparkSession, sf: str, name: str) -> Source:
+    return Source(lambda: _keys(spark, sf, name), lambda keep: WORKLOADS[name](spark, sf, keep))
+
+
 _ORDER_PART = "SELECT DISTINCT l_orderkey AS tid, {} AS item FROM lineitem JOIN part ON l_partkey = p_partkey"
 #: The same long forms for DuckDB.
 SQL: dict[str, str] = {

@@ -97,8 +97,9 @@ def reduce_each_batch(events: DataFrame, reduce: Callable[[DataFrame], DataFrame
     path = f"{base}/{uuid.uuid4().hex}"
 
     def on_batch(batch: DataFrame, number: int) -> None:
-        batch.write.mode("append").parquet(f"{path}/seen")
-        reduce(batch.sparkSession.read.parquet(f"{path}/seen")).write.mode("overwrite").parquet(f"{path}/kept")
+        # a batch that comes again replaces itself
+        batch.write.mode("overwrite").parquet(f"{path}/seen/batch={number}")
+        reduce(batch.sparkSession.read.schema(batch.schema).parquet(f"{path}/seen")).write.mode("overwrite").parquet(f"{path}/kept")
 
     events.writeStream.foreachBatch(on_batch).option("checkpointLocation", f"{path}/state").trigger(availableNow=True).start().awaitTermination()
     return f"{path}/kept"
