@@ -1,14 +1,17 @@
 """Quality rules as weak supervision.
 
-Every rule looks at counts of a text and votes keep, reject or abstain.  Nobody knows the rules'
-accuracies: expectation-maximisation estimates, for a hidden good or bad class, how often each
-rule gives each vote, and a text's posterior probability of being good replaces the demand that
-all rules pass.  Votes are packed into one pattern number; Spark counts the patterns over all
-texts, so the estimation sees at most ``3 ** len(RULES)`` weighted rows whatever the input size.
-
-Null and empty texts have no words: all counts are 0 and the base rule (fewer than 50 words)
-rejects them.  Repeated rows count as often as they occur.  An empty table gives an empty
-result.  Only the two named columns are read.  The result does not depend on row order.
+Every rule looks at counts of a text and votes keep, reject or abstain.  Each kind of defect has
+several graded rules that see it in different ways, so that votes can confirm or overrule one
+another.  Nobody knows the rules' accuracies: expectation-maximisation estimates, for a hidden good
+or bad class, how often each rule gives each vote, and a text's posterior probability of being good
+replaces the demand that all rules pass.  Votes are packed into one pattern number; Spark counts
+the patterns over all texts, so the estimation sees at most ``3 ** len(RULES)`` weighted rows
+whatever the input size.
+
+Null and empty texts have no words: all counts are 0, every rule but the one on length abstains,
+and the base rule (fewer than 50 words) rejects them.  Repeated rows count as often as they occur.
+An empty table gives an empty result.  Only the two named columns are read.  The result does not
+depend on row order.
 """
 
 from __future__ import annotations
@@ -24,13 +27,14 @@ from repsample.llm.shared import arrow_map, kind_of, written
 from repsample.llm.words import Texts, mix, pair_hash, slices, windows
 
 KEEP, REJECT, ABSTAIN = 1, 0, 2
-COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines", "n_upper", "n_letters", "n_marks")
-_SYMBOL, _UPPER, _LETTER, _MARK, _BODY = (np.zeros(256, bool) for _ in range(5))
+COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines", "n_upper", "n_letters", "n_marks", "n_wide", "n_symbol_words", "n_caps_words", "n_same_words")
+_SYMBOL, _UPPER, _LETTER, _MARK, _BODY, _WIDE = (np.zeros(256, bool) for _ in range(6))
 _SYMBOL[list(b"#*$%&|<>")] = True
 _UPPER[65:91] = True
 _LETTER[65:91] = _LETTER[97:123] = True
 _MARK[list(b"!?")] = True
 _BODY[:] = (np.arange(256) & 0xC0) != 0x80
+_WIDE[:] = np.arange(256) >= 0xC0  # the first byte of a character beyond ASCII
 
 
 def text_counts(texts: Texts) -> dict[str, np.ndarray]:
@@ -47,7 +51,15 @@ def text_counts(texts: Texts) -> dict[str, np.ndarray]:
         "n_upper": texts.sums(_UPPER[data]),
         "n_letters": texts.sums(_LETTER[data]),
         "n_marks": texts.sums(_MARK[data]),
+        "n_wide": texts.sums(_WIDE[data]),
     }
+    inside = lambda flags: (lambda total: total[ends] - total[begins])(np.concatenate([[0], np.cumsum(flags[data])]))
+    caps, letters = inside(_UPPER), inside(_LETTER)
+    out["n_symbol_words"] = np.bincount(doc[inside(_SYMBOL) > 0], minlength=n)
+    out["n_caps_words"] = np.bincount(doc[(letters > 1) & (caps == letters)], minlength=n)
+    same = np.zeros(len(words), bool)
+    same[1:] = (words[1:] == words[:-1]) & (doc[1:] == doc[:-1])
+    out["n_same_words"] = np.bincount(doc[same], minlength=n)
     # lines that have a word, and those of them that are new in their text
     ends_at = np.union1d(np.flatnonzero(data == 10), texts.offsets[1:][texts.offsets[1:] > texts.offsets[:-1]] - 1)
     line_of_word = np.searchsorted(ends_at, begins, side="left")
@@ -73,33 +85,44 @@ def text_counts(texts: Texts) -> dict[str, np.ndarray]:
 
 @dataclass(frozen=True)
 class Rule:
-    """Votes by one ratio: reject beyond ``reject``, keep within ``keep``, abstain between."""
+    """Votes by the ratio of sums of counts: reject beyond ``reject``, keep within ``keep``, abstain
+    between, and where the bottom is 0."""
 
     name: str
-    top: str
+    top: tuple[str, ...]
     bottom: str
     keep: float
     reject: float
     low: bool = False
 
     def votes(self, c: dict[str, np.ndarray]) -> np.ndarray:
-        ratio = c[self.top] / np.maximum(c[self.bottom], 1) if self.bottom else c[self.top].astype(float)
+        ratio = sum(c[k] for k in self.top) / (np.maximum(c[self.bottom], 1) if self.bottom else 1.0)
         if self.low:
-            return np.where(ratio < self.reject, REJECT, np.where(ratio >= self.keep, KEEP, ABSTAIN))
-        return np.where(ratio > self.reject, REJECT, np.where(ratio <= self.keep, KEEP, ABSTAIN))
+            vote = np.where(ratio < self.reject, REJECT, np.where(ratio >= self.keep, KEEP, ABSTAIN))
+        else:
+            vote = np.where(ratio > self.reject, REJECT, np.where(ratio <= self.keep, KEEP, ABSTAIN))
+        return np.where(c[self.bottom] > 0, vote, ABSTAIN) if self.bottom else vote
 
 
 RULES = (
-    Rule("enough words", "n_words", "", 50, 20, low=True),
-    Rule("few repeated windows", "n_repeat_words", "n_words", 0.25, 0.50),
-    Rule("few symbols", "n_symbols", "n_words", 0.10, 0.30),
-    Rule("few repeated lines", "n_dup_lines", "n_lines", 0.20, 0.50),
-    Rule("short enough words", "word_chars", "n_words", 10.0, 14.0),
-    Rule("long enough words", "word_chars", "n_words", 3.0, 2.0, low=True),
-    Rule("few capitals", "n_upper", "n_letters", 0.20, 0.60),
-    Rule("few marks", "n_marks", "n_words", 0.10, 0.40),
+    # too short, or words of no usual length
+    Rule("enough words", ("n_words",), "", 80, 50, low=True),
+    Rule("short enough words", ("word_chars",), "n_words", 6.2, 7.0),
+    Rule("long enough words", ("word_chars",), "n_words", 4.5, 4.2, low=True),
+    # repetition by windows, lines and neighbours
+    Rule("few repeated windows", ("n_repeat_words",), "n_words", 0.08, 0.20),
+    Rule("few repeated lines", ("n_dup_lines",), "n_lines", 0.10, 0.25),
+    Rule("few doubled words", ("n_same_words",), "n_words", 0.01, 0.05),
+    # symbols by word, by character, by words that hold one, and as what letters leave
+    Rule("few symbols a word", ("n_symbols",), "n_words", 0.05, 0.15),
+    Rule("few symbols a character", ("n_symbols",), "word_chars", 0.01, 0.05),
+    Rule("few words with symbols", ("n_symbol_words",), "n_words", 0.05, 0.20),
+    Rule("mostly letters", ("n_letters", "n_wide"), "word_chars", 0.93, 0.85, low=True),
+    # shouting by letters, by words and by marks
+    Rule("few capitals", ("n_upper",), "n_letters", 0.10, 0.30),
+    Rule("few words in capitals", ("n_caps_words",), "n_words", 0.05, 0.25),
+    Rule("few marks", ("n_marks",), "n_words", 0.05, 0.20),
 )
-PATTERNS = 3 ** len(RULES)
 
 
 def pattern(c: dict[str, np.ndarray]) -> np.ndarray:
@@ -131,10 +154,9 @@ class Model:
         return (1 - self.good) * self.reject[:, 0] + self.good * (1 - self.reject[:, 1])
 
 
-#: Where estimation starts, and the pseudo-rows that hold it there as shares of all rows: a good
-#: text is one that hardly any rule rejects.  That keeps the classes from changing places, and a
-#: rule that fires alone from being explained away.
-START_GOOD, START_REJECT, PRIOR = 0.80, (0.20, 0.002), (0.02, 100.0)
+#: Where estimation starts, and the pseudo-rows that hold it there, as a share of all rows and the
+#: same for both classes: enough to keep the classes from changing places, little beside the data.
+START_GOOD, START_REJECT, PRIOR = 0.90, (0.40, 0.02), 0.03
 
 
 def fit(votes: np.ndarray, weights: np.ndarray, rounds: int = 60) -> Model:
@@ -150,8 +172,8 @@ def fit(votes: np.ndarray, weights: np.ndarray, rounds: int = 60) -> Model:
         for k, share in ((0, weights * (1 - p)), (1, weights * p)):
             fired = (votes == REJECT).T @ share
             voted = (votes != ABSTAIN).T @ share
-            reject[:, k] = (fired + PRIOR[k] * total * START_REJECT[k]) / (voted + PRIOR[k] * total)
-        model = Model(float((weights @ p + PRIOR[0] * total * START_GOOD) / (total * (1 + PRIOR[0]))), np.clip(reject, 1e-6, 1 - 1e-6))
+            reject[:, k] = (fired + PRIOR * total * START_REJECT[k]) / (voted + PRIOR * total)
+        model = Model(float((weights @ p + PRIOR * total * START_GOOD) / (total * (1 + PRIOR))), np.clip(reject, 1e-6, 1 - 1e-6))
     return model
 
 
@@ -177,7 +199,7 @@ def keep_array(texts: pa.Array, model: Model, least: float = 0.5) -> pa.Array:
 
 
 def fit_patterns(rows: DataFrame) -> Model:
-    """The model of a measured table; at most ``PATTERNS`` rows reach the driver."""
+    """The model of a measured table; at most ``3 ** len(RULES)`` rows reach the driver, some hundreds as a rule."""
     counted = rows.groupBy("pattern").count().orderBy("pattern").collect()
     return fit(unpack(np.array([r[0] for r in counted], np.int64).reshape(-1)) if counted else np.zeros((0, len(RULES)), int), np.array([r[1] for r in counted], float))
 
@@ -187,9 +209,12 @@ def judged(df: DataFrame, id_col: str, text_col: str, least: float = 0.5) -> Dat
     shared folder once, so the texts are read once."""
     rows = written(measured(df, id_col, text_col), "quality-counts")
     model = fit_patterns(rows)
-    posterior = model.posterior(unpack(np.arange(PATTERNS)))
-    rows = rows.withColumn("base_failed", (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words")))
-    scored = df.sparkSession.createDataFrame([(i, float(round(x, 9))) for i, x in enumerate(posterior)], "pattern int, posterior double")
-    # one row for each possible pattern: a fixed bound, whatever the input
-    rows = rows.join(F.broadcast(scored), "pattern", "left")
-    return rows.withColumn("kept", ~F.col("base_failed") & (F.col("posterior") >= least))
+
+    def run(b):
+        at = b.schema.get_field_index("pattern")
+        return b.append_column("posterior", pa.array(np.round(model.posterior(unpack(b.column(at).to_numpy())), 9)))
+
+    kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema.fields)
+    rows = arrow_map(rows, run, f"{kinds}, posterior double")
+    failed = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
+    return rows.withColumn("base_failed", failed).withColumn("kept", ~failed & (F.col("posterior") >= least))

@@ -83,18 +83,73 @@ def test_rules_keep_good_and_reject_bad(spark, small):
     assert n.get((1, False), 0) == 0 and n.get((0, True), 0) <= 0.1 * n.get((0, False), 1)
 
 
-def test_estimation_finds_planted_reliabilities():
+@pytest.mark.parametrize("rate", [0.002, 0.01, 0.03, 0.06, 0.10])
+def test_estimation_finds_planted_reliabilities(rate):
     rng = np.random.default_rng(1)
     good = rng.random(20_000) < 0.8
-    rates = np.array([0.30, 0.25, 0.35, 0.20, 0.28, 0.33, 0.22, 0.40])
-    fired = np.where(good[:, None], rng.random((20_000, 8)) < 0.002, rng.random((20_000, 8)) < rates)
+    rates = np.array([0.50, 0.55, 0.65, 0.40, 0.58, 0.63, 0.52, 0.70])
+    fired = rng.random((20_000, 8)) < np.where(good[:, None], rate, rates)
     votes = np.where(fired, quality_rules.REJECT, quality_rules.KEEP)
     patterns, times = np.unique(votes, axis=0, return_counts=True)
     model = quality_rules.fit(patterns, times.astype(float))
     assert abs(model.good - 0.8) < 0.05 and np.abs(model.reject[:, 0] - rates).max() < 0.08
+    assert np.abs(model.reject[:, 1] - rate).max() < 0.02
     assert quality_rules.fit(np.zeros((0, 8), int), np.zeros(0)).good == quality_rules.START_GOOD
 
 
+def brute_rule_model(votes):
+    """Estimation row by row, without patterns or matrices."""
+    n, k = len(votes), len(votes[0])
+    good, reject = quality_rules.START_GOOD, [list(quality_rules.START_REJECT) for _ in range(k)]
+
+    def posterior(row):
+        like = [1 - good, good]
+        for r, v in zip(reject, row, strict=True):
+            for c in (0, 1):
+                like[c] *= r[c] if v == quality_rules.REJECT else 1 - r[c] if v == quality_rules.KEEP else 1
+        return like[1] / (like[0] + like[1])
+
+    more = quality_rules.PRIOR * n
+    for _ in range(60):
+        p = [posterior(row) for row in votes]
+        for j in range(k):
+            for c in (0, 1):
+                share = [x if c else 1 - x for x in p]
+                fired = sum(x for x, row in zip(share, votes, strict=True) if row[j] == quality_rules.REJECT)
+                voted = sum(x for x, row in zip(share, votes, strict=True) if row[j] != quality_rules.ABSTAIN)
+                new = (fired + more * quality_rules.START_REJECT[c]) / (voted + more)
+                reject[j] = [*reject[j][:c], min(max(new, 1e-6), 1 - 1e-6), *reject[j][c + 1 :]]
+        good = (sum(p) + more * quality_rules.START_GOOD) / (n + more)
+    return posterior
+
+
+def test_verdicts_equal_brute_force(documents):
+    out = quality_rules.judged(documents, "doc_id", "text").collect()
+    ratio = lambda r, rule: sum(r[k] for k in rule.top) / (max(r[rule.bottom], 1) if rule.bottom else 1)
+
+    def vote(r, rule):
+        if rule.bottom and not r[rule.bottom]:
+            return quality_rules.ABSTAIN
+        x = ratio(r, rule)
+        if rule.low:
+            return quality_rules.REJECT if x < rule.reject else quality_rules.KEEP if x >= rule.keep else quality_rules.ABSTAIN
+        return quality_rules.REJECT if x > rule.reject else quality_rules.KEEP if x <= rule.keep else quality_rules.ABSTAIN
+
+    votes = [[vote(r, rule) for rule in quality_rules.RULES] for r in out]
+    posterior = brute_rule_model(votes)
+    for r, row in zip(out, votes, strict=True):
+        assert r["posterior"] == pytest.approx(posterior(row), abs=1e-6)
+        assert r["kept"] == (not r["base_failed"] and posterior(row) >= 0.5)
+
+
+def test_the_method_is_not_all_must_pass(spark, small):
+    out = quality_rules.judged(spark.read.parquet(f"{small}/documents.parquet"), "doc_id", "text").where("not base_failed")
+    rejects = lambda codes: (quality_rules.unpack(codes) == quality_rules.REJECT).sum(axis=1)
+    rows = out.select("pattern", "kept").toPandas()
+    one = rows["kept"][rejects(rows["pattern"].to_numpy()) == 1]
+    assert one.any()
+
+
 # ---- quality classifier
 
 
@@ -106,6 +161,27 @@ def test_classifier_on_held_out_rows(spark, small):
     assert out.where(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 != 0).count() == 0
 
 
+def test_learner_equals_brute_force():
+    rng = np.random.default_rng(5)
+    rows = [(np.unique(rng.integers(0, 50, 8)).astype(np.int32), None, float(rng.random() < 0.5)) for _ in range(40)]
+    rows = [(s, rng.random(len(s)).astype(np.float32), y) for s, _, y in rows]
+    learnt = quality_classifier.Learner().fit(rows)
+    a, b, l1, l2 = quality_classifier.ALPHA, quality_classifier.BETA, quality_classifier.L1, quality_classifier.L2
+    z, n, bias = defaultdict(float), defaultdict(float), 1 << quality_classifier.BITS
+    weight = lambda i: 0.0 if abs(z[i]) <= l1 else (math.copysign(l1, z[i]) - z[i]) / ((b + math.sqrt(n[i])) / a + l2)
+    for _ in range(quality_classifier.EPOCHS):
+        for slots, values, label in rows:
+            x = dict(zip(slots.tolist(), values.tolist(), strict=True)) | {bias: 1.0}
+            w = {i: weight(i) for i in x}
+            p = 1 / (1 + math.exp(-sum(w[i] * x[i] for i in x)))
+            for i in x:
+                g = (p - label) * x[i]
+                z[i] += g - (math.sqrt(n[i] + g * g) - math.sqrt(n[i])) / a * w[i]
+                n[i] += g * g
+    for i in [*range(50), bias]:
+        assert learnt[i] == pytest.approx(weight(i), rel=1e-4, abs=1e-6)
+
+
 def test_classifier_edges(spark, odd, nothing):
     labels = spark.createDataFrame([(5, 1), (5, 0), (9, 0), (3, None), (None, 1), (13, 1)], "doc_id long, quality int")
     model = quality_classifier.fit(odd, "doc_id", "text", labels, "doc_id", "quality", F.lit(True))
