@@ -5,10 +5,12 @@ spelled-out mail address, a bracketed phone number or a long internet address.
 look at every candidate and vote real, not real, or abstain: the strict form itself, a gazetteer
 (mail suffixes, address ranges, issuer digits, dialling codes), the words before it, its edges,
 and the variety of its digits.  Expectation-maximisation over the counted vote patterns of all
-texts estimates how reliable each labeler is; its posteriors train a logistic span classifier.
+texts estimates how reliable each labeler is; its posteriors train a logistic span classifier that
+sees what the labelers do not: the hashed words before and after a span and how the span is made.
 Strict spans always stay; a variant joins them where the classifier gives it at least ``LEAST``
-and it overlaps no strict span.  The patterns that Spark counts are at most ``4 * 3**5 * 2``
-rows, so the estimation has a fixed size; with no candidate at all the starting model holds.
+and it overlaps no strict span.  The patterns that Spark counts are at most
+``4 * 3**5 * SHAPES * NEARBY**2`` rows, so the estimation has a fixed size; with no candidate at
+all the starting model holds.
 
 Offsets are code points, ends exclusive.  Null and empty texts have no spans.  Texts are read
 whole; work is linear in their length.  Repeated rows give equal results, an empty table an empty
@@ -19,7 +21,10 @@ from __future__ import annotations
 
 import hashlib
 import re
+import zlib
+from bisect import bisect_left
 from dataclasses import dataclass
+from itertools import accumulate
 
 import numpy as np
 import pyarrow as pa
@@ -30,6 +35,7 @@ from repsample.llm.shared import arrow_map, kind_of
 KINDS = ("email", "ip", "card", "phone")
 YES, NO, ABSTAIN = 1, 0, 2
 LEAST = 0.8
+SHAPES, NEARBY = 16, 16  # how many kinds of spans, and of words beside them, the classifier tells apart
 LABELERS = ("strict form", "gazetteer", "context", "edges", "digit variety")
 
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
@@ -39,6 +45,7 @@ _IP = re.compile(r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++")
 _CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])++")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 _NOT_DIGIT = re.compile(r"[^0-9]+")
+_WORDS = re.compile(r"[^\W\d_]+")
 #: Variants that the strict forms leave out.
 _SPELLED = re.compile(r"[A-Za-z0-9._%+-]{1,64}(?: at |\s?[\[(]at[\])]\s?)[A-Za-z0-9-]{1,63}(?:(?: dot |\s?[\[(]dot[\])]\s?)[A-Za-z0-9-]{2,63}){1,4}")
 _LONG_IP = re.compile(r"(?<![0-9A-Fa-f:])(?:[0-9A-Fa-f]{1,4}:){7}[0-9A-Fa-f]{1,4}(?![0-9A-Fa-f:])")
@@ -81,6 +88,19 @@ class Candidate:
     kind: int
     strict: bool
     votes: tuple[int, ...]
+    seen: tuple[int, int, int] = (0, 0, 0)  # shape, word before, word after
+
+
+def _hashed(word: str, size: int) -> int:
+    """0 for no word, else a number from 1."""
+    return 1 + zlib.crc32(word.lower().encode()) % (size - 1) if word else 0
+
+
+def _seen(text: str, start: int, end: int) -> tuple[int, int, int]:
+    """How a span is made (runs of digits, letters and each other sign) and the words beside it."""
+    made = re.sub(r"[0-9]+", "9", re.sub(r"[A-Za-z]+", "a", text[start:end]))
+    before, after = _WORDS.findall(text[max(0, start - 32) : start]), _WORDS.findall(text[end : end + 32])
+    return _hashed(made, SHAPES), _hashed(before[-1] if before else "", NEARBY), _hashed(after[0] if after else "", NEARBY)
 
 
 def _votes(text: str, start: int, end: int, kind: int, strict: bool, failed: bool) -> tuple[int, ...]:
@@ -130,7 +150,7 @@ def candidates(text: str) -> list[Candidate]:
             found += [(*m.span(), 2, False, False) for m in _DOTTED_CARD.finditer(text) if luhn(m.group().replace(".", ""))]
         if ":" in text:
             found += [(*m.span(), 1, False, False) for m in _LONG_IP.finditer(text)]
-    return [Candidate(a, b, k, s, _votes(text, a, b, k, s, f)) for a, b, k, s, f in sorted(found)]
+    return [Candidate(a, b, k, s, _votes(text, a, b, k, s, f), _seen(text, a, b)) for a, b, k, s, f in sorted(found)]
 
 
 @dataclass(frozen=True)
@@ -142,13 +162,19 @@ class Model:
     table: np.ndarray
     weights: np.ndarray
 
-    def keeps(self, kind: int, votes: tuple[int, ...]) -> bool:
-        return float(design(np.array([kind]), np.array([votes]))[0] @ self.weights) >= np.log(LEAST / (1 - LEAST))
+    def probability(self, c: Candidate) -> float:
+        """That a candidate is personal data."""
+        return float(1 / (1 + np.exp(-(design(np.array([c.kind]), np.array([c.votes]), np.array([c.seen]))[0] @ self.weights))))
+
+    def keeps(self, c: Candidate) -> bool:
+        return self.probability(c) >= LEAST
 
 
-def design(kinds: np.ndarray, votes: np.ndarray) -> np.ndarray:
-    """Classifier inputs: a constant, whether it is a variant, each kind, and for each labeler a yes and a no."""
-    return np.column_stack([np.ones(len(kinds)), votes[:, 0] == ABSTAIN, *(kinds == k for k in range(len(KINDS))), votes == YES, votes == NO]).astype(float)
+def design(kinds: np.ndarray, votes: np.ndarray, seen: np.ndarray) -> np.ndarray:
+    """Classifier inputs: a constant, whether it is a variant, each kind, for each labeler a yes and
+    a no, and one for each shape and each word before and after."""
+    own = [seen[:, j] == v for j, n in enumerate((SHAPES, NEARBY, NEARBY)) for v in range(1, n)]
+    return np.column_stack([np.ones(len(kinds)), votes[:, 0] == ABSTAIN, *(kinds == k for k in range(len(KINDS))), votes == YES, votes == NO, *own]).astype(float)
 
 
 def _posterior(real: tuple[float, float], table: np.ndarray, votes: np.ndarray) -> np.ndarray:
@@ -168,12 +194,11 @@ START_REAL = (0.7, 0.5)
 START = np.tile(np.array([[0.7, 0.3], [0.15, 0.85]]), (len(LABELERS), 1, 1))
 
 
-def fit(kinds: np.ndarray, votes: np.ndarray, counts: np.ndarray, rounds: int = 50) -> Model:
-    """Reliabilities by expectation-maximisation, then the classifier by Newton steps.
+def reliabilities(votes: np.ndarray, counts: np.ndarray, rounds: int = 50) -> tuple[tuple[float, float], np.ndarray]:
+    """(shares of real candidates, labeler x class x vote) by expectation-maximisation.
 
     Pseudo-counts are 5 % of the candidates and one at least, spread as the start says; they
     bound every reliability away from certainty."""
-    votes = votes.reshape(-1, len(LABELERS))
     total = float(counts.sum())
     table, real = START, START_REAL
     variant = votes[:, 0] == ABSTAIN
@@ -187,48 +212,71 @@ def fit(kinds: np.ndarray, votes: np.ndarray, counts: np.ndarray, rounds: int =
             new[:, k] /= new[:, k].sum(axis=1, keepdims=True)
         mine = [(counts[own], p[own]) for own in (~variant, variant)]
         table, real = new, tuple(float((n @ q + more * start) / (n.sum() + more)) for (n, q), start in zip(mine, START_REAL, strict=True))
-    # every possible pattern trains a little by its posterior, so that unseen ones are decided too
+    return real, table
+
+
+def fit(kinds: np.ndarray, votes: np.ndarray, seen: np.ndarray, counts: np.ndarray) -> Model:
+    """Reliabilities over vote patterns, then the classifier over whole patterns by Newton steps."""
+    votes, seen = votes.reshape(-1, len(LABELERS)), seen.reshape(-1, 3)
+    total = float(counts.sum())
+    known, place = np.unique(votes, axis=0, return_inverse=True)
+    real, table = reliabilities(known.reshape(-1, len(LABELERS)), np.bincount(place.ravel(), counts, minlength=len(known)))
+    # every possible vote pattern trains a little by its posterior, so that unseen ones are decided too
     grid = np.stack(np.meshgrid(*[[0, 1, 2]] * len(LABELERS), indexing="ij"), -1).reshape(-1, len(LABELERS))
     all_kinds = np.concatenate([kinds, *(np.full(len(grid), k) for k in range(len(KINDS)))])
     all_votes = np.concatenate([votes, *[grid] * len(KINDS)])
+    all_seen = np.concatenate([seen, np.zeros((len(grid) * len(KINDS), 3), np.int64)])
     mass = np.concatenate([counts / max(total, 1.0), np.full(len(grid) * len(KINDS), 1 / (len(grid) * len(KINDS)))])
-    x, y = design(all_kinds, all_votes), _posterior(real, table, all_votes)
+    x, y = design(all_kinds, all_votes, all_seen), _posterior(real, table, all_votes)
     w = np.zeros(x.shape[1])
+    # what is seen of a span may move a verdict, not make it: it has to earn its weight
+    hold = np.full(x.shape[1], 1e-4)
+    hold[x.shape[1] - (SHAPES - 1) - 2 * (NEARBY - 1) :] = 1e-2
     for _ in range(25):
         q = 1 / (1 + np.exp(-np.clip(x @ w, -35, 35)))
-        h = (x * (mass * q * (1 - q))[:, None]).T @ x + 1e-4 * np.eye(len(w))
-        w = w + np.linalg.solve(h, x.T @ (mass * (y - q)) - 1e-4 * w)
+        h = (x * (mass * q * (1 - q))[:, None]).T @ x + np.diag(hold)
+        w = w + np.linalg.solve(h, x.T @ (mass * (y - q)) - hold * w)
     return Model(real, table, w)
 
 
 def pattern_counts(df: DataFrame, text_col: str) -> DataFrame:
-    """(kind, code, n): how often each vote pattern occurs over all texts."""
+    """(kind, code, seen, n): how often each pattern of votes and of what is seen occurs over all texts."""
 
     def run(batches):
-        counts: dict[tuple[int, int], int] = {}
+        counts: dict[tuple[int, int, int], int] = {}
         for b in batches:
             for t in b.column(0):
                 for c in candidates(t.as_py() or ""):
-                    key = (c.kind, int("".join(map(str, c.votes)), 3))
+                    key = (c.kind, int("".join(map(str, c.votes)), 3), (c.seen[0] * NEARBY + c.seen[1]) * NEARBY + c.seen[2])
                     counts[key] = counts.get(key, 0) + 1
         keys = sorted(counts)
-        yield pa.record_batch([pa.array([k[0] for k in keys], pa.int32()), pa.array([k[1] for k in keys], pa.int32()), pa.array([counts[k] for k in keys], pa.int64())], names=["kind", "code", "n"])
+        yield pa.record_batch([*(pa.array([k[j] for k in keys], pa.int32()) for j in range(3)), pa.array([counts[k] for k in keys], pa.int64())], names=["kind", "code", "seen", "n"])
 
-    return df.select(text_col).mapInArrow(run, "kind int, code int, n bigint").groupBy("kind", "code").sum("n")
+    return df.select(text_col).mapInArrow(run, "kind int, code int, seen int, n bigint").groupBy("kind", "code", "seen").sum("n")
 
 
 def fit_corpus(df: DataFrame, text_col: str) -> Model:
-    rows = sorted(tuple(r) for r in pattern_counts(df, text_col).collect())  # at most 4 * 3**5 rows
-    codes = np.array([r[1] for r in rows], np.int64)
-    votes = np.stack([codes // 3**k % 3 for k in range(len(LABELERS))][::-1], axis=1) if rows else np.zeros((0, len(LABELERS)), int)
-    return fit(np.array([r[0] for r in rows], np.int64), votes, np.array([r[2] for r in rows], float))
+    # of 4 * 3**5 * SHAPES * NEARBY**2 possible rows some thousands occur
+    rows = np.array(sorted(tuple(r) for r in pattern_counts(df, text_col).collect()), np.int64).reshape(-1, 4)
+    votes = np.stack([rows[:, 1] // 3**k % 3 for k in range(len(LABELERS))][::-1], axis=1)
+    seen = np.stack([rows[:, 2] // NEARBY**2, rows[:, 2] // NEARBY % NEARBY, rows[:, 2] % NEARBY], axis=1)
+    return fit(rows[:, 0], votes, seen, rows[:, 3].astype(float))
+
+
+def _free(variants: list[Candidate], base: list[Candidate]) -> list[bool]:
+    """Which variants overlap no base span; both are in order of their starts."""
+    ends = list(accumulate((b.end for b in base), max))
+    starts = [b.start for b in base]
+    # of the base spans that begin before a variant ends, none may reach beyond its start
+    return [not (k := bisect_left(starts, c.end)) or ends[k - 1] <= c.start for c in variants]
 
 
 def spans(text: str, model: Model) -> tuple[list[Candidate], list[Candidate]]:
     """Base spans, and all spans, of a text in order."""
     found = candidates(text)
     base = [c for c in found if c.strict]
-    more = [c for c in found if not c.strict and c.votes[0] != NO and model.keeps(c.kind, c.votes) and not any(c.start < b.end and b.start < c.end for b in base)]
+    variants = [c for c in found if not c.strict and c.votes[0] != NO]
+    more = [c for c, free in zip(variants, _free(variants, base), strict=True) if free and model.keeps(c)]
     return base, sorted(base + more, key=lambda c: (c.start, c.kind, c.end))
 
 
