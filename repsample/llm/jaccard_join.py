@@ -492,7 +492,8 @@ def joined(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
     labels = components(links)
     for mode in ("nearest", "all"):
         now = members.join(labels, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
-        split = now.groupBy("list").agg(F.min("comp").alias("low"), F.max("comp").alias("high")).where("low <> high").select("list")
+        # written: a join of two plain shuffles is one that Spark can split where a list or a component is large
+        split = written(now.groupBy("list").agg(F.min("comp").alias("low"), F.max("comp").alias("high")).where("low <> high").select("list"), "split-lists")
         told = now.join(split, "list", "left_semi").join(sets.select("node"), "node", "left_semi").join(info, "node")
         more = written(list_pairs(told, mode, tasks).join(pairs, ["a", "b"], "left_anti"), "cross-pairs")
         if more.isEmpty():
@@ -501,5 +502,5 @@ def joined(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
         links = links.unionByName(written(confirmed(more, sets), "links"))
         labels = components(links)
     named = rows.select("doc", "n_shingles", "node").join(labels, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
-    least = named.where("n_shingles > 0").groupBy("comp").agg(F.min("doc").alias("least"))
+    least = written(named.where("n_shingles > 0").groupBy("comp").agg(F.min("doc").alias("least")), "least-ids")
     return named.join(least, "comp", "left").select(F.col("doc").alias(id_col), "n_shingles", F.when(F.col("n_shingles") > 0, F.col("least")).otherwise(F.col("doc")).alias("component_id"))
