@@ -10,11 +10,12 @@ For each query and shard the terms are split in two: terms are non-essential whi
 together cannot lift a candidate to the current k-th score.  The essential terms' postings are
 traversed for all candidates of the shard; candidates that stay competitive are probed in the
 non-essential terms, strongest first, and leave as soon as their bound falls short of the
-threshold.  Shards are packed as blocks of bounded size; each block of queries meets each shard
-once, and the shards' lists of k are merged.
+threshold.  Shards are packed as blocks of bounded size; each block of queries first meets one
+shard, whose k-th score is a floor for the query, and then with that floor every other shard; the
+shards' lists of k are merged.
 
 Vectors that are null or hold null or non-finite components take no part; empty vectors take none
-either.  Vectors of different lengths never meet.  Ties go to the smaller id.  Repeated ids are
+either, and neither do rows without an id.  Vectors of different lengths never meet.  Ties go to the smaller id.  Repeated ids are
 separate candidates; a query skips candidates with its own id.  An empty table gives an empty
 result, and only the two named columns are read.  Components and scores beyond 64 bits stand at
 the largest 64-bit number.
@@ -27,47 +28,51 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from repsample.llm.shared import written
+
 SHARD_ROWS = 8192
-QUERY_ROWS = 256
+QUERY_ROWS = 2048  # a shard is read again for so many queries
 K = 5
+LOWEST = -(2**63)  # no floor
 
 
 def quantised(df: DataFrame, id_col: str, vector_col: str, scale: int = 256) -> DataFrame:
     """(id, terms array<bigint>): floor(scale * x) of every component of the vectors that take part."""
     x = F.col(vector_col).cast("array<double>")
     good = x.isNotNull() & (F.size(x) > 0) & F.forall(x, lambda v: v.isNotNull() & ~F.isnan(v) & (F.abs(v) < F.lit(float("inf"))))
-    return df.where(F.coalesce(good, F.lit(False))).select(F.col(id_col).cast("bigint").alias("vec"), F.transform(x, lambda v: F.floor(F.lit(float(scale)) * v)).alias("terms"))
+    return df.where(F.coalesce(good, F.lit(False)) & F.col(id_col).isNotNull()).select(F.col(id_col).cast("bigint").alias("vec"), F.transform(x, lambda v: F.floor(F.lit(float(scale)) * v)).alias("terms"))
 
 
 def blocks(rows: DataFrame, name: str, count: int, salt: int) -> DataFrame:
     """Rows dealt by hash into ``count`` blocks for each vector length, each packed as
-    (dim, block, ids binary, data binary) parts of at most ``SHARD_ROWS`` rows."""
-    dealt = rows.withColumn("dim", F.size("terms")).withColumn(name, F.pmod(F.xxhash64(F.lit(salt), "vec", "terms"), F.lit(count)).cast("int"))
+    (dim, block, ids binary, data binary, floors binary) parts of at most ``SHARD_ROWS`` rows.
+    Ids must not be null."""
+    floor = F.col("floor") if "floor" in rows.columns else F.lit(None).cast("bigint")
+    dealt = rows.withColumn("dim", F.size("terms")).withColumn(name, F.pmod(F.xxhash64(F.lit(salt), "vec", "terms"), F.lit(count)).cast("int")).withColumn("floor", F.coalesce(floor, F.lit(LOWEST)))
 
     def run(batches):
-        held: dict[tuple[int, int], list[tuple[np.ndarray, np.ndarray]]] = {}
+        held: dict[tuple[int, int], list[tuple[np.ndarray, ...]]] = {}
 
         def out(key):
-            ids = np.concatenate([a for a, _ in held[key]])
-            data = np.concatenate([b for _, b in held[key]])
-            del held[key]
+            ids, data, floors = (np.concatenate(x) for x in zip(*held.pop(key), strict=True))
             for at in range(0, len(ids), SHARD_ROWS):
-                yield pa.record_batch([pa.array([key[0]], pa.int32()), pa.array([key[1]], pa.int32()), pa.array([ids[at : at + SHARD_ROWS].tobytes()], pa.binary()), pa.array([data[at : at + SHARD_ROWS].tobytes()], pa.binary())], names=["dim", name, f"{name}_ids", f"{name}_data"])
+                part = slice(at, at + SHARD_ROWS)
+                yield pa.record_batch([pa.array([key[0]], pa.int32()), pa.array([key[1]], pa.int32()), *(pa.array([x[part].tobytes()], pa.binary()) for x in (ids, data, floors))], names=["dim", name, f"{name}_ids", f"{name}_data", f"{name}_floors"])
 
         for b in batches:
-            ids, dims, of = (b.column(k).to_numpy(zero_copy_only=False) for k in (0, 2, 3))
+            ids, floors, dims, of = (b.column(k).to_numpy(zero_copy_only=False) for k in (0, 2, 3, 4))
             values, starts = b.column(1).flatten().to_numpy(zero_copy_only=False), np.concatenate([[0], np.cumsum(dims)])
             for key in sorted(set(zip(dims.tolist(), of.tolist(), strict=True))):
                 at = np.flatnonzero((dims == key[0]) & (of == key[1]))
                 matrix = values[(starts[at][:, None] + np.arange(key[0])).ravel()].reshape(len(at), key[0])
-                held.setdefault(key, []).append((ids[at].astype(np.int64), matrix.astype(np.int64)))
-                if sum(len(a) for a, _ in held[key]) >= SHARD_ROWS:
+                held.setdefault(key, []).append((ids[at].astype(np.int64), matrix.astype(np.int64), floors[at].astype(np.int64)))
+                if sum(len(x[0]) for x in held[key]) >= SHARD_ROWS:
                     yield from out(key)
         for key in sorted(held):
             yield from out(key)
 
     # a range of block numbers goes to one task, so its rows arrive together
-    return dealt.select("vec", "terms", "dim", name).repartition(count, "dim", name).mapInArrow(run, f"dim int, {name} int, {name}_ids binary, {name}_data binary")
+    return dealt.select("vec", "terms", "floor", "dim", name).repartition(count, "dim", name).mapInArrow(run, f"dim int, {name} int, {name}_ids binary, {name}_data binary, {name}_floors binary")
 
 
 class Shard:
@@ -128,25 +133,37 @@ class Shard:
         return [(int(partial[i]), int(self.ids[alive[i]])) for i in best]
 
 
-def top_k(rows: DataFrame, queries: DataFrame, k: int = K) -> DataFrame:
-    """(query_id, rank, vec_id, score) of (vec, terms) tables."""
-    n, m = rows.count(), queries.count()
-    shards, groups = max(1, -(-n // SHARD_ROWS)), max(1, -(-m // QUERY_ROWS))
-    held = blocks(rows, "shard", shards, 1)
-    asked = blocks(queries, "asked", groups, 2).withColumn("shard", F.explode(F.sequence(F.lit(0), F.lit(shards - 1))))
-    # each query block goes to each shard: packed blocks are joined on the shard's number
-    met = held.join(asked, ["dim", "shard"])
+def _met(held: DataFrame, asked: DataFrame, k: int) -> DataFrame:
+    """(query_id, vec_id, score): the k best of each query in each shard it meets, or those of them that reach its floor."""
 
     def run(batches):
+        now, shard = None, None
         for b in batches:
             out: list[tuple[int, int, int]] = []
-            for dim, ids, data, q_ids, q_data in zip(*(b.column(c).to_pylist() for c in ("dim", "shard_ids", "shard_data", "asked_ids", "asked_data")), strict=True):
-                shard = Shard(np.frombuffer(ids, np.int64), np.frombuffer(data, np.int64).reshape(-1, dim))
-                for own, query in zip(np.frombuffer(q_ids, np.int64).tolist(), np.frombuffer(q_data, np.int64).reshape(-1, dim), strict=True):
-                    out += [(own, i, min(max(s, -(2**63)), 2**63 - 1)) for s, i in shard.top(own, query, k, float("-inf"))]
+            for dim, ids, data, q_ids, q_data, q_floors in zip(*(b.column(c).to_pylist() for c in ("dim", "shard_ids", "shard_data", "asked_ids", "asked_data", "asked_floors")), strict=True):
+                if now != (ids, dim):  # one shard's rows come one after the other
+                    now, shard = (ids, dim), Shard(np.frombuffer(ids, np.int64), np.frombuffer(data, np.int64).reshape(-1, dim))
+                for own, query, floor in zip(np.frombuffer(q_ids, np.int64).tolist(), np.frombuffer(q_data, np.int64).reshape(-1, dim), np.frombuffer(q_floors, np.int64).tolist(), strict=True):
+                    out += [(own, i, min(max(s, -(2**63)), 2**63 - 1)) for s, i in shard.top(own, query, k, float("-inf") if floor == LOWEST else float(floor))]
             cols = list(zip(*out, strict=True)) if out else [(), (), ()]
             yield pa.record_batch([pa.array(c, pa.int64()) for c in cols], names=["query_id", "vec_id", "score"])
 
-    found = met.mapInArrow(run, "query_id bigint, vec_id bigint, score bigint")
-    w = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    return found.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+    return held.select("dim", "shard", "shard_ids", "shard_data").join(asked, ["dim", "shard"]).mapInArrow(run, "query_id bigint, vec_id bigint, score bigint")
+
+
+def top_k(rows: DataFrame, queries: DataFrame, k: int = K) -> DataFrame:
+    """(query_id, rank, vec_id, score) of (vec, terms) tables."""
+    n, m = rows.count(), queries.count()
+    shards, groups = max(1, -(-n // SHARD_ROWS)), max(1, -(-m // QUERY_ROWS))
+    held = written(blocks(rows, "shard", shards, 1), "shards")
+    best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
+    ranked = lambda found: found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k)
+    home = F.pmod("asked", F.lit(shards))
+    first = written(_met(held, blocks(queries, "asked", groups, 2).withColumn("shard", home), k), "first-shards")
+    if shards > 1:
+        # vectors that share an id share the lower of their floors
+        floors = first.groupBy("query_id").agg(F.count(F.lit(1)).alias("n"), F.min("score").alias("floor")).where(F.col("n") >= k).select(F.col("query_id").alias("vec"), "floor")
+        asked = blocks(queries.join(floors, "vec", "left"), "asked", groups, 2)
+        others = asked.withColumn("shard", F.explode(F.sequence(F.lit(0), F.lit(shards - 1)))).where(F.col("shard") != home)
+        first = first.unionByName(_met(held, others, k))
+    return ranked(first).select("query_id", "rank", "vec_id", "score")
