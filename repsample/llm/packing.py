@@ -22,8 +22,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from repsample.llm.shared import arrow_map, kind_of
-from repsample.llm.words import slices
+from repsample.llm.byte_bpe import encode_text, encoder
+from repsample.llm.shared import kind_of
 
 LENGTHS = (512, 1024, 2048, 4096, 8192)
 SHARD_PIECES = 40_000
@@ -74,14 +74,16 @@ def pack(sizes: np.ndarray, lengths: Sequence[int] = LENGTHS) -> tuple[np.ndarra
     return of, offset, [lengths[bisect_left(lengths, max(x, 1))] for x in filled]
 
 
-def token_lengths(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(id, n_tokens): words and one end mark."""
+def token_lengths(df: DataFrame, id_col: str, text_col: str, rank_file: str, pattern: str) -> DataFrame:
+    """(id, n_tokens): byte-level tokens of a local rank file and one end mark."""
 
-    def run(b):
-        n = [np.bincount(t.words()[2], minlength=len(t)) + 1 for t in slices(b.column(1))]
-        return pa.record_batch([b.column(0), pa.array(np.concatenate(n).astype(np.int64))], names=[id_col, "n_tokens"])
+    def run(batches):
+        enc = encoder(rank_file, pattern)
+        for b in batches:
+            n = [len(encode_text(enc, t.as_py())) + 1 for t in b.column(1)]
+            yield pa.record_batch([b.column(0), pa.array(n, pa.int64())], names=[id_col, "n_tokens"])
 
-    return arrow_map(df.select(id_col, text_col), run, f"`{id_col}` {kind_of(df, id_col)}, n_tokens bigint")
+    return df.select(id_col, text_col).mapInArrow(run, f"`{id_col}` {kind_of(df, id_col)}, n_tokens bigint")
 
 
 def pieces(rows: DataFrame, id_col: str, longest: int) -> DataFrame:

@@ -38,7 +38,7 @@ def op3_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op4_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    held_out = crc_mod(F.col("doc_id"), HELD_OUT) == 0
+    held_out = F.coalesce(crc_mod(F.col("doc_id"), HELD_OUT) == 0, F.lit(False))
     model = quality_classifier.fit(docs, "doc_id", "text", table(spark, sf_dir, "labels"), "doc_id", "quality", ~held_out)
     scored = quality_classifier.score(docs, "doc_id", "text", model)
     return scored.select("doc_id", held_out.alias("held_out"), "score", (F.col("score") >= LEAST_SCORE).cast("int").alias("predicted"))
@@ -58,14 +58,19 @@ def op7_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     return maxscore.top_k(rows, rows.where(F.col("vec") % 50 == 0))
 
 
-def op8_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+def vocabulary() -> tuple[str, str]:
+    """The rank file and the pre-splitting pattern that the queries use."""
     from repsample import _tokenizer_assets
 
-    return byte_bpe.round_trip_digests(table(spark, sf_dir, "documents"), "doc_id", "text", _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN)
+    return _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN
+
+
+def op8_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return byte_bpe.round_trip_digests(table(spark, sf_dir, "documents"), "doc_id", "text", *vocabulary())
 
 
 def op9_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return packing.packed(written(packing.token_lengths(table(spark, sf_dir, "documents"), "doc_id", "text"), "token-lengths"), "doc_id")
+    return packing.packed(written(packing.token_lengths(table(spark, sf_dir, "documents"), "doc_id", "text", *vocabulary()), "token-lengths"), "doc_id")
 
 
 def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -239,6 +239,47 @@ def test_the_method_adds_variants_and_redacts(documents):
     assert pii.redact(None, model) is None and pii.redact("clean", model) == "clean"
 
 
+def test_spans_equal_brute_force(documents):
+    """Every variant against every base span, and its verdict from the weights by hand."""
+    rows = [t or "" for (t,) in documents.select("text").collect()] + ["call (555) 123-4567 or +1 (555) 123-4567 x", "write bob at example dot com", "tel 212 555 0188 fax (212) 555-0199"]
+    model = pii.fit_corpus(documents, "text")
+    for x in rows:
+        base, every = pii.spans(x, model)
+        wanted = list(base)
+        for c in pii.candidates(x):
+            if c.strict or c.votes[0] == pii.NO or any(c.start < b.end and b.start < c.end for b in base):
+                continue
+            inputs = [1, c.votes[0] == pii.ABSTAIN, *(c.kind == k for k in range(4)), *(v == pii.YES for v in c.votes), *(v == pii.NO for v in c.votes)]
+            for have, n in zip(c.seen, (pii.SHAPES, pii.NEARBY, pii.NEARBY), strict=True):
+                inputs += [have == v for v in range(1, n)]
+            if 1 / (1 + math.exp(-sum(float(a) * b for a, b in zip(inputs, model.weights, strict=True)))) >= pii.LEAST:
+                wanted.append(c)
+        assert {(c.start, c.end, c.kind) for c in every} == {(c.start, c.end, c.kind) for c in wanted}
+
+
+def test_labelers_reliabilities_are_found():
+    rng = np.random.default_rng(2)
+    n = 30_000
+    real = rng.random(n) < 0.6
+    right = np.array([0.95, 0.85, 0.9, 0.8, 0.7])
+    votes = np.where(rng.random((n, 5)) < right, real[:, None], ~real[:, None]).astype(int)
+    votes[rng.random((n, 5)) < 0.2] = pii.ABSTAIN
+    votes[:, 0] = np.where(votes[:, 0] == pii.ABSTAIN, rng.integers(0, 2, n), votes[:, 0])
+    patterns, times = np.unique(votes, axis=0, return_counts=True)
+    share, table = pii.reliabilities(patterns, times.astype(float))
+    assert abs(share[0] - 0.6) < 0.05
+    assert np.abs(table[1:, 1, pii.YES] - right[1:]).max() < 0.05 and np.abs(table[1:, 0, pii.NO] - right[1:]).max() < 0.05
+    # what stands beside a span enters its verdict
+    kinds, seen = np.full(4000, 3), np.zeros((4000, 3), int)
+    votes = np.tile([pii.ABSTAIN, 1, 2, 1, 1], (4000, 1))
+    votes[2000:] = [pii.ABSTAIN, 0, 0, 0, 0]
+    seen[:2000, 1], seen[2000:, 1] = 3, 4
+    model = pii.fit(kinds, votes, seen, np.ones(4000))
+    between = (pii.ABSTAIN, 1, 2, 0, 1)
+    p = lambda word: model.probability(pii.Candidate(0, 1, 3, False, between, (0, word, 0)))
+    assert p(3) > p(0) > p(4)
+
+
 def test_long_runs_take_linear_time():
     import time
 
@@ -480,9 +521,9 @@ def check_packing(rows, lengths, longest):
 
 def test_packing_places_every_token_once(odd, nothing, documents):
     for df in (odd, documents):
-        lengths = packing.token_lengths(df, "doc_id", "text")
+        lengths = packing.token_lengths(df, "doc_id", "text", *ranks())
         want = Counter((r["doc_id"], r["n_tokens"]) for r in lengths.collect())
-        assert {(i, len(WORD.findall(t or "")) + 1) for i, t in df.select("doc_id", "text").collect()} == set(want)
+        assert {(i, len(byte_bpe.encoder(*ranks()).encode_ordinary(t or "")) + 1) for i, t in df.select("doc_id", "text").collect()} == set(want)
         rows = packing.packed(lengths, "doc_id", (64, 256, 1024), 50).collect()
         check_packing(rows, (64, 256, 1024), 1024)
         got = defaultdict(int)
@@ -490,7 +531,30 @@ def test_packing_places_every_token_once(odd, nothing, documents):
             got[r["doc_id"]] += r["size"]
         assert got == {i: sum(n * k for (j, n), k in want.items() if j == i) for i, _ in want}
         assert sorted(map(tuple, packing.packed(lengths.repartition(5), "doc_id", (64, 256, 1024), 50).collect()), key=str) == sorted(map(tuple, rows), key=str)
-    assert packing.packed(packing.token_lengths(nothing, "doc_id", "text"), "doc_id").count() == 0
+    assert packing.packed(packing.token_lengths(nothing, "doc_id", "text", *ranks()), "doc_id").count() == 0
+
+
+def test_tiny_packings_against_the_cheapest():
+    """Every way to share out a few pieces among bins: best fit is never far from the cheapest."""
+
+    def partitions(items):
+        if not items:
+            yield []
+            return
+        for rest in partitions(items[1:]):
+            yield [[items[0]], *rest]
+            for k in range(len(rest)):
+                yield [*rest[:k], [items[0], *rest[k]], *rest[k + 1 :]]
+
+    rng = np.random.default_rng(3)
+    lengths = (8, 16, 32)
+    price = lambda total: packing.cost(next(x for x in lengths if x >= total))
+    worst = 0.0
+    for _ in range(60):
+        sizes = np.sort(rng.integers(1, 33, 6))[::-1]
+        best = min(sum(price(sum(b)) for b in p) for p in partitions(sizes.tolist()) if all(sum(b) <= 32 for b in p))
+        worst = max(worst, sum(map(packing.cost, packing.pack(sizes, lengths)[2])) / best)
+    assert worst < 1.5
 
 
 def test_packing_is_close_to_full():
