@@ -21,13 +21,21 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from repsample.llm import jaccard_join, packing, pii, quality_classifier, quality_rules
-from repsample.llm.queries import HELD_OUT, LEAST_SCORE
+from repsample.llm.queries import HELD_OUT, LEAST_SCORE, vocabulary
 from repsample.llm.shared import crc_mod, kind_of, new_path, table, written
 
 
+def free_name(docs: DataFrame, name: str) -> str:
+    """A column name that docs does not have."""
+    while name.lower() in (c.lower() for c in docs.columns):
+        name += "_"
+    return name
+
+
 def _kept(docs: DataFrame, kept_ids: DataFrame) -> DataFrame:
     """The documents whose id is in kept_ids, with their own columns."""
-    return docs.join(kept_ids.select(F.col("doc_id").alias("__kept")), F.col("doc_id").eqNullSafe(F.col("__kept")), "left_semi")
+    own = free_name(docs, "__kept")
+    return docs.join(kept_ids.select(F.col("doc_id").alias(own)), F.col("doc_id").eqNullSafe(F.col(own)), "left_semi")
 
 
 def with_verdict(docs: DataFrame, name: str, kind: str, judge: Callable[[pa.Array], pa.Array]) -> DataFrame:
@@ -38,7 +46,7 @@ def with_verdict(docs: DataFrame, name: str, kind: str, judge: Callable[[pa.Arra
         for b in batches:
             yield b.append_column(name, judge(b.column(at)))
 
-    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields), f"{name} {kind}"])
+    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields), f"`{name}` {kind}"])
     return docs.mapInArrow(run, schema)
 
 
@@ -47,33 +55,37 @@ def quality_classifier_stage(spark: SparkSession, docs: DataFrame, sf_dir: str)
     model = quality_classifier.fit(docs, "doc_id", "text", table(spark, sf_dir, "labels"), "doc_id", "quality", usable)
     shared = spark.sparkContext.broadcast(model.blob)
     judge = lambda texts: quality_classifier.score_array(texts, shared.value)
-    return with_verdict(docs, "__score", "double", judge).where(F.col("__score") >= LEAST_SCORE).drop("__score")
+    own = free_name(docs, "__score")
+    return with_verdict(docs, own, "double", judge).where(F.col(own) >= LEAST_SCORE).drop(own)
 
 
 def quality_rules_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     model = quality_rules.fit_patterns(quality_rules.measured(docs, "doc_id", "text"))
     judge = lambda texts: quality_rules.keep_array(texts, model)
-    return with_verdict(docs, "__keep", "boolean", judge).where("__keep").drop("__keep")
+    own = free_name(docs, "__keep")
+    return with_verdict(docs, own, "boolean", judge).where(F.col(own)).drop(own)
 
 
 def jaccard_join_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     groups = jaccard_join.joined(docs, "doc_id", "text")
-    first = groups.where(F.col("n_shingles") > 0).groupBy("component_id").agg(F.min("doc_id").alias("doc_id"))
-    stays = first.select("doc_id").unionByName(groups.where("n_shingles = 0").select("doc_id")).distinct()
+    # a group's name is its smallest id; documents without words have their own id
+    stays = groups.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select("doc_id").distinct()
     # a repeated row is a copy; rows that share an id but not their text are documents of their own
-    return _kept(docs, stays).withColumn("__text", F.xxhash64("text")).dropDuplicates(["doc_id", "__text"]).drop("__text")
+    own = free_name(docs, "__text")
+    return _kept(docs, stays).withColumn(own, F.xxhash64("text")).dropDuplicates(["doc_id", own]).drop(own)
 
 
 def personal_data_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     model = pii.fit_corpus(docs, "text")
-    clean = with_verdict(docs, "__clean", "string", lambda texts: pa.array([pii.redact(t, model) for t in texts.to_pylist()], pa.string()))
-    changed = ~F.col("__clean").eqNullSafe(F.col("text"))
-    named = {"text": F.col("__clean")} | ({"n_chars": F.when(changed, F.length("__clean").cast(kind_of(docs, "n_chars"))).otherwise(F.col("n_chars"))} if "n_chars" in docs.columns else {})
-    return clean.withColumns(named).drop("__clean")
+    own = free_name(docs, "__clean")
+    clean = with_verdict(docs, own, "string", lambda texts: pa.array([pii.redact(t, model) for t in texts.to_pylist()], pa.string()))
+    changed = ~F.col(own).eqNullSafe(F.col("text"))
+    named = {"text": F.col(own)} | ({"n_chars": F.when(changed, F.length(own).cast(kind_of(docs, "n_chars"))).otherwise(F.col("n_chars"))} if "n_chars" in docs.columns else {})
+    return clean.withColumns(named).drop(own)
 
 
 def best_fit_packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return packing.packed(written(packing.token_lengths(docs, "doc_id", "text"), "token-lengths"), "doc_id")
+    return packing.packed(written(packing.token_lengths(docs, "doc_id", "text", *vocabulary()), "token-lengths"), "doc_id")
 
 
 STAGES = [
