@@ -785,8 +785,8 @@ def exp_time_vs_ratio(s, d):
 
 @query("exp_accuracy_vs_time")
 def exp_accuracy_vs_time(s, d):
-    times = stored(experiments.time_vs_ratio(_grid(s, d, "order_attr", "0.3"), DRAWS[:1]), "times")
-    return experiments.accuracy_vs_time(times, (0.90, 0.92, 0.94, 0.96)).select("wanted", "algo", F.round("seconds", 6).alias("seconds"))
+    times = stored(experiments.time_vs_ratio(_grid(s, d, "order_brand", "0.02"), DRAWS[:1]), "times")
+    return experiments.accuracy_vs_time(times, (0.6, 0.7, 0.8, 0.9)).select("wanted", "algo", F.round("seconds", 6).alias("seconds"))
 
 
 @query("exp_stops")

@@ -19,6 +19,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from repsample.operators.draw import numbered as numbered_rows
 from repsample.sources.tables import stored
 
 MAX_CANDIDATES = 2_000_000
@@ -174,10 +175,10 @@ def mine_vertical(pairs: DataFrame, least: int) -> DataFrame:
     group.  For samples that fit a task's memory, as kept samples do: every group gets the bitmaps
     of the frequent items that follow its own."""
     singles = frequent_singles(pairs, least)
-    numbered = pairs.join(singles.select("item"), "item", "left_semi")
-    tids = numbered.select("tid").distinct()
-    order = stored(tids.withColumn("row", F.expr("row_number() over (order by tid) - 1")), "rows")
-    lists = stored(numbered.join(order, "tid").groupBy("item").agg(F.array_sort(F.collect_list("row")).alias("rows")), "row-lists")
+    own = pairs.join(singles.select("item"), "item", "left_semi")
+    tids = own.select("tid").distinct()
+    order = stored(numbered_rows(tids, "tid").withColumnRenamed("rank", "row"), "rows")
+    lists = stored(own.join(order, "tid").groupBy("item").agg(F.array_sort(F.collect_list("row")).alias("rows")), "row-lists")
     size = order.count()
     # the frequent items' names are on the driver, as in every other miner
     heads = F.lit(sorted(r[0] for r in singles.select("item").collect())) if size else F.array().cast("array<string>")
