@@ -11,9 +11,10 @@ their suffixes (how many different words come before) and their contexts (how of
 followers were seen once, twice, more often).  A frequent word or n-gram is one entry a task, so
 no key is hot; nothing is pruned.  A pass's shuffle files go before the next one begins.
 
-Arrays: an n-gram's hash is its slot (leading bits, about eight n-grams each) and a 32-bit rest,
-sorted by both; a count of one, and a context with one follower that was seen once, take no
-further room.
+Arrays: an n-gram's hash is its slot (leading bits, two to four n-grams each) and a 24-bit rest,
+sorted by both; counts take two bits, with larger ones listed by place; a context with one
+follower that was seen once takes no room.  Between tasks the words of n-grams are numbers in a
+list of the blob's own different words, where that is shorter.
 
 Scoring: every worker maps the arrays of all orders into memory and looks up the n-grams of a
 slice of texts by binary search inside their slots.  Pages are read as they are needed and shared
@@ -30,8 +31,8 @@ Tokens are words with A-Z lower-cased, and one end mark after each text; a text
 start mark.  Null and empty texts are one end mark.  Repeated rows count as often as they occur.
 Without training texts every token is unknown.  An empty table gives an empty result.  Words and
 n-grams are 64-bit hashes while they are counted: among V words two meet by chance with
-probability V * V / 2**65.  In the arrays an n-gram is taken for another one with probability
-2**-29.
+probability V * V / 2**65.  In the arrays an n-gram that was not seen is taken for another one
+with probability 2**-22 at most.
 """
 
 from __future__ import annotations
@@ -44,6 +45,7 @@ import uuid
 from dataclasses import dataclass
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyarrow import fs
 from pyspark.sql import DataFrame
@@ -53,13 +55,18 @@ from repsample.llm.shared import arrow_map, kind_of, new_path, written
 from repsample.llm.words import Texts, mix, pair_hash, slices, word_hashes
 
 ORDER = 5
-PASSES = 8
-BUCKET_BYTES = 32 << 20  # of text for each bucket of a pass, divided by the order
+PASSES = 16
+BUCKET_BYTES = 16 << 20  # of text for each bucket of a pass, divided by the order
 HELD = 4_000_000  # numbers that a task holds before it sends them, divided by the order
+COUNT_SLICE = 1 << 18  # bytes of text at once: what is worked on stays in the processor cache
 SCORE_SLICE = 4 << 20
 START, END = (mix(np.uint64([x]))[0] for x in (0xB05, 0xE05))
 #: What is known of an n-gram: words seen before it, occurrences, and of what follows it all, and the followers seen once, twice, more often.
 FIELDS = ("before", "seen", "total", "ones", "twos", "more")
+#: Bits and least value of each fact that an array holds: of n-grams, of contexts (followers seen once, twice, more often, and what is left of their total), of words.
+COUNTS = ((2, 1),)
+FOLLOWERS = ((4, 0), (2, 0), (2, 0), (2, 0))
+WORDS = ((4, 0),) * len(FIELDS)
 
 
 def tokens(texts: Texts) -> tuple[np.ndarray, np.ndarray]:
@@ -88,6 +95,14 @@ def class_of(word: np.ndarray) -> np.ndarray:
     return (word % np.uint64(PASSES)).astype(np.int64)
 
 
+def previous(token: np.ndarray, doc: np.ndarray) -> np.ndarray:
+    """The word before each token."""
+    out = np.empty_like(token)
+    out[:1] = START
+    out[1:] = np.where(doc[1:] == doc[:-1], token[:-1], START)
+    return out
+
+
 def keys(grams: np.ndarray) -> np.ndarray:
     """One hash for each row of words."""
     key = grams[:, 0]
@@ -97,8 +112,28 @@ def keys(grams: np.ndarray) -> np.ndarray:
 
 
 def bucket_of(key: np.ndarray, buckets: int) -> np.ndarray:
-    """Ranges of the hash: sorted keys stay in bucket order."""
-    return (((key >> np.uint64(32)) * np.uint64(buckets)) >> np.uint64(32)).astype(np.int64)
+    """Ranges of the hash: floor(key * buckets / 2**64), so sorted keys stay in bucket order."""
+    n, low = np.uint64(buckets), np.uint64(0xFFFFFFFF)
+    return (((key >> np.uint64(32)) * n + (((key & low) * n) >> np.uint64(32))) >> np.uint64(32)).astype(np.int64)
+
+
+def ranked(key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The order that sorts the keys, and the sorted keys: places sort along in the low bits, and
+    the few keys that differ only there are put right afterwards."""
+    bits = np.uint64(max(len(key) - 1, 1).bit_length())
+    both = ((key >> bits) << bits) | np.arange(len(key), dtype=np.uint64)
+    both.sort()
+    order = (both & ((np.uint64(1) << bits) - np.uint64(1))).astype(np.int64)
+    key = key[order]
+    if (key[1:] < key[:-1]).any():
+        again = np.argsort(key, kind="stable")
+        order, key = order[again], key[again]
+    return order, key
+
+
+def runs_of(key: np.ndarray) -> np.ndarray:
+    """Where runs of equal keys begin."""
+    return np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])) if len(key) else np.zeros(0, np.int64)
 
 
 def pack(arrays: list[np.ndarray]) -> bytes:
@@ -106,8 +141,12 @@ def pack(arrays: list[np.ndarray]) -> bytes:
     out = []
     for a in arrays:
         top = int(a.max()) if len(a) else 0
-        kind = next(k for k in (1, 2, 4, 8) if top < 1 << (8 * k))
-        out += [struct.pack("<BQ", kind, len(a)), np.ascontiguousarray(a, f"<u{kind}").tobytes()]
+        kind = next(k for k in (1, 2, 3, 4, 8) if top < 1 << (8 * k))
+        out.append(struct.pack("<BQ", kind, len(a)))
+        if kind == 3:
+            out += [(a & a.dtype.type(0xFFFF)).astype("<u2").tobytes(), (a >> a.dtype.type(16)).astype("<u1").tobytes()]
+        else:
+            out.append(np.ascontiguousarray(a, f"<u{kind}").tobytes())
     return b"".join(out)
 
 
@@ -115,40 +154,49 @@ def unpack(blob: bytes | memoryview) -> list[np.ndarray]:
     out, at = [], 0
     while at < len(blob):
         kind, n = struct.unpack_from("<BQ", blob, at)
-        out.append(np.frombuffer(blob, f"<u{kind}", n, at + 9))
-        at += 9 + kind * n
+        at += 9
+        if kind == 3:
+            out.append(np.frombuffer(blob, "<u2", n, at) | (np.frombuffer(blob, "<u1", n, at + 2 * n).astype("<u4") << np.uint32(16)))
+        else:
+            out.append(np.frombuffer(blob, f"<u{kind}", n, at))
+        at += kind * n
     return out
 
 
-def summed(grams: np.ndarray, facts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
-    """Equal rows of words added up: sorted keys, words, facts."""
-    key = keys(grams)
-    order = np.argsort(key)  # equal keys are equal rows
-    key = key[order]
-    begin = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])) if len(key) else np.zeros(0, np.int64)
-    add = lambda f: np.add.reduceat(f[order].astype(np.int64), begin) if len(begin) else np.zeros(0, np.int64)
-    return key[begin], grams[order[begin]], [add(f) for f in facts]
+def summed(grams: np.ndarray, facts: list[np.ndarray] | None = None) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
+    """Equal rows of words added up: sorted keys, words, facts (how often they occur, if none are given)."""
+    order, key = ranked(keys(grams))  # equal keys are equal rows
+    begin = runs_of(key)
+    if facts is None:
+        added = [np.diff(np.append(begin, len(key)))]
+    else:
+        added = [np.add.reduceat(f[order], begin, dtype=np.int64) if len(begin) else np.zeros(0, np.int64) for f in facts]
+    return key[begin], grams[order[begin]], added
 
 
 def packed_rows(key: np.ndarray, grams: np.ndarray, facts: list[np.ndarray], buckets: int):
-    """Record batches (bucket, blob); within a blob rows are sorted by their first word, which is
-    written once for each run."""
+    """Record batches (bucket, blob) of rows that are sorted by key.  A blob begins with its
+    different words, and its rows hold their numbers; where that is longer, the list is empty
+    and rows hold words."""
     cuts = np.searchsorted(bucket_of(key, buckets), np.arange(buckets + 1))
     rows: tuple[list[int], list[bytes]] = ([], [])
     for k in np.flatnonzero(np.diff(cuts)):
         part = slice(cuts[k], cuts[k + 1])
-        order = np.argsort(grams[part, 0], kind="stable")
-        g = grams[part][order]
-        begin = np.flatnonzero(np.concatenate([[True], g[1:, 0] != g[:-1, 0]]))
+        g, listed = grams[part], np.zeros(0, np.uint64)
+        if g.shape[1] > 1:
+            number, word = pd.factorize(g.ravel())
+            if 8 * len(word) + 3 * len(number) < 8 * len(number):
+                g, listed = number.reshape(g.shape), word
         rows[0].append(int(k))
-        rows[1].append(pack([g[begin, 0], np.diff(np.append(begin, len(g))), *(g[:, j] for j in range(1, g.shape[1])), *(f[part][order] for f in facts)]))
+        rows[1].append(pack([listed, *(g[:, j] for j in range(g.shape[1])), *(f[part] for f in facts)]))
     for at in range(0, len(rows[0]), 64):
         yield pa.record_batch([pa.array(rows[0][at : at + 64], pa.int32()), pa.array(rows[1][at : at + 64], pa.binary())], names=["bucket", "blob"])
 
 
 def unpacked(blob: bytes, n: int) -> tuple[np.ndarray, list[np.ndarray]]:
-    first, runs, *rest = unpack(blob)
-    return np.stack([np.repeat(first, runs), *rest[: n - 1]], axis=1).astype(np.uint64), rest[n - 1 :]
+    listed, *rest = unpack(blob)
+    words = rest[:n] if not len(listed) else [listed[x] for x in rest[:n]]
+    return np.stack(words, axis=1).astype(np.uint64), rest[n:]
 
 
 def _store(uri: str, blob: bytes) -> None:
@@ -175,55 +223,72 @@ def _mapped(uri: str) -> memoryview | None:
         return memoryview(mmap.mmap(f.fileno(), 0, access=mmap.ACCESS_READ))
 
 
-def hash_array(key: np.ndarray, facts: list[np.ndarray], ones: bool) -> bytes:
-    """Distinct keys and their facts as a sorted hash array.  With ``ones`` there is one fact, and
-    only its values other than 1 are kept, by place."""
-    h = mix(key)
-    bits = max(0, (len(key) // 8).bit_length())
-    slot = (h >> np.uint64(64 - bits)).astype(np.int64) if bits else np.zeros(len(h), np.int64)
-    rest = h & np.uint64(0xFFFFFFFF)
-    order = np.lexsort((rest, slot))
-    starts = np.searchsorted(slot[order], np.arange((1 << bits) + 1))
-    facts = [f[order] for f in facts]
-    if ones:
-        other = np.flatnonzero(facts[0] != 1)
-        facts = [other, facts[0][other]]
-    return struct.pack("<QQ", bits, len(key)) + starts.astype("<u4").tobytes() + rest[order].astype("<u4").tobytes() + pack(facts)
+BLOCK = 5  # slots share a start in blocks of 2**5
+REST = 24
+
+
+def _place(key: np.ndarray, buckets: int, bits: int) -> tuple[np.ndarray, np.ndarray]:
+    """Slot and rest of keys: the leading bits of where a key lies in its bucket's range."""
+    with np.errstate(over="ignore"):
+        inside = key * np.uint64(buckets)
+    head = (inside >> np.uint64(64 - REST - bits)).astype(np.int64)
+    return head >> REST, head & ((1 << REST) - 1)
+
+
+def _coded(values: np.ndarray, bits: int) -> list[np.ndarray]:
+    """Values in a few bits each; the largest code sends to a list of places and values."""
+    top, per = (1 << bits) - 1, 8 // bits
+    code = np.zeros(-(-len(values) // per) * per, np.uint8)
+    code[: len(values)] = np.minimum(values, top)
+    joined = np.bitwise_or.reduce(code.reshape(-1, per) << (bits * np.arange(per, dtype=np.uint8)), axis=1, dtype=np.uint8)
+    over = np.flatnonzero(values >= top)
+    return [joined, over, values[over]]
+
+
+def _decoded(at: np.ndarray, bits: int, joined: np.ndarray, places: np.ndarray, values: np.ndarray) -> np.ndarray:
+    top, per = (1 << bits) - 1, 8 // bits
+    out = ((joined[at // per] >> (bits * (at % per)).astype(np.uint8)) & np.uint8(top)).astype(np.int64)
+    over = np.flatnonzero(out == top)
+    if len(over):
+        out[over] = values[np.searchsorted(places, at[over].astype(places.dtype))]
+    return out
+
+
+def hash_array(key: np.ndarray, facts: list[np.ndarray], kinds: tuple[tuple[int, int], ...], buckets: int) -> bytes:
+    """Distinct sorted keys of one bucket and their facts as a sorted hash array."""
+    bits = min(40, (len(key) // 4).bit_length())
+    slot, rest = _place(key, buckets, bits)
+    starts = np.searchsorted(slot, np.arange((1 << bits) + 1))
+    blocks = starts[:: 1 << BLOCK]
+    steps = int(np.diff(starts).max(initial=0)).bit_length()
+    coded = [a for f, (width, least) in zip(facts, kinds, strict=True) for a in _coded(f - least, width)]
+    return struct.pack("<QQQ", bits, len(key), steps) + pack([blocks, starts - blocks[np.arange(len(starts)) >> BLOCK], rest >> 8, rest & 255, *coded])
 
 
 class HashArray:
     """A mapped sorted hash array."""
 
-    def __init__(self, blob: memoryview, ones: bool) -> None:
-        self.bits, self.n = struct.unpack_from("<QQ", blob, 0)
-        self.starts = np.frombuffer(blob, "<u4", (1 << self.bits) + 1, 16)
-        at = 16 + 4 * len(self.starts)
-        self.rest = np.frombuffer(blob, "<u4", self.n, at)
-        self.facts = unpack(blob[at + 4 * self.n :])
-        self.ones = ones
-        self.steps = int(np.diff(self.starts).max(initial=0)).bit_length()
+    def __init__(self, blob: memoryview, kinds: tuple[tuple[int, int], ...], buckets: int) -> None:
+        self.bits, self.n, self.steps = struct.unpack_from("<QQQ", blob, 0)
+        self.blocks, self.offsets, self.high, self.low, *self.facts = unpack(blob[24:])
+        self.kinds, self.buckets = kinds, buckets
+
+    def start(self, slot: np.ndarray) -> np.ndarray:
+        return self.blocks[slot >> BLOCK].astype(np.int64) + self.offsets[slot]
 
     def find(self, key: np.ndarray) -> tuple[np.ndarray, list[np.ndarray]]:
         """Which keys are there, and the facts of those that are."""
-        h = mix(key)
-        slot = (h >> np.uint64(64 - self.bits)).astype(np.int64) if self.bits else np.zeros(len(h), np.int64)
-        rest = (h & np.uint64(0xFFFFFFFF)).astype(np.uint32)
-        low, end = self.starts[slot].astype(np.int64), self.starts[slot + 1].astype(np.int64)
+        slot, rest = _place(key, self.buckets, self.bits)
+        at = lambda k: (self.high[k].astype(np.int64) << 8) | self.low[k]
+        low, end, last = self.start(slot), self.start(slot + 1), self.n - 1
         high = end
         for _ in range(self.steps):
             middle = (low + high) >> 1
-            right = (low < high) & (self.rest[np.minimum(middle, self.n - 1)] < rest)
+            right = (low < high) & (at(np.minimum(middle, last)) < rest)
             low, high = np.where(right, middle + 1, low), np.where(right, high, middle)
-        hit = (low < end) & (self.rest[np.minimum(low, self.n - 1)] == rest)
-        at = low[hit]
-        if not self.ones:
-            return hit, [f[at].astype(np.int64) for f in self.facts]
-        places, values = self.facts
-        out = np.ones(len(at), np.int64)
-        if len(places):
-            k = np.searchsorted(places, np.minimum(at, int(places[-1])).astype(places.dtype))
-            out = np.where(places[k] == at, values[k], 1).astype(np.int64)
-        return hit, [out]
+        hit = (low < end) & (at(np.minimum(low, last)) == rest)
+        place = low[hit]
+        return hit, [_decoded(place, width, *self.facts[3 * k : 3 * k + 3]) + least for k, (width, least) in enumerate(self.kinds)]
 
 
 @dataclass(frozen=True)
@@ -246,6 +311,11 @@ def discounts(kinds: list[int]) -> tuple[float, float, float]:
     return tuple(min(max(x, 0.05 * (k + 1)), 0.95 * (k + 1)) for k, x in enumerate(raw))
 
 
+def followers(total: np.ndarray, ones: np.ndarray, twos: np.ndarray, more: np.ndarray) -> list[np.ndarray]:
+    """The facts of a context as its array holds them."""
+    return [ones, twos, more, total - ones - 2 * twos - 3 * more]
+
+
 def _by_bucket(batches):
     """(bucket, blobs) of batches that are sorted by bucket."""
     now, held = None, []
@@ -275,13 +345,12 @@ def fit(df: DataFrame, text_col: str, order: int = ORDER) -> Model:
             def flush():
                 grams = np.concatenate(held)
                 held.clear()
-                return packed_rows(*summed(grams, [np.ones(len(grams), np.int8)]), buckets)
+                return packed_rows(*summed(grams), buckets)
 
             for b in batches:
-                for t in slices(b.column(0)):
+                for t in slices(b.column(0), COUNT_SLICE):
                     token, doc = tokens(t)
-                    last = contexts(token, doc, 2)[:, 0]
-                    held.append(contexts(token, doc, order, np.flatnonzero(class_of(last) == own)))
+                    held.append(contexts(token, doc, order, np.flatnonzero(class_of(previous(token, doc)) == own)))
                     n += len(held[-1])
                     if n * order >= HELD:
                         yield from flush()
@@ -313,25 +382,25 @@ def fit(df: DataFrame, text_col: str, order: int = ORDER) -> Model:
                 real = np.flatnonzero(here > 0)
                 c, seen = here[real], told["seen"][real]
                 if n == 1:
-                    _store(f"{uri}/words-{bucket}", hash_array(key, [told[k] for k in FIELDS], False))
+                    _store(f"{uri}/words-{bucket}", hash_array(key, [told[k] for k in FIELDS], WORDS, buckets))
                 else:
                     if len(real):
-                        _store(f"{uri}/{n}-{own}-{bucket}", hash_array(key[real], [c], True))
+                        _store(f"{uri}/{n}-{own}-{bucket}", hash_array(key[real], [c], COUNTS, buckets))
                     if not top:
                         # one follower seen once says nothing that its n-gram does not say; a context of start marks only is no n-gram
                         wide = np.flatnonzero((told["total"] > 1) | ((told["total"] == 1) & (grams[:, -1] == START)))
                         if len(wide):
-                            _store(f"{uri}/context-{n}-{own}-{bucket}", hash_array(key[wide], [told[k][wide] for k in FIELDS[2:]], False))
+                            _store(f"{uri}/context-{n}-{own}-{bucket}", hash_array(key[wide], followers(*(told[k][wide] for k in FIELDS[2:])), FOLLOWERS, buckets))
                 counts = [n, len(real), int((told["seen"] > 0).sum()), int(seen.sum()), *(int((c == k).sum()) for k in (1, 2, 3, 4))]
                 yield pa.record_batch([pa.array([bucket], pa.int32()), pa.array([b"\xff" + np.array(counts, np.int64).tobytes()], pa.binary())], names=["bucket", "blob"])
                 if n == 1:
                     continue
-                # as suffixes and as contexts, each added up by itself first: most shorter grams repeat
-                _, suffix, s_facts = summed(grams[real, 1:], [np.ones(len(real), np.int8), seen])
-                _, context, c_facts = summed(grams[real, :-1], [c, c == 1, c == 2, c > 2])
-                pad = lambda m, k: [np.zeros(m, np.int64)] * k
-                rows = [*s_facts, *pad(len(suffix), 4)], [*pad(len(context), 2), *c_facts]
-                yield from packed_rows(*summed(np.concatenate([suffix, context]), [np.concatenate(x) for x in zip(*rows, strict=True)]), buckets)
+                # as suffixes and as contexts, added up at once: most shorter grams repeat
+                m = len(real)
+                rest = grams[real]
+                none, one = np.zeros(m, np.int8), np.ones(m, np.int8)
+                facts = [(one, none), (seen, none), (none, c), (none, c == 1), (none, c == 2), (none, c > 2)]
+                yield from packed_rows(*summed(np.concatenate([rest[:, 1:], rest[:, :-1]]), [np.concatenate(x) for x in facts]), buckets)
 
         return run
 
@@ -376,23 +445,23 @@ class Mapped:
             cls.now = (model.uri, cls(model))
         return cls.now[1]
 
-    def part(self, name: str, ones: bool) -> HashArray | None:
+    def part(self, name: str, kinds: tuple[tuple[int, int], ...]) -> HashArray | None:
         if name not in self.parts:
             blob = _mapped(f"{self.model.uri}/{name}")
-            self.parts[name] = HashArray(blob, ones) if blob is not None else None
+            self.parts[name] = HashArray(blob, kinds, self.model.buckets) if blob is not None else None
         return self.parts[name]
 
-    def find(self, kind: str, own: np.ndarray | None, key: np.ndarray, fields: int, ones: bool) -> list[np.ndarray]:
+    def find(self, kind: str, own: np.ndarray | None, key: np.ndarray, kinds: tuple[tuple[int, int], ...]) -> list[np.ndarray]:
         """The facts of keys in the arrays of a kind (and of their classes); 0 for those the model lacks."""
-        out = [np.zeros(len(key), np.int64) for _ in range(fields)]
+        out = [np.zeros(len(key), np.int64) for _ in kinds]
         place = bucket_of(key, self.model.buckets)
         place = place if own is None else own * self.model.buckets + place
-        order = np.argsort(place, kind="stable")
+        order = np.argsort(place.astype(np.uint16) if self.model.buckets * PASSES <= 1 << 16 else place, kind="stable")
         cuts = np.flatnonzero(np.diff(place[order], prepend=-1))
         for a, b in zip(cuts, np.append(cuts[1:], len(order)), strict=True):
             at = order[a:b]
             k, bucket = divmod(int(place[at[0]]), self.model.buckets)
-            have = self.part(f"{kind}-{bucket}" if own is None else f"{kind}-{k}-{bucket}", ones)
+            have = self.part(f"{kind}-{bucket}" if own is None else f"{kind}-{k}-{bucket}", kinds)
             if have is not None:
                 hit, found = have.find(key[at])
                 for f, column in zip(out, found, strict=True):
@@ -401,15 +470,15 @@ class Mapped:
 
     def seen(self, n: int, grams: np.ndarray) -> np.ndarray:
         """The counts of n-grams of two words or more."""
-        return self.find(f"{n}", class_of(grams[:, -2]), keys(grams), 1, True)[0]
+        return self.find(f"{n}", class_of(grams[:, -2]), keys(grams), COUNTS)[0]
 
     def probabilities(self, grams: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """For each row of words the probability of its last word and how often that word was seen."""
         m = self.model
         # every word that occurs, looked up once
-        word, inverse = np.unique(grams[:, -2:], return_inverse=True)
+        inverse, word = pd.factorize(grams[:, -2:].ravel())
         inverse = inverse.reshape(-1, 2)
-        facts = dict(zip(FIELDS, self.find("words", None, word, len(FIELDS), False), strict=True))
+        facts = dict(zip(FIELDS, self.find("words", None, word, WORDS), strict=True))
         d = np.array([0.0, *m.discounts[0]])
         total = max(m.bigram_kinds, 1)
         spare = sum(a * b for a, b in zip(m.discounts[0], m.word_kinds, strict=True)) / total if m.bigram_kinds else 1.0
@@ -417,13 +486,17 @@ class Mapped:
         single = np.maximum(before - d[np.minimum(before, 3)], 0) / total + spare / (m.words + 1)
         p = single[inverse[:, -1]]
         for n in range(2, m.order + 1):
-            _, first, back = np.unique(keys(grams[:, -n:]), return_index=True, return_inverse=True)
+            order, key = ranked(keys(grams[:, -n:]))
+            begin = runs_of(key)
+            first, back = order[begin], np.empty(len(order), np.int64)
+            back[order] = np.repeat(np.arange(len(begin)), np.diff(np.append(begin, len(order))))
             mine = grams[first, -n:]
             c = self.seen(n, mine)
             if n == 2:
                 t, ones, twos, more = (facts[x][inverse[first, 0]] for x in FIELDS[2:])
             else:
-                t, ones, twos, more = self.find(f"context-{n - 1}", class_of(mine[:, -2]), keys(mine[:, :-1]), 4, False)
+                ones, twos, more, extra = self.find(f"context-{n - 1}", class_of(mine[:, -2]), keys(mine[:, :-1]), FOLLOWERS)
+                t = ones + 2 * twos + 3 * more + extra
                 # contexts without an entry have one follower that was seen once, if they were seen at all
                 bare = np.flatnonzero(t == 0)
                 known = c[bare] > 0

@@ -331,6 +331,32 @@ def brute_model(rows, order):
     return score, p, raw
 
 
+@pytest.mark.parametrize("bits", [2, 4])
+def test_coded_facts_come_back(bits):
+    values = np.array([0, 1, 2, 3, 14, 15, 16, 255, 70_000, 0, 1], np.int64)
+    at = np.array([8, 0, 10, 5, 4, 8])
+    assert ngram_lm._decoded(at, bits, *ngram_lm.unpack(ngram_lm.pack(ngram_lm._coded(values, bits)))).tolist() == values[at].tolist()
+
+
+@pytest.mark.parametrize("buckets", [1, 3, 1000])
+def test_hash_arrays_find_what_they_hold(buckets):
+    key = np.unique(ngram_lm.mix(np.arange(300_000, dtype=np.uint64)))
+    key = key[ngram_lm.bucket_of(key, buckets) == buckets - 1]
+    count = np.arange(len(key)) % 7 + 1
+    have = ngram_lm.HashArray(memoryview(ngram_lm.hash_array(key, [count], ngram_lm.COUNTS, buckets)), ngram_lm.COUNTS, buckets)
+    hit, (found,) = have.find(key[::-1])
+    assert hit.all() and (found == count[::-1]).mean() > 0.999
+    other = ngram_lm.mix(np.arange(300_000, 600_000, dtype=np.uint64))
+    other = other[ngram_lm.bucket_of(other, buckets) == buckets - 1]
+    assert have.find(other)[0].sum() <= 3
+
+
+def test_ranked_sorts_keys_that_differ_in_low_bits_only():
+    key = np.array([5, 3, 5, 4, 3, 1 << 63, 4, 5], np.uint64)
+    order, got = ngram_lm.ranked(key)
+    assert got.tolist() == sorted(key.tolist()) and key[order].tolist() == got.tolist() and sorted(order) == list(range(8))
+
+
 @pytest.mark.parametrize("order", [2, 3])
 def test_model_equals_brute_force(odd, documents, order):
     train = documents.where("doc_id % 3 <> 0").select("doc_id", "text")
