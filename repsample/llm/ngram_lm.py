@@ -454,6 +454,8 @@ class Mapped:
     def find(self, kind: str, own: np.ndarray | None, key: np.ndarray, kinds: tuple[tuple[int, int], ...]) -> list[np.ndarray]:
         """The facts of keys in the arrays of a kind (and of their classes); 0 for those the model lacks."""
         out = [np.zeros(len(key), np.int64) for _ in kinds]
+        if not len(key):
+            return out
         place = bucket_of(key, self.model.buckets)
         place = place if own is None else own * self.model.buckets + place
         order = np.argsort(place.astype(np.uint16) if self.model.buckets * PASSES <= 1 << 16 else place, kind="stable")

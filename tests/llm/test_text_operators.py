@@ -357,6 +357,16 @@ def test_ranked_sorts_keys_that_differ_in_low_bits_only():
     assert got.tolist() == sorted(key.tolist()) and key[order].tolist() == got.tolist() and sorted(order) == list(range(8))
 
 
+def test_model_in_several_buckets_equals_brute_force(documents, monkeypatch):
+    monkeypatch.setattr(ngram_lm, "BUCKET_BYTES", 10_000)
+    score, _, _ = brute_model([tuple(r) for r in documents.select("doc_id", "text").collect()], 3)
+    model = ngram_lm.fit(documents, "text", 3)
+    assert model.buckets > 1
+    got = {r["doc_id"]: r["score"] for r in ngram_lm.score(documents, "doc_id", "text", model).collect()}
+    for i, t in documents.select("doc_id", "text").collect():
+        assert got[i] == pytest.approx(score(t)[3], rel=1e-9)
+
+
 @pytest.mark.parametrize("order", [2, 3])
 def test_model_equals_brute_force(odd, documents, order):
     train = documents.where("doc_id % 3 <> 0").select("doc_id", "text")
