@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from repsample.operators import mine
 from repsample.operators.draw import draw_exact, draw_ratio
 from repsample.operators.supports import exact, least
+from repsample.sources.tables import stored
 
 
 def size_of(pairs: DataFrame) -> int:
@@ -54,44 +55,41 @@ def negative_border(frequent: set[tuple[str, ...]], items: set[str], max_k: int
 
 def verify_mine(pairs: DataFrame, ratio: float, p: float | str, seed: int, p_low: float | str | None = None, delta: float = 1e-3, max_k: int | None = None, second_pass: bool = False) -> tuple[DataFrame, DataFrame]:
     """(frequent sets, border failures): mine a sample at a lowered support, then count its sets and
-    their negative border once over the rest of the population.
+    their negative border in one scan of the population.
 
-    A border set that is frequent in the population may have frequent supersets that were never
-    counted; with ``second_pass`` candidates grow from the failures until none is left, so the
-    result is exact."""
+    Single items are counted by hash aggregation and only frequent ones reach the driver; sets of
+    two items or more are counted over the items that they hold.  A border set that is frequent in
+    the population may have frequent supersets that were never counted; with ``second_pass``
+    candidates grow from the failures until none is left, so the result is exact."""
     spark = pairs.sparkSession
     size = size_of(pairs)
-    drawn = draw_ratio(pairs, ratio, seed).persist()
-    try:
-        m = drawn.count()
-        sample = sample_pairs(pairs, drawn)
-        low = lowered(p, m, delta) if p_low is None else p_low
-        found = {tuple(r["items"]) for r in mine.mine_levelwise(sample, max(1, least(f"{float(low):.12f}", m)), max_k).select("items").collect()}
-        names = {r[0] for r in pairs.select("item").distinct().collect()}
-        border = negative_border(found, names, max_k)
-        basket = lambda df: df.groupBy("tid").agg(F.array_sort(F.collect_list("item")).alias("items"))
-        wanted = sorted(found) + border
-        rest = pairs.join(drawn.select("tid"), "tid", "left_anti")
-        here, there = mine.count_sets(basket(sample), wanted), mine.count_sets(basket(rest), wanted)
-    finally:
-        drawn.unpersist()
+    drawn = stored(draw_ratio(pairs, ratio, seed), "verify-draw")
+    m = drawn.count()
+    low = lowered(p, m, delta) if p_low is None else p_low
+    found = {tuple(r["items"]) for r in mine.mine_levelwise(sample_pairs(pairs, drawn), max(1, least(f"{float(low):.12f}", m)), max_k).select("items").collect()}
     enough = least(p, size)
-    counts = {s: here.get(s, 0) + there.get(s, 0) for s in wanted}
-    failures = {s for s in border if counts[s] >= enough}
-    good = {s: n for s, n in counts.items() if n >= enough}
-    if second_pass:
-        known = set(wanted)
-        whole = basket(pairs)
-        while True:
-            levels: dict[int, set[tuple[str, ...]]] = {}
-            for s in good:
-                levels.setdefault(len(s), set()).add(s)
-            fresh = [c for k, level in levels.items() if max_k is None or k < max_k for c in mine.next_level(level) if c not in known]
-            if not fresh:
-                break
-            known |= set(fresh)
-            good |= {s: n for s, n in mine.count_sets(whole, fresh).items() if n >= enough}
-    return mine._table(spark, sorted(good.items())), mine._table(spark, sorted((s, counts[s]) for s in failures))
+    good = {(r["item"],): r["n"] for r in mine.frequent_singles(pairs, enough).collect()}
+    known: set[tuple[str, ...]] = set(good)
+
+    def count(sets: list[tuple[str, ...]]) -> None:
+        known.update(sets)
+        names = spark.createDataFrame([(x,) for x in sorted({x for s in sets for x in s})], "item string")
+        baskets = mine.frequent_baskets(pairs, names)
+        good.update((s, n) for s, n in mine.count_sets(baskets, sets).items() if n >= enough)
+
+    wanted = sorted({s for s in found if len(s) > 1} | set(negative_border(found, set(), max_k)))
+    if wanted:
+        count(wanted)
+    failures = {s: n for s, n in good.items() if s not in found}
+    while second_pass:
+        levels: dict[int, set[tuple[str, ...]]] = {}
+        for s in good:
+            levels.setdefault(len(s), set()).add(s)
+        fresh = [c for k, level in levels.items() if max_k is None or k < max_k for c in mine.next_level(level) if c not in known]
+        if not fresh:
+            break
+        count(fresh)
+    return mine._table(spark, sorted(good.items())), mine._table(spark, sorted(failures.items()))
 
 
 def progressive_mine(pairs: DataFrame, schedule: Sequence[int], p: float | str, seed: int, accept: Callable[[DataFrame], bool], max_k: int | None = None) -> list[tuple[int, int]]:

@@ -2,9 +2,9 @@
 
 All give the same table ``(itemset, items, k, n)``: item names sorted, joined by ``|``; n counts
 the baskets that hold all of them.  Infrequent single items are dropped before anything else is
-counted, since no frequent set can hold one.  Candidate sets live on the driver, since each
-level is made from the one before; a level with more than ``MAX_CANDIDATES`` raises an error
-instead of being cut.
+counted, since no frequent set can hold one.  Candidate sets live on the driver (of small samples:
+in one task), since each level is made from the one before; a level with more than
+``MAX_CANDIDATES`` raises an error instead of being cut.
 """
 
 from __future__ import annotations
@@ -23,6 +23,9 @@ from repsample.operators.draw import numbered as numbered_rows
 from repsample.sources.tables import stored
 
 MAX_CANDIDATES = 2_000_000
+#: Level-wise mining goes through all levels in one task up to so many pairs of frequent items and so
+#: many bits of item rows (128 MB), as kept samples do; beyond, every level is a scan.
+TASK_PAIRS, TASK_BITS = 4_000_000, 1 << 30
 SCHEMA = "itemset string, items array<string>, k int, n bigint"
 
 
@@ -102,12 +105,57 @@ def count_sets(baskets: DataFrame, sets: list[tuple[str, ...]]) -> dict[tuple[st
     return {sets[r[0]]: r[1] for r in rows}
 
 
+def levels_in_task(pairs: DataFrame, names: list[str], least: int, max_k: int | None = None) -> dict[tuple[str, ...], int]:
+    """The frequent sets of two items or more: join, prune and count of every level on the bit rows
+    of the frequent items, all in one task.  The scan and the filter before it stay distributed."""
+    context = pairs.sparkSession.sparkContext
+    shared = context.broadcast(names)
+
+    def run(batches):
+        names = shared.value
+        held = pa.Table.from_batches(list(batches))
+        if not len(held):
+            return
+        row = pa.compute.index_in(held["item"], value_set=pa.array(names, pa.string())).to_numpy()
+        at = held["tid"].combine_chunks().dictionary_encode(null_encoding="encode")
+        at = (pa.concat_arrays(at.chunks) if isinstance(at, pa.ChunkedArray) else at).indices.to_numpy()
+        width = -(-(int(at.max()) + 1) // 64) * 8
+        bits = np.zeros((len(names), width), np.uint8)
+        np.bitwise_or.at(bits, (row, at >> 3), (1 << (at & 7)).astype(np.uint8))
+        words = bits.view(np.uint64)
+        place = {x: i for i, x in enumerate(names)}
+        step = max(1, (32 << 20) // width)
+        level, k = {(x,) for x in names}, 1
+        while level and (max_k is None or k < max_k):
+            wanted = next_level(level)
+            counts = np.zeros(len(wanted), np.int64)
+            for lo in range(0, len(wanted), step):
+                part = np.array([[place[x] for x in c] for c in wanted[lo : lo + step]], np.int32)
+                both = words[part[:, 0]]
+                for j in range(1, part.shape[1]):
+                    both &= words[part[:, j]]
+                counts[lo : lo + len(part)] = np.bitwise_count(both).sum(axis=1, dtype=np.int64)
+            good = np.flatnonzero(counts >= least).tolist()
+            level = {wanted[i] for i in good}
+            yield pa.record_batch([pa.array([list(wanted[i]) for i in good], pa.list_(pa.string())), pa.array(counts[good])], names=["items", "n"])
+            k += 1
+
+    own = pairs.select("tid", "item").join(F.broadcast(pairs.sparkSession.createDataFrame([(x,) for x in names], "item string")), "item", "left_semi")
+    rows = own.repartition(1).mapInArrow(run, "items array<string>, n bigint").collect()
+    return {tuple(r[0]): r[1] for r in rows}
+
+
 def mine_levelwise(pairs: DataFrame, least: int, max_k: int | None = None) -> DataFrame:
-    """Join, prune and count, one scan a level."""
+    """Join, prune and count, one scan a level; small samples go through their levels in one task."""
     spark = pairs.sparkSession
     singles = frequent_singles(pairs, least)
     level = {(r["item"],): r["n"] for r in singles.collect()}
     found = dict(level)
+    held = sum(level.values())
+    if held <= TASK_PAIRS and held * len(level) <= TASK_BITS:
+        if len(level) > 1:
+            found |= levels_in_task(pairs, sorted(s[0] for s in level), least, max_k)
+        return _table(spark, sorted(found.items()))
     baskets = frequent_baskets(pairs, singles).persist()
     k = 1
     try:

@@ -5,6 +5,7 @@ from __future__ import annotations
 import tempfile
 import zipfile
 from pathlib import Path
+from threading import Lock
 
 from pyspark.sql import SparkSession
 
@@ -29,12 +30,18 @@ def scratch_dir(spark: SparkSession) -> str:
 
 
 _shipped: set[str] = set()
+_shipping = Lock()
 
 
 def ship_package(spark: SparkSession) -> None:
     """Send this repository's modules to the workers of a session that others started, once: their
     path need not hold it."""
     context = spark.sparkContext
+    with _shipping:
+        _ship(context)
+
+
+def _ship(context) -> None:
     if context.applicationId in _shipped:
         return
     root = Path(__file__).resolve().parents[1]
