@@ -29,8 +29,8 @@ def sample_pairs(pairs: DataFrame, tids: DataFrame) -> DataFrame:
 
 def srs_mine(pairs: DataFrame, ratio: float, p: float | str, seed: int, max_k: int | None = None) -> DataFrame:
     """Level-wise mining of a plain random sample at the same support."""
-    drawn = draw_ratio(pairs, ratio, seed)
-    return mine.mine_levelwise(sample_pairs(pairs, drawn), least(p, drawn.count()), max_k)
+    drawn = stored(draw_ratio(pairs, ratio, seed), "srs-draw")
+    return mine.mine_levelwise(stored(sample_pairs(pairs, drawn), "srs-pairs"), least(p, drawn.count()), max_k)
 
 
 def lowered(p: float | str, m: int, delta: float = 1e-3) -> float:

@@ -33,18 +33,23 @@ def keyed(keys: DataFrame, seed: int) -> DataFrame:
 
 
 def _histogram(rows: DataFrame) -> list[tuple[str, int]]:
-    return sorted((r[0], r[1]) for r in rows.groupBy("prefix").count().collect())
+    found = rows.groupBy("prefix").count().toArrow()  # at most 16 ** PREFIX rows
+    return sorted(zip(found["prefix"].to_pylist(), found["count"].to_pylist(), strict=True))
 
 
 def draw_exact(keys: DataFrame, m: int, seed: int) -> DataFrame:
     """(tid, pos): a simple random sample without replacement of exactly m ids; pos is the rank by key from 0."""
     rows = keyed(keys, seed)
-    counts = _histogram(rows)
+    return _first(rows, _histogram(rows), m)
+
+
+def _first(rows: DataFrame, counts: list[tuple[str, int]], m: int) -> DataFrame:
+    """(tid, pos) of the m keyed rows of smallest key, from the histogram of their prefixes."""
     ends = list(accumulate(n for _, n in counts))
     if not counts or m <= 0:
         return rows.where(F.lit(False)).select("tid", F.lit(0).cast("bigint").alias("pos"))
     last = min(bisect_left(ends, m), len(counts) - 1)
-    offsets = rows.sparkSession.createDataFrame([(p, e - n) for (p, n), e in zip(counts[: last + 1], ends, strict=False)], "prefix string, before bigint")
+    offsets = rows.sparkSession.createDataFrame(pa.table({"prefix": [p for p, _ in counts[: last + 1]], "before": [0, *ends[:last]]}))
     w = Window.partitionBy("prefix").orderBy("h", "tid")
     # at most 16 ** PREFIX offsets, whatever the table's size
     inside = rows.where(F.col("prefix") <= counts[last][0]).join(F.broadcast(offsets), "prefix")
@@ -83,8 +88,9 @@ def numbered(rows: DataFrame, by: str, width: int = 1 << 16) -> DataFrame:
 
 def draw_ratio(keys: DataFrame, ratio: float, seed: int) -> DataFrame:
     """An exact draw of ``floor(ratio * N)`` ids."""
-    n = keys.select("tid").distinct().count()
-    return draw_exact(keys, math.floor(ratio * n + 1e-9), seed)
+    rows = keyed(keys, seed)
+    counts = _histogram(rows)
+    return _first(rows, counts, math.floor(ratio * sum(n for _, n in counts) + 1e-9))
 
 
 def bernoulli_limit(ratio: float) -> str:
