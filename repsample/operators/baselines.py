@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from repsample.operators import mine
-from repsample.operators.draw import draw_exact, draw_ratio
+from repsample.operators.draw import draw_exact, draw_ratio, range_ranked
 from repsample.operators.supports import exact, least
 from repsample.sources.tables import stored
 
@@ -121,14 +121,11 @@ def dynamic_sample(pairs: DataFrame, step: int, p: float | str, seed: int, tol:
 def trimmed_mean(df: DataFrame, col: str, alpha: float) -> DataFrame:
     """(n_kept, trimmed_mean): the mean without the alpha shares at both ends, by rank.
 
-    Ranks come from counts of distinct values, not of rows, so the one sorted task holds those."""
-    from pyspark.sql import Window
-
+    Ranks come from counts of distinct values, range by range, so no task sorts everything."""
     values = df.where(F.col(col).isNotNull()).groupBy(F.col(col).cast("double").alias("v")).agg(F.count(F.lit(1)).alias("n"))
-    w = Window.orderBy("v").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    ranked = values.withColumn("hi", F.sum("n").over(w)).withColumn("lo", F.col("hi") - F.col("n"))
-    size = F.sum("n").over(Window.partitionBy())
-    cut = ranked.withColumn("cut", F.floor(size * alpha + 1e-9)).withColumn("size", size)
+    ranked = range_ranked(values, "v", "n").withColumn("lo", F.col("rank")).withColumn("hi", F.col("rank") + F.col("n"))
+    size = F.broadcast(ranked.agg(F.max("hi").alias("size")))  # one row
+    cut = ranked.join(size).withColumn("cut", F.floor(F.col("size") * alpha + 1e-9))
     use = F.greatest(F.lit(0), F.least("hi", F.col("size") - F.col("cut")) - F.greatest("lo", F.col("cut")))
     return cut.agg(F.sum(use).cast("bigint").alias("n_kept"), F.round(F.sum(use * F.col("v")) / F.sum(use), 6).alias("trimmed_mean"))
 

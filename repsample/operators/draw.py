@@ -86,6 +86,22 @@ def numbered(rows: DataFrame, by: str, width: int = 1 << 16) -> DataFrame:
     return own.join(F.broadcast(before), "__range").withColumn("rank", F.col("__before") + F.row_number().over(w) - 1).drop("__range", "__before")
 
 
+def range_ranked(rows: DataFrame, by: str, weight: str | None = None) -> DataFrame:
+    """rows with ``rank``, how much weight (how many rows, where none is given) comes before them in the
+    order of a column without repeats.
+
+    Rows are written in ranges of the column; ranks are counted inside ranges, and only the ranges'
+    sums reach the driver, so no task sorts everything."""
+    w = F.col(weight) if weight else F.lit(1)
+    parts = stored(rows.repartitionByRange(by).withColumn("__part", F.spark_partition_id()), "ranges")
+    sums = sorted(parts.groupBy("__part").agg(F.min(by).alias("least"), F.sum(w).alias("n")).collect(), key=lambda r: r["least"])
+    ends = list(accumulate(r["n"] for r in sums))
+    before = rows.sparkSession.createDataFrame([(r["__part"], end - r["n"]) for r, end in zip(sums, ends, strict=True)], "__part int, __before bigint")
+    inside = Window.partitionBy("__part").orderBy(by).rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    # a row for each range
+    return parts.join(F.broadcast(before), "__part").withColumn("rank", F.col("__before") + F.sum(w).over(inside) - w).drop("__part", "__before")
+
+
 def draw_ratio(keys: DataFrame, ratio: float, seed: int) -> DataFrame:
     """An exact draw of ``floor(ratio * N)`` ids."""
     rows = keyed(keys, seed)
@@ -179,11 +195,26 @@ def draw_skip(keys: DataFrame, m: int, seed: int) -> DataFrame:
 
 def draw_stratified(keys: DataFrame, by: str, rates: Mapping[str, float], seed: int) -> DataFrame:
     """For each stratum the ``floor(rate * size)`` ids of smallest key; strata without a rate give none."""
-    rate = F.create_map(*[x for k, v in rates.items() for x in (F.lit(k), F.lit(v))])
-    rows = keys.select("tid", by).distinct().withColumn("h", draw_key(seed))
-    size = rows.groupBy(by).agg(F.count(F.lit(1)).alias("n")).withColumn("want", F.floor(F.col("n") * F.coalesce(rate[F.col(by)], F.lit(0.0)) + 1e-9))
+    rows = keys.select("tid", by).distinct().where(F.col(by).isin(list(rates)))
+    rows = rows.withColumn("h", draw_key(seed)).withColumn("prefix", F.substring("h", 1, PREFIX))
+    # as in an exact draw: whole prefixes are a filter, and only the ids of each stratum's last prefix are ranked
+    found = sorted(map(tuple, rows.groupBy(by, "prefix").count().collect()))
+    sizes: dict[str, int] = {}
+    for stratum, _, n in found:
+        sizes[stratum] = sizes.get(stratum, 0) + n
+    marks: dict[str, tuple[str, int]] = {}  # the prefix in which a stratum's draw ends, and how many ids of it are drawn
+    before = dict.fromkeys(sizes, 0)
+    for stratum, prefix, n in found:
+        want = math.floor(sizes[stratum] * rates[stratum] + 1e-9)
+        if before[stratum] < want:
+            marks[stratum] = (prefix, want - before[stratum])
+        before[stratum] += n
+    kind = keys.schema[by].dataType.simpleString()
+    ends = keys.sparkSession.createDataFrame([(k, p, n) for k, (p, n) in marks.items()], f"`{by}` {kind}, mark string, room bigint")
+    inside = rows.join(F.broadcast(ends), by).where(F.col("prefix") <= F.col("mark"))  # a row for each stratum
     w = Window.partitionBy(by).orderBy("h", "tid")
-    return rows.withColumn("rank", F.row_number().over(w)).join(size, by).where(F.col("rank") <= F.col("want")).select("tid", by)
+    last = inside.where(F.col("prefix") == F.col("mark")).withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= F.col("room"))
+    return inside.where(F.col("prefix") < F.col("mark")).select("tid", by).unionByName(last.select("tid", by))
 
 
 def replicate_draws(keys: DataFrame, seeds: Sequence[int], m: int) -> DataFrame:

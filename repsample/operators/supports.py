@@ -9,8 +9,13 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from repsample.operators.draw import range_ranked
+from repsample.sources.tables import stored
+
 #: Dictionaries up to so many items are broadcast; larger ones are joined by shuffle.
 BROADCAST_ITEMS = 1_000_000
+#: A reducer's task holds a few numbers for each item of the base sample; more items raise an error.
+MAX_ITEMS = 1 << 27
 
 
 def exact(p: float | str | Decimal | Fraction) -> Fraction:
@@ -35,8 +40,14 @@ def supports_with_size(pairs: DataFrame, size: int) -> DataFrame:
 
 
 def dictionary(pairs: DataFrame) -> DataFrame:
-    """(item_id, item, n): item ids are dense ranks by name.  One row for each item, ranked in one task."""
-    return item_supports(pairs).withColumn("item_id", (F.row_number().over(Window.orderBy("item")) - 1).cast("int")).select("item_id", "item", "n")
+    """(item_id, item, n): item ids are dense ranks by name, counted in one task up to ``BROADCAST_ITEMS``
+    items and range by range beyond."""
+    items = stored(item_supports(pairs), "supports")
+    if items.count() <= BROADCAST_ITEMS:
+        ranked = items.withColumn("rank", F.row_number().over(Window.orderBy("item")) - 1)
+    else:
+        ranked = range_ranked(items, "item")
+    return ranked.select(F.col("rank").cast("int").alias("item_id"), "item", "n")
 
 
 def encoded(pairs: DataFrame, items: DataFrame, n_items: int, by: tuple[str, ...] = ("tid",)) -> DataFrame:
@@ -48,6 +59,9 @@ def encoded(pairs: DataFrame, items: DataFrame, n_items: int, by: tuple[str, ...
 
 def counts_array(items: DataFrame) -> np.ndarray:
     """Counts by item id, on the driver: one number for each item of the base sample."""
+    n_items = items.count()
+    if n_items > MAX_ITEMS:
+        raise ValueError(f"{n_items} items, over {MAX_ITEMS}: drop rare items first")
     rows = items.select("item_id", "n").toPandas()
     out = np.zeros(len(rows), np.int64)
     out[rows["item_id"].to_numpy()] = rows["n"].to_numpy()

@@ -218,3 +218,29 @@ def test_late_rows_are_dropped(spark, tmp_path):
     stream = spark.readStream.schema(streams.EVENTS).option("maxFilesPerTrigger", 1).parquet(str(flat))
     seen = streams.drained(streams.tumbling_supports(stream), "late").collect()
     assert {r["day"] for r in seen} <= {"2024-01-01"}  # the 2nd came after the watermark had passed it
+
+
+def test_ranks_by_range_are_dense(spark):
+    from repsample.operators.draw import range_ranked
+
+    names = spark.createDataFrame([(f"i{k * 7919 % 1000:03d}", k % 5 + 1) for k in range(1000)], "item string, n int").repartition(5)
+    assert [tuple(r) for r in range_ranked(names, "item").select("item", "rank").orderBy("item").collect()] == [(f"i{k:03d}", k) for k in range(1000)]
+    rows, before = range_ranked(names, "item", "n").orderBy("item").collect(), 0
+    for r in rows:
+        assert r["rank"] == before
+        before += r["n"]
+
+
+def test_dictionary_beyond_the_bound_is_the_same(spark, w6, monkeypatch):
+    from repsample.operators import supports
+
+    wanted = sorted(map(tuple, supports.dictionary(w6).collect()))
+    monkeypatch.setattr(supports, "BROADCAST_ITEMS", 1)
+    assert sorted(map(tuple, supports.dictionary(w6).collect())) == wanted
+
+
+def test_levels_in_one_task_equal_scans(spark, w6, monkeypatch):
+    wanted = sorted((r["itemset"], r["n"]) for r in mine.mine_levelwise(w6, 5).collect())
+    monkeypatch.setattr(mine, "TASK_PAIRS", 0)
+    assert wanted and sorted((r["itemset"], r["n"]) for r in mine.mine_levelwise(w6, 5).collect()) == wanted
+    assert mine.mine_levelwise(w6.where("false"), 1).count() == 0
