@@ -39,8 +39,14 @@ def _histogram(rows: DataFrame) -> list[tuple[str, int]]:
 
 def draw_exact(keys: DataFrame, m: int, seed: int) -> DataFrame:
     """(tid, pos): a simple random sample without replacement of exactly m ids; pos is the rank by key from 0."""
+    return draw_counted(keys, m, seed)[0]
+
+
+def draw_counted(keys: DataFrame, m: int, seed: int) -> tuple[DataFrame, int]:
+    """An exact draw, and how many ids it has: fewer than m where there are no more."""
     rows = keyed(keys, seed)
-    return _first(rows, _histogram(rows), m)
+    counts = _histogram(rows)
+    return _first(rows, counts, m), max(0, min(m, sum(n for _, n in counts)))
 
 
 def _first(rows: DataFrame, counts: list[tuple[str, int]], m: int) -> DataFrame:

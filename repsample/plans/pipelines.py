@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from repsample.operators import mine
 from repsample.operators.baselines import sample_pairs, size_of
-from repsample.operators.draw import cutoff, draw_exact, draw_key
+from repsample.operators.draw import cutoff, draw_counted, draw_key
 from repsample.operators.measures import PhaseTimer
 from repsample.operators.reduce import Base, kept_tids, reduced_trace, shard_count
 from repsample.operators.supports import dictionary, encoded, least
@@ -41,7 +41,7 @@ def drawn_pairs(source: baskets.Source, ratio: float, seed: int) -> tuple[DataFr
 
 def _encoded_base(own: DataFrame, order: DataFrame, m: int) -> tuple[Base, DataFrame]:
     own = stored(own.join(order, "tid"), "base-pairs")
-    items = stored(dictionary(own), "dictionary")
+    items = dictionary(own)  # over written supports
     rows = stored(encoded(own, items, items.count(), ("tid", "pos")), "baskets")
     return Base(rows, items, m), own
 
@@ -50,14 +50,15 @@ def base_sample(pairs: DataFrame, m: int, seed: int) -> tuple[Base, DataFrame]:
     """The base sample of m baskets of a built population, encoded and written, and its (tid, item) pairs.
 
     Only the ids are ranked; the basket shuffle moves the sample and not the population."""
-    drawn = stored(draw_exact(pairs, m, seed), "draw")
-    return _encoded_base(pairs, drawn, drawn.count())
+    drawn, size = draw_counted(pairs, m, seed)
+    return _encoded_base(pairs, stored(drawn, "draw"), size)
 
 
 def base_of(source: baskets.Source, ratio: float, seed: int) -> tuple[Base, DataFrame, int]:
     """The same of a population that is not built: only drawn baskets ever are.  Also its size."""
     own, m, population = drawn_pairs(source, ratio, seed)
-    return *_encoded_base(own, stored(draw_exact(own, m, seed), "draw"), m), population
+    drawn, size = draw_counted(own, m, seed)
+    return *_encoded_base(own, stored(drawn, "draw"), size), population
 
 
 def srs_of(source: baskets.Source, ratio: float, p: float | str, seed: int, max_k: int | None = None) -> DataFrame:
