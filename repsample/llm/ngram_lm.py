@@ -60,6 +60,7 @@ BUCKET_BYTES = 16 << 20  # of text for each bucket of a pass, divided by the ord
 HELD = 4_000_000  # numbers that a task holds before it sends them, divided by the order
 COUNT_SLICE = 1 << 18  # bytes of text at once: what is worked on stays in the processor cache
 SCORE_SLICE = 4 << 20
+MAPS = 30_000  # files that a worker keeps mapped; systems allow a process about 65,000
 START, END = (mix(np.uint64([x]))[0] for x in (0xB05, 0xE05))
 #: What is known of an n-gram: words seen before it, occurrences, and of what follows it all, and the followers seen once, twice, more often.
 FIELDS = ("before", "seen", "total", "ones", "twos", "more")
@@ -210,17 +211,18 @@ def _store(uri: str, blob: bytes) -> None:
 
 
 def _mapped(uri: str) -> memoryview | None:
+    """A file in memory, without an open file behind it: a model has thousands of files."""
     where, path = fs.FileSystem.from_uri(uri)
     if where.get_file_info(path).type == fs.FileType.NotFound:
         return None
     if isinstance(where, fs.LocalFileSystem):
         with open(path, "rb") as f:
-            return memoryview(mmap.mmap(f.fileno(), 0, access=mmap.ACCESS_READ))
+            return memoryview(mmap.mmap(f.fileno(), 0, access=mmap.ACCESS_READ, trackfd=False))
     with tempfile.TemporaryFile() as f, where.open_input_stream(path) as source:
         while chunk := source.read(1 << 20):
             f.write(chunk)
         f.flush()
-        return memoryview(mmap.mmap(f.fileno(), 0, access=mmap.ACCESS_READ))
+        return memoryview(mmap.mmap(f.fileno(), 0, access=mmap.ACCESS_READ, trackfd=False))
 
 
 BLOCK = 5  # slots share a start in blocks of 2**5
@@ -448,7 +450,10 @@ class Mapped:
     def part(self, name: str, kinds: tuple[tuple[int, int], ...]) -> HashArray | None:
         if name not in self.parts:
             blob = _mapped(f"{self.model.uri}/{name}")
-            self.parts[name] = HashArray(blob, kinds, self.model.buckets) if blob is not None else None
+            have = HashArray(blob, kinds, self.model.buckets) if blob is not None else None
+            if len(self.parts) >= MAPS:
+                return have  # goes after its use
+            self.parts[name] = have
         return self.parts[name]
 
     def find(self, kind: str, own: np.ndarray | None, key: np.ndarray, kinds: tuple[tuple[int, int], ...]) -> list[np.ndarray]:

@@ -2,11 +2,13 @@
 
 import hashlib
 import math
+import os
 import re
 import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -367,6 +369,22 @@ def test_model_in_several_buckets_equals_brute_force(documents, monkeypatch):
         assert got[i] == pytest.approx(score(t)[3], rel=1e-9)
 
 
+def test_a_model_of_many_files_keeps_none_open(documents, monkeypatch):
+    monkeypatch.setattr(ngram_lm, "BUCKET_BYTES", 100_000)
+    model = ngram_lm.fit(documents, "text", 2)
+    texts = pa.array([r["text"] for r in documents.select("text").collect()], pa.string())
+    grams = np.concatenate([ngram_lm.contexts(*ngram_lm.tokens(t), 2) for t in ngram_lm.slices(texts)])
+    found = []
+    for most in (30_000, 3):
+        monkeypatch.setattr(ngram_lm, "MAPS", most)
+        mapped = ngram_lm.Mapped(model)
+        before = len(os.listdir("/proc/self/fd"))
+        found.append(mapped.probabilities(grams)[0])
+        assert len(os.listdir("/proc/self/fd")) - before < 3
+        assert len(mapped.parts) == 3 if most == 3 else len(mapped.parts) > 16
+    assert (found[0] == found[1]).all()
+
+
 @pytest.mark.parametrize("order", [2, 3])
 def test_model_equals_brute_force(odd, documents, order):
     train = documents.where("doc_id % 3 <> 0").select("doc_id", "text")
