@@ -32,6 +32,8 @@ from repsample.llm.shared import written
 
 SHARD_ROWS = 8192
 QUERY_ROWS = 2048  # a shard is read again for so many queries
+SHELF_SHARDS, SHELVES = 8, 64  # shards that share a shelf at most, and shelves before they do
+PART_GROUPS = 32  # blocks of queries that a task holds beside a shelf
 K = 5
 LOWEST = -(2**63)  # no floor
 
@@ -43,6 +45,17 @@ def quantised(df: DataFrame, id_col: str, vector_col: str, scale: int = 256) ->
     return df.where(F.coalesce(good, F.lit(False)) & F.col(id_col).isNotNull()).select(F.col(id_col).cast("bigint").alias("vec"), F.transform(x, lambda v: F.floor(F.lit(float(scale)) * v)).alias("terms"))
 
 
+def packed(matrix: np.ndarray) -> bytes:
+    """Whole numbers in the fewest bytes that hold all of them."""
+    low, high = int(matrix.min(initial=0)), int(matrix.max(initial=0))
+    width = next(w for w in (1, 2, 4, 8) if -(1 << (8 * w - 1)) <= low and high < 1 << (8 * w - 1))
+    return bytes([width]) + matrix.astype(f"<i{width}").tobytes()
+
+
+def unpacked(blob: bytes, dim: int) -> np.ndarray:
+    return np.frombuffer(blob, f"<i{blob[0]}", offset=1).astype(np.int64).reshape(-1, dim)
+
+
 def blocks(rows: DataFrame, name: str, count: int, salt: int) -> DataFrame:
     """Rows dealt by hash into ``count`` blocks for each vector length, each packed as
     (dim, block, ids binary, data binary, floors binary) parts of at most ``SHARD_ROWS`` rows.
@@ -57,7 +70,7 @@ def blocks(rows: DataFrame, name: str, count: int, salt: int) -> DataFrame:
             ids, data, floors = (np.concatenate(x) for x in zip(*held.pop(key), strict=True))
             for at in range(0, len(ids), SHARD_ROWS):
                 part = slice(at, at + SHARD_ROWS)
-                yield pa.record_batch([pa.array([key[0]], pa.int32()), pa.array([key[1]], pa.int32()), *(pa.array([x[part].tobytes()], pa.binary()) for x in (ids, data, floors))], names=["dim", name, f"{name}_ids", f"{name}_data", f"{name}_floors"])
+                yield pa.record_batch([pa.array([key[0]], pa.int32()), pa.array([key[1]], pa.int32()), *(pa.array([x], pa.binary()) for x in (ids[part].tobytes(), packed(data[part]), floors[part].tobytes()))], names=["dim", name, f"{name}_ids", f"{name}_data", f"{name}_floors"])
 
         for b in batches:
             ids, floors, dims, of = (b.column(k).to_numpy(zero_copy_only=False) for k in (0, 2, 3, 4))
@@ -134,36 +147,48 @@ class Shard:
 
 
 def _met(held: DataFrame, asked: DataFrame, k: int) -> DataFrame:
-    """(query_id, vec_id, score): the k best of each query in each shard it meets, or those of them that reach its floor."""
-
-    def run(batches):
-        now, shard = None, None
-        for b in batches:
-            out: list[tuple[int, int, int]] = []
-            for dim, ids, data, q_ids, q_data, q_floors in zip(*(b.column(c).to_pylist() for c in ("dim", "shard_ids", "shard_data", "asked_ids", "asked_data", "asked_floors")), strict=True):
-                if now != (ids, dim):  # one shard's rows come one after the other
-                    now, shard = (ids, dim), Shard(np.frombuffer(ids, np.int64), np.frombuffer(data, np.int64).reshape(-1, dim))
-                for own, query, floor in zip(np.frombuffer(q_ids, np.int64).tolist(), np.frombuffer(q_data, np.int64).reshape(-1, dim), np.frombuffer(q_floors, np.int64).tolist(), strict=True):
+    """(query_id, vec_id, score): the k best of each query in each shard it meets, or those of them that reach its floor.
+
+    Shards and queries meet by (dim, shelf, part), each sent once to that group: as a join every
+    pair would be a row that holds both, and a side that looks small would be collected by the driver."""
+
+    def run(shards: pa.Table, queries: pa.Table) -> pa.Table:
+        out: list[tuple[int, int, int]] = []
+        for dim, number, ids, data in zip(*(shards.column(c).to_pylist() for c in ("dim", "shard", "shard_ids", "shard_data")), strict=True):
+            shard = None
+            for q_ids, q_data, q_floors, block, home in zip(*(queries.column(c).to_pylist() for c in ("asked_ids", "asked_data", "asked_floors", "only", "without")), strict=True):
+                if (block is not None and block != number) or home == number:
+                    continue
+                shard = shard or Shard(np.frombuffer(ids, np.int64), unpacked(data, dim))
+                for own, query, floor in zip(np.frombuffer(q_ids, np.int64).tolist(), unpacked(q_data, dim), np.frombuffer(q_floors, np.int64).tolist(), strict=True):
                     out += [(own, i, min(max(s, -(2**63)), 2**63 - 1)) for s, i in shard.top(own, query, k, float("-inf") if floor == LOWEST else float(floor))]
-            cols = list(zip(*out, strict=True)) if out else [(), (), ()]
-            yield pa.record_batch([pa.array(c, pa.int64()) for c in cols], names=["query_id", "vec_id", "score"])
+        cols = list(zip(*out, strict=True)) if out else [(), (), ()]
+        return pa.table([pa.array(c, pa.int64()) for c in cols], names=["query_id", "vec_id", "score"])
 
-    return held.select("dim", "shard", "shard_ids", "shard_data").join(asked, ["dim", "shard"]).mapInArrow(run, "query_id bigint, vec_id bigint, score bigint")
+    left, right = (df.groupBy("dim", "shelf", "part") for df in (held.select("dim", "shelf", "part", "shard", "shard_ids", "shard_data"), asked.select("dim", "shelf", "part", "asked_ids", "asked_data", "asked_floors", "only", "without")))
+    return left.cogroup(right).applyInArrow(run, "query_id bigint, vec_id bigint, score bigint")
 
 
 def top_k(rows: DataFrame, queries: DataFrame, k: int = K) -> DataFrame:
     """(query_id, rank, vec_id, score) of (vec, terms) tables."""
     n, m = rows.count(), queries.count()
     shards, groups = max(1, -(-n // SHARD_ROWS)), max(1, -(-m // QUERY_ROWS))
+    # neighbouring shards share a shelf, where queries are sent once for all of them; shelves are dealt to tasks
+    wide = min(SHELF_SHARDS, max(1, shards // SHELVES))
+    shelves, parts = -(-shards // wide), -(-groups // PART_GROUPS)
     held = written(blocks(rows, "shard", shards, 1), "shards")
     best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     ranked = lambda found: found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k)
     home = F.pmod("asked", F.lit(shards))
-    first = written(_met(held, blocks(queries, "asked", groups, 2).withColumn("shard", home), k), "first-shards")
+    shelf, none = lambda c: F.floor(F.col(c) / wide).cast("int"), F.lit(None).cast("int")
+    # the first groups of queries are at home in the first shards, one after the other
+    own = blocks(queries, "asked", groups, 2).withColumn("only", home).select("*", shelf("only").alias("shelf"), F.lit(0).alias("part"), none.alias("without"))
+    first = written(_met(held.where(F.col("shard") < groups).select("*", shelf("shard").alias("shelf"), F.lit(0).alias("part")), own, k), "first-shards")
     if shards > 1:
         # vectors that share an id share the lower of their floors
         floors = first.groupBy("query_id").agg(F.count(F.lit(1)).alias("n"), F.min("score").alias("floor")).where(F.col("n") >= k).select(F.col("query_id").alias("vec"), "floor")
-        asked = blocks(queries.join(floors, "vec", "left"), "asked", groups, 2)
-        others = asked.withColumn("shard", F.explode(F.sequence(F.lit(0), F.lit(shards - 1)))).where(F.col("shard") != home)
-        first = first.unionByName(_met(held, others, k))
+        asked = blocks(queries.join(floors.hint("merge"), "vec", "left"), "asked", groups, 2)
+        others = asked.select("*", F.explode(F.sequence(F.lit(0), F.lit(shelves - 1))).alias("shelf"), F.pmod("asked", F.lit(parts)).alias("part"), home.alias("without"), none.alias("only"))
+        every = held.select("*", shelf("shard").alias("shelf"), F.explode(F.sequence(F.lit(0), F.lit(parts - 1))).alias("part"))
+        first = first.unionByName(_met(every, others, k))
     return ranked(first).select("query_id", "rank", "vec_id", "score")

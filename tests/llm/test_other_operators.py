@@ -156,6 +156,22 @@ def test_top_k_equals_brute_force(spark, monkeypatch):
     assert maxscore.top_k(none, none).count() == 0
 
 
+def test_shards_and_queries_never_pass_the_driver(spark, monkeypatch):
+    monkeypatch.setattr(maxscore, "SHARD_ROWS", 20)
+    monkeypatch.setattr(maxscore, "QUERY_ROWS", 2)
+    monkeypatch.setattr(maxscore, "SHELVES", 4)
+    monkeypatch.setattr(maxscore, "PART_GROUPS", 3)
+    rng = np.random.default_rng(6)
+    rows = [(i, rng.standard_normal(4).tolist()) for i in range(1000)]
+    terms = maxscore.quantised(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), "vec_id", "embedding")
+    found = maxscore.top_k(terms, terms.where("vec % 50 = 0"))
+    assert sorted((r["query_id"], r["rank"], r["vec_id"], r["score"]) for r in found.collect()) == brute_top(rows)
+    assert "Broadcast" not in found._jdf.queryExecution().executedPlan().toString()
+    for low, high in ((-128, 127), (-129, 0), (0, 32768), (-(2**63), 2**63 - 1)):
+        data = np.array([[low, high], [0, low]])
+        assert maxscore.unpacked(maxscore.packed(data), 2).tolist() == data.tolist()
+
+
 def test_weak_terms_are_not_traversed():
     rng = np.random.default_rng(1)
     data = np.concatenate([rng.integers(-256, 256, (4000, 4)), rng.integers(-3, 3, (4000, 60))], axis=1)
