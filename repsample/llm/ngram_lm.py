@@ -1,6 +1,19 @@
-r"""Interpolated modified Kneser-Ney language model, counted in Spark and memory-mapped by workers.
-
-Counting goes in ``PASSES`` passes over the texts.  A pass takes the n-grams whose last context
+r"""Interpolated modified Kneser-Ney language model, counted in Spark.
+
+There are two ways to the same probabilities.  ``fit`` and ``score`` keep the whole model as
+memory-mapped arrays, for texts that come later.  ``fit_and_score`` scores the texts that it also
+learns from, and keeps arrays of pairs and single words only.
+
+``fit_and_score`` sends every token with the words before it to the bucket of the two words that
+precede it.  All that orders of three words or more say about a token lies in that bucket: its
+n-grams, their contexts and the different words before them.  So a bucket counts and scores them
+in memory and no longer n-gram is ever stored.  The texts are read for the words that are frequent
+(between tasks these are small numbers, by rank; other words are listed in each blob), and then
+twice, in ``JOIN_PASSES`` passes each by the class of the preceding word: first for the counts of
+counts, pairs and words, then, with the discounts known, for scores.  Scores go back as one sum for each text of a blob.
+Rows are told apart by id and text hash, so a table may be read in another order each time.
+
+In ``fit``, counting goes in ``PASSES`` passes over the texts.  A pass takes the n-grams whose last context
 word (the last but one) is of its class: what is said of an n-gram, of its suffixes of two words
 or more and of their contexts all comes from n-grams of one class, so the passes are independent
 and only single words are added up over them.  In a pass every task turns its training texts into
@@ -16,7 +29,7 @@ sorted by both; counts take two bits, with larger ones listed by place; a contex
 follower that was seen once takes no room.  Between tasks the words of n-grams are numbers in a
 list of the blob's own different words, where that is shorter.
 
-Scoring: every worker maps the arrays of all orders into memory and looks up the n-grams of a
+Scoring by arrays: every worker maps the arrays of all orders into memory and looks up the n-grams of a
 slice of texts by binary search inside their slots.  Pages are read as they are needed and shared
 by the workers of a machine; where the shared folder is no local path, a worker maps a copy that
 has no name and so goes with the worker.
@@ -42,13 +55,15 @@ import os
 import struct
 import tempfile
 import uuid
-from dataclasses import dataclass
+from collections.abc import Callable, Iterator
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
 from pyarrow import fs
-from pyspark.sql import DataFrame
+from pyspark import TaskContext
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from repsample.llm.shared import arrow_map, kind_of, new_path, written
@@ -56,6 +71,10 @@ from repsample.llm.words import Texts, mix, pair_hash, slices, word_hashes
 
 ORDER = 5
 PASSES = 16
+JOIN_PASSES = 4
+JOIN_BYTES = 4 << 20  # of text for each bucket of fit_and_score
+JOIN_HELD = 1_500_000  # tokens that a task of fit_and_score holds before it sends them
+COMMON = 1 << 19  # words that have a number of their own between tasks of fit_and_score
 BUCKET_BYTES = 16 << 20  # of text for each bucket of a pass, divided by the order
 HELD = 4_000_000  # numbers that a task holds before it sends them, divided by the order
 COUNT_SLICE = 1 << 18  # bytes of text at once: what is worked on stays in the processor cache
@@ -91,9 +110,9 @@ def contexts(token: np.ndarray, doc: np.ndarray, order: int, at: np.ndarray | No
     return np.stack(columns, axis=1)
 
 
-def class_of(word: np.ndarray) -> np.ndarray:
+def class_of(word: np.ndarray, classes: int = PASSES) -> np.ndarray:
     """The pass of the n-grams that have this word before their last."""
-    return (word % np.uint64(PASSES)).astype(np.int64)
+    return (word % np.uint64(classes)).astype(np.int64)
 
 
 def previous(token: np.ndarray, doc: np.ndarray) -> np.ndarray:
@@ -175,15 +194,20 @@ def summed(grams: np.ndarray, facts: list[np.ndarray] | None = None) -> tuple[np
     return key[begin], grams[order[begin]], added
 
 
-def packed_rows(key: np.ndarray, grams: np.ndarray, facts: list[np.ndarray], buckets: int):
+def packed_rows(key: np.ndarray, grams: np.ndarray, facts: list[np.ndarray], buckets: int, coder: Coder | None = None):
     """Record batches (bucket, blob) of rows that are sorted by key.  A blob begins with its
     different words, and its rows hold their numbers; where that is longer, the list is empty
-    and rows hold words."""
+    and rows hold words.  With a coder, blobs are the coder's."""
     cuts = np.searchsorted(bucket_of(key, buckets), np.arange(buckets + 1))
     rows: tuple[list[int], list[bytes]] = ([], [])
     for k in np.flatnonzero(np.diff(cuts)):
         part = slice(cuts[k], cuts[k + 1])
         g, listed = grams[part], np.zeros(0, np.uint64)
+        if coder:
+            number, word = pd.factorize(g.ravel())
+            rows[0].append(int(k))
+            rows[1].append(coder.pack(word, coder.ranks(word), list(number.reshape(g.shape).T), [f[part] for f in facts]))
+            continue
         if g.shape[1] > 1:
             number, word = pd.factorize(g.ravel())
             if 8 * len(word) + 3 * len(number) < 8 * len(number):
@@ -225,6 +249,73 @@ def _mapped(uri: str) -> memoryview | None:
         return memoryview(mmap.mmap(f.fileno(), 0, access=mmap.ACCESS_READ, trackfd=False))
 
 
+def squeezed(arrays: list[np.ndarray]) -> bytes:
+    """Non-negative whole numbers, the low bytes of an array together, then the next ones, compressed."""
+    heads, body = [], []
+    for a in arrays:
+        kind = -(-int(a.max()).bit_length() // 8) if len(a) else 0
+        octets = np.ascontiguousarray(a, "<u8" if kind > 4 else "<u4").view(np.uint8).reshape(len(a), 8 if kind > 4 else 4)
+        heads.append(struct.pack("<BQ", kind, len(a)))
+        body += [octets[:, k].tobytes() for k in range(kind)]
+    return struct.pack("<B", len(arrays)) + b"".join(heads) + pa.compress(b"".join(body), "zstd", asbytes=True)
+
+
+def unsqueezed(blob: bytes) -> list[np.ndarray]:
+    heads = [struct.unpack_from("<BQ", blob, 1 + 9 * k) for k in range(blob[0])]
+    body = np.frombuffer(pa.decompress(memoryview(blob)[1 + 9 * len(heads) :], sum(kind * n for kind, n in heads), "zstd"), np.uint8)
+    out, at = [], 0
+    for kind, n in heads:
+        octets = np.zeros((n, 8 if kind > 4 else 4), np.uint8)
+        for k in range(kind):
+            octets[:, k] = body[at : at + n]
+            at += n
+        out.append(octets.view("<u8" if kind > 4 else "<u4").ravel())
+    return out
+
+
+class Coder:
+    """Words as numbers: frequent words by their rank in the model's list, the others by their place
+    in a list of the blob's own.  Nothing depends on which words are in the model's list but size."""
+
+    now: tuple[str, Coder] | None = None
+
+    def __init__(self, common: np.ndarray) -> None:
+        self.common = common
+        self.order = np.argsort(common)
+        self.sorted = common[self.order]
+
+    @classmethod
+    def of(cls, uri: str) -> Coder:
+        if not cls.now or cls.now[0] != uri:
+            cls.now = (uri, cls(np.frombuffer(_mapped(f"{uri}/common"), np.uint64, offset=8)))
+        return cls.now[1]
+
+    def ranks(self, words: np.ndarray) -> np.ndarray:
+        """Numbers of words, -1 for those that are not in the list."""
+        if not len(self.common):
+            return np.full(len(words), -1)
+        at = np.minimum(np.searchsorted(self.sorted, words), len(self.sorted) - 1)
+        return np.where(self.sorted[at] == words, self.order[at], -1)
+
+    def pack(self, words: np.ndarray, ranks: np.ndarray, columns: list[np.ndarray], facts: list[np.ndarray]) -> bytes:
+        """Columns of places in an array of words, and further numbers; the ranks of rare words are overwritten."""
+        there = np.zeros(len(words), bool)
+        for c in columns:
+            there[c] = True
+        there &= (ranks < 0) | (ranks >= len(self.common))
+        rare = np.flatnonzero(there)
+        ranks[rare] = len(self.common) + np.arange(len(rare))
+        return squeezed([words[rare], *(ranks[c] for c in columns), *facts])
+
+    def unpack(self, blob: bytes, n: int) -> tuple[np.ndarray, list[np.ndarray]]:
+        rare, *arrays = unsqueezed(blob)
+        words = np.concatenate([self.common, rare.astype(np.uint64)]) if len(rare) else self.common
+        grams = np.empty((len(arrays[0]), n), np.uint64)
+        for k in range(n):
+            grams[:, k] = words[arrays[k]]
+        return grams, arrays[n:]
+
+
 BLOCK = 5  # slots share a start in blocks of 2**5
 REST = 24
 
@@ -303,6 +394,7 @@ class Model:
     discounts: tuple[tuple[float, float, float], ...]  # for each order from 1
     bigram_kinds: int  # different bigrams: the total of single words' continuations
     word_kinds: tuple[int, int, int]  # words with one, two, more continuations
+    classes: int = PASSES
 
 
 def discounts(kinds: list[int]) -> tuple[float, float, float]:
@@ -332,13 +424,82 @@ def _by_bucket(batches):
         yield now, held
 
 
+def reducer(n: int, own: int, order: int, uri: str, buckets: int, read: Callable[[bytes, int], tuple[np.ndarray, list[np.ndarray]]] = unpacked):
+    """At order n: add up, write the arrays, and pass on what order n - 1 needs."""
+    top = n == order
+
+    def run(batches):
+        for bucket, blobs in _by_bucket(batches):
+            for x in blobs:  # counts of counts on their way down
+                if x[:1] == b"\xff":
+                    yield pa.record_batch([pa.array([bucket], pa.int32()), pa.array([x], pa.binary())], names=["bucket", "blob"])
+            parts = [read(x, n) for x in blobs if x[:1] != b"\xff"]
+            blobs.clear()
+            if not parts:
+                continue
+            grams = np.concatenate([g for g, _ in parts])
+            facts = [np.concatenate([f[k] for _, f in parts]) for k in range(len(parts[0][1]))]
+            parts.clear()
+            key, grams, facts = summed(grams, facts)
+            told = dict(zip(("seen",) if top else FIELDS, facts, strict=True))
+            here = told["seen"] if top else told["before"]
+            real = np.flatnonzero(here > 0)
+            c, seen = here[real], told["seen"][real]
+            if n == 1:
+                _store(f"{uri}/words-{bucket}", hash_array(key, [told[k] for k in FIELDS], WORDS, buckets))
+            else:
+                if len(real):
+                    _store(f"{uri}/{n}-{own}-{bucket}", hash_array(key[real], [c], COUNTS, buckets))
+                if not top:
+                    # one follower seen once says nothing that its n-gram does not say; a context of start marks only is no n-gram
+                    wide = np.flatnonzero((told["total"] > 1) | ((told["total"] == 1) & (grams[:, -1] == START)))
+                    if len(wide):
+                        _store(f"{uri}/context-{n}-{own}-{bucket}", hash_array(key[wide], followers(*(told[k][wide] for k in FIELDS[2:])), FOLLOWERS, buckets))
+            counts = [n, len(real), int((told["seen"] > 0).sum()), int(seen.sum()), *(int((c == k).sum()) for k in (1, 2, 3, 4))]
+            yield pa.record_batch([pa.array([bucket], pa.int32()), pa.array([b"\xff" + np.array(counts, np.int64).tobytes()], pa.binary())], names=["bucket", "blob"])
+            if n == 1:
+                continue
+            # as suffixes and as contexts, added up at once: most shorter grams repeat
+            m = len(real)
+            rest = grams[real]
+            none, one = np.zeros(m, np.int8), np.ones(m, np.int8)
+            facts = [(one, none), (seen, none), (none, c), (none, c == 1), (none, c == 2), (none, c > 2)]
+            yield from packed_rows(*summed(np.concatenate([rest[:, 1:], rest[:, :-1]]), [np.concatenate(x) for x in facts]), buckets)
+
+    return run
+
+
+BLOBS = "bucket int, blob binary"
+
+
+def by_bucket(rows: DataFrame, buckets: int) -> DataFrame:
+    return rows.repartition(buckets, "bucket").sortWithinPartitions("bucket")
+
+
+def counted(words: DataFrame, order: int, uri: str, buckets: int, classes: int = PASSES) -> Model:
+    """Single words added up over all passes, and the model."""
+    told = written(by_bucket(words, buckets).mapInArrow(reducer(1, 0, order, uri, buckets), BLOBS), "language-model-counts")
+    names = ("n", "kinds", "seen_kinds", "seen", "one", "two", "three", "four")
+
+    def unpack_counts(batches):
+        for b in batches:
+            rows = np.array([np.frombuffer(x[1:], np.int64) for x in b.column(1).to_pylist()], np.int64).reshape(-1, len(names))
+            yield pa.record_batch([pa.array(rows[:, k]) for k in range(len(names))], names=list(names))
+
+    # a row for each order
+    stats = {r["n"]: r for r in told.mapInArrow(unpack_counts, ", ".join(f"{x} bigint" for x in names)).groupBy("n").agg(*(F.sum(x).alias(x) for x in names[1:])).collect()}
+    counts = [[stats[n][x] if n in stats else 0 for x in names[4:]] for n in range(1, order + 1)]
+    of = lambda n, x: stats[n][x] if n in stats else 0
+    kinds = (counts[0][0], counts[0][1], of(1, "kinds") - counts[0][0] - counts[0][1])
+    return Model(uri, order, buckets, of(1, "seen_kinds"), of(1, "seen"), tuple(discounts(c) for c in counts), of(2, "kinds"), kinds, classes)
+
+
 def fit(df: DataFrame, text_col: str, order: int = ORDER) -> Model:
     """The model of all texts of df, of order 2 or more."""
     uri = new_path(df.sparkSession, "language-model")
     size = df.select(F.sum(F.octet_length(text_col))).first()[0] or 0
     buckets = max(1, -(-size * order // (BUCKET_BYTES * PASSES)))
     texts = df.select(text_col)
-    schema = "bucket int, blob binary"
 
     def count(own: int):
         def run(batches):
@@ -362,74 +523,14 @@ def fit(df: DataFrame, text_col: str, order: int = ORDER) -> Model:
 
         return run
 
-    def reduce(n: int, own: int):
-        """At order n: add up, write the arrays, and pass on what order n - 1 needs."""
-        top = n == order
-
-        def run(batches):
-            for bucket, blobs in _by_bucket(batches):
-                for x in blobs:  # counts of counts on their way down
-                    if x[:1] == b"\xff":
-                        yield pa.record_batch([pa.array([bucket], pa.int32()), pa.array([x], pa.binary())], names=["bucket", "blob"])
-                parts = [unpacked(x, n) for x in blobs if x[:1] != b"\xff"]
-                blobs.clear()
-                if not parts:
-                    continue
-                grams = np.concatenate([g for g, _ in parts])
-                facts = [np.concatenate([f[k] for _, f in parts]) for k in range(len(parts[0][1]))]
-                parts.clear()
-                key, grams, facts = summed(grams, facts)
-                told = dict(zip(("seen",) if top else FIELDS, facts, strict=True))
-                here = told["seen"] if top else told["before"]
-                real = np.flatnonzero(here > 0)
-                c, seen = here[real], told["seen"][real]
-                if n == 1:
-                    _store(f"{uri}/words-{bucket}", hash_array(key, [told[k] for k in FIELDS], WORDS, buckets))
-                else:
-                    if len(real):
-                        _store(f"{uri}/{n}-{own}-{bucket}", hash_array(key[real], [c], COUNTS, buckets))
-                    if not top:
-                        # one follower seen once says nothing that its n-gram does not say; a context of start marks only is no n-gram
-                        wide = np.flatnonzero((told["total"] > 1) | ((told["total"] == 1) & (grams[:, -1] == START)))
-                        if len(wide):
-                            _store(f"{uri}/context-{n}-{own}-{bucket}", hash_array(key[wide], followers(*(told[k][wide] for k in FIELDS[2:])), FOLLOWERS, buckets))
-                counts = [n, len(real), int((told["seen"] > 0).sum()), int(seen.sum()), *(int((c == k).sum()) for k in (1, 2, 3, 4))]
-                yield pa.record_batch([pa.array([bucket], pa.int32()), pa.array([b"\xff" + np.array(counts, np.int64).tobytes()], pa.binary())], names=["bucket", "blob"])
-                if n == 1:
-                    continue
-                # as suffixes and as contexts, added up at once: most shorter grams repeat
-                m = len(real)
-                rest = grams[real]
-                none, one = np.zeros(m, np.int8), np.ones(m, np.int8)
-                facts = [(one, none), (seen, none), (none, c), (none, c == 1), (none, c == 2), (none, c > 2)]
-                yield from packed_rows(*summed(np.concatenate([rest[:, 1:], rest[:, :-1]]), [np.concatenate(x) for x in facts]), buckets)
-
-        return run
-
-    def by_bucket(rows: DataFrame) -> DataFrame:
-        return rows.repartition(buckets, "bucket").sortWithinPartitions("bucket")
-
     words = None
     for own in range(PASSES):
-        rows = texts.mapInArrow(count(own), schema)
+        rows = texts.mapInArrow(count(own), BLOBS)
         for n in range(order, 1, -1):
-            rows = by_bucket(rows).mapInArrow(reduce(n, own), schema)
+            rows = by_bucket(rows, buckets).mapInArrow(reducer(n, own, order, uri, buckets), BLOBS)
         rows = written(rows, "language-model-words")
         words = rows if words is None else words.unionByName(rows)
-    told = written(by_bucket(words).mapInArrow(reduce(1, 0), schema), "language-model-counts")
-    names = ("n", "kinds", "seen_kinds", "seen", "one", "two", "three", "four")
-
-    def unpack_counts(batches):
-        for b in batches:
-            rows = np.array([np.frombuffer(x[1:], np.int64) for x in b.column(1).to_pylist()], np.int64).reshape(-1, len(names))
-            yield pa.record_batch([pa.array(rows[:, k]) for k in range(len(names))], names=list(names))
-
-    # a row for each order
-    stats = {r["n"]: r for r in told.mapInArrow(unpack_counts, ", ".join(f"{x} bigint" for x in names)).groupBy("n").agg(*(F.sum(x).alias(x) for x in names[1:])).collect()}
-    counts = [[stats[n][x] if n in stats else 0 for x in names[4:]] for n in range(1, order + 1)]
-    of = lambda n, x: stats[n][x] if n in stats else 0
-    kinds = (counts[0][0], counts[0][1], of(1, "kinds") - counts[0][0] - counts[0][1])
-    return Model(uri, order, buckets, of(1, "seen_kinds"), of(1, "seen"), tuple(discounts(c) for c in counts), of(2, "kinds"), kinds)
+    return counted(words, order, uri, buckets)
 
 
 class Mapped:
@@ -463,7 +564,7 @@ class Mapped:
             return out
         place = bucket_of(key, self.model.buckets)
         place = place if own is None else own * self.model.buckets + place
-        order = np.argsort(place.astype(np.uint16) if self.model.buckets * PASSES <= 1 << 16 else place, kind="stable")
+        order = np.argsort(place.astype(np.uint16) if self.model.buckets * self.model.classes <= 1 << 16 else place, kind="stable")
         cuts = np.flatnonzero(np.diff(place[order], prepend=-1))
         for a, b in zip(cuts, np.append(cuts[1:], len(order)), strict=True):
             at = order[a:b]
@@ -477,7 +578,7 @@ class Mapped:
 
     def seen(self, n: int, grams: np.ndarray) -> np.ndarray:
         """The counts of n-grams of two words or more."""
-        return self.find(f"{n}", class_of(grams[:, -2]), keys(grams), COUNTS)[0]
+        return self.find(f"{n}", class_of(grams[:, -2], self.model.classes), keys(grams), COUNTS)[0]
 
     def probabilities(self, grams: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """For each row of words the probability of its last word and how often that word was seen."""
@@ -502,7 +603,7 @@ class Mapped:
             if n == 2:
                 t, ones, twos, more = (facts[x][inverse[first, 0]] for x in FIELDS[2:])
             else:
-                ones, twos, more, extra = self.find(f"context-{n - 1}", class_of(mine[:, -2]), keys(mine[:, :-1]), FOLLOWERS)
+                ones, twos, more, extra = self.find(f"context-{n - 1}", class_of(mine[:, -2], m.classes), keys(mine[:, :-1]), FOLLOWERS)
                 t = ones + 2 * twos + 3 * more + extra
                 # contexts without an entry have one follower that was seen once, if they were seen at all
                 bare = np.flatnonzero(t == 0)
@@ -532,3 +633,268 @@ def score(df: DataFrame, id_col: str, text_col: str, model: Model) -> DataFrame:
         return pa.record_batch([b.column(0), *(pa.array(np.concatenate(x)) for x in zip(*found, strict=True))], names=[id_col, "n_tokens", "n_known", "base_score", "score"])
 
     return arrow_map(df.select(id_col, text_col), run, f"`{id_col}` {kind_of(df, id_col)}, n_tokens bigint, n_known bigint, base_score double, score double")
+
+
+# ---- learning and scoring the same texts
+
+
+def padded(t: Texts, order: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The tokens of each text after order - 1 start marks, all in one row, how many there are of
+    each text, start marks among them, and a hash of each text."""
+    begins, ends, doc = t.words()
+    prefix = t.prefix_hash(lower=True)
+    sizes = np.bincount(doc, minlength=len(t)) + order
+    out = np.full(int(sizes.sum()), START, np.uint64)
+    out[np.arange(len(begins)) + doc * order + order - 1] = t.span_hash(prefix, begins, ends)
+    out[np.cumsum(sizes) - 1] = END
+    return out, sizes, t.span_hash(prefix, t.offsets[:-1], t.offsets[1:])
+
+
+def asked_rows(coder: Coder, words: np.ndarray, number: np.ndarray, at: np.ndarray, order: int, buckets: int, facts: Callable[[np.ndarray], list[np.ndarray]]) -> Iterator[tuple[int, bytes]]:
+    """(bucket, blob) of the n-grams that end at some places of a row of words, with facts of the places."""
+    bucket = bucket_of(pair_hash(words[number[at - 2]], words[number[at - 1]]), buckets)
+    at = at[np.argsort(bucket.astype(np.uint16) if buckets <= 1 << 16 else bucket, kind="stable")]
+    ends = np.cumsum(np.bincount(bucket, minlength=buckets))
+    ranks = coder.ranks(words)
+    for k in np.flatnonzero(np.diff(ends, prepend=0)):
+        mine = at[ends[k - 1] if k else 0 : ends[k]]
+        yield int(k), coder.pack(words, ranks, [number[mine - back] for back in range(order - 1, -1, -1)], facts(mine))
+
+
+def merged(key: np.ndarray, values: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
+    """For each different key a place of it, for each key its number, and the sums of values."""
+    order, key = ranked(key)
+    begin = runs_of(key)
+    back = np.empty(len(order), np.int64)
+    back[order] = np.repeat(np.arange(len(begin)), np.diff(np.append(begin, len(order))))
+    return order[begin], back, [np.add.reduceat(v[order], begin, dtype=np.int64) for v in values]
+
+
+@dataclass
+class Level:
+    """The different n-grams of a bucket: their words, the number of each row of the next higher order
+    among them, their counts and occurrences, and a hash of the context."""
+
+    grams: np.ndarray
+    back: np.ndarray
+    count: np.ndarray
+    seen: np.ndarray
+    context: np.ndarray
+
+
+def levels(grams: np.ndarray, seen: np.ndarray) -> dict[int, Level]:
+    """What a bucket's rows of words say about orders of three and more, from the highest on;
+    rows were seen so often."""
+    out, count = {}, seen
+    for n in range(grams.shape[1], 2, -1):
+        context = grams[:, -2]
+        for k in range(3, n + 1):
+            context = pair_hash(context, grams[:, -k])
+        first, back, (count, seen) = merged(pair_hash(context, grams[:, -1]), [count, seen])
+        out[n] = Level(grams[first], back, count, seen, context[first])
+        grams, count = out[n].grams, count > 0
+    return out
+
+
+def joint_probabilities(grams: np.ndarray, seen: np.ndarray, model: Model, mapped: Mapped) -> np.ndarray:
+    """The probability of each row's last word; pairs and single words come from the mapped arrays."""
+    found = levels(grams, seen)
+    p = mapped.probabilities(found[3].grams[:, -2:])[0]
+    for n in range(3, model.order + 1):
+        if n > 3:
+            p = p[found[n - 1].back]
+        c = found[n].count
+        _, back, (total, ones, twos, more) = merged(found[n].context, [c, c == 1, c == 2, c > 2])
+        a, b, e = model.discounts[n - 1]
+        rest, total = (a * ones + b * twos + e * more)[back], total[back]
+        less = np.maximum(c - np.array([0.0, a, b, e])[np.minimum(c, 3)], 0)
+        p = np.where(total > 0, (less + rest * p) / np.maximum(total, 1), p)
+    return p[found[model.order].back]
+
+
+def fit_and_score(df: DataFrame, id_col: str, text_col: str, train: Column, order: int = ORDER) -> tuple[DataFrame, Model]:
+    """As score after fit on the rows where train is true, for order 3 or more; the model's
+    arrays hold pairs and single words only."""
+    uri = new_path(df.sparkSession, "language-model")
+    size = df.select(F.sum(F.octet_length(text_col))).first()[0] or 0
+    buckets, classes, most = max(1, -(-size // (JOIN_BYTES * JOIN_PASSES))), JOIN_PASSES, JOIN_HELD
+    rows = df.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.coalesce(train, F.lit(False)).alias("train"))
+
+    def held(batches, columns: tuple[int, ...]):
+        """(columns, tokens, sizes, hashes) of many texts."""
+        parts, n = [], 0
+        for b in batches:
+            for t in slices(b.column(1), COUNT_SLICE):
+                parts.append(([b.column(k).slice(t.first, len(t)) for k in columns], *padded(t, order)))
+                n += len(parts[-1][1])
+                if n >= most:
+                    yield [pa.concat_arrays(x) for x in zip(*(p[0] for p in parts), strict=True)], *(np.concatenate([p[k] for p in parts]) for k in (1, 2, 3))
+                    parts, n = [], 0
+        if parts:
+            yield [pa.concat_arrays(x) for x in zip(*(p[0] for p in parts), strict=True)], *(np.concatenate([p[k] for p in parts]) for k in (1, 2, 3))
+
+    def places(token: np.ndarray, sizes: np.ndarray, own: int) -> np.ndarray:
+        """Where the tokens of a class are."""
+        real = np.ones(len(token), bool)
+        begin = np.cumsum(sizes) - sizes
+        for k in range(order - 1):
+            real[begin + k] = False
+        real[1:] &= class_of(token[:-1], classes) == own
+        return np.flatnonzero(real)
+
+    def numbered(token: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        number, words = pd.factorize(token)
+        return number.astype(np.int32), words
+
+    def frequent(batches):
+        for _, token, _, _ in held(batches, ()):
+            number, words = pd.factorize(token)
+            n = np.bincount(number, minlength=len(words))
+            often = np.flatnonzero(n > 3)
+            yield pa.record_batch([pa.array(words[often].view(np.int64)), pa.array(n[often])], names=["word", "n"])
+
+    common = rows.mapInArrow(frequent, "word bigint, n bigint").groupBy("word").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "word").limit(COMMON).select("word").toPandas()["word"]
+    _store(f"{uri}/common", struct.pack("<Q", len(common)) + common.to_numpy(np.int64).tobytes())
+
+    def count(own: int):
+        def run(batches):
+            for _, token, sizes, _ in held(batches, ()):
+                at = places(token, sizes, own)
+                number, words = numbered(token)
+                for bucket, blob in asked_rows(Coder.of(uri), words, number, at, order, buckets, lambda mine: []):
+                    yield pa.record_batch([pa.array([bucket], pa.int32()), pa.array([blob], pa.binary())], names=["bucket", "blob"])
+
+        return run
+
+    def read(blob: bytes, n: int) -> tuple[np.ndarray, list[np.ndarray]]:
+        return Coder.of(uri).unpack(blob, n)
+
+    def reduce(batches):
+        for bucket, blobs in _by_bucket(batches):
+            grams = np.concatenate([read(x, order)[0] for x in blobs])
+            blobs.clear()
+            found = levels(grams, np.ones(len(grams), np.int64))
+            for n, x in found.items():
+                counts = [n, len(x.count), len(x.count), int(x.seen.sum()), *(int((x.count == k).sum()) for k in (1, 2, 3, 4))]
+                yield pa.record_batch([pa.array([bucket], pa.int32()), pa.array([b"\xff" + np.array(counts, np.int64).tobytes()], pa.binary())], names=["bucket", "blob"])
+            one, none = np.ones(len(found[3].seen), np.int8), np.zeros(len(found[3].seen), np.int8)
+            yield from packed_rows(*summed(found[3].grams[:, -2:], [one, found[3].seen, none, none, none, none]), buckets, Coder.of(uri))
+
+    words = None
+    for own in range(classes):
+        pairs = by_bucket(rows.where("train").mapInArrow(count(own), BLOBS), buckets).mapInArrow(reduce, BLOBS)
+        told = written(by_bucket(pairs, buckets).mapInArrow(reducer(2, own, order, uri, buckets, read), BLOBS), "language-model-words")
+        words = told if words is None else words.unionByName(told)
+    model = counted(words, order, uri, buckets, classes)
+    short = replace(model, order=2)
+    sent = "bucket int, part bigint, of_texts boolean, blob binary"
+    names = sent.replace(" int", "").replace(" bigint", "").replace(" boolean", "").replace(" binary", "").split(", ")
+
+    def row(bucket: int, part: int, of_texts: bool, blob: bytes) -> pa.RecordBatch:
+        return pa.record_batch([pa.array([bucket], pa.int32()), pa.array([part], pa.int64()), pa.array([of_texts]), pa.array([blob], pa.binary())], names=names)
+
+    def ask(own: int):
+        """A blob of n-grams for each bucket, and one of the texts that they are from."""
+
+        def run(batches):
+            part = TaskContext.get().partitionId() << 32
+            for (ids, learn), token, sizes, text in held(batches, (0, 2)):
+                at = places(token, sizes, own)
+                doc = np.repeat(np.arange(len(sizes), dtype=np.int32), sizes)
+                number, words = numbered(token)
+                sign = np.bitwise_xor.reduce(mix(text + np.arange(len(text), dtype=np.uint64)), keepdims=True)
+                asked = np.bincount(doc[at], minlength=len(sizes))
+                facts = [sizes - order + 1, *(np.zeros(len(sizes), k) for k in (np.int64, np.float64))]
+                if own == 0:  # the base needs no n-grams, so one pass is enough
+                    seen = Mapped.of(short).find("words", None, words, WORDS)[FIELDS.index("seen")]
+                    base = np.log10((seen + 0.1) / (model.tokens + 0.1 * (model.words + 1)))
+                    begin = np.cumsum(sizes) - sizes
+                    real = np.ones(len(token), bool)
+                    for k in range(order - 1):
+                        real[begin + k] = False
+                    facts[1:] = (np.add.reduceat(np.where(real, x[number], 0), begin) for x in ((seen > 0).astype(np.int64), base))
+                told = pa.record_batch([ids, *(pa.array(x) for x in (text.view(np.int64), *facts, asked, np.full(len(sizes), sign[0])))], names=["id", "text", "n_tokens", "n_known", "base_score", "asked", "sign"])
+                sink = pa.BufferOutputStream()
+                with pa.ipc.new_stream(sink, told.schema) as out:
+                    out.write_batch(told)
+                yield row(part % buckets, part, True, sink.getvalue().to_pybytes())
+                learn = learn.to_numpy(zero_copy_only=False).astype(np.uint8)
+
+                def of_texts(mine: np.ndarray) -> list[np.ndarray]:
+                    of = doc[mine]
+                    return [np.diff(of, prepend=0), learn[of[runs_of(of)]], sign]
+
+                for bucket, blob in asked_rows(Coder.of(uri), words, number, at, order, buckets, of_texts):
+                    yield row(bucket, part, False, blob)
+                part += 1
+
+        return run
+
+    def answer(batches):
+        """For each blob the sum of log10 probabilities of each text."""
+
+        def answered(grams, seen, back):
+            p = np.log10(joint_probabilities(np.concatenate(grams), np.concatenate(seen), model, Mapped.of(short)))
+            begin = 0
+            for part, runs, docs, n, sign in back:
+                yield row(0, part, False, pack([docs, np.diff(np.append(runs, n)), sign, np.add.reduceat(p[begin : begin + n], runs).view(np.uint64)]))
+                begin += n
+
+        now, held_back = None, ([], [], [])
+        for b in batches:
+            for bucket, part, of_texts, blob in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                if bucket != now:
+                    if held_back[0]:
+                        yield from answered(*held_back)
+                    now, held_back = bucket, ([], [], [])
+                if of_texts:
+                    yield row(0, part, True, blob)
+                    continue
+                grams, (doc, learn, sign) = read(blob, order)
+                doc = np.cumsum(doc, dtype=np.int64)
+                runs = runs_of(doc)
+                held_back[0].append(grams)
+                held_back[1].append(np.repeat(learn, np.diff(np.append(runs, len(doc)))).astype(np.int64))
+                held_back[2].append((part, runs, doc[runs], len(doc), sign))
+        if held_back[0]:
+            yield from answered(*held_back)
+
+    def gather(batches):
+        """The texts of a part with their sums."""
+        now, texts, blobs = None, None, []
+
+        def whole():
+            score, got = np.zeros(texts.num_rows), np.zeros(texts.num_rows, np.int64)
+            for blob in blobs:
+                docs, n, sign, sums = unpack(blob)
+                if sign[0] != texts.column("sign")[0].as_py():
+                    raise RuntimeError("a part of the table was read again in another order")
+                score[docs] += sums.astype(np.uint64).view(np.float64)
+                got[docs] += n
+            if (got != texts.column("asked").to_numpy()).any():
+                raise RuntimeError("a part of the table was read again in another order")
+            return pa.record_batch([*(texts.column(k) for k in range(5)), pa.array(score)], names=["id", "text", "n_tokens", "n_known", "base_score", "score"])
+
+        for b in batches:
+            for part, of_texts, blob in zip(*(b.column(k).to_pylist() for k in (1, 2, 3)), strict=True):
+                if part != now:
+                    if texts is not None:
+                        yield whole()
+                    now, texts, blobs = part, None, []
+                if of_texts:
+                    texts = pa.ipc.open_stream(blob).read_next_batch()
+                else:
+                    blobs.append(blob)
+        if texts is not None:
+            yield whole()
+
+    scores = None
+    for own in range(classes):
+        asked = rows.mapInArrow(ask(own), sent).repartition(buckets, "bucket").sortWithinPartitions("bucket")
+        told = asked.mapInArrow(answer, sent).repartition(buckets, "part").sortWithinPartitions("part")
+        told = written(told.mapInArrow(gather, f"id {kind_of(rows, 'id')}, text bigint, n_tokens bigint, n_known bigint, base_score double, score double"), "language-model-scores")
+        scores = told if scores is None else scores.unionByName(told)
+    # each row has come once in each pass; equal ids with equal texts are one group
+    one = scores.groupBy("id", "text").agg((F.count("*") / classes).cast("int").alias("copies"), F.max("n_tokens").alias("n_tokens"), F.max("n_known").alias("n_known"), F.sum("base_score").alias("base_score"), F.sum("score").alias("score"))
+    one = one.withColumn("copy", F.explode(F.array_repeat(F.lit(0), F.col("copies"))))
+    return one.select(F.col("id").alias(id_col), "n_tokens", "n_known", *((F.col(x) / F.col("copies")).alias(x) for x in ("base_score", "score"))), model

@@ -409,6 +409,50 @@ def test_model_edges(odd, nothing):
     assert ngram_lm.score(nothing, "doc_id", "text", ngram_lm.fit(odd, "text")).count() == 0
 
 
+@pytest.mark.parametrize("order, size, held", [(3, 6 << 20, 4_000_000), (4, 20_000, 3_000), (5, 5_000, 20_000)])
+def test_texts_scored_where_they_are_learnt_equal_brute_force(odd, documents, monkeypatch, order, size, held):
+    monkeypatch.setattr(ngram_lm, "JOIN_BYTES", size)
+    monkeypatch.setattr(ngram_lm, "JOIN_HELD", held)
+    rows = documents.select("doc_id", "text").unionByName(odd.select("doc_id", "text"))
+    learnt = rows.where("doc_id % 3 <> 0")
+    score, _, raw = brute_model([tuple(r) for r in learnt.collect()], order)
+    out, model = ngram_lm.fit_and_score(rows, "doc_id", "text", F.col("doc_id") % 3 != 0, order)
+    assert (model.words, model.tokens) == (len(raw), sum(raw.values())) and (model.buckets > 1) == (size < 1 << 20)
+    want = sorted(((r["doc_id"] is None, r["doc_id"], *score(r["text"])) for r in rows.collect()), key=lambda x: (x[0], x[1] or 0, x[5]))
+    got = sorted(((r["doc_id"] is None, *r) for r in out.collect()), key=lambda x: (x[0], x[1] or 0, x[5]))
+    assert [x[:4] for x in got] == [x[:4] for x in want]
+    for k in (4, 5):
+        assert [x[k] for x in got] == pytest.approx([x[k] for x in want], rel=1e-9)
+
+
+def test_joint_scores_of_edges(odd, nothing):
+    out, model = ngram_lm.fit_and_score(odd, "doc_id", "text", F.lit(None).cast("boolean"))
+    rows = out.collect()
+    assert (model.words, model.tokens) == (0, 0)
+    assert len(rows) == len(TEXTS) and all(r["n_known"] == 0 and math.isfinite(r["score"]) for r in rows)
+    assert ngram_lm.fit_and_score(nothing, "doc_id", "text", F.lit(True))[0].count() == 0
+
+
+def test_query_keeps_no_longer_n_gram_on_disk(spark, tiny, tmp_path, monkeypatch):
+    from repsample.llm import shared
+
+    monkeypatch.setattr(shared, "shared_dir", lambda spark: f"file://{tmp_path}")
+    assert queries()["op1_lm_scoring"](spark, tiny).count() > 0
+    (model,) = (d for d in tmp_path.iterdir() if d.name.startswith("language-model-") and any(x.name.startswith("words-") for x in d.iterdir()))
+    assert {x.name.split("-")[0] for x in model.iterdir() if not x.name.startswith(".")} == {"words", "2", "common"}
+
+
+@pytest.mark.parametrize("common", [0, 3, 100])
+def test_coded_words_come_back(common):
+    words = ngram_lm.mix(np.arange(50, dtype=np.uint64))
+    coder = ngram_lm.Coder(ngram_lm.mix(np.arange(20, 20 + common, dtype=np.uint64)))
+    columns, ranks = [np.array([0, 49, 21, 21]), np.array([20, 0, 3, 49])], coder.ranks(words)
+    for fact in ([0, 255, 256, 1 << 24], [0, 0, 0, 0], [1 << 63, 5, 1 << 32, 7]):
+        grams, (got,) = coder.unpack(coder.pack(words, ranks, columns, [np.array(fact, np.uint64)]), 2)
+        assert (grams == np.stack([words[c] for c in columns], axis=1)).all() and got.tolist() == fact
+    assert [x.tolist() for x in ngram_lm.unsqueezed(ngram_lm.squeezed([np.zeros(0, np.int64)]))] == [[]]
+
+
 def test_query_scores_with_four_words_of_context(spark, tiny, documents):
     got = {r["doc_id"]: r for r in queries()["op1_lm_scoring"](spark, tiny).collect()}
     texts = [tuple(r) for r in documents.select("doc_id", "text").collect()]
