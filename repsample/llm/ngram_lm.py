@@ -71,7 +71,7 @@ from repsample.llm.words import Texts, mix, pair_hash, slices, word_hashes
 
 ORDER = 5
 PASSES = 16
-JOIN_PASSES = 4
+JOIN_PASSES = 2
 JOIN_BYTES = 4 << 20  # of text for each bucket of fit_and_score
 JOIN_HELD = 1_500_000  # tokens that a task of fit_and_score holds before it sends them
 COMMON = 1 << 19  # words that have a number of their own between tasks of fit_and_score
@@ -310,7 +310,7 @@ class Coder:
     def unpack(self, blob: bytes, n: int) -> tuple[np.ndarray, list[np.ndarray]]:
         rare, *arrays = unsqueezed(blob)
         words = np.concatenate([self.common, rare.astype(np.uint64)]) if len(rare) else self.common
-        grams = np.empty((len(arrays[0]), n), np.uint64)
+        grams = np.empty((len(arrays[0]), n), np.uint64, order="F")
         for k in range(n):
             grams[:, k] = words[arrays[k]]
         return grams, arrays[n:]
@@ -672,10 +672,10 @@ def merged(key: np.ndarray, values: list[np.ndarray]) -> tuple[np.ndarray, np.nd
 
 @dataclass
 class Level:
-    """The different n-grams of a bucket: their words, the number of each row of the next higher order
-    among them, their counts and occurrences, and a hash of the context."""
+    """The different n-grams of a bucket: a row of each, the number of each n-gram of the next higher
+    order (at the highest, of each row) among them, their counts and occurrences, and a hash of the context."""
 
-    grams: np.ndarray
+    row: np.ndarray
     back: np.ndarray
     count: np.ndarray
     seen: np.ndarray
@@ -685,21 +685,24 @@ class Level:
 def levels(grams: np.ndarray, seen: np.ndarray) -> dict[int, Level]:
     """What a bucket's rows of words say about orders of three and more, from the highest on;
     rows were seen so often."""
-    out, count = {}, seen
-    for n in range(grams.shape[1], 2, -1):
-        context = grams[:, -2]
-        for k in range(3, n + 1):
-            context = pair_hash(context, grams[:, -k])
-        first, back, (count, seen) = merged(pair_hash(context, grams[:, -1]), [count, seen])
-        out[n] = Level(grams[first], back, count, seen, context[first])
-        grams, count = out[n].grams, count > 0
+    order, last = grams.shape[1], grams[:, -1]
+    context = {2: grams[:, -2]}
+    for n in range(3, order + 1):
+        context[n] = pair_hash(context[n - 1], grams[:, -n])
+    out, count, row = {}, seen, slice(None)
+    for n in range(order, 2, -1):
+        here = context.pop(n)[row]
+        first, back, (count, seen) = merged(pair_hash(here, last[row]), [count, seen])
+        row = first if n == order else row[first]
+        out[n] = Level(row, back, count, seen, here[first])
+        count = count > 0
     return out
 
 
 def joint_probabilities(grams: np.ndarray, seen: np.ndarray, model: Model, mapped: Mapped) -> np.ndarray:
     """The probability of each row's last word; pairs and single words come from the mapped arrays."""
     found = levels(grams, seen)
-    p = mapped.probabilities(found[3].grams[:, -2:])[0]
+    p = mapped.probabilities(grams[found[3].row, -2:])[0]
     for n in range(3, model.order + 1):
         if n > 3:
             p = p[found[n - 1].back]
@@ -778,7 +781,7 @@ def fit_and_score(df: DataFrame, id_col: str, text_col: str, train: Column, orde
                 counts = [n, len(x.count), len(x.count), int(x.seen.sum()), *(int((x.count == k).sum()) for k in (1, 2, 3, 4))]
                 yield pa.record_batch([pa.array([bucket], pa.int32()), pa.array([b"\xff" + np.array(counts, np.int64).tobytes()], pa.binary())], names=["bucket", "blob"])
             one, none = np.ones(len(found[3].seen), np.int8), np.zeros(len(found[3].seen), np.int8)
-            yield from packed_rows(*summed(found[3].grams[:, -2:], [one, found[3].seen, none, none, none, none]), buckets, Coder.of(uri))
+            yield from packed_rows(*summed(grams[found[3].row, -2:], [one, found[3].seen, none, none, none, none]), buckets, Coder.of(uri))
 
     words = None
     for own in range(classes):
