@@ -7,7 +7,7 @@ learns from, and keeps arrays of pairs and single words only.
 ``fit_and_score`` sends every token with the words before it to the bucket of the two words that
 precede it.  All that orders of three words or more say about a token lies in that bucket: its
 n-grams, their contexts and the different words before them.  So a bucket counts and scores them
-in memory and no longer n-gram is ever stored.  The texts are read for the words that are frequent
+in memory and no longer n-gram is ever stored; a context that stands in one row is not sorted.  The texts are read for the words that are frequent
 (between tasks these are small numbers, by rank; other words are listed in each blob), and then
 twice, in ``JOIN_PASSES`` passes each by the class of the preceding word: first for the counts of
 counts, pairs and words, then, with the discounts known, for scores.  Scores go back as one sum for each text of a blob.
@@ -67,7 +67,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from repsample.llm.shared import arrow_map, kind_of, new_path, written
-from repsample.llm.words import Texts, mix, pair_hash, slices, word_hashes
+from repsample.llm.words import SEPARATOR, Texts, mix, pair_hash, slices, word_hashes
 
 ORDER = 5
 PASSES = 16
@@ -194,20 +194,15 @@ def summed(grams: np.ndarray, facts: list[np.ndarray] | None = None) -> tuple[np
     return key[begin], grams[order[begin]], added
 
 
-def packed_rows(key: np.ndarray, grams: np.ndarray, facts: list[np.ndarray], buckets: int, coder: Coder | None = None):
+def packed_rows(key: np.ndarray, grams: np.ndarray, facts: list[np.ndarray], buckets: int):
     """Record batches (bucket, blob) of rows that are sorted by key.  A blob begins with its
     different words, and its rows hold their numbers; where that is longer, the list is empty
-    and rows hold words.  With a coder, blobs are the coder's."""
+    and rows hold words."""
     cuts = np.searchsorted(bucket_of(key, buckets), np.arange(buckets + 1))
     rows: tuple[list[int], list[bytes]] = ([], [])
     for k in np.flatnonzero(np.diff(cuts)):
         part = slice(cuts[k], cuts[k + 1])
         g, listed = grams[part], np.zeros(0, np.uint64)
-        if coder:
-            number, word = pd.factorize(g.ravel())
-            rows[0].append(int(k))
-            rows[1].append(coder.pack(word, coder.ranks(word), list(number.reshape(g.shape).T), [f[part] for f in facts]))
-            continue
         if g.shape[1] > 1:
             number, word = pd.factorize(g.ravel())
             if 8 * len(word) + 3 * len(number) < 8 * len(number):
@@ -254,9 +249,8 @@ def squeezed(arrays: list[np.ndarray]) -> bytes:
     heads, body = [], []
     for a in arrays:
         kind = -(-int(a.max()).bit_length() // 8) if len(a) else 0
-        octets = np.ascontiguousarray(a, "<u8" if kind > 4 else "<u4").view(np.uint8).reshape(len(a), 8 if kind > 4 else 4)
         heads.append(struct.pack("<BQ", kind, len(a)))
-        body += [octets[:, k].tobytes() for k in range(kind)]
+        body += [(a >> a.dtype.type(8 * k) if k else a).astype(np.uint8).tobytes() for k in range(kind)]
     return struct.pack("<B", len(arrays)) + b"".join(heads) + pa.compress(b"".join(body), "zstd", asbytes=True)
 
 
@@ -283,6 +277,10 @@ class Coder:
         self.common = common
         self.order = np.argsort(common)
         self.sorted = common[self.order]
+        # a place for each hash of leading bits, the most frequent word's where several meet
+        self.shift = np.uint64(64 - min(21, max(4, len(common).bit_length() + 2)))
+        self.table = np.zeros(1 << int(64 - self.shift), np.int32)
+        self.table[(common[::-1] >> self.shift).astype(np.int64)] = np.arange(len(common), dtype=np.int32)[::-1]
 
     @classmethod
     def of(cls, uri: str) -> Coder:
@@ -297,15 +295,48 @@ class Coder:
         at = np.minimum(np.searchsorted(self.sorted, words), len(self.sorted) - 1)
         return np.where(self.sorted[at] == words, self.order[at], -1)
 
+    def numbers(self, token: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The number of each token, and the rare words that the numbers beyond the list stand for."""
+        if len(self.common):
+            number = self.table[(token >> self.shift).astype(np.int64)]
+            left = np.flatnonzero(self.common[number] != token)
+        else:
+            number, left = np.zeros(len(token), np.int32), np.arange(len(token))
+        inverse, words = pd.factorize(token[left])
+        ranks = self.ranks(words)
+        rare = np.flatnonzero(ranks < 0)
+        ranks[rare] = len(self.common) + np.arange(len(rare))
+        number[left] = ranks[inverse]
+        return number, words[rare]
+
+    def coded(self, rare: np.ndarray, grams: np.ndarray, facts: list[np.ndarray]) -> bytes:
+        """A column of numbers for each row of grams, and further numbers; those of rare words are overwritten."""
+        grams = np.ascontiguousarray(grams)
+        flat = grams.reshape(-1)
+        over = np.flatnonzero(flat >= len(self.common))
+        inverse, listed = pd.factorize(flat[over])
+        flat[over] = len(self.common) + inverse
+        return squeezed([rare[listed - len(self.common)], *grams, *facts])
+
     def pack(self, words: np.ndarray, ranks: np.ndarray, columns: list[np.ndarray], facts: list[np.ndarray]) -> bytes:
-        """Columns of places in an array of words, and further numbers; the ranks of rare words are overwritten."""
-        there = np.zeros(len(words), bool)
+        """As coded, of columns of places in an array of words with ranks."""
+        number = np.where((ranks < 0) | (ranks >= len(self.common)), len(self.common) + np.arange(len(words)), ranks)
+        return self.coded(words, np.stack([number[c] for c in columns]), facts)
+
+    def joined(self, blobs: list[bytes], n: int) -> tuple[list[np.ndarray], np.ndarray, list[list[np.ndarray]]]:
+        """The columns of numbers of several blobs, the words that the numbers stand for, and each blob's facts."""
+        parts = [unsqueezed(x) for x in blobs]
+        columns, at = [np.empty(sum(len(x[1]) for x in parts), np.uint32) for _ in range(n)], 0
+        begin = len(self.common)
+        for x in parts:
+            for k in range(n):
+                np.add(x[k + 1], np.where(x[k + 1] >= len(self.common), np.uint32(begin - len(self.common)), np.uint32(0)), out=columns[k][at : at + len(x[1])])
+            at, begin = at + len(x[1]), begin + len(x[0])
+        inverse, words = pd.factorize(np.concatenate([x[0].astype(np.uint64) for x in parts]))
         for c in columns:
-            there[c] = True
-        there &= (ranks < 0) | (ranks >= len(self.common))
-        rare = np.flatnonzero(there)
-        ranks[rare] = len(self.common) + np.arange(len(rare))
-        return squeezed([words[rare], *(ranks[c] for c in columns), *facts])
+            over = np.flatnonzero(c >= len(self.common))
+            c[over] = len(self.common) + inverse[c[over] - len(self.common)]
+        return columns, np.concatenate([self.common, words]), [x[n + 1 :] for x in parts]
 
     def unpack(self, blob: bytes, n: int) -> tuple[np.ndarray, list[np.ndarray]]:
         rare, *arrays = unsqueezed(blob)
@@ -541,6 +572,7 @@ class Mapped:
     def __init__(self, model: Model) -> None:
         self.model = model
         self.parts: dict[str, HashArray | None] = {}
+        self.common: tuple[np.ndarray, ...] | None = None
 
     @classmethod
     def of(cls, model: Model) -> Mapped:
@@ -548,6 +580,33 @@ class Mapped:
             cls.now = (model.uri, cls(model))
         return cls.now[1]
 
+    def of_words(self, words: np.ndarray) -> tuple[np.ndarray, ...]:
+        """Of single words how often they were seen, their probability, the total of what follows them and what its discounts leave."""
+        m = self.model
+        facts = dict(zip(FIELDS, self.find("words", None, words, WORDS), strict=True))
+        d, before, total = np.array([0.0, *m.discounts[0]]), facts["before"], max(m.bigram_kinds, 1)
+        spare = sum(a * b for a, b in zip(m.discounts[0], m.word_kinds, strict=True)) / total if m.bigram_kinds else 1.0
+        single = np.maximum(before - d[np.minimum(before, 3)], 0) / total + spare / (m.words + 1)
+        return facts["seen"], single, facts["total"], sum(a * facts[x] for a, x in zip(m.discounts[1], FIELDS[3:], strict=True))
+
+    def of_listed(self, common: np.ndarray, rare: np.ndarray) -> list[np.ndarray]:
+        """As of_words, of the frequent words, which are looked up once in a worker, and then of others."""
+        if self.common is None:
+            self.common = self.of_words(common)
+        return [np.concatenate(x) for x in zip(self.common, self.of_words(rare), strict=True)]
+
+    def of_pairs(self, pair: np.ndarray, common: np.ndarray, listed: np.ndarray) -> np.ndarray:
+        """The probability of the second word of each pair of numbers in a list of words, the frequent ones first."""
+        order, key = ranked(keys(listed[pair.T]))
+        pair = pair[:, order]
+        c = self.find("2", class_of(listed[pair[0]], self.model.classes), key, COUNTS)[0]
+        _, single, total, rest = self.of_listed(common, listed[len(common) :])
+        lower, total, rest = single[pair[1]], total[pair[0]], rest[pair[0]]
+        less = np.maximum(c - np.array([0.0, *self.model.discounts[1]])[np.minimum(c, 3)], 0)
+        p = np.empty(len(order))
+        p[order] = np.where(total > 0, (less + rest * lower) / np.maximum(total, 1), lower)
+        return p
+
     def part(self, name: str, kinds: tuple[tuple[int, int], ...]) -> HashArray | None:
         if name not in self.parts:
             blob = _mapped(f"{self.model.uri}/{name}")
@@ -638,81 +697,150 @@ def score(df: DataFrame, id_col: str, text_col: str, model: Model) -> DataFrame:
 # ---- learning and scoring the same texts
 
 
-def padded(t: Texts, order: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """The tokens of each text after order - 1 start marks, all in one row, how many there are of
-    each text, start marks among them, and a hash of each text."""
-    begins, ends, doc = t.words()
-    prefix = t.prefix_hash(lower=True)
-    sizes = np.bincount(doc, minlength=len(t)) + order
+LOWER = bytes(x + 32 if 65 <= x <= 90 else x for x in range(256))
+IN_WORD = bytes(int(not x) for x in SEPARATOR)
+WHOLE = np.uint64(0xFFFFFFFFFFFFFFFF) >> (np.uint64(64) - np.arange(8, 72, 8, dtype=np.uint64))  # masks of one to eight bytes
+
+
+def padded(t: Texts, order: int) -> tuple[np.ndarray, np.ndarray]:
+    """The tokens of each text after order - 1 start marks, all in one row, and how many there are
+    of each text, start marks among them.  Words are hashed eight bytes at a time."""
+    raw = t.data.tobytes().translate(LOWER)
+    inside = np.frombuffer(raw.translate(IN_WORD), bool)
+    before, after = np.zeros((2, len(raw)), bool)
+    before[1:], after[:-1] = inside[:-1], inside[1:]
+    before[t.offsets[t.offsets < len(raw)]] = False
+    after[t.offsets[t.offsets > 0] - 1] = False
+    begins, ends = np.flatnonzero(inside > before), np.flatnonzero(inside > after) + 1
+    eights = np.ndarray((len(raw) + 1,), "<u8", raw + bytes(8), strides=(1,))
+    length = ends - begins
+    with np.errstate(over="ignore"):
+        word = mix((eights[begins] & WHOLE[np.minimum(length, 8) - 1]) + length.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+    long, back = np.flatnonzero(length > 8), 8
+    while len(long):
+        word[long] = pair_hash(word[long], eights[begins[long] + back] & WHOLE[np.minimum(length[long] - back, 8) - 1])
+        back += 8
+        long = long[length[long] > back]
+    words = np.diff(np.searchsorted(begins, t.offsets))
+    sizes = words + order
     out = np.full(int(sizes.sum()), START, np.uint64)
-    out[np.arange(len(begins)) + doc * order + order - 1] = t.span_hash(prefix, begins, ends)
+    out[np.arange(len(word)) + np.repeat(np.arange(len(t)) * order + order - 1, words)] = word
     out[np.cumsum(sizes) - 1] = END
-    return out, sizes, t.span_hash(prefix, t.offsets[:-1], t.offsets[1:])
+    return out, sizes
 
 
-def asked_rows(coder: Coder, words: np.ndarray, number: np.ndarray, at: np.ndarray, order: int, buckets: int, facts: Callable[[np.ndarray], list[np.ndarray]]) -> Iterator[tuple[int, bytes]]:
-    """(bucket, blob) of the n-grams that end at some places of a row of words, with facts of the places."""
-    bucket = bucket_of(pair_hash(words[number[at - 2]], words[number[at - 1]]), buckets)
+def text_hashes(token: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """A hash of each text's tokens in their order."""
+    begin = np.cumsum(sizes) - sizes
+    weight = mix(np.arange(int(sizes.max()), dtype=np.uint64))
+    with np.errstate(over="ignore"):
+        return mix(np.add.reduceat(token * weight[np.arange(len(token)) - np.repeat(begin, sizes)], begin) + sizes.astype(np.uint64))
+
+
+def asked_rows(coder: Coder, rare: np.ndarray, number: np.ndarray, token: np.ndarray, at: np.ndarray, order: int, buckets: int, facts: Callable[[np.ndarray], list[np.ndarray]]) -> Iterator[tuple[int, bytes]]:
+    """(bucket, blob) of the n-grams that end at some places of a row of tokens, with facts of the places."""
+    bucket = bucket_of(pair_hash(token[at - 2], token[at - 1]), buckets)
     at = at[np.argsort(bucket.astype(np.uint16) if buckets <= 1 << 16 else bucket, kind="stable")]
     ends = np.cumsum(np.bincount(bucket, minlength=buckets))
-    ranks = coder.ranks(words)
     for k in np.flatnonzero(np.diff(ends, prepend=0)):
         mine = at[ends[k - 1] if k else 0 : ends[k]]
-        yield int(k), coder.pack(words, ranks, [number[mine - back] for back in range(order - 1, -1, -1)], facts(mine))
-
-
-def merged(key: np.ndarray, values: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
-    """For each different key a place of it, for each key its number, and the sums of values."""
-    order, key = ranked(key)
-    begin = runs_of(key)
-    back = np.empty(len(order), np.int64)
-    back[order] = np.repeat(np.arange(len(begin)), np.diff(np.append(begin, len(order))))
-    return order[begin], back, [np.add.reduceat(v[order], begin, dtype=np.int64) for v in values]
+        grams = np.empty((order, len(mine)), np.int32)
+        for back in range(order):
+            grams[order - 1 - back] = number[mine - back]
+        yield int(k), coder.coded(rare, grams, facts(mine))
+
+
+def in_order(high: np.ndarray, low: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The order that sorts by two columns of whole numbers, and which places in it begin a run of
+    equal pairs and of equal high ones.  Exact: where both and the place fit 64 bits, they are sorted as one number."""
+    n = len(high)
+    first = np.ones((2, n), bool)
+    if not n:
+        return np.zeros(0, np.int64), *first
+    bits = [int(x).bit_length() for x in (n - 1, low.max(), high.max())]
+    if sum(bits) <= 64:
+        key = (((high.astype(np.uint64) << np.uint64(bits[1])) | low) << np.uint64(bits[0])) | np.arange(n, dtype=np.uint64)
+        key.sort()
+        order = (key & np.uint64((1 << bits[0]) - 1)).astype(np.int64)
+        key >>= np.uint64(bits[0])
+        np.not_equal(key[1:], key[:-1], out=first[0, 1:])
+        key >>= np.uint64(bits[1])
+        np.not_equal(key[1:], key[:-1], out=first[1, 1:])
+    else:
+        order = np.lexsort((low, high))
+        np.not_equal(high[order[1:]], high[order[:-1]], out=first[1, 1:])
+        first[0, 1:] = first[1, 1:] | (low[order[1:]] != low[order[:-1]])
+    return order, *first
 
 
 @dataclass
 class Level:
-    """The different n-grams of a bucket: a row of each, the number of each n-gram of the next higher
-    order (at the highest, of each row) among them, their counts and occurrences, and a hash of the context."""
+    """The n-grams of a bucket whose context stands in several rows: the rows, sorted by context and
+    word; where n-grams begin among the rows and contexts among the n-grams; and the counts of n-grams."""
 
-    row: np.ndarray
-    back: np.ndarray
+    rows: np.ndarray
+    grams: np.ndarray
+    contexts: np.ndarray
     count: np.ndarray
-    seen: np.ndarray
-    context: np.ndarray
 
 
-def levels(grams: np.ndarray, seen: np.ndarray) -> dict[int, Level]:
-    """What a bucket's rows of words say about orders of three and more, from the highest on;
-    rows were seen so often."""
-    order, last = grams.shape[1], grams[:, -1]
-    context = {2: grams[:, -2]}
+def levels(columns: list[np.ndarray], seen: np.ndarray) -> tuple[dict[int, Level], np.ndarray]:
+    """What a bucket's rows of words say about orders of three and more; rows were seen once or not.
+    A context that stands in one row is in no level: it has one n-gram, as often as the row was seen,
+    and so have its longer contexts.  Also of which rows the trigrams count as different ones."""
+    order = len(columns)
+    last = columns[-1]
+    out: dict[int, Level] = {}
+    rows, context = None, columns[-2]
     for n in range(3, order + 1):
-        context[n] = pair_hash(context[n - 1], grams[:, -n])
-    out, count, row = {}, seen, slice(None)
+        there, new, _ = in_order(context, columns[-n] if rows is None else columns[-n][rows])
+        begin = np.flatnonzero(new)
+        size = np.diff(np.append(begin, len(new)))
+        several = size > 1
+        keep = there[np.repeat(several, size)]
+        rows = keep if rows is None else rows[keep]
+        context = np.repeat(np.arange(int(several.sum())), size[several])
+        there, new, wide = in_order(context, last[rows])
+        rows, context = rows[there], context[there]
+        begin = np.flatnonzero(new)
+        out[n] = Level(rows, begin, np.flatnonzero(wide[begin]), begin[:0])
+    once = seen  # at each order, one row of each different n-gram that was seen
     for n in range(order, 2, -1):
-        here = context.pop(n)[row]
-        first, back, (count, seen) = merged(pair_hash(here, last[row]), [count, seen])
-        row = first if n == order else row[first]
-        out[n] = Level(row, back, count, seen, here[first])
-        count = count > 0
-    return out
+        x = out[n]
+        x.count = np.add.reduceat(once[x.rows], x.grams, dtype=np.int64) if len(x.rows) else np.zeros(0, np.int64)
+        once = (once > 0).astype(np.int64)
+        once[x.rows] = 0
+        once[x.rows[x.grams]] = x.count > 0
+    return out, once
 
 
-def joint_probabilities(grams: np.ndarray, seen: np.ndarray, model: Model, mapped: Mapped) -> np.ndarray:
+def pairs_of(columns: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """The rows sorted by their last two words, and where pairs begin among them."""
+    rows, new, _ = in_order(columns[-2], columns[-1])
+    return rows, np.flatnonzero(new)
+
+
+def joint_probabilities(columns: list[np.ndarray], words: np.ndarray, common: np.ndarray, seen: np.ndarray, model: Model, mapped: Mapped) -> np.ndarray:
     """The probability of each row's last word; pairs and single words come from the mapped arrays."""
-    found = levels(grams, seen)
-    p = mapped.probabilities(grams[found[3].row, -2:])[0]
+    rows, begin = pairs_of(columns)
+    p = np.empty(len(rows))
+    p[rows] = np.repeat(mapped.of_pairs(np.stack([c[rows[begin]] for c in columns[-2:]]), common, words), np.diff(np.append(begin, len(rows))))
+    found, _ = levels(columns, seen)
     for n in range(3, model.order + 1):
-        if n > 3:
-            p = p[found[n - 1].back]
-        c = found[n].count
-        _, back, (total, ones, twos, more) = merged(found[n].context, [c, c == 1, c == 2, c > 2])
-        a, b, e = model.discounts[n - 1]
-        rest, total = (a * ones + b * twos + e * more)[back], total[back]
+        x, (a, b, e) = found[n], model.discounts[n - 1]
+        before = p[x.rows]
+        p = np.where(seen > 0, max(1 - a, 0) + a * p, p)
+        if not len(x.rows):
+            continue
+        c, size = x.count, np.diff(np.append(x.contexts, len(x.count)))
+        total = np.add.reduceat(c, x.contexts)
+        rest = np.add.reduceat(np.array([0.0, a, b, e])[np.minimum(c, 3)], x.contexts)
         less = np.maximum(c - np.array([0.0, a, b, e])[np.minimum(c, 3)], 0)
-        p = np.where(total > 0, (less + rest * p) / np.maximum(total, 1), p)
-    return p[found[model.order].back]
+        total, rest = np.repeat(total, size), np.repeat(rest, size)
+        own, lower = np.where(total > 0, less / np.maximum(total, 1), 0.0), np.where(total > 0, rest / np.maximum(total, 1), 1.0)
+        size = np.diff(np.append(x.grams, len(x.rows)))
+        p[x.rows] = np.repeat(own, size) + np.repeat(lower, size) * before
+    return p
 
 
 def fit_and_score(df: DataFrame, id_col: str, text_col: str, train: Column, order: int = ORDER) -> tuple[DataFrame, Model]:
@@ -724,17 +852,21 @@ def fit_and_score(df: DataFrame, id_col: str, text_col: str, train: Column, orde
     rows = df.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.coalesce(train, F.lit(False)).alias("train"))
 
     def held(batches, columns: tuple[int, ...]):
-        """(columns, tokens, sizes, hashes) of many texts."""
+        """(columns, tokens, sizes) of many texts."""
         parts, n = [], 0
+
+        def joined():
+            return [pa.concat_arrays(x) for x in zip(*(p[0] for p in parts), strict=True)], *(np.concatenate([p[k] for p in parts]) for k in (1, 2))
+
         for b in batches:
             for t in slices(b.column(1), COUNT_SLICE):
                 parts.append(([b.column(k).slice(t.first, len(t)) for k in columns], *padded(t, order)))
                 n += len(parts[-1][1])
                 if n >= most:
-                    yield [pa.concat_arrays(x) for x in zip(*(p[0] for p in parts), strict=True)], *(np.concatenate([p[k] for p in parts]) for k in (1, 2, 3))
+                    yield joined()
                     parts, n = [], 0
         if parts:
-            yield [pa.concat_arrays(x) for x in zip(*(p[0] for p in parts), strict=True)], *(np.concatenate([p[k] for p in parts]) for k in (1, 2, 3))
+            yield joined()
 
     def places(token: np.ndarray, sizes: np.ndarray, own: int) -> np.ndarray:
         """Where the tokens of a class are."""
@@ -745,12 +877,8 @@ def fit_and_score(df: DataFrame, id_col: str, text_col: str, train: Column, orde
         real[1:] &= class_of(token[:-1], classes) == own
         return np.flatnonzero(real)
 
-    def numbered(token: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        number, words = pd.factorize(token)
-        return number.astype(np.int32), words
-
     def frequent(batches):
-        for _, token, _, _ in held(batches, ()):
+        for _, token, _ in held(batches, ()):
             number, words = pd.factorize(token)
             n = np.bincount(number, minlength=len(words))
             often = np.flatnonzero(n > 3)
@@ -761,10 +889,9 @@ def fit_and_score(df: DataFrame, id_col: str, text_col: str, train: Column, orde
 
     def count(own: int):
         def run(batches):
-            for _, token, sizes, _ in held(batches, ()):
-                at = places(token, sizes, own)
-                number, words = numbered(token)
-                for bucket, blob in asked_rows(Coder.of(uri), words, number, at, order, buckets, lambda mine: []):
+            for _, token, sizes in held(batches, ()):
+                number, rare = Coder.of(uri).numbers(token)
+                for bucket, blob in asked_rows(Coder.of(uri), rare, number, token, places(token, sizes, own), order, buckets, lambda mine: []):
                     yield pa.record_batch([pa.array([bucket], pa.int32()), pa.array([blob], pa.binary())], names=["bucket", "blob"])
 
         return run
@@ -773,15 +900,28 @@ def fit_and_score(df: DataFrame, id_col: str, text_col: str, train: Column, orde
         return Coder.of(uri).unpack(blob, n)
 
     def reduce(batches):
+        coder = Coder.of(uri)
         for bucket, blobs in _by_bucket(batches):
-            grams = np.concatenate([read(x, order)[0] for x in blobs])
+            columns, listed, _ = coder.joined(blobs, order)
             blobs.clear()
-            found = levels(grams, np.ones(len(grams), np.int64))
+            seen = np.ones(len(columns[0]), np.int64)
+            found, once = levels(columns, seen)
             for n, x in found.items():
-                counts = [n, len(x.count), len(x.count), int(x.seen.sum()), *(int((x.count == k).sum()) for k in (1, 2, 3, 4))]
+                kinds = [int((x.count == k).sum()) for k in (1, 2, 3, 4)]
+                alone = len(seen) - len(x.rows)  # rows whose context stands nowhere else
+                counts = [n, len(x.count) + alone, len(x.count) + alone, len(seen), kinds[0] + alone, *kinds[1:]]
                 yield pa.record_batch([pa.array([bucket], pa.int32()), pa.array([b"\xff" + np.array(counts, np.int64).tobytes()], pa.binary())], names=["bucket", "blob"])
-            one, none = np.ones(len(found[3].seen), np.int8), np.zeros(len(found[3].seen), np.int8)
-            yield from packed_rows(*summed(grams[found[3].row, -2:], [one, found[3].seen, none, none, none, none]), buckets, Coder.of(uri))
+            rows, begin = pairs_of(columns)
+            pair = np.stack([c[rows[begin]] for c in columns[-2:]]).astype(np.int32)
+            before, often = np.add.reduceat(once[rows], begin), np.diff(np.append(begin, len(rows)))
+            to = bucket_of(keys(listed[pair.T]), buckets)
+            there = np.argsort(to.astype(np.uint16) if buckets <= 1 << 16 else to, kind="stable")
+            ends = np.cumsum(np.bincount(to, minlength=buckets))
+            for k in np.flatnonzero(np.diff(ends, prepend=0)):
+                mine = there[ends[k - 1] if k else 0 : ends[k]]
+                none = np.zeros(len(mine), np.int8)
+                blob = coder.coded(listed[len(coder.common) :], pair[:, mine], [before[mine], often[mine], none, none, none, none])
+                yield pa.record_batch([pa.array([k], pa.int32()), pa.array([blob], pa.binary())], names=["bucket", "blob"])
 
     words = None
     for own in range(classes):
@@ -801,15 +941,18 @@ def fit_and_score(df: DataFrame, id_col: str, text_col: str, train: Column, orde
 
         def run(batches):
             part = TaskContext.get().partitionId() << 32
-            for (ids, learn), token, sizes, text in held(batches, (0, 2)):
+            for (ids, learn), token, sizes in held(batches, (0, 2)):
+                text = text_hashes(token, sizes)
                 at = places(token, sizes, own)
                 doc = np.repeat(np.arange(len(sizes), dtype=np.int32), sizes)
-                number, words = numbered(token)
+                coder = Coder.of(uri)
+                number, rare = coder.numbers(token)
                 sign = np.bitwise_xor.reduce(mix(text + np.arange(len(text), dtype=np.uint64)), keepdims=True)
                 asked = np.bincount(doc[at], minlength=len(sizes))
                 facts = [sizes - order + 1, *(np.zeros(len(sizes), k) for k in (np.int64, np.float64))]
                 if own == 0:  # the base needs no n-grams, so one pass is enough
-                    seen = Mapped.of(short).find("words", None, words, WORDS)[FIELDS.index("seen")]
+                    mapped = Mapped.of(short)
+                    seen = mapped.of_listed(coder.common, rare)[0]
                     base = np.log10((seen + 0.1) / (model.tokens + 0.1 * (model.words + 1)))
                     begin = np.cumsum(sizes) - sizes
                     real = np.ones(len(token), bool)
@@ -827,7 +970,7 @@ def fit_and_score(df: DataFrame, id_col: str, text_col: str, train: Column, orde
                     of = doc[mine]
                     return [np.diff(of, prepend=0), learn[of[runs_of(of)]], sign]
 
-                for bucket, blob in asked_rows(Coder.of(uri), words, number, at, order, buckets, of_texts):
+                for bucket, blob in asked_rows(coder, rare, number, token, at, order, buckets, of_texts):
                     yield row(bucket, part, False, blob)
                 part += 1
 
@@ -836,31 +979,35 @@ def fit_and_score(df: DataFrame, id_col: str, text_col: str, train: Column, orde
     def answer(batches):
         """For each blob the sum of log10 probabilities of each text."""
 
-        def answered(grams, seen, back):
-            p = np.log10(joint_probabilities(np.concatenate(grams), np.concatenate(seen), model, Mapped.of(short)))
+        def answered(blobs, parts):
+            columns, listed, facts = Coder.of(uri).joined(blobs, order)
+            blobs.clear()
+            told, seen = [], []
+            for part, (doc, learn, sign) in zip(parts, facts, strict=True):
+                doc = np.cumsum(doc, dtype=np.int64)
+                runs = runs_of(doc)
+                told.append((part, runs, doc[runs], len(doc), sign))
+                seen.append(np.repeat(learn, np.diff(np.append(runs, len(doc)))).astype(np.int64))
+            p = np.log10(joint_probabilities(columns, listed, Coder.of(uri).common, np.concatenate(seen), model, Mapped.of(short)))
             begin = 0
-            for part, runs, docs, n, sign in back:
+            for part, runs, docs, n, sign in told:
                 yield row(0, part, False, pack([docs, np.diff(np.append(runs, n)), sign, np.add.reduceat(p[begin : begin + n], runs).view(np.uint64)]))
                 begin += n
 
-        now, held_back = None, ([], [], [])
+        now, blobs, parts = None, [], []
         for b in batches:
             for bucket, part, of_texts, blob in zip(*(c.to_pylist() for c in b.columns), strict=True):
                 if bucket != now:
-                    if held_back[0]:
-                        yield from answered(*held_back)
-                    now, held_back = bucket, ([], [], [])
+                    if blobs:
+                        yield from answered(blobs, parts)
+                    now, blobs, parts = bucket, [], []
                 if of_texts:
                     yield row(0, part, True, blob)
                     continue
-                grams, (doc, learn, sign) = read(blob, order)
-                doc = np.cumsum(doc, dtype=np.int64)
-                runs = runs_of(doc)
-                held_back[0].append(grams)
-                held_back[1].append(np.repeat(learn, np.diff(np.append(runs, len(doc)))).astype(np.int64))
-                held_back[2].append((part, runs, doc[runs], len(doc), sign))
-        if held_back[0]:
-            yield from answered(*held_back)
+                blobs.append(blob)
+                parts.append(part)
+        if blobs:
+            yield from answered(blobs, parts)
 
     def gather(batches):
         """The texts of a part with their sums."""
