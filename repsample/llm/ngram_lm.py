@@ -24,8 +24,8 @@ their suffixes (how many different words come before) and their contexts (how of
 followers were seen once, twice, more often).  A frequent word or n-gram is one entry a task, so
 no key is hot; nothing is pruned.  A pass's shuffle files go before the next one begins.
 
-Arrays: an n-gram's hash is its slot (leading bits, two to four n-grams each) and a 24-bit rest,
-sorted by both; counts take two bits, with larger ones listed by place; a context with one
+Arrays: an n-gram's hash is its slot (leading bits, two to four n-grams each) and a 24-bit rest
+(40 bits for single words), sorted by both; counts take two bits, with larger ones listed by place; a context with one
 follower that was seen once takes no room.  Between tasks the words of n-grams are numbers in a
 list of the blob's own different words, where that is shorter.
 
@@ -348,15 +348,19 @@ class Coder:
 
 
 BLOCK = 5  # slots share a start in blocks of 2**5
-REST = 24
+REST, WORD_REST = 24, 40  # single words are few, and base scores need each of them
 
 
-def _place(key: np.ndarray, buckets: int, bits: int) -> tuple[np.ndarray, np.ndarray]:
+def _rest(kinds: tuple[tuple[int, int], ...]) -> int:
+    return WORD_REST if kinds == WORDS else REST
+
+
+def _place(key: np.ndarray, buckets: int, bits: int, rest: int) -> tuple[np.ndarray, np.ndarray]:
     """Slot and rest of keys: the leading bits of where a key lies in its bucket's range."""
     with np.errstate(over="ignore"):
         inside = key * np.uint64(buckets)
-    head = (inside >> np.uint64(64 - REST - bits)).astype(np.int64)
-    return head >> REST, head & ((1 << REST) - 1)
+    head = (inside >> np.uint64(64 - rest - bits)).astype(np.int64)
+    return head >> rest, head & ((1 << rest) - 1)
 
 
 def _coded(values: np.ndarray, bits: int) -> list[np.ndarray]:
@@ -380,8 +384,8 @@ def _decoded(at: np.ndarray, bits: int, joined: np.ndarray, places: np.ndarray,
 
 def hash_array(key: np.ndarray, facts: list[np.ndarray], kinds: tuple[tuple[int, int], ...], buckets: int) -> bytes:
     """Distinct sorted keys of one bucket and their facts as a sorted hash array."""
-    bits = min(40, (len(key) // 4).bit_length())
-    slot, rest = _place(key, buckets, bits)
+    bits = min(63 - _rest(kinds), (len(key) // 4).bit_length())
+    slot, rest = _place(key, buckets, bits, _rest(kinds))
     starts = np.searchsorted(slot, np.arange((1 << bits) + 1))
     blocks = starts[:: 1 << BLOCK]
     steps = int(np.diff(starts).max(initial=0)).bit_length()
@@ -402,7 +406,7 @@ class HashArray:
 
     def find(self, key: np.ndarray) -> tuple[np.ndarray, list[np.ndarray]]:
         """Which keys are there, and the facts of those that are."""
-        slot, rest = _place(key, self.buckets, self.bits)
+        slot, rest = _place(key, self.buckets, self.bits, _rest(self.kinds))
         at = lambda k: (self.high[k].astype(np.int64) << 8) | self.low[k]
         low, end, last = self.start(slot), self.start(slot + 1), self.n - 1
         high = end

@@ -65,3 +65,11 @@ def test_numbers_of_several_blobs_stand_for_the_same_words(common):
     columns, listed, facts = coder.joined(blobs, 2)
     assert (listed[np.stack(columns)] == np.concatenate(want, axis=1)).all() and len(set(listed.tolist())) == len(listed)
     assert [f[0].tolist() for f in facts] == [[k] * 100 for k in range(3)]
+
+
+def test_words_that_share_many_bits_keep_their_own_facts():
+    key = np.sort(np.concatenate([k := ngram_lm.mix(np.arange(40, dtype=np.uint64)), k ^ np.uint64(1 << 30)]))
+    facts = [np.arange(len(key)) + f for f in range(len(ngram_lm.FIELDS))]
+    have = ngram_lm.HashArray(memoryview(ngram_lm.hash_array(key, facts, ngram_lm.WORDS, 1)), ngram_lm.WORDS, 1)
+    hit, found = have.find(key)
+    assert hit.all() and [f.tolist() for f in found] == [f.tolist() for f in facts]  # with 24 bits, the words of a pair were one
